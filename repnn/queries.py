@@ -1,4 +1,756 @@
-"""Registered queries of the engine and their SQL."""
+"""Registered queries of the engine and the SQL that gives the same rows."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from repnn.functions.metrics import check_metric, metric
+from repnn.operators import brute, build, features, measures, search
+from repnn.operators.reps import choose_reps, hash_sample, suggest_size
+from repnn.plans import experiments
+from repnn.plans.index import RepListIndex
+from repnn.sources import points as P
+from repnn.streaming import streams
 
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+
+
+def _query(sql: str | None = None, name: str | None = None):
+    def add(f):
+        QUERIES[name or f.__name__] = f
+        if sql is not None:
+            ORACLES[name or f.__name__] = sql
+        return f
+
+    return add
+
+
+# ---------------------------------------------------------------- pieces of SQL
+
+
+def _sum(term: str, a: str, b: str) -> str:
+    return f"list_sum(list_transform(range(1, len({a}) + 1), lambda i: {term.format(d=f'({a}[i] - {b}[i])')}))"
+
+
+def dist_sql(a: str, b: str, kind: str = "l1") -> str:
+    if kind == "l1":
+        return _sum("abs{d}", a, b)
+    if kind == "l2":
+        return f"sqrt({_sum('{d} * {d}', a, b)})"
+    if kind == "l3":
+        return f"pow({_sum('pow(abs{d}, 3)', a, b)}, 1.0 / 3)"
+    if kind == "linf":
+        return f"list_max(list_transform(range(1, len({a}) + 1), lambda i: abs({a}[i] - {b}[i])))"
+    dot = lambda x, y: f"list_sum(list_transform(range(1, len({x}) + 1), lambda i: {x}[i] * {y}[i]))"
+    return f"acos(greatest(least({dot(a, b)} / sqrt({dot(a, a)} * {dot(b, b)}), 1.0), -1.0))"
+
+
+EMBED = "pts as (select vec_id as id, list_transform(embedding, lambda x: x::double) as vec, label from embeddings)"
+SPLIT = "q as (select id as qid, * from pts where substr(md5('q:' || id), 1, 1) < '4'), x as (select * from pts where substr(md5('q:' || id), 1, 1) >= '4')"
+WHOLE = "q as (select id as qid, * from pts), x as (select * from pts)"
+SIZE = "size as (select least(count(*), ceil(ceil(1024 / sqrt(100000) * sqrt(count(*)) - 1e-9) / 16) * 16)::bigint as s, count(*) as n from x)"
+REPS = "reps as (select rep_id, vec, ordinal from (select id as rep_id, vec, row_number() over (order by md5('42:' || id), id) - 1 as ordinal from x) where ordinal < (select s from size))"
+
+
+def _far(kind: str = "l1") -> str:
+    return f"far as (select rep_id, x.id as point_id, {dist_sql('reps.vec', 'x.vec', kind)} as dist from reps, x)"
+
+
+LISTS = "lists as (select * from (select rep_id, row_number() over (partition by rep_id order by dist, point_id) - 1 as slot, point_id, dist from far) where slot < (select s from size))"
+
+
+def _routes(kind: str = "l1") -> str:
+    return f"routes as (select * from (select qid, rep_id, rep_dist, row_number() over (partition by qid order by rep_dist, rep_id) as nth from (select qid, rep_id, {dist_sql('q.vec', 'reps.vec', kind)} as rep_dist from q, reps)))"
+
+
+def _found(kind: str = "l1", probes: int = 1, own: str = "true") -> str:
+    return f"""found as (select *, row_number() over (partition by qid order by dist, point_id) as pos from (
+        select distinct r.qid, l.point_id, {dist_sql('q.vec', 'x.vec', kind)} as dist from routes r join lists l on l.rep_id = r.rep_id and r.nth <= {probes}
+        join q on q.qid = r.qid join x on x.id = l.point_id where {own}))"""
+
+
+def _brute(kind: str = "l1", own: str = "true") -> str:
+    return f"best as (select *, row_number() over (partition by qid order by dist, point_id) as pos from (select qid, x.id as point_id, {dist_sql('q.vec', 'x.vec', kind)} as dist from q, x where {own}))"
+
+
+def _index(points: str = EMBED, split: str = SPLIT, kind: str = "l1", more: tuple[str, ...] = ()) -> str:
+    return ",\n".join(["with " + points, split, SIZE, REPS, _far(kind), LISTS, *more])
+
+
+def _one_list(points: str = EMBED, split: str = SPLIT, kind: str = "l1", probes: int = 1, own: str = "true") -> str:
+    return _index(points, split, kind, (_routes(kind), _found(kind, probes, own)))
+
+
+MATCHES = "\nselect qid, point_id, round(dist, 6) as dist from found where pos = 1"
+RANKS = ",\nranks as (select f.qid, count(b.qid) as rank from (select * from found where pos = 1) f left join best b on b.qid = f.qid and b.dist < f.dist group by 1)"
+RANKED = _one_list() + ",\n" + _brute() + RANKS
+
+LINE_ID = "(l_orderkey * 1000 + row_number() over (partition by l_orderkey order by l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) - 1)"
+
+
+def _z(c: str, t: str) -> str:
+    return f"round(coalesce(({c} - (select avg({c}::double) from {t})) / nullif((select stddev_pop({c}::double) from {t}), 0), 0), 6)"
+
+
+LINE4 = f"""keyed as (select {LINE_ID} as id, * from lineitem),
+pts as (select id, [{', '.join(_z(c, 'lineitem') for c in P.LINE4)}] as vec from keyed where l_orderkey < 500)"""
+
+TOKENS = "tok as (select doc_id, unnest(regexp_extract_all(lower(text), '[a-z0-9]+')) as w from documents), cnt as (select doc_id, ('0x' || substr(md5(w), 1, 8))::bigint % 74 as bucket, count(*) as cnt from tok group by 1, 2)"
+DOCS = TOKENS + ", tot as (select doc_id, list(bucket) as bs, list(cnt) as cs, sum(cnt)::bigint as total from cnt group by 1), pts as (select doc_id as id, list_transform(range(74), lambda b: coalesce(cs[list_position(bs, b)], 0)::double / total) as vec from tot)"
+
+
+# ---------------------------------------------------------------- shared inputs
+
+
+def _embed(spark: SparkSession, sf_dir: str, label: bool = False) -> DataFrame:
+    return P.from_embeddings(spark, sf_dir, label)
+
+
+def _split(spark: SparkSession, sf_dir: str, label: bool = False) -> tuple[DataFrame, DataFrame]:
+    return P.holdout(_embed(spark, sf_dir, label))
+
+
+def _rounded(df: DataFrame, *columns: str) -> DataFrame:
+    return df.select(*(F.round(c, 6).alias(c) if c in columns else F.col(c) for c in df.columns))
+
+
+def _sized(x: DataFrame) -> tuple[DataFrame, int]:
+    size = suggest_size(x.count())
+    return choose_reps(x, size), size
+
+
+def _built(spark: SparkSession, sf_dir: str, dist: str = "l1") -> tuple[DataFrame, RepListIndex]:
+    q, x = _split(spark, sf_dir)
+    return q, RepListIndex.build(x, dist)
+
+
+def _ranks(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    q, index = _built(spark, sf_dir)
+    return measures.rank_of(index.search(q), q, index.points), q, index.points
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(qid, point_id, dist, rank) of a one-list search."""
+    q, index = _built(spark, sf_dir)
+    matches = index.search(q)
+    return _rounded(matches.join(measures.rank_of(matches, q, index.points), "qid"), "dist")
+
+
+# ---------------------------------------------------------------- metrics
+
+
+def _metric_query(name: str, kind: str, **options) -> None:
+    sql = f"with {EMBED}, few as (select * from pts where id < 40)\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec', kind)}, 6) as dist from few a, few b"
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        few = _embed(spark, sf_dir).where("id < 40")
+        far = brute.pairwise(P.as_queries(few), few, metric(options.get("base", kind), p=options.get("p")))
+        return _rounded(far.select(F.col("qid").alias("id_a"), F.col("id").alias("id_b"), "dist"), "dist")
+
+    _query(sql, name)(run)
+
+
+_metric_query("metric_l1", "l1")
+_metric_query("metric_l2", "l2")
+_metric_query("metric_lp3", "l3", base="lp", p=3)
+_metric_query("metric_linf", "linf")
+_metric_query("metric_angular", "angular")
+
+
+@_query(f"""with {EMBED}, few as (select * from pts where id < 30),
+p as (select a.id as a, b.id as b, {dist_sql('a.vec', 'b.vec')} as d from few a, few b)
+select 'negative' as check, count(*) filter (d < 0) as violations from p
+union all select 'symmetry', count(*) filter (abs(p.d - r.d) > 1e-9) from p join p r on r.a = p.b and r.b = p.a
+union all select 'triangle', count(*) filter (ac.d > ab.d + bc.d + 1e-9) from p ab join p bc on bc.a = ab.b join p ac on ac.a = ab.a and ac.b = bc.b
+union all select 'zero_self', count(*) filter (a = b and d > 1e-9) from p""")
+def metric_axioms(spark, sf_dir):
+    return check_metric(_embed(spark, sf_dir).where("id < 30"), "l1", sample=None)
+
+
+# ---------------------------------------------------------------- brute force
+
+
+@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as dist from q, x where qid < 100 and x.id < 100")
+def pairwise_l1(spark, sf_dir):
+    q, x = _split(spark, sf_dir)
+    return _rounded(brute.pairwise(q.where("qid < 100"), x.where("id < 100")), "dist")
+
+
+def _brute_sql(kind: str = "l1", split: str = SPLIT, own: str = "true") -> str:
+    return f"with {EMBED}, {split}, {_brute(kind, own)}\nselect qid, point_id, round(dist, 6) as dist from best where pos = 1"
+
+
+@_query(_brute_sql())
+def brute_nn_l1(spark, sf_dir):
+    return _rounded(brute.brute_nn(*_split(spark, sf_dir)), "dist")
+
+
+@_query(_brute_sql())
+def brute_nn_expr(spark, sf_dir):
+    return _rounded(brute.brute_nn(*_split(spark, sf_dir), engine="expr"), "dist")
+
+
+@_query(_brute_sql())
+def brute_nn_tiled(spark, sf_dir):
+    """Small tiles on the held side: several passes, same rows."""
+    return _rounded(brute.brute_nn(*_split(spark, sf_dir), tile_bytes=20_000), "dist")
+
+
+@_query(_brute_sql())
+def brute_nn_one_core(spark, sf_dir):
+    q, x = _split(spark, sf_dir)
+    return _rounded(brute.brute_nn(q, x.coalesce(1)), "dist")
+
+
+@_query(_brute_sql("l2"))
+def brute_nn_l2(spark, sf_dir):
+    return _rounded(brute.brute_nn(*_split(spark, sf_dir), "l2"), "dist")
+
+
+@_query(_brute_sql("l2"))
+def brute_nn_gemm(spark, sf_dir):
+    return _rounded(brute.brute_nn(*_split(spark, sf_dir), metric("l2", kernel="gemm")), "dist")
+
+
+@_query()
+def brute_nn_float32(spark, sf_dir):
+    return brute.brute_nn(*_split(spark, sf_dir), metric("l1", precision="float32"))
+
+
+@_query(_brute_sql("l1", WHOLE, "qid <> x.id"))
+def brute_nn_self(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    return _rounded(brute.brute_nn(P.as_queries(pts), pts, exclude_self=True), "dist")
+
+
+@_query(f"with {EMBED}, {WHOLE}, {_brute('l1', 'qid = 0 and x.id <> 0')}\nselect point_id, round(dist, 6) as dist from best where pos = 1")
+def brute_nn_single(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    vec = pts.where("id = 0").first()["vec"]
+    return _rounded(brute.brute_nn_one(vec, pts, exclude=0), "dist")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, pos::integer as pos, point_id, round(dist, 6) as dist from best where pos <= 5")
+def brute_knn5(spark, sf_dir):
+    return _rounded(brute.brute_knn(*_split(spark, sf_dir), 5), "dist")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, point_id, round(dist, 6) as dist from best where dist <= 7.5")
+def range_search(spark, sf_dir):
+    return _rounded(brute.range_search(*_split(spark, sf_dir), 7.5), "dist")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, count(*) filter (dist <= 7.5) as cnt from best group by 1")
+def range_count(spark, sf_dir):
+    return brute.range_count(*_split(spark, sf_dir), 7.5)
+
+
+# ---------------------------------------------------------------- sizes and representatives
+
+
+@_query(f"""with {EMBED}, {SPLIT}, ns as (select unnest([100000, 200000, 1000000])::bigint as n union all select count(*) from x)
+select n, least(n, ceil(ceil(1024 / sqrt(100000) * sqrt(n) - 1e-9) / 16) * 16)::bigint as by_sqrt, least(n, ceil(ceil(sqrt(n) * ln(n) - 1e-9) / 16) * 16)::bigint as by_sqrt_log from ns""")
+def size_rules(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    ns = [100_000, 200_000, 1_000_000, x.count()]
+    return spark.createDataFrame([(n, suggest_size(n), suggest_size(n, "sqrt_log", c=1.0)) for n in ns], "n bigint, by_sqrt bigint, by_sqrt_log bigint")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {SIZE}, {REPS}\nselect rep_id, ordinal from reps", "choose_reps")
+def _choose_reps(spark, sf_dir):
+    return _sized(_split(spark, sf_dir)[1])[0].select("rep_id", "ordinal")
+
+
+@_query("select event_id from events where md5('s:' || event_id) < '1'", "hash_sample")
+def _hash_sample(spark, sf_dir):
+    return hash_sample(P.table(spark, sf_dir, "events"), "event_id", "1").select("event_id")
+
+
+# ---------------------------------------------------------------- building
+
+LIST_ROWS = "\nselect rep_id, slot, point_id, round(dist, 6) as dist from lists"
+
+
+def _sort_built(spark, sf_dir, select="heap", scope="all"):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.build_by_sort(x, reps, size, select=select, scope=scope), "dist")
+
+
+@_query(_index() + LIST_ROWS)
+def build_sort_lists(spark, sf_dir):
+    return _sort_built(spark, sf_dir)
+
+
+@_query(_index() + LIST_ROWS)
+def build_sort_window(spark, sf_dir):
+    return _sort_built(spark, sf_dir, "window")
+
+
+@_query(_index() + "\nselect rep_id, slot, point_id, round(dist, 6) as dist from lists where slot < 4")
+def build_repeat_min(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    return _rounded(build.build_by_sort(x, _sized(x)[0], 4, select="repeat_min"), "dist")
+
+
+@_query(_index() + LIST_ROWS)
+def build_range_lists(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0)[0], "dist")
+
+
+@_query(_index() + LIST_ROWS)
+def build_range_fanout(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=15)[0], "dist")
+
+
+@_query(_index() + LIST_ROWS)
+def build_pivot_lists(spark, sf_dir):
+    from repnn.plans.index import build_with_pivots
+
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build_with_pivots(x, reps, size), "dist")
+
+
+@_query(",\n".join(["with " + EMBED, SPLIT, SIZE, REPS, _far().replace("from reps, x)", "from reps, x where x.id not in (select rep_id from reps))"), LISTS]) + LIST_ROWS)
+def build_scope_others(spark, sf_dir):
+    return _sort_built(spark, sf_dir, scope="others")
+
+
+EXTREMES = "ends as (select rep_id, min(dist) as lo, max(dist) as hi from far group by 1)"
+
+
+@_query(_index(more=(EXTREMES,)) + "\nselect rep_id, round(lo, 6) as lo, round(hi, 6) as hi from ends")
+def row_extremes(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    return _rounded(build.row_extremes(x, _sized(x)[0]), "lo", "hi")
+
+
+@_query(_index(more=(EXTREMES, "mid as (select rep_id, lo, hi, (lo + hi) / 2 as gamma from ends)", "c as (select m.*, (select count(*) from far where far.rep_id = m.rep_id and dist <= gamma) as cnt from mid m)")) + """
+select rep_id, round(gamma, 6) as gamma, cnt, round(case when cnt < (select s from size) then gamma else lo end, 6) as next_lo, round(case when cnt < (select s from size) then hi else gamma end, 6) as next_hi from c""")
+def radius_bisect_1round(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.bisect_once(x, reps, size), "gamma", "next_lo", "next_hi")
+
+
+BISECTION = ",\n".join(["with recursive " + EMBED, SPLIT, SIZE, REPS, _far(), EXTREMES, """sorted as (select rep_id, list(dist order by dist) as ds from far group by 1),
+b(rep_id, lo, hi, gamma, cnt, rounds) as (
+  select rep_id, lo, hi, null::double, -1::bigint, 0 from ends
+  union all
+  select rep_id, case when c >= s then lo else mid end, case when c >= s then mid else hi end, mid, c, rounds + 1 from (
+    select b.rep_id, lo, hi, rounds, (lo + hi) / 2 as mid, len(list_filter(ds, lambda d: d <= (lo + hi) / 2))::bigint as c, s
+    from b join sorted using (rep_id), size where cnt <> s and rounds < 60)
+)"""])
+
+
+@_query(BISECTION + "\nselect rep_id, round(gamma, 6) as gamma, cnt, rounds from (select *, row_number() over (partition by rep_id order by rounds desc) as p from b) where p = 1")
+def radius_final(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.find_radii(x, reps, size, tol=0).frame(spark).select("rep_id", "gamma", "cnt", "rounds"), "gamma")
+
+
+@_query(_index() + "\nselect rep_id, round(max(dist), 6) as radius from lists group by 1")
+def radius_exact(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.radius_from_quantile(x, reps, size), "radius")
+
+
+@_query()
+def radius_sketch(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return build.radius_from_quantile(x, reps, size, method="approx")
+
+
+@_query(_index() + "\nselect f.rep_id, point_id, dist <= (select max(dist) from lists l where l.rep_id = f.rep_id) as is_member from far f")
+def flag_members(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return build.flag_members(x, reps, build.radius_from_quantile(x, reps, size))
+
+
+@_query(_index() + "\nselect rep_id, row_number() over (partition by rep_id order by point_id) - 1 as slot, point_id from lists")
+def compact_lists(spark, sf_dir):
+    return build.compact(flag_members(spark, sf_dir))
+
+
+@_query("select o_orderkey, sum((o_orderstatus = 'F')::int) over (order by o_orderkey)::bigint as running from orders")
+def prefix_sum(spark, sf_dir):
+    rows = P.table(spark, sf_dir, "orders").select("o_orderkey", (F.col("o_orderstatus") == "F").cast("int").alias("flag"))
+    return build.prefix_sum(rows, "o_orderkey", "flag").select("o_orderkey", "running")
+
+
+# ---------------------------------------------------------------- searching
+
+
+@_query(_index(more=(_routes(),)) + "\nselect qid, rep_id, round(rep_dist, 6) as rep_dist from routes where nth = 1")
+def route_queries(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(search.route(q, index.reps), "rep_dist")
+
+
+@_query(_index() + f"""
+select qid, point_id, round(dist, 6) as dist from (
+  select qid, l.point_id, {dist_sql('q.vec', 'x.vec')} as dist, row_number() over (partition by qid order by {dist_sql('q.vec', 'x.vec')}, l.point_id) as pos
+  from q, lists l join x on x.id = l.point_id where l.rep_id = (select rep_id from reps where ordinal = 0)) where pos = 1""")
+def scan_list(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    first = index.reps.where("ordinal = 0").select("rep_id")
+    routed = q.select("qid", "vec").crossJoin(F.broadcast(first))
+    return _rounded(search.scan_list(routed, index.members(first)), "dist")
+
+
+@_query(_one_list() + MATCHES)
+def one_list_search(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(index.search(q), "dist")
+
+
+@_query(_one_list() + MATCHES)
+def one_list_search_expr(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(index.search(q, engine="expr"), "dist")
+
+
+@_query(_one_list(kind="l2") + MATCHES)
+def one_list_search_l2(spark, sf_dir):
+    q, index = _built(spark, sf_dir, "l2")
+    return _rounded(index.search(q), "dist")
+
+
+@_query(_one_list(DOCS) + MATCHES)
+def one_list_search_docs(spark, sf_dir):
+    q, x = P.holdout(P.from_documents(spark, sf_dir))
+    return _rounded(RepListIndex.build(x).search(q), "dist")
+
+
+@_query(_one_list(LINE4) + MATCHES)
+def one_list_search_line4(spark, sf_dir):
+    q, x = P.holdout(P.from_lines4(spark, sf_dir, below=500))
+    return _rounded(RepListIndex.build(x).search(q), "dist")
+
+
+@_query(_one_list() + "\nselect r.rep_id, point_id, round(dist, 6) as dist from found f join routes r on r.qid = f.qid and r.nth = 1 where pos = 1 and f.qid = (select min(qid) from q)")
+def search_single(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(index.search_one(q.orderBy("qid").first()["vec"]), "dist")
+
+
+@_query(_one_list(split=WHOLE, own="q.qid <> l.point_id") + MATCHES)
+def search_self(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    return _rounded(RepListIndex.build(pts).search(P.as_queries(pts), exclude_self=True), "dist")
+
+
+@_query(_one_list() + "\nselect qid, pos::integer as pos, point_id, round(dist, 6) as dist from found where pos <= 5")
+def search_knn5(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(index.search_knn(q, 5), "dist")
+
+
+@_query(_one_list(probes=3) + MATCHES)
+def search_probe3(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(index.search(q, probes=3), "dist")
+
+
+@_query(_brute_sql())
+def exact_search(spark, sf_dir):
+    q, x = _split(spark, sf_dir)
+    return _rounded(search.exact_search(q, *search.build_cells(x, _sized(x)[0])), "dist")
+
+
+@_query(_brute_sql())
+def kdtree_search(spark, sf_dir):
+    return _rounded(search.kdtree_search(*_split(spark, sf_dir)), "dist")
+
+
+@_query()
+def lsh_search(spark, sf_dir):
+    return search.lsh_search(*_split(spark, sf_dir))
+
+
+@_query(_index() + f"""
+select rep_id, sub_id, slot, point_id, round(dist, 6) as dist from (
+  select *, row_number() over (partition by rep_id, sub_id order by dist, point_id) - 1 as slot from (
+    select s.rep_id, s.sub_id, l.point_id, {dist_sql('a.vec', 'b.vec')} as dist
+    from (select rep_id, point_id as sub_id from (select *, row_number() over (partition by rep_id order by md5('43:' || rep_id || ':' || point_id), point_id) as p from lists) where p <= 4) s
+    join lists l on l.rep_id = s.rep_id join x a on a.id = s.sub_id join x b on b.id = l.point_id)) where slot < 16""")
+def nested_lists(spark, sf_dir):
+    from repnn.plans.index import build_nested
+
+    return _rounded(build_nested(_built(spark, sf_dir)[1], 4, 16), "dist")
+
+
+# ---------------------------------------------------------------- measures
+
+
+@_query(RANKED + "\nselect qid, rank from ranks")
+def answer_rank(spark, sf_dir):
+    return _ranks(spark, sf_dir)[0]
+
+
+@_query(RANKED + "\nselect round(avg(rank), 6) as avg_rank from ranks")
+def avg_rank(spark, sf_dir):
+    return _rounded(measures.avg_rank(_ranks(spark, sf_dir)[0]), "avg_rank")
+
+
+@_query(RANKED + "\nselect qid, round((rank + 1) / (select n from size)::double, 6) as share from ranks")
+def rank_share(spark, sf_dir):
+    ranks, _, x = _ranks(spark, sf_dir)
+    return _rounded(measures.rank_share(ranks, x.count()), "share")
+
+
+@_query(RANKED + "\nselect round(avg((rank > 0)::int), 6) as error_rate from ranks")
+def error_rate(spark, sf_dir):
+    return _rounded(measures.error_rate(_ranks(spark, sf_dir)[0]), "error_rate")
+
+
+@_query(RANKED + "\nselect rank, count(*) as cnt from ranks group by 1")
+def rank_hist(spark, sf_dir):
+    return measures.rank_profile(_ranks(spark, sf_dir)[0])
+
+
+@_query(_index() + "\nselect count(distinct point_id) as covered, (select n from size) as n, round(count(distinct point_id) / (select n from size)::double, 6) as coverage from lists")
+def coverage(spark, sf_dir):
+    _, index = _built(spark, sf_dir)
+    return _rounded(measures.coverage(index.lists, index.points), "coverage")
+
+
+@_query(_index() + "\nselect memberships, count(*) as points from (select x.id, count(l.point_id) as memberships from x left join lists l on l.point_id = x.id group by 1) group by 1")
+def overlap_hist(spark, sf_dir):
+    _, index = _built(spark, sf_dir)
+    return measures.overlap(index.lists, index.points)
+
+
+@_query(_index(more=(_routes(), "sz as (select rep_id, count(*) as c from lists group by 1)", "t as (select count(*) as m, sum(c)::bigint as scanned from routes join sz using (rep_id) where nth = 1)")) + """
+select m * n as brute_pairs, m * s + scanned as index_pairs, round(m * n / (m * s + scanned)::double, 6) as ratio from t, size""")
+def work_search(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    got = measures.search_work(search.route(q, index.reps), index.lists, index.meta["n"], index.meta["n_reps"])
+    return _rounded(got, "ratio")
+
+
+@_query(f"with {EMBED}, {SPLIT}, p as (select {dist_sql('a.vec', 'b.vec')} as d from x a, x b where a.id <> b.id)\nselect round(max(d), 6) as max_dist, round(min(d) filter (d > 0), 6) as min_dist, round(max(d) / min(d) filter (d > 0), 6) as ratio from p")
+def spread(spark, sf_dir):
+    return _rounded(measures.spread(_split(spark, sf_dir)[1]), "max_dist", "min_dist", "ratio")
+
+
+@_query(_one_list() + ",\n" + _brute() + "\nselect round(count(f.qid) / count(*)::double, 6) as recall from (select * from best where pos <= 5) b left join (select * from found where pos <= 5) f on f.qid = b.qid and f.point_id = b.point_id")
+def recall_at_5(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(measures.recall_at_k(index.search_knn(q, 5), brute.brute_knn(q, index.points, 5)), "recall")
+
+
+@_query(_one_list() + ",\n" + _brute() + "\nselect f.qid, round(f.dist / b.dist, 6) as ratio from found f join best b on b.qid = f.qid and b.pos = 1 where f.pos = 1")
+def dist_ratio(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(measures.dist_ratio(index.search(q), brute.brute_nn(q, index.points)), "ratio")
+
+
+@_query(_index() + "\nselect off_by, count(*) as reps from (select count(*) - (select s from size) as off_by from lists group by rep_id) group by 1")
+def radius_report(spark, sf_dir):
+    _, index = _built(spark, sf_dir)
+    return measures.radius_report(index.lists, index.meta["s"])
+
+
+def _spec(name: str, ids: str, d: int) -> str:
+    return f"select '{name}' as name, count(*) filter (substr(md5('q:' || id), 1, 1) >= '4') as n, {d}::bigint as d, count(*) filter (substr(md5('q:' || id), 1, 1) < '4') as m from ({ids})"
+
+
+@_query("with t as (" + " union all ".join([
+    _spec("documents", "select doc_id as id from documents", 74), _spec("embeddings", "select vec_id as id from embeddings", 64), _spec("events", "select event_id as id from events", 3),
+    _spec("lines4", f"select {LINE_ID} as id from lineitem", 4),
+]) + ")\nselect *, least(n, ceil(ceil(1024 / sqrt(100000) * sqrt(n) - 1e-9) / 16) * 16)::bigint as n_r from t")
+def specs(spark, sf_dir):
+    return experiments.specs({k: experiments.SETS[k](spark, sf_dir) for k in ("documents", "embeddings", "events", "lines4")})
+
+
+def _swept(c: float) -> str:
+    size = f"size as (select least(count(*), ceil({c} * sqrt(count(*)) - 1e-9))::bigint as s, count(*) as n from x)"
+    return "(" + RANKED.replace(SIZE, size) + f"\nselect {c}::double as c, any_value(s) as n_r, round(avg(rank), 6) as avg_rank, round(avg((rank > 0)::int), 6) as error_rate, (select round(count(distinct point_id) / any_value(n)::double, 6) from lists, size) as coverage from ranks, size)"
+
+
+@_query("\nunion all\n".join(map(_swept, (1.0, 2.0, 3.24))))
+def sweep_sizes(spark, sf_dir):
+    return _rounded(experiments.sweep_sizes(*_split(spark, sf_dir), (1.0, 2.0, 3.24)), "avg_rank", "error_rate", "coverage")
+
+
+# ---------------------------------------------------------------- scans, features, relational
+
+
+@_query("select vec_id, label, len(embedding)::integer as dims from embeddings")
+def scan_embeddings(spark, sf_dir):
+    return P.table(spark, sf_dir, "embeddings").select("vec_id", "label", F.size("embedding").alias("dims"))
+
+
+@_query(f"with keyed as (select {LINE_ID} as id, * from lineitem)\nselect id, " + ", ".join(f"{_z(c, 'lineitem')} as {c}" for c in P.LINE4) + " from keyed")
+def feat_line4(spark, sf_dir):
+    rows = P.from_lines4(spark, sf_dir)
+    return rows.select("id", *(F.col("vec")[i].alias(c) for i, c in enumerate(P.LINE4)))
+
+
+@_query(f"select o_orderkey, {_z('o_totalprice', 'orders')} as price from orders")
+def feat_zscore(spark, sf_dir):
+    return P.z_scores(P.table(spark, sf_dir, "orders"), {"price": F.col("o_totalprice")}, ["o_orderkey"])
+
+
+@_query("select o_orderkey, " + ", ".join(f"(o_orderstatus = '{v}')::int::double as \"o_orderstatus_{v}\"" for v in "FOP") + " from orders")
+def feat_onehot(spark, sf_dir):
+    return P.table(spark, sf_dir, "orders").select("o_orderkey", *P.one_hot("o_orderstatus", ["F", "O", "P"]))
+
+
+@_query(f"with {TOKENS}\nselect doc_id, bucket, cnt from cnt")
+def feat_text(spark, sf_dir):
+    return P.token_buckets(P.table(spark, sf_dir, "documents"))
+
+
+@_query("select event_id, epoch_us(ts) / 1e6 as epoch, value, user_id::double as user, json_extract_string(props, '$.k')::double as k, upper(event_type) as kind from events")
+def feat_events(spark, sf_dir):
+    return features.feat_events(spark, sf_dir)
+
+
+_STAR = f"""keyed as (select {LINE_ID} as id, * from lineitem),
+star as (select k.*, o_totalprice, o_orderstatus, p_size, p_retailprice, c_acctbal, s_acctbal, date_diff('day', date '1970-01-01', l_shipdate::date) as ship_day, date_diff('day', date '1970-01-01', o_orderdate::date) as order_day,
+  date_diff('day', o_orderdate::date, l_shipdate::date) as lag_days
+  from keyed k join orders on l_orderkey = o_orderkey join part on l_partkey = p_partkey join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey)"""
+_NUMBERS = [*P.LINE4, "l_linenumber", "o_totalprice", "p_size", "p_retailprice", "c_acctbal", "s_acctbal", "ship_day", "order_day", "lag_days"]
+_MARKS = [f"({c} = '{v}')::int::double" for c, vs in (("l_returnflag", "ANR"), ("l_linestatus", "FO"), ("o_orderstatus", "FOP")) for v in vs]
+
+
+@_query(f"with {_STAR}\nselect id, " + ", ".join(f"{e} as f{i}" for i, e in enumerate([*(_z(c, 'star') for c in _NUMBERS), *_MARKS])) + " from star")
+def join_features(spark, sf_dir):
+    return P.from_lines21(spark, sf_dir).select("id", *(F.col("vec")[i].alias(f"f{i}") for i in range(21)))
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute('l1', 'q.label = x.label')}\nselect qid, point_id, round(dist, 6) as dist from best where pos = 1")
+def filtered_nn(spark, sf_dir):
+    return _rounded(features.filtered_nn(*_split(spark, sf_dir, True), "label"), "dist")
+
+
+@_query(_index().replace(SIZE, "size as (select ceil(sqrt(count(*)) - 1e-9)::bigint as s, count(*) as n from x)") + "\nselect id from x where id not in (select point_id from lists)")
+def uncovered_points(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    size = suggest_size(x.count(), c=1.0, multiple=1)
+    return features.uncovered_points(x, RepListIndex.build(x, n_reps=size, s=size).lists)
+
+
+_NEAR = f"with {EMBED}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec')}, 6) as dist from pts a, pts b where a.id < b.id and {dist_sql('a.vec', 'b.vec')} <= 7.0"
+
+
+@_query(_NEAR)
+def range_join(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    return _rounded(features.near_copies(pts, 7.0), "dist")
+
+
+@_query(_NEAR)
+def band_join(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    return _rounded(features.band_join(pts, pts, 7.0), "dist")
+
+
+@_query("select c_custkey, pos::integer as pos, s_suppkey, round(dist, 6) as dist from (select c_custkey, s_suppkey, abs(c_acctbal - s_acctbal) as dist, row_number() over (partition by c_custkey order by abs(c_acctbal - s_acctbal), s_suppkey) as pos from customer, supplier) where pos <= 2")
+def knn_join(spark, sf_dir):
+    left = P.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("qid"), F.array("c_acctbal").alias("vec"))
+    right = P.table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("id"), F.array("s_acctbal").alias("vec"))
+    got = brute.knn_join(left, right, 2)
+    return _rounded(got.select(F.col("qid").alias("c_custkey"), "pos", F.col("point_id").alias("s_suppkey"), "dist"), "dist")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, point_id as by_struct, point_id as by_min_by, point_id as by_window from best where pos = 1")
+def argmin_forms(spark, sf_dir):
+    return features.argmin_forms(*_split(spark, sf_dir))
+
+
+@_query(RANKED + "\nselect label, round(avg(rank), 6) as avg_rank, count(*) as cnt from ranks join q using (qid) group by rollup (label)")
+def rank_by_label_rollup(spark, sf_dir):
+    ranks, _, _ = _ranks(spark, sf_dir)
+    labels = _embed(spark, sf_dir, True).select(F.col("id").alias("qid"), "label")
+    return _rounded(ranks.join(labels, "qid").rollup("label").agg(F.avg("rank").alias("avg_rank"), F.count("*").alias("cnt")), "avg_rank")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, round(max(dist) filter (pos = 1), 6) as d1, round(max(dist) filter (pos = 2), 6) as d2, round(max(dist) filter (pos = 2) - max(dist) filter (pos = 1), 6) as gap from best group by 1")
+def nn_gap(spark, sf_dir):
+    near = brute.brute_knn(*_split(spark, sf_dir), 2)
+    lagged = near.withColumn("d1", F.lag("dist").over(W.partitionBy("qid").orderBy("pos"))).where("pos = 2")
+    return _rounded(lagged.select("qid", "d1", F.col("dist").alias("d2"), (F.col("dist") - F.col("d1")).alias("gap")), "d1", "d2", "gap")
+
+
+@_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x where qid < 100 and x.id < 100)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
+def rank_functions(spark, sf_dir):
+    q, x = _split(spark, sf_dir)
+    far = brute.pairwise(q.where("qid < 100"), x.where("id < 100")).withColumn("d", F.round("dist", 1))
+    by = W.partitionBy("qid").orderBy("d")
+    return far.select("qid", F.col("id").alias("point_id"), F.row_number().over(W.partitionBy("qid").orderBy("d", "id")).alias("rn"), F.rank().over(by).alias("rk"), F.dense_rank().over(by).alias("drk"))
+
+
+@_query(f"with {EMBED}\nselect id_a, id_b, round(d, 6) as dist from (select a.id as id_a, b.id as id_b, {dist_sql('a.vec', 'b.vec')} as d from pts a, pts b where a.id < b.id order by d, id_a, id_b limit 20)")
+def topk_pairs(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    near = brute.brute_knn(P.as_queries(pts), pts, 21, exclude_self=True).where("qid < point_id")
+    return _rounded(near.select(F.col("qid").alias("id_a"), F.col("point_id").alias("id_b"), "dist").orderBy("dist", "id_a", "id_b").limit(20), "dist")
+
+
+@_query(_index() + "\nselect point_id from lists where rep_id = (select rep_id from reps where ordinal = 0) intersect select point_id from lists where rep_id = (select rep_id from reps where ordinal = 1)")
+def list_intersection(spark, sf_dir):
+    _, index = _built(spark, sf_dir)
+    of = lambda i: index.lists.join(F.broadcast(index.reps.where(F.col("ordinal") == i).select("rep_id")), "rep_id").select("point_id")
+    return of(0).intersect(of(1))
+
+
+@_query(_one_list() + ",\n" + _brute() + "\nselect qid, point_id from best where pos = 1 except select qid, point_id from found where pos = 1")
+def missed_answers(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return brute.brute_nn(q, index.points).select("qid", "point_id").exceptAll(index.search(q).select("qid", "point_id"))
+
+
+@_query("with e as (select vec_id, list_transform(embedding, lambda x: x::double) as v from embeddings)\nselect vec_id, round(list_sum(v), 6) as total, round(list_max(v), 6) as largest, round(list_sum(v[1:3]), 6) as first3, len(v)::integer as size from e")
+def array_ops(spark, sf_dir):
+    e = _embed(spark, sf_dir)
+    add = lambda a: F.aggregate(a, F.lit(0.0), lambda s, x: s + x)
+    got = e.select(F.col("id").alias("vec_id"), add("vec").alias("total"), F.array_max("vec").alias("largest"), add(F.slice("vec", 1, 3)).alias("first3"), F.size("vec").alias("size"))
+    return _rounded(got, "total", "largest", "first3")
+
+
+@_query(_one_list() + "\nselect count(*) filter (q.label = x.label) as correct, count(*) as total, round(count(*) filter (q.label = x.label) / count(*)::double, 6) as share from found f join q on q.qid = f.qid join x on x.id = f.point_id where pos = 1")
+def nn_label_accuracy(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    labels = P.table(spark, sf_dir, "embeddings").select("vec_id", "label")
+    own, near = labels.select(F.col("vec_id").alias("qid"), F.col("label").alias("own")), labels.select(F.col("vec_id").alias("point_id"), F.col("label").alias("near"))
+    hit = index.search(q).join(own, "qid").join(near, "point_id")
+    got = hit.agg(F.count_if(F.col("own") == F.col("near")).alias("correct"), F.count("*").alias("total"))
+    return _rounded(got.withColumn("share", F.col("correct") / F.col("total")), "share")
+
+
+@_query(f"with {DOCS}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec')}, 6) as dist from pts a, pts b where a.id < b.id and {dist_sql('a.vec', 'b.vec')} <= 0.05")
+def near_copies(spark, sf_dir):
+    return _rounded(features.near_copies(P.from_documents(spark, sf_dir), 0.05), "dist")
+
+
+@_query("select user_id, epoch_us(date_trunc('day', ts)) as day, count(*) as n, round(avg(value), 6) as avg_value from events group by 1, 2")
+def events_window_features(spark, sf_dir):
+    events = P.table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    got = streams.window_features(events).select("user_id", F.unix_micros("start").alias("day"), "n", "avg_value")
+    return _rounded(got, "avg_value")
+
+
+@_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, pos::integer as pos, point_id, round(dist, 6) as dist from best where pos <= 2")
+def sql_neighbors(spark, sf_dir):
+    from repnn.functions.sqlfuncs import register_neighbors
+
+    q, x = _split(spark, sf_dir)
+    q.createOrReplaceTempView("nn_queries")
+    x.createOrReplaceTempView("nn_points")
+    register_neighbors(spark)
+    return _rounded(spark.sql("SELECT * FROM brute_neighbors(2)"), "dist")
