@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from repnn.llm import decontam, langmix, neardup, packing, secrets
-from repnn.llm.common import read_table, store
+from repnn.llm.common import quoted, read_table, store
 
 #: a document is rejected as of no known language if no language has this share of it
 LEAST_SHARE = 0.34
@@ -21,9 +21,11 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """Drop documents without letters or without a leading language. The model is fitted
     on the training fold of the stage's own input."""
     model = langmix.fit_language_model(docs)
-    carried = [c for c in docs.columns if c != "text"]
-    tagged = docs.withColumn("__row", F.struct(*carried)) if carried else docs.withColumn("__row", F.struct(F.lit(1).alias("x")))
-    found = langmix.identify(tagged.select("__row", "text", F.col("text").alias("body")), model, keys=("__row", "body"))
+    if not model.languages:  # nothing to judge by: only texts without a letter go
+        return docs.where(F.col("text").rlike(r"\p{L}"))
+    carried = [quoted(c) for c in docs.columns if c != "text"]
+    tagged = docs.select(F.struct(*carried).alias("__row"), "text", F.col("text").alias("body"))
+    found = langmix.identify(tagged, model, keys=("__row", "body"))
     kept = found.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SHARE))
     return kept.select(*(F.col("body").alias("text") if c == "text" else F.col("__row")[c].alias(c) for c in docs.columns))
 

@@ -73,6 +73,14 @@ def crc_fold(key: Column) -> Column:
     return F.crc32(key.cast("string")) % 3
 
 
-def round_robin_safe(df: DataFrame, parts: int, *cols: str) -> DataFrame:
-    """Deal rows to ``parts`` partitions by the hash of ``cols`` (repeatable on retries)."""
-    return df.repartition(parts, *cols)
+def fresh(name: str, *frames: DataFrame) -> str:
+    """``name``, lengthened until no frame has a column of it (in any case)."""
+    taken = {c.lower() for df in frames for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def quoted(name: str) -> Column:
+    """A column by its exact name, whatever characters it has."""
+    return F.col("`" + name.replace("`", "``") + "`")

@@ -10,7 +10,8 @@ span of words.
 
 Null texts have no words. An item of fewer words than a window, but not none, is one
 window. Items that repeat (same id) act as one item with all their windows. Documents
-that repeat (same id and text) each get their result.
+that repeat (same id and text) each get their result; those without an id are known by
+their text.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.llm.common import ascii_lower, store
+from repnn.llm.common import ascii_lower, fresh, store
 
 #: everything that is neither a letter, a digit nor outside ASCII
 BREAKS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -34,6 +35,11 @@ def words(text: Column) -> Column:
     return F.filter(F.split(ascii_lower(F.coalesce(text, F.lit(""))), BREAKS), lambda w: w != "")
 
 
+def row_key(key: Column, text: Column) -> Column:
+    """A document's id as a long, or a hash of its text where it has none."""
+    return F.coalesce(key.cast("long"), F.xxhash64(text))
+
+
 def _small(frame: DataFrame, fits: bool) -> DataFrame:
     return F.broadcast(frame) if fits else frame
 
@@ -70,7 +76,7 @@ def term_counts(docs: DataFrame, terms: DataFrame, fits: bool, text: str = "text
 
 def postings(docs: DataFrame, terms: DataFrame, fits: bool = True, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(term, doc_id, pos) of every occurrence of the given terms."""
-    each = docs.select(F.col(key).alias("doc_id"), F.posexplode(words(F.col(text))).alias("pos", "term"))
+    each = docs.select(row_key(F.col(key), F.col(text)).alias("doc_id"), F.posexplode(words(F.col(text))).alias("pos", "term"))
     return each.join(_small(terms, fits), "term", "left_semi")
 
 
@@ -89,7 +95,7 @@ def phrase_matches(docs: DataFrame, tests: BenchWindows, lists: int = LISTS, tex
     rare = store(tests.rarest(counts, lists), "rarest-terms")
     index = store(postings(docs, rare.select("term").distinct(), tests.fits, text, key), "postings")
     found = store(candidate_starts(index, rare, tests.fits), "candidate-starts")
-    texts = docs.select(F.col(key).alias("doc_id"), text)
+    texts = docs.select(row_key(F.col(key), F.col(text)).alias("doc_id"), text)
     at = found.join(texts, "doc_id").select("doc_id", F.xxhash64(text).alias("text_hash"), "window_id", "start", words(F.col(text)).alias("w"))
     at = at.join(_small(tests.windows, tests.fits), "window_id")
     exact = at.where(F.slice("w", F.col("start") + 1, F.size("ww")) == F.col("ww"))
@@ -119,8 +125,8 @@ def contamination(docs: DataFrame, bench: DataFrame, size: int = WINDOW, lists:
         F.sum(F.greatest(F.col("stop") - F.greatest("start", "seen"), F.lit(0))).alias("n_hit"),
         F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"),
     )
-    base = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), F.size(words(F.col("text"))).cast("long").alias("n_words"))
-    joined = base.join(per_doc, ["doc_id", "text_hash"], "left")
+    base = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text")).alias("row_key"), F.xxhash64("text").alias("text_hash"), F.size(words(F.col("text"))).cast("long").alias("n_words"))
+    joined = base.join(per_doc.withColumnRenamed("doc_id", "row_key"), ["row_key", "text_hash"], "left")
     items = F.coalesce("items", F.array().cast("array<string>"))
     return joined.select(
         "doc_id", "text_hash", "n_words",
@@ -134,6 +140,6 @@ def contamination(docs: DataFrame, bench: DataFrame, size: int = WINDOW, lists:
 def decontaminate(docs: DataFrame, bench: DataFrame, size: int = WINDOW) -> DataFrame:
     """``docs`` without the documents that hold a window of a test item."""
     bad = phrase_matches(docs, BenchWindows(bench, size)).select("doc_id", "text_hash").distinct()
-    marked = docs.withColumn("__hash", F.xxhash64("text"))
-    same = marked["doc_id"].eqNullSafe(bad["doc_id"]) & (marked["__hash"] == bad["text_hash"])
-    return marked.join(bad, same, "left_anti").drop("__hash")
+    bad = bad.select(F.col("doc_id").alias(fresh("__id", docs)), F.col("text_hash").alias(fresh("__hash", docs)))
+    same = (row_key(docs["doc_id"], docs["text"]) == bad[bad.columns[0]]) & (F.xxhash64(docs["text"]) == bad[bad.columns[1]])
+    return docs.join(bad, same, "left_anti")

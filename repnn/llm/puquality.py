@@ -160,7 +160,7 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, ma
             yield pa.RecordBatch.from_arrays([kind, x], ["kind", "x"])
 
     ids = pos_ids.unionByName(unl_ids).distinct()
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("__kind", "text").mapInArrow(run, "kind int, x array<float>").toArrow()
+    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").dropDuplicates(["doc_id", "__kind"]).select("__kind", "text").mapInArrow(run, "kind int, x array<float>").toArrow()
     kind = rows["kind"].to_numpy()
     x = np.concatenate([c.values.to_numpy() for c in rows["x"].chunks] or [np.zeros(0, np.float32)]).reshape(len(kind), WIDTH)
     pos, unl = x[kind == 1].astype(float), x[kind == 0].astype(float)

@@ -68,13 +68,13 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     model = puquality.fit_quality(docs, read_table(spark, sf_dir, "labels"))
-    return puquality.score_quality(docs, model).select("doc_id", (crc_fold(F.col("doc_id")) == 1).alias("held_out"), "score", "predicted")
+    return puquality.score_quality(docs, model).select("doc_id", F.coalesce(crc_fold(F.col("doc_id")) == 1, F.lit(False)).alias("held_out"), "score", "predicted")
 
 
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     found = langmix.identify(docs, langmix.fit_language_model(docs))
-    return found.select("doc_id", (crc_fold(F.col("doc_id")) == 1).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", F.coalesce(crc_fold(F.col("doc_id")) == 1, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 QUERIES = {

@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from repnn.llm.common import store
+from repnn.llm.common import fresh, quoted, store
 
 # Keywords, separators and alphabets of the base patterns.
 WORDS = ("password", "passwd", "secret", "token")
@@ -150,17 +150,20 @@ def redact(docs: DataFrame, text: str = "text", gap: int = GAP, mark: str = "[se
     follows. Overlapping spans become one mark. Columns and all other rows stay."""
     columns = docs.columns
     spans = scan_secrets(docs, text, gap).where(F.size("spans") > 0).select("doc_id", "text_hash", "spans").dropDuplicates(["doc_id", "text_hash"])
-    hashed = docs.withColumn("__hash", F.xxhash64(F.coalesce(F.col(text), F.lit(""))))
-    joined = hashed.alias("d").join(spans.alias("s"), F.col("d.doc_id").eqNullSafe(F.col("s.doc_id")) & (F.col("d.__hash") == F.col("s.text_hash")), "left")
-    reach = F.transform(F.col("s.spans"), lambda _, i: F.array_max(F.transform(F.slice(F.col("s.spans"), 1, i), lambda p: p["end"])))
+    mark_id, mark_hash, mark_spans = (fresh(n, docs) for n in ("__id", "__hash", "__spans"))
+    spans = spans.select(F.col("doc_id").alias(mark_id), F.col("text_hash").alias(mark_hash), F.col("spans").alias(mark_spans))
+    same = docs["doc_id"].eqNullSafe(spans[mark_id]) & (F.xxhash64(F.coalesce(docs[text], F.lit(""))) == spans[mark_hash])
+    joined = docs.join(spans, same, "left")
+    own = F.col(mark_spans)
+    reach = F.transform(own, lambda _, i: F.array_max(F.transform(F.slice(own, 1, i), lambda p: p["end"])))
     # text between the spans seen so far and the next; empty where they overlap
-    parts = F.zip_with(F.col("s.spans"), reach, lambda p, end: F.when(
+    parts = F.zip_with(own, reach, lambda p, end: F.when(
         end.isNull() | (p["start"] >= end),
-        F.concat(F.substring(F.col(f"d.{text}"), F.coalesce(end, F.lit(0)) + 1, p["start"] - F.coalesce(end, F.lit(0))), F.lit(mark)),
+        F.concat(F.substring(F.col(text), F.coalesce(end, F.lit(0)) + 1, p["start"] - F.coalesce(end, F.lit(0))), F.lit(mark)),
     ).otherwise(F.lit("")))
-    tail = F.substring(F.col(f"d.{text}"), F.array_max(F.transform(F.col("s.spans"), lambda p: p["end"])) + 1, F.lit(2**31 - 1))
-    cleaned = F.when(F.col("s.spans").isNull(), F.col(f"d.{text}")).otherwise(F.concat(F.array_join(parts, ""), tail))
-    out = joined.select(*(cleaned.alias(c) if c == text else F.col(f"d.`{c}`") for c in columns))
+    tail = F.substring(F.col(text), F.array_max(F.transform(own, lambda p: p["end"])) + 1, F.lit(2**31 - 1))
+    cleaned = F.when(own.isNull(), F.col(text)).otherwise(F.concat(F.array_join(parts, ""), tail))
+    chosen = {text: cleaned}
     if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.char_length(F.col(text)).cast(docs.schema["n_chars"].dataType))
-    return out
+        chosen["n_chars"] = F.when(own.isNull(), F.col("n_chars")).otherwise(F.char_length(cleaned)).cast(docs.schema["n_chars"].dataType)
+    return joined.select(*(chosen[c].alias(c) if c in chosen else quoted(c) for c in columns))
