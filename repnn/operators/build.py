@@ -36,16 +36,16 @@ def _scope(points: DataFrame, reps: DataFrame, scope: str) -> DataFrame:
     return points
 
 
-def build_by_sort(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", select: str = "heap", scope: str = "all") -> DataFrame:
+def build_by_sort(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", select: str = "heap", scope: str = "all", tile_bytes: int | None = None) -> DataFrame:
     """(rep_id, slot, point_id, dist). ``select``: ``window`` ranks all distances in Spark
     SQL; ``heap`` keeps a partial best s per block first; ``repeat_min`` extracts minima
-    one by one, for very small s."""
+    one by one, for very small s. ``tile_bytes`` sets how many representatives a pass takes."""
     points = _scope(points, reps, scope)
     dist = metric(dist)
     if select == "repeat_min":
         near = _repeated_minima(points, reps, s, dist)
     else:
-        near = brute.brute_knn(as_queries(reps), points, s, dist, engine="expr" if select == "window" else "arrow")
+        near = brute.brute_knn(as_queries(reps), points, s, dist, engine="expr" if select == "window" else "arrow", tile_bytes=tile_bytes)
     return near.select(F.col("qid").alias("rep_id"), (F.col("pos") - 1).cast("bigint").alias("slot"), "point_id", "dist")
 
 
@@ -70,7 +70,7 @@ def _repeated_minima(points: DataFrame, reps: DataFrame, s: int, dist: Metric) -
     return near.withColumn("pos", pos).where(F.col("pos") <= s)
 
 
-def row_extremes(points: DataFrame, reps: DataFrame, dist: str | Metric = "l1") -> DataFrame:
+def row_extremes(points: DataFrame, reps: DataFrame, dist: str | Metric = "l1", tile_bytes: int | None = None) -> DataFrame:
     """(rep_id, lo, hi): smallest and largest distance of each representative."""
     dist = metric(dist)
 
@@ -87,7 +87,7 @@ def row_extremes(points: DataFrame, reps: DataFrame, dist: str | Metric = "l1")
 
         return run
 
-    parts = brute._over_tiles(points, "id", as_queries(reps), "qid", make, "rep_id bigint, lo double, hi double", None)
+    parts = brute._over_tiles(points, "id", as_queries(reps), "qid", make, "rep_id bigint, lo double, hi double", tile_bytes)
     if parts is None:
         return brute._nothing(points, "rep_id bigint, lo double, hi double")
     return parts.groupBy("rep_id").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
@@ -110,10 +110,15 @@ class Radii:
         return spark.createDataFrame(pa.table(cols)) if len(self.rep_id) else spark.createDataFrame([], "rep_id bigint, lo double, hi double, gamma double, cnt bigint, rounds int")
 
 
-def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric) -> np.ndarray:
-    """How many points lie within each trial radius: n_reps x trials, in one pass."""
+def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric, tile_bytes: int | None = None) -> np.ndarray:
+    """How many points lie within each trial radius: n_reps x trials. One pass over the
+    points for every ``tile_bytes`` of representatives, which bounds what is broadcast."""
     from repnn.functions.kernels import Block
 
+    per_tile = max(1, (tile_bytes or brute.TILE_BYTES) // (8 * (vecs.shape[1] + 2 * trial.shape[1])))
+    if len(vecs) > per_tile:
+        cuts = range(0, len(vecs), per_tile)
+        return np.concatenate([_counts(points, vecs[i : i + per_tile], trial[i : i + per_tile], dist, tile_bytes) for i in cuts])
     shared = points.sparkSession.sparkContext.broadcast((vecs, trial))
     n, k = trial.shape
 
@@ -135,7 +140,7 @@ def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric
     return out
 
 
-def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1) -> Radii:
+def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1, tile_bytes: int | None = None) -> Radii:
     """Radii that hold about ``s`` points: within ``tol * s`` of it, or after a fixed number
     of ``rounds`` for all rows alike. ``fanout`` trial radii per pass cut the passes to
     log(fanout + 1) of a bisection's. A row whose count can't meet the target (equal
@@ -144,7 +149,7 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
     table = reps.select("rep_id", "vec").toArrow()
     order = np.argsort(table["rep_id"].to_numpy())
     ids, vecs = table["rep_id"].to_numpy()[order], to_matrix(table["vec"])[order]
-    got = row_extremes(points, reps, dist).toArrow()
+    got = row_extremes(points, reps, dist, tile_bytes).toArrow()
     where = np.searchsorted(ids, got["rep_id"].to_numpy())
     lo, hi = np.zeros(len(ids)), np.zeros(len(ids))
     lo[where], hi[where] = got["lo"].to_numpy(), got["hi"].to_numpy()
@@ -153,14 +158,14 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
     done = lo == hi
     if done.any():
         state.gamma[done] = hi[done]
-        state.cnt[done] = _counts(points, vecs[done], hi[done][:, None], dist)[:, 0]
+        state.cnt[done] = _counts(points, vecs[done], hi[done][:, None], dist, tile_bytes)[:, 0]
     limit = rounds if rounds is not None else max_rounds
     while not done.all() and state.passes < limit:
         state.passes += 1
         live = np.flatnonzero(~done)
         step = (state.hi[live] - state.lo[live])[:, None] / (fanout + 1)
         trial = state.lo[live][:, None] + step * np.arange(1, fanout + 1) if fanout > 1 else ((state.lo[live] + state.hi[live]) / 2)[:, None]
-        cnt = _counts(points, vecs[live], trial, dist)
+        cnt = _counts(points, vecs[live], trial, dist, tile_bytes)
         state.rounds[live] += 1
         best = np.abs(cnt - s).argmin(axis=1)
         rows = np.arange(len(live))
@@ -177,7 +182,7 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
     unmet &= lo != hi
     if unmet.any():
         state.gamma[unmet] = state.hi[unmet]
-        state.cnt[unmet] = _counts(points, vecs[unmet], state.hi[unmet][:, None], dist)[:, 0]
+        state.cnt[unmet] = _counts(points, vecs[unmet], state.hi[unmet][:, None], dist, tile_bytes)[:, 0]
     return state
 
 

@@ -42,6 +42,12 @@ def coverage(lists: DataFrame, x: DataFrame) -> DataFrame:
     return got.crossJoin(x.agg(F.count("*").alias("n"))).select("covered", "n", (F.col("covered") / F.col("n")).alias("coverage"))
 
 
+def coverage_approx(lists: DataFrame, x: DataFrame, error: float = 0.02) -> DataFrame:
+    """Coverage by a sketch of distinct members: one pass without a shuffle of ids."""
+    got = lists.agg(F.approx_count_distinct("point_id", error).alias("covered"))
+    return got.crossJoin(x.agg(F.count("*").alias("n"))).select("covered", "n", F.least(F.col("covered") / F.col("n"), F.lit(1.0)).alias("coverage"))
+
+
 def overlap(lists: DataFrame, x: DataFrame) -> DataFrame:
     """(memberships, points): how many points are in how many lists."""
     per = lists.groupBy(F.col("point_id").alias("id")).agg(F.count("*").alias("m"))

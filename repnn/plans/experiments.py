@@ -90,6 +90,31 @@ def kernel_check(q: DataFrame, x: DataFrame) -> dict[str, float]:
     }
 
 
+def one_core(q: DataFrame, x: DataFrame, dist: str = "l1") -> dict[str, float]:
+    """Seconds of brute force in one task and in all, and their ratio."""
+    alone = measures.timed(lambda: brute.brute_nn(q, x.coalesce(1), dist, hold="queries"), 1, 0)
+    together = measures.timed(lambda: brute.brute_nn(q, x, dist, hold="queries"), 1, 0)
+    return {"one_core_s": alone, "all_cores_s": together, "ratio": alone / together}
+
+
+def growth(q: DataFrame, x: DataFrame, shares: tuple[str, ...] = ("4", "8", "g"), dist: str = "l1") -> list[dict]:
+    """The offline search on nested hashed samples of the database (those whose md5 sorts
+    below each prefix), for how the gain moves with its size."""
+    part = lambda s: store(x.where(F.md5(F.concat(F.lit("g:"), F.col("id").cast("string"))) < s), "sample")
+    return [offline_search(q, part(s), dist, ranked=200, fanout=15) for s in shares]
+
+
+def sweep_lists(q: DataFrame, x: DataFrame, n_reps: int, factors: tuple[float, ...] = (0.5, 1.0, 2.0), dist: str = "l1") -> DataFrame:
+    """(s, avg_rank, error_rate, coverage) for list lengths that differ from n_reps."""
+    rows = []
+    for f in factors:
+        s = max(1, int(n_reps * f))
+        index = RepListIndex.build(x, dist, n_reps=n_reps, s=s)
+        got = measures.rank_of(index.search(q), q, x, dist).agg(F.avg("rank").alias("r"), F.avg((F.col("rank") > 0).cast("double")).alias("e")).first()
+        rows.append((s, got["r"], got["e"], measures.coverage(index.lists, x).first()["coverage"]))
+    return x.sparkSession.createDataFrame(rows, "s bigint, avg_rank double, error_rate double, coverage double")
+
+
 def sweep_sizes(q: DataFrame, x: DataFrame, factors: tuple[float, ...], dist: str = "l1") -> DataFrame:
     """(c, n_r, avg_rank, error_rate, coverage) for sizes c * sqrt(n), s = n_r."""
     spark = x.sparkSession

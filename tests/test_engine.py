@@ -10,8 +10,10 @@ from pyspark.sql import functions as F
 from repnn.functions.metrics import check_metric, metric, register_metric
 from repnn.operators import brute, build, features, measures, search
 from repnn.operators.reps import check_params, choose_reps, suggest_size
+from repnn.plans import experiments
 from repnn.plans import index as plan
 from repnn.plans.index import RepListIndex, load_index
+from repnn.sources import files
 from repnn.sources import points as P
 
 
@@ -261,6 +263,32 @@ def test_prefix_sums(spark):
     assert by_key["running"] == sum(i % 7 for i in range(500) if i % 3 == 1)
 
 
+def test_representatives_in_portions(cloud):
+    x, _ = cloud
+    reps = choose_reps(x, 12)
+    cols = ("rep_id", "slot", "point_id", "dist")
+    want = rows(build.build_by_sort(x, reps, 9), *cols)
+    assert rows(build.build_by_sort(x, reps, 9, tile_bytes=150), *cols) == want
+    small = build.find_radii(x, reps, 9, tol=0, fanout=7, tile_bytes=300)
+    assert (small.gamma == build.find_radii(x, reps, 9, tol=0, fanout=7).gamma).all()
+
+
+def test_files(spark, cloud, tmp_path):
+    x, _ = cloud
+    for kind in ("parquet", "json", "csv", "orc"):
+        files.write_points(x, f"file://{tmp_path}/{kind}", kind)
+        assert rows(files.read_points(spark, f"file://{tmp_path}/{kind}", kind), "id", "vec") == rows(x, "id", "vec")
+
+
+def test_experiments(spark, sf_dir):
+    q, x = experiments.prepared(spark, sf_dir, "embeddings")
+    got = experiments.offline_search(q, x, ranked=50, n_reps=32, s=64, fanout=7)
+    assert got["n_reps"] == 32 and got["avg_rank"] >= 0 and got["speedup"] > 0
+    table = rows(experiments.sweep_lists(q, x, 40), "s", "avg_rank")
+    assert [s for s, _ in table] == [20, 40, 80] and table[0][1] > table[2][1]
+    assert measures.coverage_approx(RepListIndex.build(x).lists, x).first()["coverage"] > 0.9
+
+
 def test_band_join_equals_range_search(cloud):
     x, _ = cloud
     assert rows(features.band_join(x, x, 1.5), "id_a", "id_b") == rows(features.near_copies(x, 1.5), "id_a", "id_b")
