@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.functions.kernels import tiles, to_matrix
+from repnn.functions.kernels import Block, tiles, to_matrix
 from repnn.functions.metrics import Metric, metric
 from repnn.operators import brute
 
@@ -113,8 +113,6 @@ class Radii:
 def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric, tile_bytes: int | None = None) -> np.ndarray:
     """How many points lie within each trial radius: n_reps x trials. One pass over the
     points for every ``tile_bytes`` of representatives, which bounds what is broadcast."""
-    from repnn.functions.kernels import Block
-
     per_tile = max(1, (tile_bytes or brute.TILE_BYTES) // (8 * (vecs.shape[1] + 2 * trial.shape[1])))
     if len(vecs) > per_tile:
         cuts = range(0, len(vecs), per_tile)
