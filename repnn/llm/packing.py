@@ -22,6 +22,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from repnn.llm.common import store
+
 WORD = r"[^\x20\x09-\x0D]+"
 BUCKETS = 8
 TOKEN_BUDGET = 16384
@@ -88,7 +90,8 @@ def padding(histogram: list[tuple[int, int]], bounds: list[int]) -> int:
 def pack(docs: DataFrame, length: Column | None = None, buckets: int = BUCKETS, budget: int = TOKEN_BUDGET, key: str = "doc_id") -> DataFrame:
     """(key, n_tokens, bucket_id, bucket_cap, batch_id, slot) for every row."""
     length = n_words(F.col("text")) if length is None else length
-    sized = docs.select(key, length.alias("n_tokens"))
+    # written, as three passes need the lengths and only one should read the texts
+    sized = store(docs.select(key, length.alias("n_tokens")), "lengths")
     table = [(r["n_tokens"], r["n"]) for r in sized.groupBy("n_tokens").agg(F.count("*").alias("n")).collect()]
     bounds = best_boundaries(table, buckets)
     if not bounds:
