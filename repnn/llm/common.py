@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,6 +53,13 @@ def store(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def release_shuffles(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files of finished queries now: it does so when the
+    driver's garbage collector finds them unreachable, which may otherwise be much later."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def drop_stored(*frames: DataFrame) -> None:
     """Delete tables made by :func:`store` that nothing reads any more."""
     for df in frames:
@@ -68,6 +78,13 @@ def ascii_lower(text: Column) -> Column:
     )
 
 
+def in_slices(column: pa.Array, rows: int = 256) -> Iterator:
+    """Values of an Arrow column, turned into Python objects a few rows at a time: a whole
+    batch of long texts would be held twice."""
+    for at in range(0, len(column), rows):
+        yield from column.slice(at, rows).to_pylist()
+
+
 def crc_fold(key: Column) -> Column:
     """crc32 of the key as text, mod 3; fold 1 is held out."""
     return F.crc32(key.cast("string")) % 3

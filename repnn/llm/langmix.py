@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.llm.common import crc_fold
+from repnn.llm.common import crc_fold, in_slices
 
 WORD = re.compile(r"[^\W\d_]+")
 #: distinct words whose likelihoods a worker keeps before it starts afresh
@@ -61,10 +61,15 @@ def trigram_bins(words: list[str], bits: int) -> tuple[np.ndarray, np.ndarray]:
 def training_rows(docs: DataFrame, per_language: int) -> DataFrame:
     """At most ``per_language`` labelled training rows of each language: those whose hashed
     ids sort first. The documented bound of the fit; all else here covers every row."""
-    ids = docs.where((crc_fold(F.col("doc_id")) != 1) & F.col("lang").isNotNull() & F.col("text").isNotNull())
+    ids = docs.where((crc_fold(F.col("doc_id")) != 1) & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "lang")
+    sizes = ids.groupBy("lang").agg(F.count("*").alias("n"))
+    # a cut on the hash, different for each language, leaves about three times the bound,
+    # so that ranking never gathers a frequent language (sizes: a row per language)
+    low = ids.join(F.broadcast(sizes), "lang").where(F.pmod(F.xxhash64("doc_id"), F.col("n")) < 3 * per_language + 100)
     order = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = ids.select("doc_id", "lang").withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= per_language)
-    return docs.select("doc_id", "lang", "text").join(chosen.select("doc_id", "lang").distinct(), ["doc_id", "lang"])
+    chosen = low.withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= per_language)
+    # at most per_language rows for each language, fewer than the model has numbers: broadcast
+    return docs.select("doc_id", "lang", "text").join(F.broadcast(chosen.select("doc_id", "lang").distinct()), ["doc_id", "lang"])
 
 
 def fit_language_model(docs: DataFrame, per_language: int = 1500, bits: int = 15, smooth: float = 0.5) -> LanguageModel:
@@ -74,7 +79,7 @@ def fit_language_model(docs: DataFrame, per_language: int = 1500, bits: int = 15
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
         for batch in batches:
-            for lang, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for lang, text in zip(*map(in_slices, batch.columns), strict=True):
                 if (words := _letters(text)):
                     sums.setdefault(lang, np.zeros(1 << bits, np.int64))
                     sums[lang] += np.bincount(trigram_bins(words, bits)[0], minlength=1 << bits)
@@ -187,7 +192,7 @@ def identify(docs: DataFrame, model: LanguageModel, penalty: float = 1.0, keys:
         names = shared.value.languages
         for batch in batches:
             pred, score, sets = [], [], []
-            for value in batch.column(len(keys)).to_pylist():
+            for value in in_slices(batch.column(len(keys))):
                 share = worker.shares(value)
                 order = [] if share is None else [i for i in np.lexsort((np.arange(share.size), -share)) if share[i] > 0]
                 pred.append(names[order[0]] if order else "und")

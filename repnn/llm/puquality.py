@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from repnn.llm.common import crc_fold
+from repnn.llm.common import crc_fold, in_slices
 
 MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 CLASSES = 6 + len(MARKS)
@@ -154,8 +154,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, ma
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            kind, texts = batch.column(0), batch.column(1).to_pylist()
-            flat = np.concatenate([features(t) for t in texts]) if texts else np.zeros(0, np.float32)
+            kind = batch.column(0)
+            flat = np.concatenate([np.zeros(0, np.float32), *map(features, in_slices(batch.column(1)))])
             x = pa.ListArray.from_arrays(np.arange(0, flat.size + 1, WIDTH, dtype=np.int32), pa.array(flat))
             yield pa.RecordBatch.from_arrays([kind, x], ["kind", "x"])
 
@@ -181,10 +181,10 @@ def score_quality(docs: DataFrame, model: QualityModel) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            score = np.zeros(len(texts))
-            for at in range(0, len(texts), 512):
-                score[at : at + 512] = shared.value.scores(np.stack([features(t) for t in texts[at : at + 512]]))
+            score = np.zeros(batch.num_rows)
+            for at in range(0, batch.num_rows, 256):
+                texts = batch.column(1).slice(at, 256).to_pylist()
+                score[at : at + 256] = shared.value.scores(np.stack([features(t) for t in texts]))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], ["doc_id", "score"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()

@@ -13,13 +13,16 @@ from __future__ import annotations
 
 import json
 import unicodedata
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from repnn.llm.common import in_slices
+
 #: distinct pre-tokens whose counts a worker keeps before it starts afresh
 CACHE_ENTRIES = 300_000
 #: characters of text whose pre-tokens are held at once
@@ -127,7 +130,7 @@ class Counter:
                 out += self.find(part.lower())
         return out, len(parts) - 1
 
-    def counts(self, texts: list[str | None]) -> list[int]:
+    def counts(self, texts: Iterable[str | None]) -> list[int]:
         out: list[int] = []
         held: list[tuple[list[str], int]] = []
         size = 0
@@ -165,14 +168,12 @@ def count_tokens(docs: DataFrame, path: str, text: str = "text", limit: int = 20
         counter = Counter(shared.value)
         for batch in batches:
             column = batch.column(len(keys))
-            n_bytes = pa.compute.binary_length(column).cast(pa.int64())
-            n_tokens = counter.counts(column.to_pylist())
+            n_bytes = pc.binary_length(column).cast(pa.int64())
+            n_tokens = counter.counts(in_slices(column))
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns[: len(keys)], n_bytes, pa.array(n_tokens, pa.int64())],
                 [*keys, "n_bytes", "n_tokens"],
             )
 
-    import pyarrow.compute  # noqa: F401  (pa.compute inside the workers)
-
     counted = source.mapInArrow(run, ", ".join([*kinds, "n_bytes bigint", "n_tokens bigint"]))
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
