@@ -48,6 +48,27 @@ def route(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int
     return far.withColumn("__p", place).where(F.col("__p") <= probes).select("qid", F.col("point_id").alias("rep_id"), F.col("dist").alias("rep_dist"))
 
 
+def route_with_vectors(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow") -> DataFrame:
+    """(qid, vec, rep_id). Where the representatives fit one tile the vectors pass through
+    the routing task, so that nothing is shuffled; else they are joined back."""
+    held = reps.select(F.col("rep_id").alias("id"), "vec")
+    if engine == "expr" or brute.count_tiles(held) != 1:
+        return route(q, reps, dist, probes, engine).join(q.select("qid", "vec"), "qid").select("qid", "vec", "rep_id")
+    dist = metric(dist)
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            (block,) = shared.value
+            for batch in batches:
+                row, who, _ = top_block(batch.column(0).to_numpy(), to_matrix(batch.column(1)), block, dist, probes)
+                asked = batch.take(pa.array(row))
+                yield pa.RecordBatch.from_arrays([asked.column(0), asked.column(1), pa.array(who)], ["qid", "vec", "rep_id"])
+
+        return run
+
+    return brute._over_tiles(q, "qid", held, "id", make, "qid bigint, vec array<double>, rep_id bigint", None)
+
+
 def list_vectors(lists: DataFrame, points: DataFrame, visited: DataFrame | None = None) -> DataFrame:
     """(rep_id, point_id, vec) of the lists; with ``visited``, only of lists some query needs."""
     if "vec" in lists.columns:
@@ -59,12 +80,14 @@ def list_vectors(lists: DataFrame, points: DataFrame, visited: DataFrame | None
     return ids.join(points.select(F.col("id").alias("point_id"), "vec"), "point_id").select("rep_id", "point_id", "vec")
 
 
-def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, exclude_self: bool = False, engine: str = "arrow") -> DataFrame:
+def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, exclude_self: bool = False, engine: str = "arrow", total: int | None = None) -> DataFrame:
     """(qid, point_id, dist) of the ``k`` nearest members of each query's list(s), partial
     per list. routed: qid, vec, rep_id; members: rep_id, point_id, vec.
 
     ``arrow`` co-groups a representative's queries with its list; a representative asked
-    by very many queries is dealt to several groups, so no task gets them all.
+    by very many queries is dealt to several groups, so no task gets them all. With at most
+    ``total`` queries, too few for that, the groups are by rep_id alone, and lists bucketed
+    by it need no shuffle.
     """
     dist = metric(dist)
     if engine == "expr":
@@ -72,10 +95,16 @@ def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1",
         both = own.join(members.select("rep_id", "point_id", F.col("vec").alias("__x")), "rep_id")
         both = both.where(F.col("qid") != F.col("point_id")) if exclude_self else both
         return both.select("qid", "point_id", dist.column("__q", "__x").alias("dist"))
+    if total is not None and total <= QUERIES_PER_TASK:
+        asked, offered, by = routed.select("rep_id", "qid", "vec"), members.select("rep_id", "point_id", "vec"), ["rep_id"]
+        return _scan_groups(asked, offered, by, dist, k, exclude_self)
     loads = routed.groupBy("rep_id").agg(F.count("*").alias("n")).select("rep_id", F.ceil(F.col("n") / QUERIES_PER_TASK).cast("int").alias("parts"))
     asked = routed.select("qid", "vec", "rep_id").join(loads, "rep_id").withColumn("part", F.pmod(F.xxhash64("qid"), F.col("parts")).cast("int")).select("rep_id", "part", "qid", "vec")
     offered = members.join(loads, "rep_id").select("rep_id", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "point_id", "vec")
+    return _scan_groups(asked, offered, ["rep_id", "part"], dist, k, exclude_self)
+
 
+def _scan_groups(asked: DataFrame, offered: DataFrame, by: list[str], dist: Metric, k: int, exclude_self: bool) -> DataFrame:
     def run(left: Iterator[pa.RecordBatch], right: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         queries = [b for b in left if b.num_rows]
         lists = [b for b in right if b.num_rows]
@@ -93,7 +122,7 @@ def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1",
                 ids = ids[row]
             yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(who), pa.array(low)], ["qid", "point_id", "dist"])
 
-    grouped = asked.groupBy("rep_id", "part").cogroup(offered.groupBy("rep_id", "part"))
+    grouped = asked.groupBy(*by).cogroup(offered.groupBy(*by))
 
     def tables(left: pa.Table, right: pa.Table) -> pa.Table:
         out = list(run(iter(left.to_batches()), iter(right.to_batches())))
@@ -105,8 +134,10 @@ def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1",
 
 def search(q: DataFrame, reps: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, probes: int = 1, exclude_self: bool = False, engine: str = "arrow") -> DataFrame:
     """(qid, pos, point_id, dist): the k nearest points found in the ``probes`` nearest lists."""
-    routed = route(q, reps, dist, probes, engine).join(q.select("qid", "vec"), "qid")
-    found = scan_list(routed, members, dist, k, exclude_self, engine)
+    routed = route_with_vectors(q, reps, dist, probes, engine)
+    found = scan_list(routed, members, dist, k, exclude_self, engine, None if engine == "expr" else probes * q.count())
+    if k == 1 and probes == 1 and engine != "expr":  # one row for each query already
+        return found.select("qid", F.lit(1).alias("pos"), "point_id", "dist")
     if probes > 1:  # lists overlap
         found = found.distinct()
     if k == 1:

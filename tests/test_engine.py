@@ -240,7 +240,10 @@ def test_save_and_load(spark, line, tmp_path):
     line.save(f"file://{tmp_path}/bucketed", buckets=3, table="saved_lists")
     loaded = load_index(spark, f"file://{tmp_path}/bucketed", table="saved_lists")
     assert loaded.meta == line.meta | {"buckets": 3, "table": True}
-    assert rows(loaded.search(queries), "qid", "point_id", "dist") == want
+    found = loaded.search(queries)
+    assert rows(found, "qid", "point_id", "dist") == want
+    plan_text = found._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert plan_text.count("Exchange") == 1 and "Exchange hashpartitioning(rep_id" in plan_text  # the queries; lists are in place
     spark.sql("DROP TABLE saved_lists")
 
 
