@@ -1,27 +1,30 @@
 """Near duplicates by a multi-index Hamming join of b-bit MinHash signatures.
 
 A document's set holds its distinct shingles of ``words`` words. Its signature has
-``CHUNKS * SLOTS`` minimum hashes of 16 bits. Two signatures that differ in at most
-``CHUNKS * (ERRORS + 1) - 1`` slots agree in some chunk up to ``ERRORS`` slots
-(pigeonhole). With one error allowed, each chunk is entered once for each slot it may get
-wrong, that slot left out; documents that share such a key are compared. All pairs within
-that distance share a key, and pairs of similarity 0.8 fail to with a probability under
-(1 - 0.737) ** CHUNKS, about 1e-7 (each chunk agrees up to one slot with probability
-0.8**5 + 5 * 0.2 * 0.8**4 = 0.737).
+``CHUNKS * SLOTS`` minimum hashes of ``BITS`` bits, a long for each chunk. Two signatures
+that differ in at most ``CHUNKS * (ERRORS + 1) - 1`` slots agree in some chunk up to
+``ERRORS`` slots (pigeonhole). With one error allowed, each chunk is entered once for each
+slot it may get wrong, that slot left out; documents that share such a key are compared.
+All pairs within that distance share a key, and pairs of similarity 0.8 fail to with a
+probability under (1 - 0.737) ** CHUNKS, about 1e-7 (each chunk agrees up to one slot with
+probability 0.8**5 + 5 * 0.2 * 0.8**4 = 0.737).
 
 Documents with equal sets form a class through the digest of the set; only the smallest
 id of a class is searched. Groups under a key aren't expanded into pairs:
 
-1. every member is paired with one leader, the smallest id of the group it shares most
-   keys with; pairs are confirmed on the full sets of shingles, and confirmed links are
-   contracted to components;
-2. groups that still hold several components give the pairs across components, each
-   member outside the group's largest component with every member of another one; these
-   are confirmed and contracted too.
+1. every member votes for one leader, the smallest id of the group it shares most keys
+   with, and is paired with it; pairs are confirmed on the full sets of shingles, and
+   confirmed links are contracted to components;
+2. groups that still hold several components are searched across components. A component
+   of more than ``LARGE`` members, or else of a leader's close voters, is a *crowd*.
+   A document that is close to a member of a large component, by set size and
+   signature, asks for the component as a whole; so does a voter for its electorate. Members and askers meet in blocks of
+   ``BLOCK``, where a task compares full sets and reports only links that join what it
+   hasn't yet joined. Other pairs with close signatures are confirmed one by one.
 
 A pair inside one component needs no check, as it can't change the components; a pair
-across components that shares a key is always checked, so no link is lost and no cap is
-needed.
+across components that shares a key and is close is always checked, so no link is lost
+and no cap is needed.
 
 Null and empty texts have an empty set and stand alone. Texts of fewer words than a
 shingle have their whole sequence as one. Rows that share a doc_id count as one document
@@ -34,17 +37,24 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from repnn.llm.common import drop_stored, store
+from repnn.llm.common import drop_stored, fresh, in_slices, release_shuffles, store
 
 CHUNKS = 12
 SLOTS = 5
 ERRORS = 1
+BITS = 12
 WIDTH = CHUNKS * SLOTS
-#: slots in which confirmed pairs are let differ; similarity 0.8 exceeds it with probability 1e-9
-FAR = 33
+#: slots in which compared signatures may differ; similarity 0.8 exceeds it with probability 1e-6
+FAR = 28
+#: bins of the short sketch, and its longs
+BINS = 192
+CODES = BINS // 32
+#: members beyond which a component or electorate is a crowd, and rows of a side in a block
+LARGE = 64
+BLOCK = 500
 KNOWN_WORDS = 500_000
 
 _rng = np.random.default_rng(20240917)
@@ -92,32 +102,63 @@ def shingle_hashes(words: list[bytes], n: int, known: _Hashes) -> np.ndarray:
 
 
 def signature(hashes: np.ndarray) -> np.ndarray:
-    """The top 16 bits of the minimum under each of WIDTH hash functions."""
-    out = np.empty(WIDTH, np.uint64)
+    """The top BITS bits of the minimum under each of WIDTH hash functions, by chunk."""
+    least = np.empty(WIDTH, np.uint64)
     for i in range(WIDTH):
-        out[i] = ((hashes ^ _MASKS[i]) * _FACTORS[i]).min()
-    return (out >> np.uint64(48)).astype(np.int32)
+        least[i] = ((hashes ^ _MASKS[i]) * _FACTORS[i]).min()
+    return pack_slots((least >> np.uint64(64 - BITS)).reshape(1, WIDTH))[0]
+
+
+def pack_slots(slots: np.ndarray) -> np.ndarray:
+    """Rows of WIDTH slots as rows of CHUNKS longs."""
+    parts = slots.reshape(len(slots), CHUNKS, SLOTS).astype(np.int64)
+    return sum(parts[:, :, j] << (BITS * j) for j in range(SLOTS))
+
+
+def unpack_slots(sig: np.ndarray) -> np.ndarray:
+    return np.concatenate([(sig >> (BITS * j)) & ((1 << BITS) - 1) for j in range(SLOTS)], axis=1).astype(np.uint16)
 
 
 def masked_keys(sig: np.ndarray) -> np.ndarray:
-    """WIDTH keys of each signature (rows): chunk c without its slot j, as 64 bits, mixed
-    with the number of the key."""
-    parts = sig.reshape(len(sig), CHUNKS, SLOTS).astype(np.uint64)
-    keys = np.empty((len(sig), CHUNKS, SLOTS), np.uint64)
-    for j in range(SLOTS):
-        value = np.zeros((len(sig), CHUNKS), np.uint64)
-        for i in (i for i in range(SLOTS) if i != j):
-            value = value << np.uint64(16) | parts[:, :, i]
-        keys[:, :, j] = value
-    out = keys.reshape(len(sig), WIDTH) ^ _KEY_SALTS
+    """WIDTH keys of each signature (rows): chunk c without its slot j is key c * SLOTS + j,
+    mixed with its number."""
+    keys = np.stack([sig & ~(((1 << BITS) - 1) << (BITS * j)) for j in range(SLOTS)], axis=2)
+    out = keys.reshape(len(sig), WIDTH).astype(np.uint64) ^ _KEY_SALTS
     out *= np.uint64(0xD6E8FEB86659FD93)
     out ^= out >> np.uint64(32)
     out *= np.uint64(0xD6E8FEB86659FD93)
     return out.view(np.int64)
 
 
+def code(hashes: np.ndarray) -> np.ndarray:
+    """A short sketch for comparing documents inside joins: the range of hashes is cut into
+    BINS bins, and each keeps two bits of its smallest hash (0 for an empty bin), 32 bins
+    to a long. The set's hashes come sorted."""
+    edges = np.arange(BINS, dtype=np.uint64) * np.uint64((1 << 64) // BINS)
+    at = np.searchsorted(hashes, edges)
+    ends = np.r_[at[1:], hashes.size]
+    least = hashes[np.minimum(at, hashes.size - 1)] * np.uint64(0xD6E8FEB86659FD93)
+    bits = np.where(at < ends, (least >> np.uint64(32)) % np.uint64(3) + np.uint64(1), np.uint64(0))
+    return np.bitwise_or.reduce(bits.reshape(CODES, 32) << (np.uint64(2) * np.arange(32, dtype=np.uint64)), axis=1).view(np.int64)
+
+
+def _codes(prefix: str) -> list[Column]:
+    return [F.col(f"{prefix}{i}") for i in range(CODES)]
+
+
+def _as_codes(df: DataFrame, prefix: str) -> list[Column]:
+    return [F.get(df["code"], i).alias(f"{prefix}{i}") for i in range(CODES)]
+
+
+def bins_apart(a: list[Column], b: list[Column]) -> tuple[Column, Column]:
+    """(bins that differ, bins that either fills), by bit operations on two-bit fields."""
+    filled = lambda x: F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(0x5555555555555555)))
+    pairs = list(zip(a, b, strict=True))
+    return sum((filled(x.bitwiseXOR(y)) for x, y in pairs), F.lit(0)), sum((filled(x.bitwiseOR(y)) for x, y in pairs), F.lit(0))
+
+
 def signatures(docs: DataFrame, n: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, set_hash, sig) of every row; set_hash and sig are null for
+    """(doc_id, n_shingles, set_hash, sig, code) of every row; the last three are null for
     empty sets. One pass over the texts, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,18 +166,19 @@ def signatures(docs: DataFrame, n: int, key: str = "doc_id", text: str = "text")
 
         known = _Hashes()
         for batch in batches:
-            sizes, digests, sigs = [], [], []
-            for value in batch.column(1).to_pylist():
+            sizes, digests, sigs, codes = [], [], [], []
+            for value in in_slices(batch.column(1)):
                 hashes = shingle_hashes(text_words(value), n, known)
                 sizes.append(hashes.size)
                 digests.append(xxhash.xxh3_128_hexdigest(hashes.tobytes()) if hashes.size else None)
                 sigs.append(signature(hashes) if hashes.size else None)
+                codes.append(code(hashes) if hashes.size else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.string()), pa.array(sigs, pa.list_(pa.int32()))],
-                ["doc_id", "n_shingles", "set_hash", "sig"],
+                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.string()), pa.array(sigs, pa.list_(pa.int64())), pa.array(codes, pa.list_(pa.int64()))],
+                ["doc_id", "n_shingles", "set_hash", "sig", "code"],
             )
 
-    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id bigint, n_shingles bigint, set_hash string, sig array<int>")
+    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id bigint, n_shingles bigint, set_hash string, sig array<bigint>, code array<bigint>")
 
 
 def key_rows(reps: DataFrame) -> DataFrame:
@@ -146,7 +188,7 @@ def key_rows(reps: DataFrame) -> DataFrame:
         for batch in batches:
             for at in range(0, batch.num_rows, 2000):
                 part = batch.slice(at, 2000)
-                sig = part.column(1).flatten().to_numpy().reshape(-1, WIDTH)
+                sig = part.column(1).flatten().to_numpy().reshape(-1, CHUNKS)
                 ids = np.repeat(part.column(0).to_numpy(), WIDTH)
                 yield pa.RecordBatch.from_arrays([pa.array(masked_keys(sig).ravel()), pa.array(ids)], ["key", "id"])
 
@@ -164,7 +206,7 @@ def confirm(pairs: DataFrame, docs: DataFrame, n: int, percent: int, key: str =
         for batch in batches:
             keep = np.zeros(batch.num_rows, bool)
             b_ids = batch.column(1).to_pylist()
-            for i, (x, y) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
+            for i, (x, y) in enumerate(zip(in_slices(batch.column(2)), in_slices(batch.column(3)), strict=True)):
                 if last != (b_ids[i], y):
                     last, held = (b_ids[i], y), shingle_set(y, n)
                 own = shingle_set(x, n)
@@ -210,24 +252,109 @@ def contract(links: DataFrame) -> DataFrame:
             return labels
 
 
-def _close(pairs: DataFrame, sigs: DataFrame) -> DataFrame:
-    """Pairs whose signatures differ in at most FAR slots."""
-    one = pairs.join(sigs.select(F.col("id").alias("a"), F.col("sig").alias("sig_a")), "a")
-    two = one.join(sigs.select(F.col("id").alias("b"), F.col("sig").alias("sig_b")), "b")
-    differ = F.aggregate(F.zip_with("sig_a", "sig_b", lambda x, y: (x != y).cast("int")), F.lit(0), lambda s, x: s + x)
-    return two.where(differ <= FAR).select("a", "b").distinct()
-
-
-def across(groups: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs (a, b) that share a key of ``groups`` (key, id) but not a component."""
+def _near(percent: int) -> Column:
+    """Whether (m, p..) and (k, q..), sizes and codes of two documents, can be linked: set
+    sizes within the ratio, and bins that differ within 4.6 deviations of what documents
+    at the threshold show (a differing bin keeps equal bits in one case of three)."""
+    differ, filled = bins_apart(_codes("p"), _codes("q"))
+    rate = (1 - percent / 100) * 2 / 3
+    bound = rate * filled + 4.6 * F.sqrt(rate * (1 - rate) * filled) + 1
+    return (100 * F.least("m", "k") >= percent * F.greatest("m", "k")) & (differ <= bound)
+
+
+def _close(pairs: DataFrame, sigs: DataFrame, percent: int) -> DataFrame:
+    """Pairs that can be linked by size and signature."""
+    one = pairs.join(sigs.select(F.col("id").alias("a"), F.col("n_shingles").alias("m"), *_as_codes(sigs, "p")), "a")
+    two = one.join(sigs.select(F.col("id").alias("b"), F.col("n_shingles").alias("k"), *_as_codes(sigs, "q")), "b")
+    return two.where(_near(percent)).select("a", "b").distinct()
+
+
+def crowds(labels: DataFrame, stars: DataFrame) -> DataFrame:
+    """(id, root, crowd, n, linked): members of components larger than LARGE, or voters
+    (a for b) of leaders with more than LARGE that aren't in one."""
+    sizes = labels.groupBy("root").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
+    linked = labels.join(sizes, "root").select("id", "root", F.xxhash64(F.lit("component"), "root").alias("crowd"), "n", F.lit(True).alias("linked"))
+    votes = stars.select(F.col("a").alias("id"), F.col("b").alias("leader"))
+    leaders = votes.select(F.col("leader").alias("id")).distinct().join(votes, "id", "left_anti").withColumn("leader", F.col("id"))
+    loose = votes.union(leaders).join(labels, "id", "left").join(sizes.select("root"), "root", "left_anti")
+    many = loose.groupBy("leader").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
+    loose = loose.join(many, "leader").select("id", F.coalesce("root", "id").alias("root"), F.xxhash64(F.lit("electorate"), "leader").alias("crowd"), "n", F.lit(False).alias("linked"))
+    return linked.union(loose)
+
+
+def across(groups: DataFrame, labels: DataFrame, members: DataFrame, reps: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """What is left to compare in groups of several components: pairs (a, b), and
+    (u, u_root, crowd) of documents that ask for a crowd. Large components are asked by
+    all that are near a member, an electorate only by its own voters."""
     marked = groups.join(labels, "id", "left").select("key", "id", F.coalesce("root", "id").alias("root"))
     mixed = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    rows = store(marked.join(mixed, "key", "left_semi").distinct(), "mixed-groups")
-    sizes = rows.groupBy("key", "root").agg(F.count("*").alias("n"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("n", "root"))["root"].alias("main"))
-    minor = rows.join(largest, "key").where(F.col("root") != F.col("main")).select("key", F.col("id").alias("x"), F.col("root").alias("x_root"))
-    pairs = minor.join(rows.select("key", F.col("id").alias("y"), F.col("root").alias("y_root")), "key").where("x_root <> y_root")
-    return pairs.select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct()
+    rows = marked.join(mixed, "key", "left_semi").join(members.select("id", "crowd", "linked", "n"), "id", "left")
+    rows = store(rows.join(reps.select("id", F.col("n_shingles").alias("m"), *_as_codes(reps, "p")), "id"), "mixed-groups")
+    release_shuffles(rows.sparkSession)
+    other = rows.select("key", F.col("id").alias("y"), F.col("root").alias("y_root"), F.col("crowd").alias("y_crowd"), F.col("linked").alias("y_linked"), F.col("m").alias("k"), *(F.col(f"p{i}").alias(f"q{i}") for i in range(CODES)))
+    near = (F.col("root") != F.col("y_root")) & _near(percent)
+    apart = F.col("crowd").isNull() | F.col("y_crowd").isNull() | (F.col("crowd") != F.col("y_crowd"))
+    loose, other_loose = rows.where("not coalesce(linked, false)"), other.where("not coalesce(y_linked, false)")
+    free = loose.alias("l").join(other_loose, (F.col("l.key") == other_loose["key"]) & (F.col("id") > F.col("y")) & apart & near)
+    pairs = store(free.select(F.col("id").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
+    held = other.where("y_crowd is not null")
+    targets = rows.where("crowd is not null").select(F.col("key").alias("t_key"), F.col("crowd").alias("t"), F.col("n").alias("t_n"), F.col("linked").alias("t_linked")).distinct()
+    # members of a large component ask larger ones only
+    larger = (F.col("n") < F.col("t_n")) | (F.col("n") == F.col("t_n")) & (F.col("crowd") < F.col("t"))
+    may = F.when(F.col("t_linked"), ~F.coalesce("linked", F.lit(False)) | larger).otherwise(F.coalesce(F.col("crowd") == F.col("t"), F.lit(False)))
+    asking = rows.join(targets, (F.col("key") == F.col("t_key")) & may)
+    # the crowd is compared outside the equi-join key, so that rows dealt by key stay in place
+    asked = asking.alias("l").join(held, (F.col("l.key") == held["key"]) & (F.col("t").bitwiseXOR(F.col("y_crowd")) == 0) & near, "left_semi")
+    asked = store(asked.select(F.col("id").alias("u"), F.col("root").alias("u_root"), F.col("t").alias("crowd")).distinct(), "askers")
+    drop_stored(rows)
+    release_shuffles(rows.sparkSession)
+    return pairs, asked
+
+
+def confirm_in_blocks(asked: DataFrame, members: DataFrame, reps: DataFrame, docs: DataFrame, n: int, percent: int, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(a, b): links between askers (u, u_root, crowd) and members of the crowd, enough to
+    join all that are linked. Both sides are dealt to blocks and every two blocks meet in
+    one task, which reports fewer links than it has rows."""
+    askers = asked.groupBy("crowd").agg(F.count("*").alias("k"))
+    sizes = members.select("crowd", "n").distinct()
+    plan = store(askers.join(sizes, "crowd").select("crowd", F.ceil(F.col("n") / BLOCK).cast("int").alias("rows"), F.ceil(F.col("k") / BLOCK).cast("int").alias("cols")), "block-plan")
+    deal = lambda column, parts: F.pmod(F.xxhash64(column), F.col(parts)).cast("int")
+    every = lambda parts: F.explode(F.sequence(F.lit(0), F.col(parts) - 1))
+    texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("body")).join(reps.select("id", "sig"), "id")
+    left = members.select("id", "root", "crowd").join(plan, "crowd").join(texts, "id").select("crowd", deal("id", "rows").alias("row"), every("cols").alias("col"), F.col("id").alias("m_id"), F.col("root").alias("m_root"), F.col("body").alias("m_body"), F.col("sig").alias("m_sig"))
+    right = asked.join(plan, "crowd").join(texts, F.col("u") == F.col("id")).select(F.col("crowd").alias("crowd"), every("rows").alias("row"), deal("u", "cols").alias("col"), F.col("u").alias("u_id"), F.col("u_root").alias("u_root"), F.col("body").alias("u_body"), F.col("sig").alias("u_sig"))
+
+    def run(crowd: pa.Table, outside: pa.Table) -> pa.Table:
+        found_a, found_b = [], []
+        if crowd.num_rows and outside.num_rows:
+            parent: dict[int, int] = {}
+
+            def find(x: int) -> int:
+                while (up := parent.setdefault(x, x)) != x:
+                    parent[x] = parent[up]
+                    x = parent[x]
+                return x
+
+            sets = [shingle_set(x, n) for x in crowd["m_body"].to_pylist()]
+            ids, roots = crowd["m_id"].to_pylist(), crowd["m_root"].to_pylist()
+            slots = unpack_slots(np.array(crowd["m_sig"].to_pylist(), np.int64))
+            for u, u_root, body, sig in zip(*(outside[c].to_pylist() for c in ("u_id", "u_root", "u_body", "u_sig")), strict=True):
+                own = shingle_set(body, n)
+                apart = (slots != unpack_slots(np.array([sig], np.int64))).sum(axis=1)
+                for i in np.argsort(apart, kind="stable"):
+                    if apart[i] > FAR:
+                        break
+                    if find(u_root) == find(roots[i]):
+                        continue
+                    common = len(own & sets[i])
+                    if common and 100 * common >= percent * (len(own) + len(sets[i]) - common):
+                        parent[find(u_root)] = find(roots[i])
+                        found_a.append(u)
+                        found_b.append(ids[i])
+        return pa.table({"a": pa.array(found_a, pa.int64()), "b": pa.array(found_b, pa.int64())})
+
+    both = left.groupBy("crowd", "row", "col").cogroup(right.groupBy("crowd", "row", "col"))
+    return both.applyInArrow(run, "a bigint, b bigint")
 
 
 def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -235,20 +362,29 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
     signed = store(signatures(docs, words, key, text), "signatures")
     filled = signed.where("set_hash is not null and doc_id is not null")
     classes = store(filled.groupBy("set_hash").agg(F.min("doc_id").alias("id")), "classes")
-    reps = store(filled.join(classes, (filled["set_hash"] == classes["set_hash"]) & (filled["doc_id"] == classes["id"]), "left_semi").select(F.col("doc_id").alias("id"), "sig").distinct(), "representatives")
+    reps = store(filled.join(classes, (filled["set_hash"] == classes["set_hash"]) & (filled["doc_id"] == classes["id"]), "left_semi").select(F.col("doc_id").alias("id"), "n_shingles", "sig", "code").distinct(), "representatives")
     keys = key_rows(reps)
     shared = keys.groupBy("key").agg(F.min("id").alias("leader"), F.max("id").alias("last")).where("leader <> last").select("key", "leader")
     groups = store(keys.join(shared, "key"), "groups")
+    release_shuffles(docs.sparkSession)
     votes = groups.where("id <> leader").groupBy("id", "leader").agg(F.count("*").alias("n"))
-    stars = votes.groupBy("id").agg(F.max(F.struct("n", (-F.col("leader")).alias("m")))["m"].alias("m")).select(F.col("id").alias("a"), (-F.col("m")).alias("b"))
-    first = store(confirm(_close(stars, reps), docs, words, percent, key, text), "links")
+    stars = store(votes.groupBy("id").agg(F.max(F.struct("n", (-F.col("leader")).alias("m")))["m"].alias("m")).select(F.col("id").alias("a"), (-F.col("m")).alias("b")), "stars")
+    stars = store(_close(stars, reps, percent), "close-stars")
+    first = store(confirm(stars, docs, words, percent, key, text), "links")
+    release_shuffles(docs.sparkSession)
     # rows that share an id but not a set stand in several classes: one document
     joined = filled.join(classes, "set_hash").where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
     several = joined.join(joined.groupBy("a").agg(F.count_distinct("b").alias("k")).where("k > 1").select("a"), "a", "left_semi")
     loose = joined.join(reps.select(F.col("id").alias("a")), "a", "left_semi")
     first = first.union(several).union(loose).distinct()
     labels = contract(first)
-    rest = store(confirm(_close(across(groups.select("key", "id"), labels), reps), docs, words, percent, key, text), "links")
+    members = store(crowds(labels, stars), "crowds")
+    pairs, asked = across(groups.select("key", "id").distinct(), labels, members, reps, percent)
+    drop_stored(groups)
+    rest = confirm(pairs, docs, words, percent, key, text)
+    if not asked.isEmpty():
+        rest = rest.union(confirm_in_blocks(asked, members, reps, docs, words, percent, key, text))
+    rest = store(rest, "links")
     if not rest.isEmpty():
         labels = contract(store(first.union(rest).distinct(), "links"))
     smallest = labels.groupBy("root").agg(F.min("id").alias("component_id"))
@@ -261,5 +397,5 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
 def deduplicate(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one document of each component: that of the smallest id. Rows that
     repeat the id of a document kept with several texts stay as they are."""
-    gone = components(docs, words, percent).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
+    gone = components(docs, words, percent).where("not kept").select(F.col("doc_id").alias(fresh("__gone", docs))).distinct()
+    return docs.join(gone, docs["doc_id"] == gone[gone.columns[0]], "left_anti")
