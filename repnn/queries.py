@@ -98,6 +98,9 @@ def _z(c: str, t: str) -> str:
 LINE4 = f"""keyed as (select {LINE_ID} as id, * from lineitem),
 pts as (select id, [{', '.join(_z(c, 'lineitem') for c in P.LINE4)}] as vec from keyed where l_orderkey < 500)"""
 
+LINE4_ALL = f"""keyed as (select {LINE_ID} as id, * from lineitem),
+pts as (select id, [{', '.join(_z(c, 'lineitem') for c in P.LINE4)}] as vec from keyed)"""
+
 TOKENS = "tok as (select doc_id, unnest(regexp_extract_all(lower(text), '[a-z0-9]+')) as w from documents), cnt as (select doc_id, ('0x' || substr(md5(w), 1, 8))::bigint % 74 as bucket, count(*) as cnt from tok group by 1, 2)"
 DOCS = TOKENS + ", tot as (select doc_id, list(bucket) as bs, list(cnt) as cs, sum(cnt)::bigint as total from cnt group by 1), pts as (select doc_id as id, list_transform(range(74), lambda b: coalesce(cs[list_position(bs, b)], 0)::double / total) as vec from tot)"
 
@@ -152,7 +155,15 @@ def _metric_query(name: str, kind: str, **options) -> None:
 
     _query(sql, name)(run)
 
+    def run_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+        pts = _embed(spark, sf_dir)
+        far = brute.pairwise(P.as_queries(pts), pts, metric(options.get("base", kind), p=options.get("p")))
+        return _rounded(far.select(F.col("qid").alias("id_a"), F.col("id").alias("id_b"), "dist"), "dist")
+
+    _query(f"with {EMBED}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec', kind)}, 6) as dist from pts a, pts b", f"{name}_all")(run_all)
+
 
+# The queries without _all take few ids, as their SQL does; those with it take whole tables.
 _metric_query("metric_l1", "l1")
 _metric_query("metric_l2", "l2")
 _metric_query("metric_lp3", "l3", base="lp", p=3)
@@ -170,6 +181,12 @@ def metric_axioms(spark, sf_dir):
     return check_metric(_embed(spark, sf_dir).where("id < 30"), "l1", sample=None)
 
 
+@_query()
+def metric_axioms_all(spark, sf_dir):
+    """Over all points: the cube of their number."""
+    return check_metric(_embed(spark, sf_dir), "l1", sample=None)
+
+
 # ---------------------------------------------------------------- brute force
 
 
@@ -179,6 +196,11 @@ def pairwise_l1(spark, sf_dir):
     return _rounded(brute.pairwise(q.where("qid < 100"), x.where("id < 100")), "dist")
 
 
+@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as dist from q, x")
+def pairwise_l1_all(spark, sf_dir):
+    return _rounded(brute.pairwise(*_split(spark, sf_dir)), "dist")
+
+
 def _brute_sql(kind: str = "l1", split: str = SPLIT, own: str = "true") -> str:
     return f"with {EMBED}, {split}, {_brute(kind, own)}\nselect qid, point_id, round(dist, 6) as dist from best where pos = 1"
 
@@ -440,6 +462,12 @@ def one_list_search_line4(spark, sf_dir):
     return _rounded(RepListIndex.build(x).search(q), "dist")
 
 
+@_query(_one_list(LINE4_ALL) + MATCHES)
+def one_list_search_line4_all(spark, sf_dir):
+    q, x = P.holdout(P.from_lines4(spark, sf_dir))
+    return _rounded(RepListIndex.build(x).search(q), "dist")
+
+
 @_query(_one_list() + "\nselect r.rep_id, point_id, round(dist, 6) as dist from found f join routes r on r.qid = f.qid and r.nth = 1 where pos = 1 and f.qid = (select min(qid) from q)")
 def search_single(spark, sf_dir):
     q, index = _built(spark, sf_dir)
@@ -690,11 +718,20 @@ def nn_gap(spark, sf_dir):
 @_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x where qid < 100 and x.id < 100)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
 def rank_functions(spark, sf_dir):
     q, x = _split(spark, sf_dir)
-    far = brute.pairwise(q.where("qid < 100"), x.where("id < 100")).withColumn("d", F.round("dist", 1))
+    return _ranked_pairs(q.where("qid < 100"), x.where("id < 100"))
+
+
+def _ranked_pairs(q: DataFrame, x: DataFrame) -> DataFrame:
+    far = brute.pairwise(q, x).withColumn("d", F.round("dist", 1))
     by = W.partitionBy("qid").orderBy("d")
     return far.select("qid", F.col("id").alias("point_id"), F.row_number().over(W.partitionBy("qid").orderBy("d", "id")).alias("rn"), F.rank().over(by).alias("rk"), F.dense_rank().over(by).alias("drk"))
 
 
+@_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
+def rank_functions_all(spark, sf_dir):
+    return _ranked_pairs(*_split(spark, sf_dir))
+
+
 @_query(f"with {EMBED}\nselect id_a, id_b, round(d, 6) as dist from (select a.id as id_a, b.id as id_b, {dist_sql('a.vec', 'b.vec')} as d from pts a, pts b where a.id < b.id order by d, id_a, id_b limit 20)")
 def topk_pairs(spark, sf_dir):
     pts = _embed(spark, sf_dir)
