@@ -3,8 +3,9 @@
 List entries (key, action, time) become validity intervals: an entry holds from its time
 to that of the key's next entry; ``remove`` ends the one before it. A key is ``d:`` and a
 domain (which covers its subdomains) or ``p:`` and a host with leading path segments.
-Each capture gives the keys that could match it, a bounded number, and an as-of join
-finds those active at its fetch time. The longest key decides; at equal length deny.
+Each capture gives the keys that could match it, no longer than the longest key counted
+in the list, and an as-of join finds those active at its fetch time. The longest key
+decides; at equal length deny.
 
 A hot host doesn't gather its captures in one task: the list side is broadcast when its
 counted intervals fit, and joined with salted keys, the list copied to each salt, where
@@ -21,8 +22,8 @@ from pyspark.sql import functions as F
 
 BROADCAST_INTERVALS = 500_000
 SALTS = 32
+#: path segments that the SQL of op7 compares; its own list has paths of one segment only
 SEGMENTS = 2
-MAX_LABELS = 8
 
 
 def url_host(url: Column) -> Column:
@@ -33,16 +34,23 @@ def url_path(url: Column) -> Column:
     return F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*(/[^?#]*)", 1)
 
 
-def capture_keys(url: Column) -> Column:
-    """Keys that could match: the host's last 2 to 8 labels, and 1 or 2 path segments."""
+def capture_keys(url: Column, labels: Column | int, segments: Column | int) -> Column:
+    """Keys that could match a list whose longest keys have so many labels and segments:
+    the host's last 1 to ``labels`` labels, and 1 to ``segments`` leading path segments."""
+    none = F.array().cast("array<string>")
+    up_to = lambda n, key: F.when(n >= 1, F.transform(F.sequence(F.lit(1), F.greatest(n, F.lit(1))), key)).otherwise(none)
     host = url_host(url)
-    labels = F.split(host, r"\.")
-    n = F.size(labels)
-    many = F.least(n, F.lit(MAX_LABELS))
-    domains = F.when((n >= 2) & (host != ""), F.transform(F.sequence(F.lit(2), F.greatest(many, F.lit(2))), lambda k: F.concat(F.lit("d:"), F.array_join(F.slice(labels, n - k + 1, k), ".")))).otherwise(F.array().cast("array<string>"))
-    steps = F.slice(F.filter(F.split(url_path(url), "/"), lambda s: s != ""), 1, SEGMENTS)
-    paths = F.when((F.size(steps) > 0) & (host != ""), F.transform(F.sequence(F.lit(1), F.greatest(F.size(steps), F.lit(1))), lambda k: F.concat(F.lit("p:"), host, F.lit("/"), F.array_join(F.slice(steps, 1, k), "/")))).otherwise(F.array().cast("array<string>"))
-    return F.coalesce(F.concat(domains, paths), F.array().cast("array<string>"))
+    names = F.split(host, r"\.")
+    steps = F.filter(F.split(url_path(url), "/"), lambda s: s != "")
+    domains = up_to(F.least(F.size(names), F.lit(labels)), lambda k: F.concat(F.lit("d:"), F.array_join(F.slice(names, F.size(names) - k + 1, k), ".")))
+    paths = up_to(F.least(F.size(steps), F.lit(segments)), lambda k: F.concat(F.lit("p:"), host, F.lit("/"), F.array_join(F.slice(steps, 1, k), "/")))
+    return F.when(host != "", F.concat(domains, paths)).otherwise(none)
+
+
+def longest_keys(key: Column) -> list[Column]:
+    """Aggregates: the most labels of a domain key and the most segments of a path key."""
+    most = lambda mark, n: F.coalesce(F.max(F.when(F.startswith(key, F.lit(mark)), n)), F.lit(0))
+    return [most("d:", F.size(F.split(key, r"\."))).alias("labels"), most("p:", F.size(F.split(key, "/")) - 1).alias("segments")]
 
 
 def validity(entries: DataFrame) -> DataFrame:
@@ -56,10 +64,11 @@ def validity(entries: DataFrame) -> DataFrame:
 def filter_captures(captures: DataFrame, entries: DataFrame, key: str = "page_id", url: str = "url", at: str = "fetched_at") -> DataFrame:
     """(key, url, at, verdict, rule): verdict ``deny``, ``allow`` or ``keep`` (no entry active)."""
     spans = validity(entries)
-    fits = spans.limit(BROADCAST_INTERVALS + 1).count() <= BROADCAST_INTERVALS
+    counted = spans.agg(F.count("*").alias("n"), *longest_keys(F.col("list_key"))).first()
+    fits = counted["n"] <= BROADCAST_INTERVALS
     rows = captures.select(key, url, at)
     # the as-of join runs on distinct (keys, time), so that repeated captures cost once
-    asked = rows.select(F.explode(capture_keys(F.col(url))).alias("list_key"), F.col(url).alias("__url"), F.col(at).alias("__at"))
+    asked = rows.select(F.explode(capture_keys(F.col(url), counted["labels"], counted["segments"])).alias("list_key"), F.col(url).alias("__url"), F.col(at).alias("__at"))
     if fits:
         hit = asked.join(F.broadcast(spans), "list_key")
     else:

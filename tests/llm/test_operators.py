@@ -259,6 +259,18 @@ def test_url_filter(spark, monkeypatch):
     assert urlfilter.filter_captures(captures.limit(0), entries.limit(0)).count() == 0
 
 
+def test_url_filter_of_any_host_and_path_length(spark, monkeypatch):
+    deep = ".".join("abcdefghij")
+    urls = ["http://localhost/", f"http://x.{deep}/", "http://h.org/a/b/c/d", "http://h.org/a/b/x", "http://u:p@LOCALHOST:8080//a", "http:///a", "http://other.org"]
+    captures = spark.createDataFrame([(i, u, 5) for i, u in enumerate(urls)], "page_id bigint, url string, fetched_at bigint")
+    entries = spark.createDataFrame([("d:localhost", "deny", 1), (f"d:{deep}", "deny", 1), ("p:h.org/a/b/c", "deny", 1), ("p:h.org/a", "allow", 1)], "list_key string, action string, at bigint")
+    want = [(0, "deny", "d:localhost"), (1, "deny", f"d:{deep}"), (2, "deny", "p:h.org/a/b/c"), (3, "allow", "p:h.org/a"), (4, "deny", "d:localhost"), (5, "keep", None), (6, "keep", None)]
+    shape = lambda df: sorted((r.page_id, r.verdict, r.rule) for r in df.collect())
+    assert shape(urlfilter.filter_captures(captures, entries)) == want
+    monkeypatch.setattr(urlfilter, "BROADCAST_INTERVALS", 1)
+    assert shape(urlfilter.filter_captures(captures, entries)) == want
+
+
 @pytest.fixture(scope="module")
 def library():
     tokenizers = pytest.importorskip("tokenizers")
