@@ -2,10 +2,12 @@
 
 Base kinds, always reported: ``assign`` (a keyword, a separator and a value of six or
 more characters), ``access`` (an access identifier) and ``hex`` (a long hexadecimal run).
-Weak kinds, reported only beside a complementary base part: ``id`` (an upper-case
-identifier) near a secret (assign or hex), ``key`` (a long base64-like run) near an access
-identifier, ``endpoint`` (a URL) near either. Near means within the weak part's scope:
-the stretch from ``gap`` characters before it to ``gap`` after it.
+Weak kinds, reported only beside complementary parts: ``id`` (an upper-case identifier)
+near a secret (assign or hex) or a key, ``key`` (a long base64-like run) near an access
+identifier or an id, ``endpoint`` (a URL) near a base part or near an id and a key that
+are near each other. Near means within the weak part's scope: the stretch from ``gap``
+characters before it to ``gap`` after it. Weak parts that overlap don't complement each
+other, so one run that is both an id and a key stands alone.
 
 The parts are linked by an interval join. Base parts are entered under the cells of
 ``gap`` characters that they reach, weak parts under those of their scope, so that the
@@ -90,12 +92,13 @@ def base_spans(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def weak_spans(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` with ``__weak``: weak candidates that overlap no base span of a kind that
-    covers them. Texts without a base span have none, so their patterns are not run."""
+    """``docs`` with ``__weak``: its weak candidates. A text without a base span and
+    without both an id and a key can link none, so it gives none."""
     body = F.coalesce(F.col(text), F.lit(""))
     parts = F.concat(*(_spans(body, p, k) for k, p in WEAK.items()))
     empty = F.array().cast("array<struct<start:int,kind:int,end:int>>")
-    return docs.withColumn("__weak", F.when(F.size("__base") > 0, parts).otherwise(empty))
+    pairable = body.rlike(WEAK["id"]) & body.rlike(WEAK["key"])
+    return docs.withColumn("__weak", F.when((F.size("__base") > 0) | pairable, parts).otherwise(empty))
 
 
 def _link(scanned: DataFrame, gap: int) -> DataFrame:
@@ -120,6 +123,18 @@ def _link(scanned: DataFrame, gap: int) -> DataFrame:
         & F.array_contains(F.col("w.mates"), F.col("b_kind")) & (F.col("b_start") <= F.col("w.end") + gap) & (F.col("b_end") >= F.col("w.start") - gap),
         "left_semi",
     )
+    # an id and a key in one scope, then endpoints whose scope holds such a pair
+    same_cell = (F.col("w.doc_id").eqNullSafe(F.col("o.doc_id"))) & (F.col("w.text_hash") == F.col("o.text_hash")) & (F.col("w.cell") == F.col("o.cell"))
+    near = lambda o: (F.col(f"{o}start") <= F.col("w.end") + gap) & (F.col(f"{o}end") >= F.col("w.start") - gap) & ((F.col(f"{o}start") >= F.col("w.end")) | (F.col(f"{o}end") <= F.col("w.start")))
+    of = lambda kind: F.col("kind") == KINDS.index(kind)
+    secret = weak.where(of("key")).withColumn("cell", cells(F.col("start"), F.col("end")))
+    pairs = scoped.where(of("id")).alias("w").join(secret.alias("o"), same_cell & near("o."))
+    pairs = pairs.select(*(F.col(f"w.{k}") for k in keys), *(F.col(f"{t}.{c}").alias(f"{n}_{c}") for t, n in (("w", "id"), ("o", "key")) for c in ("start", "kind", "end")))
+    placed = pairs.withColumn("cell", cells(F.col("id_start"), F.col("id_end")))
+    urls = scoped.where(of("endpoint")).alias("w").join(placed.alias("o"), same_cell & near("o.id_") & near("o.key_"), "left_semi")
+    columns = [*keys, "start", "kind", "end"]
+    paired = [pairs.select(*keys, *(F.col(f"{n}_{c}").alias(c) for c in columns[2:])) for n in ("id", "key")]
+    hit = hit.select(*columns).unionByName(urls.select(*columns)).unionByName(paired[0]).unionByName(paired[1])
     return hit.groupBy(*keys).agg(F.collect_set(F.struct("start", "kind", "end")).alias("__linked"))
 
 

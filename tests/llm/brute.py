@@ -20,6 +20,22 @@ def base_spans(text):
     return sorted(out)
 
 
+def all_spans(text, gap=300):
+    """Base spans and linked weak ones, by comparing every two parts."""
+    base = base_spans(text)
+    patterns = {3: "[A-Z][A-Z0-9]{15,}", 4: "[A-Za-z0-9+/]{32,}", 5: "https?://[A-Za-z0-9._~:/?#@!$&()*+,;=%-]+"}
+    apart = lambda a, b: a[2] <= b[0] or b[2] <= a[0]
+    near = lambda a, b: a[0] <= b[2] + gap and b[0] <= a[2] + gap
+    weak = [(m.start(), k, m.end()) for k, p in patterns.items() for m in re.finditer(p, text or "")]
+    weak = [w for w in weak if all(apart(w, b) for b in base)]
+    mates = {3: (0, 2), 4: (1,), 5: (0, 1, 2)}
+    out = {w for w in weak for b in base if b[1] in mates[w[1]] and near(w, b)}
+    both = [(i, k) for i in weak for k in weak if i[1] == 3 and k[1] == 4 and near(i, k) and apart(i, k)]
+    out |= {part for pair in both for part in pair}
+    out |= {e for e in weak for pair in both if e[1] == 5 and all(near(e, x) and apart(e, x) for x in pair)}
+    return sorted([*base, *out])
+
+
 def spans_sha(spans):
     return hashlib.sha256(",".join(f"{('assign', 'access', 'hex')[k]}:{a}:{b}" for a, k, b in spans).encode()).hexdigest()
 
