@@ -5,8 +5,8 @@ of its terms choose the rarest ones; only postings (document, position) of these
 are stored. The lists of a window, each shifted by its term's offset in the window, are
 intersected: a start that every list supports is a candidate, and the remaining words
 are then compared with the document's own, so reported matches are exact phrases.
-Proximity matches come from the same postings: all rarest terms of an item within a
-span of words.
+Proximity matches come from postings of the same kind: the rarest distinct terms of a
+window, in any order within a span of words. Every exact phrase is one too.
 
 Null texts have no words. An item of fewer words than a window, but not none, is one
 window. Items that repeat (same id) act as one item with all their windows. Documents
@@ -103,16 +103,44 @@ def phrase_matches(docs: DataFrame, tests: BenchWindows, lists: int = LISTS, tex
 
 
 def proximity_matches(docs: DataFrame, tests: BenchWindows, terms: int = 3, span: int = 20, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(doc_id, item_id, start): the item's ``terms`` rarest distinct terms all within
-    ``span`` words, which start at ``start``; looser than a phrase, for rewritten items.
-    Each look-ahead is bounded by ``span`` words, so no list is gathered whole."""
+    """(doc_id, text_hash, item_id, start): the ``terms`` rarest distinct terms of one of
+    the item's windows all within ``span`` words, the first of them at ``start``; looser
+    than a phrase, for rewritten items. The lists of the two rarest terms give candidates,
+    whose surroundings in the document's own words are then searched for all terms. Each
+    look-around is bounded by ``span`` words, so no list is gathered whole."""
     counts = store(term_counts(docs, tests.terms(), tests.fits, text), "term-counts")
-    own = tests.windows.select("item_id", F.explode("ww").alias("term")).distinct().join(counts, "term", "left")
-    nth = F.row_number().over(W.partitionBy("item_id").orderBy(F.coalesce("cnt", F.lit(0)), "term"))
-    rare = store(own.withColumn("nth", nth).where(F.col("nth") <= terms).withColumn("need", F.count("*").over(W.partitionBy("item_id"))).select("item_id", "term", "need"), "item-terms")
-    hits = postings(docs, rare.select("term").distinct(), tests.fits, text, key).join(_small(rare, tests.fits), "term")
-    ahead = W.partitionBy("doc_id", "item_id").orderBy("pos").rangeBetween(0, span - 1)
-    return hits.withColumn("near", F.size(F.collect_set("term").over(ahead))).where(F.col("near") == F.col("need")).select("doc_id", "item_id", F.col("pos").alias("start"))
+    each = tests.windows.select("item_id", "window_id", F.explode(F.array_distinct("ww")).alias("term")).join(counts, "term", "left")
+    nth = F.row_number().over(W.partitionBy("window_id").orderBy(F.coalesce("cnt", F.lit(0)), "term"))
+    chosen = each.withColumn("nth", nth).where(F.col("nth") <= terms).groupBy("item_id", "window_id").agg(F.array_sort(F.collect_list(F.struct("nth", "term")))["term"].alias("terms"))
+    # neighbouring windows mostly share their rarest terms
+    sets = store(chosen.select("item_id", "terms").distinct().withColumn("pair", F.slice("terms", 1, 2)).withColumn("pair_id", F.xxhash64("pair")), "term-sets")
+    lists = sets.select("pair_id", "pair").distinct().select("pair_id", F.size("pair").alias("need"), F.posexplode("pair").alias("nth", "term"))
+    index = postings(docs, lists.select("term").distinct(), tests.fits, text, key)
+    hits = index.join(_small(lists, tests.fits), "term").select("doc_id", "pair_id", "need", "nth", "pos")
+    around = W.partitionBy("doc_id", "pair_id").orderBy("pos").rangeBetween(1 - span, span - 1)
+    paired = hits.withColumn("second", F.max("nth").over(around)).where((F.col("nth") == 0) & ((F.col("second") == 1) | (F.col("need") == 1)))
+    found = store(paired.select("doc_id", "pair_id", "pos").distinct(), "proximity-candidates")
+    texts = docs.select(row_key(F.col(key), F.col(text)).alias("doc_id"), text)
+    # always by shuffle: the candidates grow with the corpus
+    at = found.hint("merge").join(texts, "doc_id").select("doc_id", F.xxhash64(text).alias("text_hash"), "pair_id", "pos", words(F.col(text)).alias("w"))
+    low = F.greatest(F.col("pos") - (span - 1), F.lit(0))
+    # only the surroundings go on: their first word is the document's word ``low``
+    at = at.select("doc_id", "text_hash", "pair_id", "pos", low.alias("low"), F.slice("w", low + 1, F.lit(2 * span - 1)).alias("w"))
+    at = at.join(_small(sets.drop("pair"), tests.fits), "pair_id")
+    whole = lambda i: F.array_contains("terms", F.get("w", i)) & (F.size(F.array_except("terms", F.slice("w", i + 1, span))) == 0)
+    starts = F.filter(F.sequence(F.lit(0), F.col("pos") - F.col("low")), whole)
+    return at.select("doc_id", "text_hash", "item_id", F.explode(F.transform(starts, lambda i: F.col("low") + i)).alias("start")).distinct()
+
+
+def near_passages(docs: DataFrame, bench: DataFrame, size: int = WINDOW) -> DataFrame:
+    """One row per document: doc_id, n_near (items with a proximity match), near_items
+    (their ids, by commas). A changed passage is found where one of its windows keeps its
+    rarest terms."""
+    per_doc = proximity_matches(docs, BenchWindows(bench, size)).groupBy("doc_id", "text_hash").agg(F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
+    base = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text")).alias("row_key"), F.xxhash64("text").alias("text_hash"))
+    joined = base.join(per_doc.withColumnRenamed("doc_id", "row_key"), ["row_key", "text_hash"], "left")
+    items = F.coalesce("items", F.array().cast("array<string>"))
+    return joined.select("doc_id", F.size(items).cast("long").alias("n_near"), F.array_join(items, ",").alias("near_items"))
 
 
 def contamination(docs: DataFrame, bench: DataFrame, size: int = WINDOW, lists: int = LISTS) -> DataFrame:

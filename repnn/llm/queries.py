@@ -33,6 +33,10 @@ def op5_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.drop("text_hash")
 
 
+def op5_proximity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.near_passages(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+
+
 def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, records = warc.archive_pages(read_table(spark, sf_dir, "pages"))
     return records.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -80,7 +84,7 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_secret_spans, op2_length_buckets, op3_top_k, op4_near_duplicates, op5_contamination,
+        op1_secret_spans, op2_length_buckets, op3_top_k, op4_near_duplicates, op5_contamination, op5_proximity,
         op6_warc_round_trip, op7_url_filter, op8_token_counts, op9_quality, op10_language,
     )
 }
@@ -177,6 +181,20 @@ CONTAMINATION_SQL = f"""
            sha256(coalesce(array_to_string(items, ','), '')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated
     from d left join pos using (doc_id) left join items using (doc_id)"""
 
+PROXIMITY_SQL = f"""
+    with d as (select doc_id, {_WORDS_SQL} as w from documents),
+    t as (select item_id, {_WORDS_SQL} as w from benchmark),
+    win as (select row_number() over () as win_id, item_id, g from (select distinct item_id, w[i:i + {decontam.WINDOW - 1}] as g from (select item_id, w, unnest(range(1, greatest(len(w) - {decontam.WINDOW - 1}, 1) + 1)) as i from t where len(w) > 0))),
+    word as (select doc_id, unnest(w) as term, unnest(range(1, len(w) + 1)) as i from d),
+    cnt as (select term, count(*) as n from word group by 1),
+    own as (select distinct win_id, item_id, term from (select win_id, item_id, unnest(g) as term from win)),
+    ranked as (select own.*, row_number() over (partition by win_id order by coalesce(n, 0), term) as nth from own left join cnt using (term)),
+    sets as (select distinct item_id, terms from (select win_id, item_id, list(term order by term) as terms from ranked where nth <= 3 group by 1, 2)),
+    near as (select distinct word.doc_id, s.item_id from word join (select item_id, terms, unnest(terms) as term from sets) s on s.term = word.term
+             join d on d.doc_id = word.doc_id where list_has_all(d.w[word.i:word.i + 19], s.terms)),
+    items as (select doc_id, list_sort(list(distinct item_id::varchar)) as items from near group by 1)
+    select d.doc_id, coalesce(len(items), 0)::bigint as n_near, coalesce(array_to_string(items, ','), '') as near_items from d left join items using (doc_id)"""
+
 WARC_SQL = f"""
     with p as (select page_id, coalesce(html, '') as body from pages),
     l as (select *, max(page_id) over (partition by body) as last from p)
@@ -215,6 +233,7 @@ ORACLES = {
     "op3_top_k": TOP_K_SQL,
     "op4_near_duplicates": NEAR_DUPLICATES_SQL,
     "op5_contamination": CONTAMINATION_SQL,
+    "op5_proximity": PROXIMITY_SQL,
     "op6_warc_round_trip": WARC_SQL,
     "op7_url_filter": _url_sql(),
 }

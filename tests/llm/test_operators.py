@@ -244,6 +244,29 @@ def test_proximity(spark):
     assert [(r.doc_id, r.item_id, r.start) for r in got.collect()] == [(1, "q", 0)]
 
 
+def test_near_passages(odd, none, spark):
+    rng = random.Random(11)
+    passage = [f"term{i}" for i in rng.sample(range(5_000), 60)]
+    changed = [w if i % 10 != 4 else f"other{i}" for i, w in enumerate(passage)]
+    scattered = [x for w in passage for x in (w, *["filler"] * 20)]
+    texts = [passage, changed, ["lead"] * 30 + changed[:40] + ["filler"] * 9, scattered, ["filler"] * 50, passage[::-1]]
+    texts.append([x for w in passage[4::10] * 3 for x in (w, *["filler"] * 20)])  # what was changed is not rare
+    docs = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)] + [(None, " ".join(changed)), (1, None)], "doc_id bigint, text string")
+    bench = spark.createDataFrame([("q", " ".join(passage)), ("r", "solo"), ("n", None)], "item_id string, text string")
+    got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_near, r.near_items) for r in decontam.near_passages(docs, bench).collect())
+    assert got == [(-1, 1, "q"), (0, 1, "q"), (1, 0, ""), (1, 1, "q"), (2, 1, "q"), (3, 0, ""), (4, 0, ""), (5, 1, "q"), (6, 0, "")]
+    exact = {r.doc_id for r in decontam.contamination(docs, bench).where("contaminated").collect()}
+    assert exact == {0}
+    assert decontam.near_passages(none, bench).count() == 0
+    assert decontam.near_passages(odd, bench.limit(0)).where("n_near > 0").count() == 0
+
+
+def test_near_passages_registered(spark, sf_dir):
+    got = {r.doc_id: r.n_near for r in queries.QUERIES["op5_proximity"](spark, sf_dir).collect()}
+    exact = {r.doc_id: r.n_items for r in queries.QUERIES["op5_contamination"](spark, sf_dir).collect()}
+    assert got.keys() == exact.keys() and all(got[i] >= exact[i] for i in got)
+
+
 def test_loser_tree():
     rng = random.Random(1)
     for k in range(9):
