@@ -145,8 +145,8 @@ def payload_types(pages: DataFrame) -> DataFrame:
     hashed = pages.select("page_id", "url", "html", F.sha1(body).alias("__sha"))
     last = hashed.groupBy("__sha").agg(F.max("page_id").alias("__last"), F.count("*").alias("__n")).where("__n > 1").select("__sha", "__last")
     refers = F.when(F.col("__last") > F.col("page_id"), F.col("__last"))
-    known = hashed.select("page_id", "__sha").join(last, "__sha").select(F.col("page_id").alias("__id"), refers.alias("refers_to")).where("refers_to is not null").distinct()
-    return hashed.join(known, F.col("page_id") == F.col("__id"), "left").select("page_id", "url", "html", "refers_to")
+    known = hashed.select("page_id", "__sha").join(last, "__sha").select(F.col("page_id").alias("__id"), F.col("__sha").alias("__known"), refers.alias("refers_to")).where("refers_to is not null").distinct()
+    return hashed.join(known, (F.col("page_id") == F.col("__id")) & (F.col("__sha") == F.col("__known")), "left").select("page_id", "url", "html", "refers_to")
 
 
 def write_archives(pages: DataFrame, folder: str) -> DataFrame:

@@ -287,6 +287,12 @@ def test_warc_round_trip(spark):
     assert warc.archive_pages(pages.limit(0))[1].count() == 0
 
 
+def test_warc_ids_with_several_payloads(spark):
+    rows = [(1, "u", "a"), (1, "u", "b"), (1, "u", "own"), (2, "u", "a"), (3, "u", "b")]
+    got = warc.payload_types(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()
+    assert sorted((r.page_id, r.html, r.refers_to or 0) for r in got) == [(1, "a", 2), (1, "b", 3), (1, "own", 0), (2, "a", 0), (3, "b", 0)]
+
+
 def test_url_filter(spark, monkeypatch):
     captures = spark.createDataFrame(
         [(1, "http://www.bad.example/x", 5), (2, "http://www.bad.example/x", 15), (3, "https://ok.example/en/a", 5), (4, None, 5), (5, "nonsense", 5), (6, "http://www.bad.example/free/z", 5), (6, "http://www.bad.example/free/z", 5)],
