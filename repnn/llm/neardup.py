@@ -18,9 +18,15 @@ id of a class is searched. Groups under a key aren't expanded into pairs:
 2. groups that still hold several components are searched across components. A component
    of more than ``LARGE`` members, or else of a leader's close voters, is a *crowd*.
    A document that is close to a member of a large component, by set size and
-   signature, asks for the component as a whole; so does a voter for its electorate. Members and askers meet in blocks of
-   ``BLOCK``, where a task compares full sets and reports only links that join what it
-   hasn't yet joined. Other pairs with close signatures are confirmed one by one.
+   signature, asks for the component as a whole; so does a voter for its electorate.
+   Members and askers meet in blocks of ``BLOCK_BYTES`` of text, where a task compares
+   sizes, sketches and signatures first, then full sets, and reports only links that
+   join what it hasn't yet joined. Other pairs with close sketches are confirmed one by
+   one.
+
+No key is met by one task alone: what very many rows name (a leader, a root, a set, a
+key) is dealt to several tasks by :func:`lookup`, and the pairs of a key with more than
+``GROUP`` members are tested block by block.
 
 A pair inside one component needs no check, as it can't change the components; a pair
 across components that shares a key and is close is always checked, so no link is lost
@@ -34,6 +40,7 @@ with the links of all its texts; each row is returned. Null ids stand alone.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -52,9 +59,17 @@ FAR = 28
 #: bins of the short sketch, and its longs
 BINS = 192
 CODES = BINS // 32
-#: members beyond which a component or electorate is a crowd, and rows of a side in a block
+#: members beyond which a component or electorate is a crowd, and text of a side in a block
 LARGE = 64
-BLOCK = 500
+BLOCK_BYTES = 8 << 20
+#: members of a key whose pairs one task tests
+GROUP = 1000
+#: rows that may name one value before it is dealt to several tasks; of such values the MANY
+#: most frequent are dealt (any other is named by less than one in MANY of all rows)
+HOT = 256
+MANY = 10_000
+#: blocks that a crowd is cut into for the sake of more tasks alone
+TASK_BLOCKS, TASK_ROWS = 16, 250
 KNOWN_WORDS = 500_000
 
 _rng = np.random.default_rng(20240917)
@@ -158,8 +173,8 @@ def bins_apart(a: list[Column], b: list[Column]) -> tuple[Column, Column]:
 
 
 def signatures(docs: DataFrame, n: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, set_hash, sig, code) of every row; the last three are null for
-    empty sets. One pass over the texts, no shuffle."""
+    """(doc_id, n_bytes, n_shingles, set_hash, sig, code) of every row; the last three are
+    null for empty sets. One pass over the texts, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -167,18 +182,47 @@ def signatures(docs: DataFrame, n: int, key: str = "doc_id", text: str = "text")
         known = _Hashes()
         for batch in batches:
             sizes, digests, sigs, codes = [], [], [], []
-            for value in in_slices(batch.column(1)):
+            for value in in_slices(batch.column(2)):
                 hashes = shingle_hashes(text_words(value), n, known)
                 sizes.append(hashes.size)
                 digests.append(xxhash.xxh3_128_hexdigest(hashes.tobytes()) if hashes.size else None)
                 sigs.append(signature(hashes) if hashes.size else None)
                 codes.append(code(hashes) if hashes.size else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.string()), pa.array(sigs, pa.list_(pa.int64())), pa.array(codes, pa.list_(pa.int64()))],
-                ["doc_id", "n_shingles", "set_hash", "sig", "code"],
+                [*batch.columns[:2], pa.array(sizes, pa.int64()), pa.array(digests, pa.string()), pa.array(sigs, pa.list_(pa.int64())), pa.array(codes, pa.list_(pa.int64()))],
+                ["doc_id", "n_bytes", "n_shingles", "set_hash", "sig", "code"],
             )
 
-    return docs.select(F.col(key).cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id bigint, n_shingles bigint, set_hash string, sig array<bigint>, code array<bigint>")
+    size = F.octet_length(F.coalesce(F.col(text), F.lit(""))).cast("long")
+    return docs.select(F.col(key).cast("long").alias("doc_id"), size.alias("n_bytes"), text).mapInArrow(run, "doc_id bigint, n_bytes bigint, n_shingles bigint, set_hash string, sig array<bigint>, code array<bigint>")
+
+
+def hot_values(rows: DataFrame, column: str, most: int = HOT) -> dict[int, list]:
+    """Values of a column that more than ``most`` rows have, by the number of tasks (a power
+    of two) each is dealt to; at most MANY values reach the driver."""
+    return _by_parts(rows.groupBy(F.col(column).alias("hot")).agg(F.count("*").alias("n")), most)
+
+
+def _by_parts(counts: DataFrame, most: int) -> dict[int, list]:
+    many = counts.where((F.col("n") > most) & F.col("hot").isNotNull()).orderBy(F.desc("n"), "hot").limit(MANY).collect()
+    out: dict[int, list] = {}
+    for r in many:
+        out.setdefault(1 << (-(-r["n"] // most) - 1).bit_length(), []).append(r["hot"])
+    return out
+
+
+def lookup(rows: DataFrame, column: str, table: DataFrame, deal: str, how: str = "inner", hot: dict[int, list] | None = None) -> DataFrame:
+    """``rows`` with the columns of the ``table`` rows of the same ``column``. A hot value
+    is dealt by the hash of ``deal`` to several tasks, each with a copy of its table rows."""
+    hot = hot_values(rows, column) if hot is None else hot
+    if not hot:
+        return rows.join(table, column, how)
+    parts = F.lit(1)
+    for number, values in hot.items():
+        parts = F.when(F.col(column).isin(values), number).otherwise(parts)
+    left = rows.withColumn("__part", F.pmod(F.xxhash64(deal), parts).cast("int"))
+    right = table.withColumn("__part", F.explode(F.sequence(F.lit(0), parts - 1)))
+    return left.join(right, [column, "__part"], how).drop("__part")
 
 
 def key_rows(reps: DataFrame) -> DataFrame:
@@ -197,9 +241,9 @@ def key_rows(reps: DataFrame) -> DataFrame:
 
 def confirm(pairs: DataFrame, docs: DataFrame, n: int, percent: int, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The pairs (a, b) whose full shingle sets have 100 * common >= percent * union."""
-    texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("body"))
-    one = pairs.join(texts, pairs["a"] == texts["id"]).select("a", "b", F.col("body").alias("body_a"))
-    two = one.join(texts, one["b"] == texts["id"]).select("a", "b", "body_a", F.col("body").alias("body_b"))
+    texts = lambda c: docs.select(F.col(key).cast("long").alias(c), F.col(text).alias(f"body_{c}"))
+    one = lookup(pairs, "a", texts("a"), "b")
+    two = lookup(one, "b", texts("b"), "a", hot=hot_values(pairs, "b")).select("a", "b", "body_a", "body_b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, held = None, set()
@@ -235,16 +279,17 @@ def contract(links: DataFrame) -> DataFrame:
         point = store(point, "pointers")
         if labels is None and point.isEmpty():
             return point.select("id", F.col("up").alias("root"))
-        twice = point.alias("p").join(point.select(F.col("id").alias("__id"), F.col("up").alias("__up")), F.col("up") == F.col("__id")).select(F.col("p.id").alias("id"), F.col("__up").alias("up"))
-        jump = store(twice, "jumps")
+        twice = lookup(point, "up", point.select(F.col("id").alias("up"), F.col("up").alias("__up")), "id")
+        jump = store(twice.select("id", F.col("__up").alias("up")), "jumps")
         if labels is None:
             new = jump.select("id", F.col("up").alias("root"))
         else:
-            new = labels.join(jump.select(F.col("id").alias("__id"), "up"), F.col("root") == F.col("__id"), "left").select("id", F.coalesce("up", "root").alias("root"))
+            new = lookup(labels, "root", jump.select(F.col("id").alias("root"), "up"), "id", "left").select("id", F.coalesce("up", "root").alias("root"))
         new = store(new, "labels")
         old_labels, labels = labels, new
         to = lambda c: jump.select(F.col("id").alias(c), F.col("up").alias(f"{c}_up"))
-        left = edges.join(to("a"), "a").join(to("b"), "b").select(F.least("a_up", "b_up").alias("a"), F.greatest("a_up", "b_up").alias("b")).where("a <> b").distinct()
+        moved = lookup(lookup(edges, "a", to("a"), "b"), "b", to("b"), "a", hot=hot_values(edges, "b"))
+        left = moved.select(F.least("a_up", "b_up").alias("a"), F.greatest("a_up", "b_up").alias("b")).where("a <> b").distinct()
         left = store(left, "links")
         drop_stored(edges, point, jump, *([old_labels] if old_labels is not None else []))
         edges = left
@@ -263,66 +308,111 @@ def _near(percent: int) -> Column:
 
 
 def _close(pairs: DataFrame, sigs: DataFrame, percent: int) -> DataFrame:
-    """Pairs that can be linked by size and signature."""
-    one = pairs.join(sigs.select(F.col("id").alias("a"), F.col("n_shingles").alias("m"), *_as_codes(sigs, "p")), "a")
-    two = one.join(sigs.select(F.col("id").alias("b"), F.col("n_shingles").alias("k"), *_as_codes(sigs, "q")), "b")
+    """Pairs that can be linked by size and sketch."""
+    of = lambda c, size, prefix: sigs.select(F.col("id").alias(c), F.col("n_shingles").alias(size), *_as_codes(sigs, prefix))
+    one = lookup(pairs, "a", of("a", "m", "p"), "b")
+    two = lookup(one, "b", of("b", "k", "q"), "a", hot=hot_values(pairs, "b"))
     return two.where(_near(percent)).select("a", "b").distinct()
 
 
 def crowds(labels: DataFrame, stars: DataFrame) -> DataFrame:
-    """(id, root, crowd, n, linked): members of components larger than LARGE, or voters
+    """(id, root, crowd, linked): members of components larger than LARGE, or voters
     (a for b) of leaders with more than LARGE that aren't in one."""
-    sizes = labels.groupBy("root").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
-    linked = labels.join(sizes, "root").select("id", "root", F.xxhash64(F.lit("component"), "root").alias("crowd"), "n", F.lit(True).alias("linked"))
+    sized = lookup(labels, "root", labels.groupBy("root").agg(F.count("*").alias("n")), "id")
+    linked = sized.where(F.col("n") > LARGE).select("id", "root", F.xxhash64(F.lit("component"), "root").alias("crowd"), F.lit(True).alias("linked"))
     votes = stars.select(F.col("a").alias("id"), F.col("b").alias("leader"))
     leaders = votes.select(F.col("leader").alias("id")).distinct().join(votes, "id", "left_anti").withColumn("leader", F.col("id"))
-    loose = votes.union(leaders).join(labels, "id", "left").join(sizes.select("root"), "root", "left_anti")
-    many = loose.groupBy("leader").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
-    loose = loose.join(many, "leader").select("id", F.coalesce("root", "id").alias("root"), F.xxhash64(F.lit("electorate"), "leader").alias("crowd"), "n", F.lit(False).alias("linked"))
+    loose = store(votes.union(leaders).join(sized, "id", "left").where(F.coalesce("n", F.lit(0)) <= LARGE).drop("n"), "voters")
+    many = loose.groupBy("leader").agg(F.count("*").alias("n")).where(F.col("n") > LARGE).select("leader")
+    loose = lookup(loose, "leader", many, "id").select("id", F.coalesce("root", "id").alias("root"), F.xxhash64(F.lit("electorate"), "leader").alias("crowd"), F.lit(False).alias("linked"))
     return linked.union(loose)
 
 
 def across(groups: DataFrame, labels: DataFrame, members: DataFrame, reps: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
-    """What is left to compare in groups of several components: pairs (a, b), and
+    """What is left to compare in stored groups (key, id) of several components: pairs (a, b), and
     (u, u_root, crowd) of documents that ask for a crowd. Large components are asked by
     all that are near a member, an electorate only by its own voters."""
-    marked = groups.join(labels, "id", "left").select("key", "id", F.coalesce("root", "id").alias("root"))
-    mixed = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    rows = marked.join(mixed, "key", "left_semi").join(members.select("id", "crowd", "linked", "n"), "id", "left")
+    marked = store(groups.select("key", "id").join(labels, "id", "left").select("key", "id", F.coalesce("root", "id").alias("root")), "marked-groups")
+    drop_stored(groups)
+    release_shuffles(marked.sparkSession)
+    mixed = marked.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("g")).where("lo <> hi").select("key", "g")
+    sizes = members.groupBy("crowd").agg(F.count("*").alias("n"))
+    crowded = lookup(members.select("id", "crowd", "linked"), "crowd", sizes, "id")
+    mixed = store(mixed, "mixed-keys")
+    hot = _by_parts(mixed.select(F.col("key").alias("hot"), F.col("g").alias("n")), GROUP)
+    rows = lookup(marked, "key", mixed, "id", hot=hot).join(crowded, "id", "left")
     rows = store(rows.join(reps.select("id", F.col("n_shingles").alias("m"), *_as_codes(reps, "p")), "id"), "mixed-groups")
+    drop_stored(marked)
     release_shuffles(rows.sparkSession)
-    other = rows.select("key", F.col("id").alias("y"), F.col("root").alias("y_root"), F.col("crowd").alias("y_crowd"), F.col("linked").alias("y_linked"), F.col("m").alias("k"), *(F.col(f"p{i}").alias(f"q{i}") for i in range(CODES)))
+    small, big = rows.where(F.col("g") <= GROUP), rows.where(F.col("g") > GROUP)
+    # of a large key, every block of rows meets every block of rows
+    blocks = F.ceil(F.col("g") / GROUP).cast("int")
+    own, every = F.pmod(F.xxhash64("id"), blocks).cast("int"), F.explode(F.sequence(F.lit(0), blocks - 1))
+    in_row, in_col = big.withColumn("row", own), big.withColumn("col", own)
+    found = [
+        _tests(small, small, _asking(small, _named(small), ["key"]), ["key"], percent),
+        _tests(in_row.withColumn("col", every), in_col.withColumn("row", every), _asking(in_row, _named(big).withColumn("row", every), ["key", "row"]).withColumn("col", every), ["key", "row", "col"], percent),
+    ]
+    pairs = store(found[0][0].union(found[1][0]).distinct(), "pairs")
+    asked = store(found[0][1].union(found[1][1]).distinct(), "askers")
+    drop_stored(rows)
+    release_shuffles(rows.sparkSession)
+    return pairs, asked
+
+
+def _named(rows: DataFrame) -> DataFrame:
+    """The crowds that have members under a key."""
+    return rows.where("crowd is not null").select("key", "g", F.col("crowd").alias("t"), F.col("n").alias("t_n"), F.col("linked").alias("t_linked")).distinct()
+
+
+def _asking(rows: DataFrame, named: DataFrame, on: list[str]) -> DataFrame:
+    """``rows`` beside each crowd t they may ask: members of a large component ask larger
+    ones only."""
+    larger = (F.col("n") < F.col("t_n")) | (F.col("n") == F.col("t_n")) & (F.col("crowd") < F.col("t"))
+    may = F.when(F.col("t_linked"), ~F.coalesce("linked", F.lit(False)) | larger).otherwise(F.coalesce(F.col("crowd") == F.col("t"), F.lit(False)))
+    return rows.join(named.drop("g"), on).where(may)
+
+
+def _tests(rows: DataFrame, others: DataFrame, asking: DataFrame, on: list[str], percent: int) -> tuple[DataFrame, DataFrame]:
+    """Pairs (a, b) and askers (u, u_root, crowd) among rows that agree in ``on``."""
+    other = others.select(*(F.col(c).alias(f"o_{c}") for c in on), F.col("id").alias("y"), F.col("root").alias("y_root"), F.col("crowd").alias("y_crowd"), F.col("linked").alias("y_linked"), F.col("m").alias("k"), *(F.col(f"p{i}").alias(f"q{i}") for i in range(CODES)))
+    same = reduce(Column.__and__, (F.col(c) == F.col(f"o_{c}") for c in on))
     near = (F.col("root") != F.col("y_root")) & _near(percent)
     apart = F.col("crowd").isNull() | F.col("y_crowd").isNull() | (F.col("crowd") != F.col("y_crowd"))
     loose, other_loose = rows.where("not coalesce(linked, false)"), other.where("not coalesce(y_linked, false)")
-    free = loose.alias("l").join(other_loose, (F.col("l.key") == other_loose["key"]) & (F.col("id") > F.col("y")) & apart & near)
-    pairs = store(free.select(F.col("id").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
-    held = other.where("y_crowd is not null")
-    targets = rows.where("crowd is not null").select(F.col("key").alias("t_key"), F.col("crowd").alias("t"), F.col("n").alias("t_n"), F.col("linked").alias("t_linked")).distinct()
-    # members of a large component ask larger ones only
-    larger = (F.col("n") < F.col("t_n")) | (F.col("n") == F.col("t_n")) & (F.col("crowd") < F.col("t"))
-    may = F.when(F.col("t_linked"), ~F.coalesce("linked", F.lit(False)) | larger).otherwise(F.coalesce(F.col("crowd") == F.col("t"), F.lit(False)))
-    asking = rows.join(targets, (F.col("key") == F.col("t_key")) & may)
+    free = loose.join(other_loose, same & (F.col("id") > F.col("y")) & apart & near)
     # the crowd is compared outside the equi-join key, so that rows dealt by key stay in place
-    asked = asking.alias("l").join(held, (F.col("l.key") == held["key"]) & (F.col("t").bitwiseXOR(F.col("y_crowd")) == 0) & near, "left_semi")
-    asked = store(asked.select(F.col("id").alias("u"), F.col("root").alias("u_root"), F.col("t").alias("crowd")).distinct(), "askers")
-    drop_stored(rows)
-    release_shuffles(rows.sparkSession)
-    return pairs, asked
+    asked = asking.join(other.where("y_crowd is not null"), same & (F.col("t").bitwiseXOR(F.col("y_crowd")) == 0) & near, "left_semi")
+    return free.select(F.col("id").alias("a"), F.col("y").alias("b")), asked.select(F.col("id").alias("u"), F.col("root").alias("u_root"), F.col("t").alias("crowd"))
+
+
+def _fields(x: np.ndarray) -> np.ndarray:
+    """Two-bit fields in use, for each row of longs."""
+    bits = x.view(np.uint64)
+    return np.bitwise_count((bits | bits >> np.uint64(1)) & np.uint64(0x5555555555555555)).sum(axis=1, dtype=np.int64)
 
 
 def confirm_in_blocks(asked: DataFrame, members: DataFrame, reps: DataFrame, docs: DataFrame, n: int, percent: int, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(a, b): links between askers (u, u_root, crowd) and members of the crowd, enough to
-    join all that are linked. Both sides are dealt to blocks and every two blocks meet in
-    one task, which reports fewer links than it has rows."""
-    askers = asked.groupBy("crowd").agg(F.count("*").alias("k"))
-    sizes = members.select("crowd", "n").distinct()
-    plan = store(askers.join(sizes, "crowd").select("crowd", F.ceil(F.col("n") / BLOCK).cast("int").alias("rows"), F.ceil(F.col("k") / BLOCK).cast("int").alias("cols")), "block-plan")
-    deal = lambda column, parts: F.pmod(F.xxhash64(column), F.col(parts)).cast("int")
+    join all that are linked. Both sides are dealt to blocks of about BLOCK_BYTES of text
+    and every two blocks meet in one task, which reports fewer links than it has rows."""
+    facts = reps.select("id", "n_bytes", "n_shingles", "sig", "code")
+    inside = store(members.select("id", "root", "crowd").join(facts, "id"), "crowd-members")
+    outside = store(asked.select(F.col("u").alias("id"), F.col("u_root").alias("root"), "crowd").join(facts, "id"), "crowd-askers")
+    cut = F.greatest(F.ceil(F.sum("n_bytes") / BLOCK_BYTES), F.least(F.ceil(F.count("*") / TASK_ROWS), F.lit(TASK_BLOCKS)), F.lit(1)).cast("int")
+    blocks = lambda df, name: df.groupBy("crowd").agg(cut.alias(name))
+    plan = store(blocks(inside, "rows").join(blocks(outside, "cols"), "crowd"), "block-plan")
+    deal = lambda parts: F.pmod(F.xxhash64("id"), F.col(parts)).cast("int")
     every = lambda parts: F.explode(F.sequence(F.lit(0), F.col(parts) - 1))
-    texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("body")).join(reps.select("id", "sig"), "id")
-    left = members.select("id", "root", "crowd").join(plan, "crowd").join(texts, "id").select("crowd", deal("id", "rows").alias("row"), every("cols").alias("col"), F.col("id").alias("m_id"), F.col("root").alias("m_root"), F.col("body").alias("m_body"), F.col("sig").alias("m_sig"))
-    right = asked.join(plan, "crowd").join(texts, F.col("u") == F.col("id")).select(F.col("crowd").alias("crowd"), every("rows").alias("row"), deal("u", "cols").alias("col"), F.col("u").alias("u_id"), F.col("u_root").alias("u_root"), F.col("body").alias("u_body"), F.col("sig").alias("u_sig"))
+    texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("body"))
+
+    def side(df: DataFrame, row: Column, col: Column, prefix: str) -> DataFrame:
+        rows = lookup(df, "crowd", plan, "id").join(texts, "id")
+        return rows.select("crowd", row.alias("row"), col.alias("col"), *(F.col(c).alias(prefix + c) for c in ("id", "root", "body", "n_shingles", "sig", "code")))
+
+    left = side(inside, deal("rows"), every("cols"), "m_")
+    right = side(outside, every("rows"), deal("cols"), "u_")
+    rate = (1 - percent / 100) * 2 / 3
 
     def run(crowd: pa.Table, outside: pa.Table) -> pa.Table:
         found_a, found_b = [], []
@@ -335,19 +425,33 @@ def confirm_in_blocks(asked: DataFrame, members: DataFrame, reps: DataFrame, doc
                     x = parent[x]
                 return x
 
-            sets = [shingle_set(x, n) for x in crowd["m_body"].to_pylist()]
-            ids, roots = crowd["m_id"].to_pylist(), crowd["m_root"].to_pylist()
+            known = _Hashes()
+            sets = [shingle_hashes(text_words(x), n, known) for x in in_slices(crowd["m_body"].combine_chunks())]
+            ids, roots, size = crowd["m_id"].to_pylist(), crowd["m_root"].to_pylist(), crowd["m_n_shingles"].to_numpy()
             slots = unpack_slots(np.array(crowd["m_sig"].to_pylist(), np.int64))
-            for u, u_root, body, sig in zip(*(outside[c].to_pylist() for c in ("u_id", "u_root", "u_body", "u_sig")), strict=True):
-                own = shingle_set(body, n)
+            codes = np.array(crowd["m_code"].to_pylist(), np.int64)
+            bodies = outside["u_body"].combine_chunks()
+            for at, (u, u_root, m, sig, code_) in enumerate(zip(*(outside[f"u_{c}"].to_pylist() for c in ("id", "root", "n_shingles", "sig", "code")), strict=True)):
                 apart = (slots != unpack_slots(np.array([sig], np.int64))).sum(axis=1)
-                for i in np.argsort(apart, kind="stable"):
-                    if apart[i] > FAR:
-                        break
+                own_code = np.array(code_, np.int64)
+                differ, filled = _fields(codes ^ own_code), _fields(codes | own_code)
+                may = (apart <= FAR) & (100 * np.minimum(size, m) >= percent * np.maximum(size, m)) & (differ <= rate * filled + 4.6 * np.sqrt(rate * (1 - rate) * filled) + 1)
+                near = np.flatnonzero(may)
+                if not near.size:
+                    continue
+                body = bodies[at].as_py()
+                own = shingle_hashes(text_words(body), n, known)
+                whole = None
+                for i in near[np.argsort(apart[near], kind="stable")]:
                     if find(u_root) == find(roots[i]):
                         continue
-                    common = len(own & sets[i])
-                    if common and 100 * common >= percent * (len(own) + len(sets[i]) - common):
+                    common = np.intersect1d(own, sets[i], assume_unique=True).size
+                    if not common or 100 * common < percent * (own.size + sets[i].size - common):
+                        continue
+                    whole = shingle_set(body, n) if whole is None else whole  # a link is confirmed on the sets themselves
+                    other = shingle_set(crowd["m_body"][int(i)].as_py(), n)
+                    common = len(whole & other)
+                    if 100 * common >= percent * (len(whole) + len(other) - common):
                         parent[find(u_root)] = find(roots[i])
                         found_a.append(u)
                         found_b.append(ids[i])
@@ -362,10 +466,12 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
     signed = store(signatures(docs, words, key, text), "signatures")
     filled = signed.where("set_hash is not null and doc_id is not null")
     classes = store(filled.groupBy("set_hash").agg(F.min("doc_id").alias("id")), "classes")
-    reps = store(filled.join(classes, (filled["set_hash"] == classes["set_hash"]) & (filled["doc_id"] == classes["id"]), "left_semi").select(F.col("doc_id").alias("id"), "n_shingles", "sig", "code").distinct(), "representatives")
+    reps = store(filled.join(classes, (filled["set_hash"] == classes["set_hash"]) & (filled["doc_id"] == classes["id"]), "left_semi").select(F.col("doc_id").alias("id"), "n_bytes", "n_shingles", "sig", "code").distinct(), "representatives")
     keys = key_rows(reps)
-    shared = keys.groupBy("key").agg(F.min("id").alias("leader"), F.max("id").alias("last")).where("leader <> last").select("key", "leader")
-    groups = store(keys.join(shared, "key"), "groups")
+    shared = store(keys.groupBy("key").agg(F.min("id").alias("leader"), F.max("id").alias("last"), F.count("*").alias("n")).where("leader <> last").drop("last"), "shared-keys")
+    hot = _by_parts(shared.withColumnRenamed("key", "hot"), GROUP)
+    groups = store(lookup(keys, "key", shared.drop("n"), "id", hot=hot), "groups")
+    drop_stored(shared)
     release_shuffles(docs.sparkSession)
     votes = groups.where("id <> leader").groupBy("id", "leader").agg(F.count("*").alias("n"))
     stars = store(votes.groupBy("id").agg(F.max(F.struct("n", (-F.col("leader")).alias("m")))["m"].alias("m")).select(F.col("id").alias("a"), (-F.col("m")).alias("b")), "stars")
@@ -373,14 +479,12 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
     first = store(confirm(stars, docs, words, percent, key, text), "links")
     release_shuffles(docs.sparkSession)
     # rows that share an id but not a set stand in several classes: one document
-    joined = filled.join(classes, "set_hash").where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
-    several = joined.join(joined.groupBy("a").agg(F.count_distinct("b").alias("k")).where("k > 1").select("a"), "a", "left_semi")
-    loose = joined.join(reps.select(F.col("id").alias("a")), "a", "left_semi")
-    first = first.union(several).union(loose).distinct()
+    several = filled.groupBy("doc_id").agg(F.min("set_hash").alias("lo"), F.max("set_hash").alias("hi")).where("lo <> hi").select("doc_id")
+    joined = filled.join(several, "doc_id", "left_semi").join(classes, "set_hash").where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
+    first = first.union(joined).distinct()
     labels = contract(first)
     members = store(crowds(labels, stars), "crowds")
-    pairs, asked = across(groups.select("key", "id").distinct(), labels, members, reps, percent)
-    drop_stored(groups)
+    pairs, asked = across(groups, labels, members, reps, percent)
     rest = confirm(pairs, docs, words, percent, key, text)
     if not asked.isEmpty():
         rest = rest.union(confirm_in_blocks(asked, members, reps, docs, words, percent, key, text))
@@ -388,9 +492,12 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
     if not rest.isEmpty():
         labels = contract(store(first.union(rest).distinct(), "links"))
     smallest = labels.groupBy("root").agg(F.min("id").alias("component_id"))
-    named = labels.join(smallest, "root").select("id", "component_id")
-    whole = signed.join(classes.withColumnRenamed("id", "rep"), "set_hash", "left").join(named, F.col("rep") == F.col("id"), "left")
-    component = F.coalesce("component_id", "rep", "doc_id")
+    named = lookup(labels, "root", smallest, "id").select("id", "component_id")
+    named = classes.join(named, "id", "left").select("set_hash", F.coalesce("component_id", "id").alias("component_id"))
+    columns = signed.select("doc_id", "n_shingles", "set_hash")
+    alone = columns.where("set_hash is null").withColumn("component_id", F.col("doc_id"))
+    whole = lookup(columns.where("set_hash is not null"), "set_hash", named, "doc_id", "left").select(alone.columns).union(alone)
+    component = F.coalesce("component_id", "doc_id")
     return whole.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
