@@ -4,17 +4,23 @@ Writing: each task writes one archive (a gzip member per record) and a run of in
 entries sorted by URL key, timestamp and page. Among records of equal payload the one with
 the largest page_id is the response; the others are revisits that name it.
 
-Index merge: runs are cut at common splitters into ranges of URL key and timestamp; each
-range is merged from its k sorted pieces by a loser tree, so the ranges in order are one
-globally ordered capture history. An exact URL key may hold any share of the captures:
-the splitters include the timestamp and page, so it is still spread.
-
-Archives go to the folder given, by default under ``spark.checkpoint.dir``, through
-pyarrow's file systems, never to a task's own disk. A retried task writes another file;
-the index names the file of the attempt that counted.
+Index merge: an external merge of run files in the shared folder. While there are more
+than ``FAN_IN`` runs, tasks merge groups of them into longer ones. The last pass cuts the
+runs at common splitters into ranges of URL key, timestamp and page; each range is merged
+by one task, which seeks to its first block in each run and holds one block of each at a
+time. Runs are sorted once, when written; from there on a loser tree reads them in order.
+The ranges in order are one globally ordered capture history (``range_no``, ``place``). An
+exact URL key may hold any share of the captures: the splitters include the timestamp and
+page, so it is still spread.
+
+Archives and runs go to the folder given, by default under ``spark.checkpoint.dir``,
+through pyarrow's file systems, never to a task's own disk. A retried task writes other
+files; the stored tables name the files of the attempt that counted.
 
 Null html is an empty payload, null url an empty target. Page ids should be unique: rows
-that repeat an id and payload are written and returned one by one.
+that repeat an id and payload are written and returned one by one. A null id is archived
+under the record id ``urn:page:null`` at the start of time; it ranks below every id, so it
+revisits a page of equal payload that has one, and is a response where none has.
 """
 
 from __future__ import annotations
@@ -23,20 +29,28 @@ import base64
 import hashlib
 import uuid
 import zlib
+from bisect import bisect_left
 from collections.abc import Callable, Iterator
 from datetime import datetime, timedelta, timezone
 
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from repnn.llm.common import scratch_dir, store
+from repnn.llm.common import in_slices, scratch_dir, store
 
 EPOCH = datetime(2024, 1, 1, tzinfo=timezone.utc)
 INDEX = "url_key string, ts string, page_id bigint, record_type string, refers_to bigint, digest string, file string, offset bigint, length bigint"
 FIELDS = [x.split()[0] for x in INDEX.split(", ")]
-RUN_ENTRIES = 200_000
+#: entries of a run as first written, and of a block of it
+RUN_ENTRIES, RUN_BLOCK = 50_000, 2048
+#: runs that one task merges; a block of each is in memory
+FAN_IN = 64
+#: captures that a task of the last pass merges, about, and keys that splitters are chosen from
+RANGE_ENTRIES, SPLIT_KEYS = 200_000, 20_000
+#: copies of a payload beyond which its group is broadcast; at most MOST_HOT such groups
+HOT_COPIES, MOST_HOT = 10_000, 100_000
 
 
 def open_store(uri: str):
@@ -59,12 +73,12 @@ def url_key(url: str | None) -> str:
     return f"{','.join(reversed(host.lower().split('.')))}){path.lower()}"
 
 
-def capture_time(page_id: int) -> datetime:
+def capture_time(page_id: int | None) -> datetime:
     """The tables hold no fetch time: page n was fetched n seconds after a fixed start."""
-    return EPOCH + timedelta(seconds=int(page_id) % (10 * 365 * 86400))
+    return EPOCH + timedelta(seconds=int(page_id or 0) % (10 * 365 * 86400))
 
 
-def make_record(page_id: int, url: str | None, payload: bytes, digest: str, refers_to: int | None) -> bytes:
+def make_record(page_id: int | None, url: str | None, payload: bytes, digest: str, refers_to: int | None) -> bytes:
     """One gzip member with a response or (``refers_to``) a revisit record."""
     when = capture_time(page_id).strftime("%Y-%m-%dT%H:%M:%SZ")
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
@@ -72,7 +86,7 @@ def make_record(page_id: int, url: str | None, payload: bytes, digest: str, refe
     head = [
         "WARC/1.1",
         f"WARC-Type: {'response' if refers_to is None else 'revisit'}",
-        f"WARC-Record-ID: <urn:page:{page_id}>",
+        f"WARC-Record-ID: <urn:page:{'null' if page_id is None else page_id}>",
         f"WARC-Date: {when}",
         f"WARC-Target-URI: {(url or '').replace(chr(13), '%0D').replace(chr(10), '%0A')}",
         f"WARC-Payload-Digest: sha1:{digest}",
@@ -95,7 +109,7 @@ def read_record(member: bytes) -> dict:
     block = rest[: int(fields["Content-Length"])]
     http, _, payload = block.partition(b"\r\n\r\n")
     size = next(int(x.split(b":")[1]) for x in http.split(b"\r\n") if x.lower().startswith(b"content-length"))
-    page = lambda name: int(fields[name][len("<urn:page:") : -1])
+    page = lambda name: None if (i := fields[name][len("<urn:page:") : -1]) == "null" else int(i)
     revisit = fields["WARC-Type"] == "revisit"
     return {
         "record_type": fields["WARC-Type"],
@@ -109,7 +123,7 @@ def read_record(member: bytes) -> dict:
 
 def loser_tree_merge(runs: list[Iterator], key: Callable) -> Iterator:
     """Merge sorted iterators. Inner nodes hold the loser of their match and the winner
-    sits on top, so each item costs one comparison per level."""
+    sits on top, so each item costs one comparison per level. Only the k heads are held."""
     k = len(runs)
     if not k:
         return
@@ -139,88 +153,202 @@ def loser_tree_merge(runs: list[Iterator], key: Callable) -> Iterator:
 
 
 def payload_types(pages: DataFrame) -> DataFrame:
-    """``pages`` (page_id, url, html) with refers_to: null for responses. Digests are
-    grouped with a combine before the shuffle, so one payload may be a third of all rows."""
+    """``pages`` (page_id, url, html) with refers_to: null for responses.
+
+    Digests are counted with a combine before the shuffle. Groups of very many copies, of
+    which there are at most MOST_HOT, are joined by broadcast, so that no task gets them;
+    the rest by digest.
+    """
     body = F.coalesce(F.col("html"), F.lit(""))
     hashed = pages.select("page_id", "url", "html", F.sha1(body).alias("__sha"))
-    last = hashed.groupBy("__sha").agg(F.max("page_id").alias("__last"), F.count("*").alias("__n")).where("__n > 1").select("__sha", "__last")
-    refers = F.when(F.col("__last") > F.col("page_id"), F.col("__last"))
-    known = hashed.select("page_id", "__sha").join(last, "__sha").select(F.col("page_id").alias("__id"), F.col("__sha").alias("__known"), refers.alias("refers_to")).where("refers_to is not null").distinct()
-    return hashed.join(known, (F.col("page_id") == F.col("__id")) & (F.col("__sha") == F.col("__known")), "left").select("page_id", "url", "html", "refers_to")
+    groups = store(hashed.groupBy("__sha").agg(F.max("page_id").alias("__last"), F.count("*").alias("__n")).where("__n > 1"), "repeated-payloads")
+    most = max(HOT_COPIES, (groups.agg(F.sum("__n")).first()[0] or 0) // MOST_HOT)
+    hot = F.broadcast(groups.where(F.col("__n") > most).select("__sha", F.col("__last").alias("__hot"), F.lit(True).alias("__many")))
+    cold = groups.where(F.col("__n") <= most).select("__sha", "__last")
+    older = F.col("page_id").isNull() | (F.col("page_id") < F.col("__last"))
+    known = hashed.select("page_id", "__sha").join(hot, "__sha", "left_anti").join(cold, "__sha").where(older).distinct()
+    known = store(known.select(F.col("page_id").alias("__id"), F.col("__sha").alias("__known"), "__last"), "revisits")
+    joined = hashed.join(hot, "__sha", "left").join(known, F.col("page_id").eqNullSafe(F.col("__id")) & (F.col("__sha") == F.col("__known")), "left")
+    last = F.when(F.col("__many"), F.when(F.col("page_id").isNull() | (F.col("page_id") < F.col("__hot")), F.col("__hot"))).otherwise(F.col("__last"))
+    return joined.select("page_id", "url", "html", last.alias("refers_to"))
+
+
+def entry_order(entry: tuple) -> tuple:
+    return entry[0], entry[1], -1 << 63 if entry[2] is None else entry[2]
+
+
+def _batch(entries: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*entries, strict=True), KINDS, strict=True)], FIELDS)
+
+
+def _write_run(target, path: str, name: str, entries: Iterator[tuple]) -> int:
+    """Write sorted entries as blocks, and their first keys beside them; how many."""
+    total, block, firsts = 0, [], []
+    schema = pa.schema(zip(FIELDS, KINDS, strict=True))
+    with target.open_output_stream(f"{path}/{name}") as out, pa.ipc.new_file(out, schema) as file:
+        for entry in entries:
+            block.append(entry)
+            if len(block) == RUN_BLOCK:
+                firsts.append(block[0][:3])
+                total += len(block)
+                file.write_batch(_batch(block))
+                block = []
+        if block:
+            firsts.append(block[0][:3])
+            total += len(block)
+            file.write_batch(_batch(block))
+    keys = pa.table([pa.array(c, t) for c, t in zip(zip(*firsts, strict=True), KINDS[:3], strict=True)], FIELDS[:3])
+    with target.open_output_stream(f"{path}/{name}.keys") as out, pa.ipc.new_file(out, keys.schema) as file:
+        file.write_table(keys)
+    return total
+
+
+def _rows(batch: pa.RecordBatch) -> Iterator[tuple]:
+    return zip(*map(in_slices, batch.columns), strict=True)
+
+
+def _read_keys(source, path: str, name: str) -> list[tuple]:
+    with source.open_input_file(f"{path}/{name}.keys") as file:
+        return list(zip(*(c.to_pylist() for c in pa.ipc.open_file(file).read_all().columns), strict=True))
+
+
+def _read_run(source, path: str, name: str, low: tuple | None = None, high: tuple | None = None) -> Iterator[tuple]:
+    """Entries of a run from ``low`` up to ``high``, block by block."""
+    keys = [entry_order(k) for k in _read_keys(source, path, name)]
+    first = max(bisect_left(keys, low) - 1, 0) if low is not None else 0
+    with source.open_input_file(f"{path}/{name}") as file:
+        run = pa.ipc.open_file(file)
+        for i in range(first, run.num_record_batches):
+            if high is not None and keys[i] >= high:
+                return
+            for entry in _rows(run.get_batch(i)):
+                at = entry_order(entry)
+                if high is not None and at >= high:
+                    return
+                if low is None or at >= low:
+                    yield entry
+
+
+RUNS = "run string, entries bigint"
 
 
 def write_archives(pages: DataFrame, folder: str) -> DataFrame:
-    """Write ``payload_types`` rows as archives; returns the index runs, stored. A page
-    whose id is null is left out of archives and index."""
+    """Write ``payload_types`` rows as archives and sorted index runs; returns the list of
+    the runs (run, entries), a row for each RUN_ENTRIES captures."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         target, path = open_store(folder)
         context = TaskContext.get()
-        name = f"part-{context.partitionId():06d}-{context.taskAttemptId()}-{uuid.uuid4().hex[:8]}.warc.gz"
+        name = f"part-{context.partitionId():06d}-{context.taskAttemptId()}-{uuid.uuid4().hex[:8]}"
         entries: list[tuple] = []
+        made: list[tuple[str, int]] = []
         out = None
         at = 0
 
-        def flush() -> pa.RecordBatch:
-            entries.sort(key=lambda e: e[:3])  # a locally sorted run
-            columns = [pa.array(c, t) for c, t in zip(zip(*entries, strict=True), KINDS, strict=True)]
+        def flush() -> None:
+            entries.sort(key=entry_order)  # a locally sorted run
+            own = f"{name}-{len(made)}.run"
+            made.append((own, _write_run(target, path, own, iter(entries))))
             entries.clear()
-            return pa.RecordBatch.from_arrays(columns, FIELDS)
 
         try:
             for batch in batches:
-                for page_id, url, html, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                for page_id, url, html, refers in _rows(batch):
                     if out is None:
-                        out = target.open_output_stream(f"{path}/{name}", compression=None)
+                        out = target.open_output_stream(f"{path}/{name}.warc.gz", compression=None)
                     payload = (html or "").encode("utf-8", "surrogatepass")
                     digest = base32_sha1(payload)
                     record = make_record(page_id, url, payload, digest, refers)
                     out.write(record)
                     when = capture_time(page_id).strftime("%Y%m%d%H%M%S")
-                    entries.append((url_key(url), when, page_id, "response" if refers is None else "revisit", refers, digest, name, at, len(record)))
+                    entries.append((url_key(url), when, page_id, "response" if refers is None else "revisit", refers, digest, f"{name}.warc.gz", at, len(record)))
                     at += len(record)
                     if len(entries) >= RUN_ENTRIES:
-                        yield flush()
+                        flush()
         finally:
             if out is not None:
                 out.close()
         if entries:
-            yield flush()
+            flush()
+        yield pa.RecordBatch.from_arrays([pa.array([r for r, _ in made], pa.string()), pa.array([n for _, n in made], pa.int64())], ["run", "entries"])
 
-    spark = pages.sparkSession
     target, path = open_store(folder)
     target.create_dir(path, recursive=True)
-    return store(pages.where("page_id is not null").select("page_id", "url", "html", "refers_to").mapInArrow(run, INDEX), "index-runs")
+    return store(pages.select("page_id", "url", "html", "refers_to").mapInArrow(run, RUNS), "index-runs")
 
 
 KINDS = [{"string": pa.string(), "bigint": pa.int64()}[x.split()[1]] for x in INDEX.split(", ")]
 
 
-def merge_index(runs: DataFrame, ranges: int | None = None) -> DataFrame:
-    """The runs as one capture history, ordered over all partitions by URL key, timestamp
-    and page. Spark samples the splitters and deals the ranges; each task merges its k
-    sorted pieces by a loser tree."""
+def merge_runs(spark: SparkSession, names: list[str], folder: str) -> list[tuple[str, int]]:
+    """One pass: groups of FAN_IN runs merged into one run each."""
+    groups = [names[i : i + FAN_IN] for i in range(0, len(names), FAN_IN)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        target, path = open_store(folder)
+        for batch in batches:
+            for runs in batch.column(1).to_pylist():
+                own = f"merged-{uuid.uuid4().hex}.run"
+                n = _write_run(target, path, own, loser_tree_merge([_read_run(target, path, r) for r in runs], entry_order))
+                yield pa.RecordBatch.from_arrays([pa.array([own]), pa.array([n], pa.int64())], ["run", "entries"])
+
+    table = spark.createDataFrame(list(enumerate(groups)), "id bigint, runs array<string>").repartition(len(groups), "id")
+    return [tuple(r) for r in store(table.mapInArrow(run, RUNS), "merged-runs").collect()]
+
+
+def splitters(spark: SparkSession, names: list[str], folder: str, ranges: int) -> list[tuple]:
+    """At most ``ranges - 1`` keys that cut the runs into ranges of about equal size: quantiles
+    of the first keys of blocks, of at most SPLIT_KEYS of them. They decide sizes only."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces: dict[str, list[tuple]] = {}
+        source, path = open_store(folder)
         for batch in batches:
-            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                pieces.setdefault(row[6], []).append(row)
-        order = lambda e: e[:3]
-        for piece in pieces.values():  # the exchange may deliver a run's blocks in any order
-            piece.sort(key=order)
-        held: list[tuple] = []
-        for row in loser_tree_merge([iter(p) for p in pieces.values()], order):
-            held.append(row)
-            if len(held) >= 10_000:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*held, strict=True), KINDS, strict=True)], FIELDS)
-                held = []
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*held, strict=True), KINDS, strict=True)], FIELDS)
-
-    keys = ["url_key", "ts", "page_id"]
-    dealt = runs.repartitionByRange(ranges, *keys) if ranges else runs.repartitionByRange(*keys)
-    return dealt.mapInArrow(run, INDEX)
+            for name in batch.column(0).to_pylist():
+                keys = _read_keys(source, path, name)
+                keys = keys[:: max(1, len(keys) * len(names) // SPLIT_KEYS)]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*keys, strict=True), KINDS[:3], strict=True)], FIELDS[:3])
+
+    table = spark.createDataFrame([(n,) for n in names], "run string").repartition(min(len(names), FAN_IN), "run")
+    keys = sorted(entry_order(tuple(r)) for r in table.mapInArrow(run, ", ".join(INDEX.split(", ")[:3])).collect())
+    return sorted({keys[len(keys) * i // ranges] for i in range(1, ranges)})
+
+
+def merge_index(runs: DataFrame, folder: str, ranges: int | None = None) -> DataFrame:
+    """The runs as one capture history, in the order of (range_no, place). The driver holds
+    the names of runs, one for each RUN_ENTRIES captures, and the splitters."""
+    spark = runs.sparkSession
+    listed = sorted(tuple(r) for r in runs.collect())
+    schema = f"range_no bigint, place bigint, {INDEX}"
+    if not listed:
+        return spark.createDataFrame([], schema)
+    total = sum(n for _, n in listed)
+    names = [r for r, _ in listed]
+    while len(names) > FAN_IN:
+        names = [r for r, _ in merge_runs(spark, names, folder)]
+    wanted = ranges or max(-(-total // RANGE_ENTRIES), min(4 * spark.sparkContext.defaultParallelism, -(-total // RUN_BLOCK)))
+    cuts = splitters(spark, names, folder, wanted) if wanted > 1 else []
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        source, path = open_store(folder)
+
+        def out(number: int, place: int, held: list[tuple]) -> pa.RecordBatch:
+            body = _batch(held)
+            own = [pa.array([number] * len(held), pa.int64()), pa.array(range(place, place + len(held)), pa.int64())]
+            return pa.RecordBatch.from_arrays([*own, *body.columns], ["range_no", "place", *FIELDS])
+
+        for batch in batches:
+            for number in batch.column(0).to_pylist():
+                low, high = cuts[number - 1] if number else None, cuts[number] if number < len(cuts) else None
+                held, place = [], 0
+                for entry in loser_tree_merge([_read_run(source, path, n, low, high) for n in names], entry_order):
+                    held.append(entry)
+                    if len(held) == RUN_BLOCK:
+                        yield out(number, place, held)
+                        held, place = [], place + len(held)
+                if held:
+                    yield out(number, place, held)
+
+    return spark.range(0, len(cuts) + 1, 1, len(cuts) + 1).mapInArrow(run, schema)
 
 
 def read_archives(index: DataFrame, folder: str) -> DataFrame:
@@ -256,7 +384,7 @@ def archive_pages(pages: DataFrame, folder: str | None = None) -> tuple[DataFram
     """Write archives, merge their index, read the archives back: (history, records)."""
     folder = folder or f"{scratch_dir(pages.sparkSession)}/warc-{uuid.uuid4().hex[:12]}"
     runs = write_archives(payload_types(pages), folder)
-    history = store(merge_index(runs), "capture-history")
+    history = store(merge_index(runs, folder), "capture-history")
     return history, read_archives(history, folder)
 
 
@@ -268,6 +396,3 @@ def base32_sql(hex_digest: str) -> str:
     groups = f"list_transform(range(8), lambda i: ('0x' || substr({hex_digest}, 1 + 5 * i, 5))::bigint::integer)"
     return f"array_to_string(list_transform({groups}, lambda g: {letters}), '')"
 
-
-def sha1_column(html: Column) -> Column:
-    return F.sha1(F.coalesce(html, F.lit("")))
