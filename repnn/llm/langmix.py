@@ -6,8 +6,15 @@ estimates the proportions, and a language joins the document's set only if the
 likelihood it adds outweighs a penalty per language (half the logarithm of the number of
 words, times ``penalty``). The predicted language has the largest proportion.
 
-Null texts and texts without a letter give ``und`` with score 0. Repeated rows are
-predicted one by one; equal proportions go to the language that sorts first.
+``fit`` says how well the mixture explains a text: its log-likelihood less that of a
+background in which all trigrams are equally likely. A text in none of the languages falls
+below zero by much, while a short one can't fall far.
+
+Null texts and texts without a letter give ``und`` with score 0 and no fit. Repeated rows
+are predicted one by one; equal proportions go to the language that sorts first. EM ends
+when no proportion moves by 1e-4, or after ``ROUNDS`` rounds. Extra columns may have any
+names. The model has languages x bins numbers, and bins shrink so that it never has more
+than ``MODEL_NUMBERS``, whatever number of values ``lang`` has.
 """
 
 from __future__ import annotations
@@ -22,11 +29,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.llm.common import crc_fold, in_slices
+from repnn.llm.common import crc_fold, in_slices, quoted, store
 
 WORD = re.compile(r"[^\W\d_]+")
 #: distinct words whose likelihoods a worker keeps before it starts afresh
 CACHE_WORDS = 200_000
+#: rounds of expectation-maximisation at most, and numbers of the model at most
+ROUNDS = 25
+MODEL_NUMBERS = 1 << 24
 
 
 @dataclass(frozen=True)
@@ -87,22 +97,26 @@ def fit_language_model(docs: DataFrame, per_language: int = 1500, bits: int = 15
             at = np.flatnonzero(v)
             yield pa.RecordBatch.from_arrays([pa.array([lang] * at.size, pa.string()), pa.array(at), pa.array(v[at])], ["lang", "bin", "cnt"])
 
-    parts = training_rows(docs, per_language).select("lang", "text").mapInArrow(count, "lang string, bin bigint, cnt bigint")
+    rows = store(training_rows(docs, per_language).select("lang", "text"), "training-texts")
+    languages = max(rows.agg(F.count_distinct("lang")).first()[0], 1)
+    bits = max(1, min(bits, (MODEL_NUMBERS // languages).bit_length() - 1))
+    parts = rows.mapInArrow(count, "lang string, bin bigint, cnt bigint")
     table = parts.groupBy("lang", "bin").agg(F.sum("cnt").alias("cnt")).toArrow()
     names = sorted(set(table["lang"].to_pylist()))
     if not names:
         return LanguageModel((), np.zeros((1 << bits, 0)))
     counts = np.full((1 << bits, len(names)), smooth)
-    column = np.array([names.index(x) for x in table["lang"].to_pylist()])
+    at = {name: i for i, name in enumerate(names)}
+    column = np.array([at[x] for x in table["lang"].to_pylist()])
     np.add.at(counts, (table["bin"].to_numpy(), column), table["cnt"].to_numpy())
     return LanguageModel(tuple(names), np.log(counts / counts.sum(axis=0)))
 
 
-def fit_proportions(like: np.ndarray, weight: np.ndarray, rounds: int = 25, start: np.ndarray | None = None) -> tuple[np.ndarray, float]:
+def fit_proportions(like: np.ndarray, weight: np.ndarray, rounds: int = ROUNDS) -> tuple[np.ndarray, float]:
     """EM for mixture weights. like: words x languages; weight: occurrences. Also the
     log-likelihood, relative to that of the scaling of ``like``."""
     total = weight.sum()
-    share = np.full(like.shape[1], 1 / like.shape[1]) if start is None else start
+    share = np.full(like.shape[1], 1 / like.shape[1])
     for _ in range(rounds):
         joint = like * share
         part = joint / joint.sum(axis=1, keepdims=True)
@@ -153,6 +167,7 @@ class Identifier:
     def _reset(self) -> None:
         self.row: dict[str, int] = {}
         self.logs = np.zeros((1024, len(self.model.languages)))
+        self.grams = np.zeros(1024, np.int64)
 
     def _learn(self, words: list[str]) -> None:
         fresh = [w for w in set(words) if w not in self.row]
@@ -162,44 +177,53 @@ class Identifier:
         sums = np.add.reduceat(self.model.logp[bins], np.r_[0, np.cumsum(sizes)[:-1]], axis=0)
         first = len(self.row)
         if first + len(fresh) > len(self.logs):
-            grown = np.zeros((2 * (first + len(fresh)), self.logs.shape[1]))
-            grown[:first] = self.logs[:first]
-            self.logs = grown
+            spare = first + 2 * len(fresh)
+            self.logs = np.vstack([self.logs[:first], np.zeros((spare, self.logs.shape[1]))])
+            self.grams = np.r_[self.grams[:first], np.zeros(spare, np.int64)]
         self.logs[first : first + len(fresh)] = sums
+        self.grams[first : first + len(fresh)] = sizes
         self.row.update(zip(fresh, range(first, first + len(fresh)), strict=True))
 
-    def shares(self, text: str | None) -> np.ndarray | None:
+    def shares(self, text: str | None) -> tuple[np.ndarray, float] | None:
+        """Proportions over all languages and the fit, or None without letters or languages."""
         words = WORD.findall((text or "").lower())
-        if not words or not any(map(str.isalpha, "".join(words[:50]))) and not (words := _letters(text)):
-            return None
-        if not self.model.languages:
+        if not "".join(words).isalpha():  # numerals such as a superscript two are no letters
+            words = [w for w in words if any(map(str.isalpha, w))]
+        if not words or not self.model.languages:
             return None
         if len(self.row) > CACHE_WORDS:
             self._reset()
         self._learn(words)
         at, many = np.unique(np.fromiter(map(self.row.__getitem__, words), np.int64, len(words)), return_counts=True)
-        return choose_languages(self.logs[at], many.astype(float), self.penalty)
+        logs, weight = self.logs[at], many.astype(float)
+        share = choose_languages(logs, weight, self.penalty)
+        top = logs.max(axis=1)
+        chosen = share > 0
+        value = weight @ (top + np.log(np.maximum(np.exp(logs[:, chosen] - top[:, None]) @ share[chosen], 1e-300)))
+        return share, float(value + weight @ self.grams[at] * self.model.bits * np.log(2))
 
 
 def identify(docs: DataFrame, model: LanguageModel, penalty: float = 1.0, keys: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
-    """``keys`` with lang_pred, score (its proportion) and languages (the chosen set,
-    largest first, as ``code:proportion``). One pass; the model, whose size is languages x
-    2**bits and doesn't grow with the data, is broadcast."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    """``keys`` with lang_pred, score (its proportion), fit and languages (the chosen set,
+    largest first, as ``code:proportion``). One pass; the model, whose size is bounded by
+    MODEL_NUMBERS, is broadcast as its arrays."""
+    shared = docs.sparkSession.sparkContext.broadcast((model.languages, model.logp))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        worker = Identifier(shared.value, penalty)
-        names = shared.value.languages
+        names, logp = shared.value
+        worker = Identifier(LanguageModel(names, logp), penalty)
         for batch in batches:
-            pred, score, sets = [], [], []
+            pred, score, fit, sets = [], [], [], []
             for value in in_slices(batch.column(len(keys))):
-                share = worker.shares(value)
+                share, own_fit = worker.shares(value) or (None, None)
                 order = [] if share is None else [i for i in np.lexsort((np.arange(share.size), -share)) if share[i] > 0]
                 pred.append(names[order[0]] if order else "und")
                 score.append(float(min(1.0, share[order[0]])) if order else 0.0)
+                fit.append(own_fit)
                 sets.append([f"{names[i]}:{share[i]:.4f}" for i in order])
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keys)], pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(sets, pa.list_(pa.string()))], [*keys, "lang_pred", "score", "languages"])
+            columns = [pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(fit, pa.float64()), pa.array(sets, pa.list_(pa.string()))]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keys)], *columns], [*keys, "lang_pred", "score", "fit", "languages"])
 
     kinds = [f"{docs.schema[k].dataType.simpleString()}" for k in keys]
-    schema = ", ".join([f"`{k}` {t}" for k, t in zip(keys, kinds, strict=True)] + ["lang_pred string", "score double", "languages array<string>"])
-    return docs.select(*keys, text).mapInArrow(run, schema)
+    schema = ", ".join(["`" + k.replace("`", "``") + f"` {t}" for k, t in zip(keys, kinds, strict=True)] + ["lang_pred string", "score double", "fit double", "languages array<string>"])
+    return docs.select(*map(quoted, keys), text).mapInArrow(run, schema)
