@@ -15,6 +15,8 @@ measures of word length and repetition. Nothing is taken from lang, source or do
 
 Null and empty texts have all-zero features and get the score of these. Repeated rows are
 scored one by one. Without any positive label the score is the prior 0.5 for every row.
+Extra columns may have any names; labels that repeat a doc_id count as often in the prior
+and once in the sample.
 """
 
 from __future__ import annotations
@@ -177,14 +179,15 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, ma
 
 def score_quality(docs: DataFrame, model: QualityModel) -> DataFrame:
     """doc_id, score (0 to 1) and predicted of every row: one pass, no shuffle."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = docs.sparkSession.sparkContext.broadcast((model.weights, model.shift, model.mean, model.scale, model.prior))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = QualityModel(*shared.value)
         for batch in batches:
             score = np.zeros(batch.num_rows)
             for at in range(0, batch.num_rows, 256):
                 texts = batch.column(1).slice(at, 256).to_pylist()
-                score[at : at + 256] = shared.value.scores(np.stack([features(t) for t in texts]))
+                score[at : at + 256] = own.scores(np.stack([features(t) for t in texts]))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], ["doc_id", "score"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
