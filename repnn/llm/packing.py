@@ -10,7 +10,8 @@ that holds most rows is still spread over all tasks.
 
 Null and empty texts have length 0 and fall in the narrowest bucket. A document wider
 than the budget makes a batch of its own. Equal optima take the smaller boundary. Rows
-that repeat are packed one by one.
+that repeat are packed one by one; those without an id are dealt by their place in the
+table, so that any share of rows may lack one.
 """
 
 from __future__ import annotations
@@ -91,7 +92,8 @@ def pack(docs: DataFrame, length: Column | None = None, buckets: int = BUCKETS,
     """(key, n_tokens, bucket_id, bucket_cap, batch_id, slot) for every row."""
     length = n_words(F.col("text")) if length is None else length
     # written, as three passes need the lengths and only one should read the texts
-    sized = store(docs.select(key, length.alias("n_tokens")), "lengths")
+    unnamed = F.when(F.col(key).isNull(), F.monotonically_increasing_id())
+    sized = store(docs.select(key, length.alias("n_tokens"), unnamed.alias("__place")), "lengths")
     table = [(r["n_tokens"], r["n"]) for r in sized.groupBy("n_tokens").agg(F.count("*").alias("n")).collect()]
     bounds = best_boundaries(table, buckets)
     if not bounds:
@@ -99,7 +101,7 @@ def pack(docs: DataFrame, length: Column | None = None, buckets: int = BUCKETS,
     digits = max(1, math.ceil(math.log(max(sum(n for _, n in table) / BLOCK_ROWS, 1), 16)))
     caps = F.array(*(F.lit(int(b)).cast("long") for b in bounds))
     bucket = F.size(F.filter(caps, lambda c: c < F.col("n_tokens"))) + 1
-    order = F.md5(F.coalesce(F.col(key).cast("string"), F.lit("")))
+    order = F.md5(F.coalesce(F.col(key).cast("string"), F.col("__place").cast("string")))
     dealt = sized.withColumn("bucket_id", bucket).withColumn("__order", order).withColumn("__block", F.substring("__order", 1, digits))
     counts = dealt.groupBy("bucket_id", "__block").agg(F.count("*").alias("n"))
     offsets = counts.select("bucket_id", "__block", (F.sum("n").over(W.partitionBy("bucket_id").orderBy("__block").rowsBetween(W.unboundedPreceding, 0)) - F.col("n")).alias("__before"))
