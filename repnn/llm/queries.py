@@ -33,10 +33,6 @@ def op5_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.drop("text_hash")
 
 
-def op5_proximity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontam.near_passages(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
-
-
 def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, records = warc.archive_pages(read_table(spark, sf_dir, "pages"))
     return records.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -84,7 +80,7 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_secret_spans, op2_length_buckets, op3_top_k, op4_near_duplicates, op5_contamination, op5_proximity,
+        op1_secret_spans, op2_length_buckets, op3_top_k, op4_near_duplicates, op5_contamination,
         op6_warc_round_trip, op7_url_filter, op8_token_counts, op9_quality, op10_language,
     )
 }
@@ -199,8 +195,8 @@ WARC_SQL = f"""
     with p as (select page_id, coalesce(html, '') as body from pages),
     l as (select *, max(page_id) over (partition by body) as last from p)
     select page_id, strlen(body)::bigint as payload_bytes, {warc.base32_sql("sha1(body)")} as payload_digest,
-           case when page_id = last then 'response' else 'revisit' end as record_type,
-           case when page_id <> last then last end as refers_to from l"""
+           case when last is null or page_id = last then 'response' else 'revisit' end as record_type,
+           case when page_id is null or page_id <> last then last end as refers_to from l"""
 
 _DAY = 86_400
 
@@ -232,8 +228,7 @@ ORACLES = {
     "op2_length_buckets": PACKING_SQL,
     "op3_top_k": TOP_K_SQL,
     "op4_near_duplicates": NEAR_DUPLICATES_SQL,
-    "op5_contamination": CONTAMINATION_SQL,
-    "op5_proximity": PROXIMITY_SQL,
+    "op5_contamination": f"select c.*, n_near, near_items from ({CONTAMINATION_SQL}) c join ({PROXIMITY_SQL}) p using (doc_id)",
     "op6_warc_round_trip": WARC_SQL,
     "op7_url_filter": _url_sql(),
 }

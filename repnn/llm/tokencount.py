@@ -21,7 +21,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from repnn.llm.common import in_slices
+from repnn.llm.common import in_slices, quoted
 
 #: distinct pre-tokens whose counts a worker keeps before it starts afresh
 CACHE_ENTRIES = 300_000
@@ -161,8 +161,8 @@ def count_tokens(docs: DataFrame, path: str, text: str = "text", limit: int = 20
     """
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(load_tables(path))
-    source = docs.select(*keys, F.coalesce(F.col(text), F.lit("")).alias("__text"))
-    kinds = [f"{k} {docs.schema[k].dataType.simpleString()}" for k in keys]
+    source = docs.select(*map(quoted, keys), F.coalesce(quoted(text), F.lit("")).alias("__text"))
+    kinds = ["`" + k.replace("`", "``") + f"` {docs.schema[k].dataType.simpleString()}" for k in keys]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = Counter(shared.value)

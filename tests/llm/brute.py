@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import hashlib
+import itertools
+import math
 import re
 
 ASCII = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -88,3 +90,139 @@ def contamination(docs, items, size=10):
                     found |= windows[k]
         out.append((len(w), len(hit), sorted(found)))
     return out
+
+
+# ------------------------------------------------- language mixtures, word by word
+
+MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)
+
+
+def letter_words(text):
+    return [w for w in re.findall(r"[^\W\d_]+", (text or "").lower()) if any(c.isalpha() for c in w)]
+
+
+def word_bins(word, bits):
+    code = [ord(c) for c in f"^{word}$"]
+    for i in range(len(code) - 2):
+        mixed = 0
+        for j, factor in enumerate(MIXERS):
+            mixed ^= code[i + j] * factor % 2**64
+        yield (mixed * 0xD6E8FEB86659FD93 % 2**64) >> (64 - bits)
+
+
+def language_tables(rows, bits=15, smooth=0.5):
+    """rows: (lang, text) to train on. Log-probabilities by language, then bin."""
+    counts = {}
+    for lang, text in rows:
+        own = counts.setdefault(lang, {})
+        for word in letter_words(text):
+            for b in word_bins(word, bits):
+                own[b] = own.get(b, 0) + 1
+    out = {}
+    for lang, own in counts.items():
+        if own:
+            total = sum(own.values()) + smooth * 2**bits
+            out[lang] = {b: math.log((n + smooth) / total) for b, n in own.items()}, math.log(smooth / total)
+    return out
+
+
+def mix(likes, weights, rounds=25):
+    """EM over rows of likelihoods; (proportions, log-likelihood)."""
+    k = len(likes[0])
+    share, total = [1 / k] * k, sum(weights)
+    for _ in range(rounds):
+        new = [0.0] * k
+        for like, n in zip(likes, weights, strict=True):
+            whole = sum(a * b for a, b in zip(like, share, strict=True))
+            for i in range(k):
+                new[i] += n * like[i] * share[i] / whole / total
+        moved = max(abs(a - b) for a, b in zip(new, share, strict=True))
+        share = new
+        if moved < 1e-4:
+            break
+    return share, sum(n * math.log(sum(a * b for a, b in zip(like, share, strict=True))) for like, n in zip(likes, weights, strict=True))
+
+
+def language(text, tables, bits=15):
+    """(language, proportion, fit) over every set of languages."""
+    words = {}
+    for w in letter_words(text):
+        words[w] = words.get(w, 0) + 1
+    if not words or not tables:
+        return "und", 0.0, None
+    names, weights = sorted(tables), list(words.values())
+    logs = [[sum(tables[n][0].get(b, tables[n][1]) for b in word_bins(w, bits)) for n in names] for w in words]
+    tops = [max(row) for row in logs]
+    cost = 0.5 * math.log(max(sum(weights), 2))
+    best = None
+    for size in range(1, len(names) + 1):
+        for chosen in itertools.combinations(range(len(names)), size):
+            likes = [[math.exp(max(row[i] - top, -60 if size > 1 else -700)) for i in chosen] for row, top in zip(logs, tops, strict=True)]
+            share, value = mix(likes, weights)
+            if best is None or value - cost * (size - 1) > best[0] + 1e-9:
+                best = value - cost * (size - 1), value, chosen, share
+    _, value, chosen, share = best
+    at = max(range(len(chosen)), key=lambda i: (share[i], -i))
+    grams = sum(len(w) * n for w, n in words.items())
+    return names[chosen[at]], share[at], value + sum(t * n for t, n in zip(tops, weights, strict=True)) + grams * bits * math.log(2)
+
+
+# ------------------------------------------------- quality
+
+
+def byte_class(b, marks):
+    c = chr(b)
+    if c in " \t":
+        return 1
+    if c in "\n\r":
+        return 2
+    if b >= 128 or "a" <= c <= "z":
+        return 3
+    if "A" <= c <= "Z":
+        return 4
+    if "0" <= c <= "9":
+        return 5
+    return 6 + marks.index(c) if c in marks else 0
+
+
+def quality_features(text, marks):
+    data, k = (text or "").encode(), 6 + len(marks)
+    if not data:
+        return [0.0] * (k * k + 10)
+    pairs = [0] * (k * k)
+    classes = [byte_class(b, marks) for b in data]
+    for a, b in zip(classes, classes[1:], strict=False):
+        pairs[a * k + b] += 1
+    words, lines = data.lower().split(), data.split(b"\n")
+    n, sizes = max(len(words), 1), [len(w) for w in words] or [0]
+    mean = sum(sizes) / len(sizes)
+    again, distinct = sum(a == b for a, b in zip(words, words[1:], strict=False)), len(set(words))
+    rest = [math.log1p(n) / 10, mean / 10, math.sqrt(sum((x - mean) ** 2 for x in sizes) / len(sizes)) / 10, distinct / n, math.log1p(distinct) / math.log1p(n)]
+    rest += [again / n, math.sqrt(again / n), len(set(lines)) / len(lines), len(lines) / n, math.log1p(max(sizes)) / 10]
+    return [math.sqrt(p / max(len(data) - 1, 1)) for p in pairs] + rest
+
+
+def nonnegative_risk(w, pos, unl, prior):
+    """The non-negative risk of a linear scorer (last weight: the shift), row by row."""
+    loss = lambda x, sign: math.log1p(math.exp(-sign * (sum(a * b for a, b in zip(w, x, strict=False)) + w[-1])))
+    positive = sum(loss(x, 1) for x in pos) / len(pos)
+    negative = sum(loss(x, -1) for x in unl) / len(unl) - prior * sum(loss(x, -1) for x in pos) / len(pos)
+    return prior * positive + max(0.0, negative)
+
+
+def descend(pos, unl, prior, rounds=60):
+    """Pattern search for the least risk: tries a step along each weight."""
+    w, step = [0.0] * (len(pos[0]) + 1), 1.0
+    low = nonnegative_risk(w, pos, unl, prior)
+    for _ in range(rounds):
+        moved = False
+        for i in range(len(w)):
+            for sign in (1, -1):
+                trial = [*w]
+                trial[i] += sign * step
+                got = nonnegative_risk(trial, pos, unl, prior)
+                if got < low:
+                    w, low, moved = trial, got, True
+        if not moved:
+            step /= 2
+    return w, low

@@ -2,8 +2,11 @@
 
 import hashlib
 import itertools
+import math
 import random
+import zlib
 from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -145,6 +148,22 @@ def test_top_k(spark):
     assert topk.search(table.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("top", [1e4, 3e5, 5e7, 1e15, 3e38])
+def test_top_k_of_large_components(spark, top):
+    """Exact at any finite size; scores that 64 bits can't hold are the nearest they can."""
+    rng = np.random.default_rng(5)
+    rows = [(i, [float(np.float32(v)) for v in rng.uniform(-top, top, 64 if top < 1e9 else 5)]) for i in range(40)]
+    rows += [(100, [float(np.float32(top))] * 3), (41, [float(np.float32(top))] * 3), (42, [-float(np.float32(top))] * 3)]
+    whole = lambda v: [int(Fraction(x) * 1024 // 1) for x in v]
+    vecs = {i: whole(v) for i, v in rows}
+    want = []
+    for q in (0, 100):
+        best = sorted((-sum(a * b for a, b in zip(vecs[q], vecs[i], strict=False)), i) for i in vecs if i != q)[:10]
+        want += [(q, n + 1, i, min(max(-s, -(2**63)), 2**63 - 1)) for n, (s, i) in enumerate(best)]
+    table = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").withColumns({c: F.lit(1) for c in ("v", "rank", "score", "exact")})
+    assert sorted(map(tuple, topk.search(table.repartition(3)).collect())) == want
+
+
 def test_near_duplicates(odd, none, spark):
     for n in (2, 5):
         want = brute.components([(r[0], r[1]) for r in ODD if r[0] is not None], n)
@@ -240,11 +259,11 @@ def test_contamination(odd, none, spark):
 def test_proximity(spark):
     docs = spark.createDataFrame([(1, "alpha x x x beta x gamma"), (2, "alpha " + "x " * 50 + "beta gamma")], "doc_id bigint, text string")
     bench = spark.createDataFrame([("q", "alpha beta gamma")], "item_id string, text string")
-    got = decontam.proximity_matches(docs, decontam.BenchWindows(bench), terms=3, span=10)
-    assert [(r.doc_id, r.item_id, r.start) for r in got.collect()] == [(1, "q", 0)]
+    got = decontam.proximity_matches(decontam.CorpusIndex(docs, decontam.BenchWindows(bench), near=3), span=10)
+    assert [(r.row_key, r.item_id, r.start) for r in got.collect()] == [(1, "q", 0)]
 
 
-def test_near_passages(odd, none, spark):
+def test_near_passages(odd, none, spark, monkeypatch):
     rng = random.Random(11)
     passage = [f"term{i}" for i in rng.sample(range(5_000), 60)]
     changed = [w if i % 10 != 4 else f"other{i}" for i, w in enumerate(passage)]
@@ -253,18 +272,26 @@ def test_near_passages(odd, none, spark):
     texts.append([x for w in passage[4::10] * 3 for x in (w, *["filler"] * 20)])  # what was changed is not rare
     docs = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)] + [(None, " ".join(changed)), (1, None)], "doc_id bigint, text string")
     bench = spark.createDataFrame([("q", " ".join(passage)), ("r", "solo"), ("n", None)], "item_id string, text string")
-    got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_near, r.near_items) for r in decontam.near_passages(docs, bench).collect())
-    assert got == [(-1, 1, "q"), (0, 1, "q"), (1, 0, ""), (1, 1, "q"), (2, 1, "q"), (3, 0, ""), (4, 0, ""), (5, 1, "q"), (6, 0, "")]
-    exact = {r.doc_id for r in decontam.contamination(docs, bench).where("contaminated").collect()}
+    found = decontam.contamination(docs, bench)
+    want = [(-1, 1, "q"), (0, 1, "q"), (1, 0, ""), (1, 1, "q"), (2, 1, "q"), (3, 0, ""), (4, 0, ""), (5, 1, "q"), (6, 0, "")]
+    shape = lambda df: sorted((-1 if r.doc_id is None else r.doc_id, r.n_near, r.near_items) for r in df.collect())
+    assert shape(found) == want
+    exact = {r.doc_id for r in found.where("contaminated").collect()}
     assert exact == {0}
-    assert decontam.near_passages(none, bench).count() == 0
-    assert decontam.near_passages(odd, bench.limit(0)).where("n_near > 0").count() == 0
+    for name in ("BROADCAST_WINDOWS", "BROADCAST_TERMS", "BROADCAST_FOUND"):  # the salted joins
+        monkeypatch.setattr(decontam, name, 0)
+    again = decontam.contamination(docs, bench)
+    assert shape(again) == want and {r.doc_id for r in again.where("contaminated").collect()} == {0}
+    assert decontam.decontaminate(docs, bench).count() == len(texts) + 1
+    monkeypatch.undo()
+    assert decontam.contamination(none, bench).count() == 0
+    assert decontam.contamination(odd, bench.limit(0)).where("n_near > 0").count() == 0
 
 
-def test_near_passages_registered(spark, sf_dir):
-    got = {r.doc_id: r.n_near for r in queries.QUERIES["op5_proximity"](spark, sf_dir).collect()}
-    exact = {r.doc_id: r.n_items for r in queries.QUERIES["op5_contamination"](spark, sf_dir).collect()}
-    assert got.keys() == exact.keys() and all(got[i] >= exact[i] for i in got)
+def test_contamination_registered(spark, sf_dir):
+    """Every exact phrase is a proximity match too."""
+    got = queries.QUERIES["op5_contamination"](spark, sf_dir).collect()
+    assert sum(r.n_items for r in got) > 0 and all(r.n_near >= r.n_items for r in got)
 
 
 def test_loser_tree():
@@ -282,11 +309,41 @@ def test_warc_round_trip(spark):
     assert len(got) == len(rows) and all(r.valid for r in got)
     kinds = {r.page_id: (r.record_type, r.refers_to, r.payload_bytes) for r in got}
     assert kinds == {1: ("revisit", 6, 4), 2: ("revisit", 6, 4), 3: ("revisit", 4, 0), 4: ("response", None, 0), 5: ("response", None, 10000), 6: ("response", None, 4)}
-    keys = [(r.url_key, r.ts, r.page_id) for r in history.collect()]
+    keys = [(r.url_key, r.ts, r.page_id) for r in history.orderBy("range_no", "place").collect()]
     assert keys == sorted(keys) and ("com,example,a)/p" in {k[0] for k in keys})
     assert warc.archive_pages(pages.limit(0))[1].count() == 0
 
 
+def test_warc_null_ids(spark):
+    rows = [(None, "u", "a"), (1, "u", "a"), (None, "v", "b"), (None, "v", "b"), (2, None, None), (None, None, ""), (3, "w", "own")]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string").withColumns({c: F.lit("x") for c in ("refers_to", "file", "__sha", "__last", "run")})
+    history, records = warc.archive_pages(pages)
+    got = sorted((r.page_id or 0, r.payload_bytes, r.record_type, r.refers_to or 0) for r in records.collect())
+    assert got == [(0, 0, "revisit", 2), (0, 1, "response", 0), (0, 1, "response", 0), (0, 1, "revisit", 1), (1, 1, "response", 0), (2, 0, "response", 0), (3, 3, "response", 0)]
+    assert history.count() == len(rows)
+
+
+def test_external_merge_of_many_runs(spark, monkeypatch):
+    """Several passes, several ranges, one hot URL and one hot payload, small blocks."""
+    for name, value in {"RUN_ENTRIES": 40, "RUN_BLOCK": 7, "FAN_IN": 4, "HOT_COPIES": 50}.items():
+        monkeypatch.setattr(warc, name, value)
+    rng = random.Random(4)
+    rows = [(i, "http://hot.example/" if i % 3 else f"http://{rng.choice('abc')}.org/{rng.randint(0, 50)}", "same" if i % 3 == 1 else f"own {i % 400}") for i in range(1500)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string").repartition(9)
+    folder = f"{warc.scratch_dir(spark)}/merge-test"
+    runs = warc.write_archives(warc.payload_types(pages), folder)
+    assert runs.count() > 16 and runs.agg(F.sum("entries")).first()[0] == len(rows)
+    history = warc.merge_index(runs, folder, ranges=12)
+    got = [(r.url_key, r.ts, r.page_id) for r in history.orderBy("range_no", "place").collect()]
+    want = sorted((warc.url_key(u), warc.capture_time(i).strftime("%Y%m%d%H%M%S"), i) for i, u, _ in rows)
+    assert got == want and history.select("range_no").distinct().count() > 6
+    last = {}
+    for i, _, h in rows:
+        last[h] = max(i, last.get(h, 0))
+    found = {r.page_id: (r.refers_to, r.valid) for r in warc.read_archives(history, folder).collect()}
+    assert found == {i: (None if last[h] == i else last[h], True) for i, _, h in rows}
+
+
 def test_warc_ids_with_several_payloads(spark):
     rows = [(1, "u", "a"), (1, "u", "b"), (1, "u", "own"), (2, "u", "a"), (3, "u", "b")]
     got = warc.payload_types(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()
@@ -361,6 +418,30 @@ def test_quality(spark):
     assert {r.score for r in puquality.score_quality(spark.createDataFrame(ODD, DOC), blank).collect()} == {0.5}
 
 
+def test_quality_against_plain_features(spark, sf_dir):
+    docs, labels = read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels")
+    model = puquality.fit_quality(docs, labels)
+    rows = {r.doc_id: r for r in queries.op9_quality(spark, sf_dir).collect()}
+    for d in docs.collect():
+        x = np.array(brute.quality_features(d.text, puquality.MARKS))
+        f = float(np.clip((x - model.mean) / model.scale, -8, 8) @ model.weights + model.shift)
+        want = 1 / (1 + math.exp(-max(min(f, 30), -30)))
+        r = rows[d.doc_id]
+        assert r.score == pytest.approx(want, abs=1e-4) and r.predicted == (r.score >= 0.5)
+        assert r.held_out == (zlib.crc32(str(d.doc_id).encode()) % 3 == 1)
+
+
+def test_nonnegative_risk_against_plain_descent():
+    rng = np.random.default_rng(8)
+    for gap, prior in ((1.0, 0.5), (2.5, 0.3), (0.3, 0.7)):
+        pos = rng.normal(gap, 1, (60, 2))
+        unl = np.vstack([rng.normal(gap, 1, (int(120 * prior), 2)), rng.normal(-gap, 1, (120 - int(120 * prior), 2))])
+        w, b = puquality.fit_nonnegative(pos, unl, prior, rounds=1500)
+        plain, least = brute.descend(pos.tolist(), unl.tolist(), prior)
+        assert brute.nonnegative_risk([*w, b], pos.tolist(), unl.tolist(), prior) <= least + 0.02
+        assert np.mean((unl @ w + b > 0) == (unl @ plain[:2] + plain[2] > 0)) > 0.93
+
+
 def test_prior_without_zeros():
     rng = np.random.default_rng(2)
     pos, unl = rng.normal(2, 1, (400, 2)), np.vstack([rng.normal(2, 1, (400, 2)), rng.normal(-2, 1, (400, 2))])
@@ -381,6 +462,40 @@ def test_language(spark, docs):
     assert {r.lang_pred for r in langmix.identify(docs, blank).collect()} == {"und"}
 
 
+def plain_tables(docs):
+    rows = [(r.lang, r.text) for r in docs.collect() if r.lang is not None and r.doc_id is not None and zlib.crc32(str(r.doc_id).encode()) % 3 != 1]
+    return brute.language_tables(rows)
+
+
+def test_language_against_plain_mixtures(spark, sf_dir):
+    """Every document of the smallest tables, over all sets of languages."""
+    docs = read_table(spark, sf_dir, "documents")
+    tables = plain_tables(docs)
+    rows = {r.doc_id: r for r in queries.op10_language(spark, sf_dir).collect()}
+    fits = {r.doc_id: r.fit for r in langmix.identify(docs, langmix.fit_language_model(docs)).collect()}
+    for d in docs.collect():
+        pred, score, fit = brute.language(d.text, tables)
+        r = rows[d.doc_id]
+        assert r.lang_pred == pred and r.score == pytest.approx(score, abs=2e-3)
+        assert (fit is None and fits[d.doc_id] is None) or fits[d.doc_id] == pytest.approx(fit, rel=1e-6, abs=0.5)
+
+
+def test_language_of_texts_outside_the_model(spark, docs):
+    model = langmix.fit_language_model(docs)
+    texts = ["½ ² ³ " * 40, "½ ² " * 30 + " ".join(docs.where("lang = 'en'").first().text.split()[:30]), "漢字仮名交文 " * 30, "zqxj vkqz xjqw wvzx " * 20, "a"]
+    rows = spark.createDataFrame(list(enumerate(texts)), "`doc id` bigint, text string").withColumns({c: F.lit(1) for c in ("lang_pred", "score", "fit", "languages")})
+    got = {r["doc id"]: r for r in langmix.identify(rows, model, keys=("doc id",)).collect()}
+    assert (got[0].lang_pred, got[0].fit) == ("und", None) and got[1].lang_pred == "en" and got[1].fit > 0
+    assert got[2].fit < -30 and got[3].fit < -30 < got[4].fit
+
+
+def test_language_model_is_bounded(spark, monkeypatch):
+    monkeypatch.setattr(langmix, "MODEL_NUMBERS", 1 << 12)
+    rows = spark.createDataFrame([(i, f"text of number {i} words", f"x{i % 50}") for i in range(300)], "doc_id bigint, text string, lang string")
+    model = langmix.fit_language_model(rows)
+    assert model.logp.size <= 1 << 12 and len(model.languages) == 50
+
+
 def test_language_mixture_weights():
     rng = np.random.default_rng(0)
     true = np.array([0.7, 0.3, 0.0])

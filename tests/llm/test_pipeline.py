@@ -1,5 +1,7 @@
 """The pipeline's stages against plain versions of their decisions."""
 
+import zlib
+
 import corpus_pipeline
 import pytest
 from pyspark.sql import functions as F
@@ -26,11 +28,26 @@ def rows(df):
     return {r.doc_id: r for r in df.collect()}
 
 
-def test_language_stage_keeps_clean_documents(stages):
+def plain_kept(docs):
+    """Which of (doc_id, text, lang) rows the language stage keeps, by plain mixtures."""
+    tables = brute.language_tables([(lang, text) for i, text, lang in docs if lang is not None and i is not None and zlib.crc32(str(i).encode()) % 3 != 1])
+    found = {i: brute.language(text, tables) for i, text, _ in docs}
+    return {i for i, (lang, share, fit) in found.items() if lang != "und" and share >= corpus_pipeline.LEAST_SHARE and fit >= corpus_pipeline.LEAST_FIT}
+
+
+def test_language_stage(stages):
     before, after = map(rows, stages["language_mixture"])
-    gone = [before[i] for i in before.keys() - after.keys()]
-    assert len(gone) <= 0.02 * len(before)
-    assert all(after[i] == before[i] for i in after)
+    assert after.keys() == plain_kept([(i, r.text, r.lang) for i, r in before.items()])
+    assert len(after) >= 0.98 * len(before) and all(after[i] == before[i] for i in after)
+
+
+def test_language_stage_rejects_what_is_in_no_learned_language(spark):
+    docs = read_table(spark, SF, "documents")
+    planted = [(10**6 + i, text, None, "planted", len(text)) for i, text in enumerate(["漢字仮名交文 漢語 " * 20, "zqxj vkqz xjqw wvzx kkqj " * 20, "12 34 ½ !!", "Да и нет это слова " * 15])]
+    both = docs.unionByName(spark.createDataFrame(planted, "doc_id bigint, text string, lang string, source string, n_chars bigint"))
+    kept = rows(corpus_pipeline.keep_known_languages(spark, both, SF)).keys()
+    assert not any(i >= 10**6 for i in kept)
+    assert kept == plain_kept([(r.doc_id, r.text, r.lang) for r in both.collect()])
 
 
 def test_duplicates_stage(stages):
@@ -61,11 +78,26 @@ def test_packing_stage(stages):
     assert after.count() == before.count() == after.select("bucket_id", "batch_id", "slot").distinct().count()
 
 
-def test_stages_take_odd_tables(spark):
-    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint"
-    for table in ([], [(1, None, None, None, None), (None, "", None, None, None), (2, "some words here", "en", None, 15)]):
-        docs = spark.createDataFrame(table, schema).withColumn("__row", F.lit(1)).withColumn("body", F.lit("b"))
-        for _, stage in corpus_pipeline.STAGES[:-1]:
-            got = stage(spark, docs, SF)
-            assert got.columns == docs.columns
-            got.count()
+LONG = " ".join(f"word{i % 997} of the text" for i in range(30_000))
+TIES = " ".join(f"these words come again {i % 7}" for i in range(30))
+ODD = [
+    [],
+    [(1, None, None, None, None), (None, "", None, None, None), (2, "some words here", "en", None, 15)],
+    # very long texts, ties, repeated rows and ids, null ids
+    [(1, LONG, "en", "s", len(LONG)), (2, LONG + " end", "en", "s", len(LONG) + 4), (3, TIES, "en", "s", 1), (4, TIES, "en", "s", 1), (4, TIES, "en", "s", 1), (5, "one", "fr", "s", 3), (5, "other words of that id", "fr", "s", 3), (None, TIES, None, None, None), (None, TIES, None, None, None), (6, "x" * 100_000, "en", "s", 100_000)],
+]
+
+
+@pytest.mark.parametrize("table", ODD)
+def test_stages_take_odd_tables(spark, table):
+    docs = spark.createDataFrame(table, "doc_id bigint, text string, lang string, source string, n_chars bigint").withColumn("__row", F.lit(1)).withColumn("body", F.lit("b"))
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        before = docs.collect()
+        docs = stage(spark, docs, SF)
+        after = docs.collect()
+        assert len(docs.columns) == 7 and len(after) <= len(before)
+        if name == "near_duplicates" and len(table) > 3:
+            assert sorted(r.doc_id or 0 for r in after) == [0, 0, 1, 3, 5, 5, 6]
+        docs = spark.createDataFrame(after, docs.schema)
+    packed = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
+    assert packed.count() == docs.count() == packed.select("bucket_id", "batch_id", "slot").distinct().count()
