@@ -15,18 +15,21 @@ from repnn.llm.common import quoted, read_table, store
 
 #: a document is rejected as of no known language if no language has this share of it
 LEAST_SHARE = 0.34
+#: nor one whose mixture explains its trigrams by this much worse (in log-likelihood) than
+#: a background where all are equally likely: it is in none of the learned languages
+LEAST_FIT = -10.0
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drop documents without letters or without a leading language. The model is fitted
-    on the training fold of the stage's own input."""
+    """Drop documents without letters, without a leading language, or in none of the
+    languages. The model is fitted on the training fold of the stage's own input."""
     model = langmix.fit_language_model(docs)
     if not model.languages:  # nothing to judge by: only texts without a letter go
         return docs.where(F.col("text").rlike(r"\p{L}"))
     carried = [quoted(c) for c in docs.columns if c != "text"]
     tagged = docs.select(F.struct(*carried).alias("__row"), "text", F.col("text").alias("body"))
     found = langmix.identify(tagged, model, keys=("__row", "body"))
-    kept = found.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SHARE))
+    kept = found.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SHARE) & (F.col("fit") >= LEAST_FIT))
     return kept.select(*(F.col("body").alias("text") if c == "text" else F.col("__row")[c].alias(c) for c in docs.columns))
 
 
