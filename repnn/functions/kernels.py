@@ -1,7 +1,8 @@
 """Block work inside Arrow tasks: everything that meets every pair of two blocks.
 
 Both stages of the index search, its build and the brute-force baseline go through
-:func:`tiles`, so that comparing them compares methods, not code.
+:func:`tiles`, so that comparing them compares methods, not code. A distance that is not
+a number counts as infinite: such a pair is no candidate.
 """
 
 from __future__ import annotations
@@ -13,8 +14,9 @@ import pyarrow as pa
 
 from repnn.functions.metrics import Metric
 
-#: shape of a tile: rows of the streamed side times points of the held side
-TILE_ROWS, TILE_POINTS = 64, 2048
+#: shape of a tile, rows of the streamed side times points of the held side: its two
+#: buffers of doubles stay in a core's cache
+TILE_ROWS, TILE_POINTS = 64, 512
 
 
 def to_matrix(column: pa.Array) -> np.ndarray:
@@ -22,8 +24,13 @@ def to_matrix(column: pa.Array) -> np.ndarray:
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
         column = column if isinstance(column, pa.Array) else pa.concat_arrays(column.chunks)
+    if not len(column):
+        return np.zeros((0, 0))
+    sizes = np.diff(column.offsets.to_numpy())
+    if column.null_count or (sizes != sizes[0]).any():
+        raise ValueError("vectors are null or of different lengths; validate_points finds them")
     flat = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64, copy=False)
-    return flat.reshape(len(column), -1) if len(column) else np.zeros((0, 0))
+    return flat.reshape(len(column), -1)
 
 
 def from_matrix(rows: np.ndarray) -> pa.Array:
@@ -31,6 +38,19 @@ def from_matrix(rows: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(at), pa.array(rows.ravel()))
 
 
+def runs_of_bytes(rows: np.ndarray, cuts: np.ndarray) -> pa.Array:
+    """Rows cut at ``cuts`` (row numbers, from 0 to the end), each run as one binary value."""
+    data = np.ascontiguousarray(rows)
+    width = data.itemsize * (data.shape[1] if data.ndim == 2 else 1)
+    return pa.Array.from_buffers(pa.large_binary(), len(cuts) - 1, [None, pa.py_buffer((cuts * width).astype(np.int64)), pa.py_buffer(data)]).cast(pa.binary())
+
+
+def joined_bytes(column: pa.Array | pa.ChunkedArray, kind: type, width: int | None = None) -> np.ndarray:
+    """Binary values end to end, as numbers; as rows of ``width`` if that is given."""
+    flat = np.frombuffer(b"".join(column.to_pylist()), kind)
+    return flat if width is None else flat.reshape(-1, width)
+
+
 class Block:
     """Points held in a task, sorted by id so that the first of equal distances wins."""
 
@@ -48,7 +68,10 @@ def tiles(stream: np.ndarray, held: Block, dist: Metric, rows: int = TILE_ROWS,
         part = slice(j, min(j + points, len(held)))
         for i in range(0, len(stream), rows):
             own = slice(i, min(i + rows, len(stream)))
-            yield own, part, dist.kernel(stream[own], held.vecs[part])
+            d = dist.kernel(stream[own], held.vecs[part])
+            if np.isnan(d.sum()):
+                d[np.isnan(d)] = np.inf
+            yield own, part, d
 
 
 def mask_own(d: np.ndarray, stream_ids: np.ndarray, held_ids: np.ndarray) -> None:
@@ -70,19 +93,64 @@ def nearest_block(ids: np.ndarray, vecs: np.ndarray, held: Block, dist: Metric,
     return who, best
 
 
+def choose_k(d: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Mask of the k smallest finite entries of each row, ties by ids (rows x columns). A
+    partial selection, not a sort: only rows with a tie at the k-th value look at ids."""
+    if d.shape[1] <= k:
+        return np.isfinite(d)
+    kth = np.partition(d, k - 1, axis=1)[:, k - 1 : k]
+    mask = d < kth
+    equal = (d == kth) & np.isfinite(d)
+    need = k - mask.sum(axis=1)
+    tied = equal.sum(axis=1) > need
+    mask |= equal & ~tied[:, None]
+    for r in np.flatnonzero(tied):
+        at = np.flatnonzero(equal[r])
+        mask[r, at[np.argsort(ids[r, at], kind="stable")[: need[r]]]] = True
+    return mask
+
+
+class BestK:
+    """A running choice of each row's k best: never more than k distances and ids are held."""
+
+    def __init__(self, rows: int, k: int):
+        self.k = k
+        self.far, self.ids = np.full((rows, k), np.inf), np.full((rows, k), -1, np.int64)
+        self.worst = np.full(rows, np.inf)
+
+    def offer(self, own: slice, ids: np.ndarray, d: np.ndarray) -> None:
+        """Distances of the rows ``own`` to points of these ids."""
+        live = np.flatnonzero((d <= self.worst[own][:, None]).any(axis=1))
+        if not live.size:
+            return
+        rows = np.arange(len(self.far))[own][live]
+        far = np.hstack([self.far[rows], d[live]])
+        who = np.hstack([self.ids[rows], np.broadcast_to(ids, (live.size, len(ids)))])
+        mask = choose_k(far, who, self.k)
+        many = mask.sum(axis=1)
+        r, c = np.nonzero(mask)
+        place = np.arange(r.size) - np.repeat(np.cumsum(many) - many, many)
+        self.far[rows], self.ids[rows] = np.inf, -1
+        self.far[rows[r], place], self.ids[rows[r], place] = far[r, c], who[r, c]
+        self.worst[rows] = self.far[rows].max(axis=1)
+
+    def rows(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(row, id, distance) of all that is held."""
+        r, c = np.nonzero(np.isfinite(self.far))
+        return r, self.ids[r, c], self.far[r, c]
+
+
 def top_block(ids: np.ndarray, vecs: np.ndarray, held: Block, dist: Metric, k: int, exclude_self: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(row, held id, distance) of the k nearest held points of each streamed row, ties by id."""
-    rows, who, far = [], [], []
-    for i in range(0, len(ids), TILE_ROWS):
-        own = slice(i, i + TILE_ROWS)
-        d = np.hstack([t for _, _, t in tiles(vecs[own], held, dist)]) if len(held) else np.zeros((len(ids[own]), 0))
+    if k == 1:
+        who, low = nearest_block(ids, vecs, held, dist, exclude_self)
+        row = np.flatnonzero(np.isfinite(low))
+        return row, who[row], low[row]
+    best = BestK(len(ids), k)
+    for i in range(0, len(ids) if len(held) else 0, TILE_ROWS):
+        own = slice(i, min(i + TILE_ROWS, len(ids)))
+        d = np.hstack([t for _, _, t in tiles(vecs[own], held, dist)])
         if exclude_self:
             mask_own(d, ids[own], held.ids)
-        order = np.argsort(d, axis=1, kind="stable")[:, :k]
-        low = np.take_along_axis(d, order, axis=1)
-        r, c = np.nonzero(np.isfinite(low))
-        rows.append(r + i)
-        who.append(held.ids[order[r, c]])
-        far.append(low[r, c])
-    empty = [np.zeros(0, np.int64)]
-    return np.concatenate(rows or empty), np.concatenate(who or empty), np.concatenate(far or [np.zeros(0)])
+        best.offer(own, held.ids, d)
+    return best.rows()

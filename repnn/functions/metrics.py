@@ -6,10 +6,12 @@ same bits whether Catalyst, NumPy or a SQL engine computes it.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, replace
+from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -31,15 +33,35 @@ class Metric:
             return self.expr(a, b)
         kernel = self.kernel
 
-        @F.pandas_udf("double")
-        def each(x, y):  # a metric given only as a kernel: one pair at a time, by batch
-            import pandas as pd
+        @F.arrow_udf("double")
+        def each(x: pa.Array, y: pa.Array) -> pa.Array:  # a metric given only as a kernel
+            from repnn.functions.kernels import to_matrix
 
-            return pd.Series([float(kernel(np.asarray([u], float), np.asarray([v], float))[0, 0]) for u, v in zip(x, y, strict=True)])
+            return pa.array(row_distances(kernel, to_matrix(x), to_matrix(y)))
 
         return each(a, b)
 
 
+#: pairs of a batch whose square of distances is computed for its diagonal
+DIAGONAL = 16
+
+
+def row_distances(kernel: Kernel, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Distances of corresponding rows by a block kernel. Joins repeat one side over many
+    rows: such a run is one call. Other rows go in small squares, of which the diagonal
+    counts."""
+    out = np.empty(len(a))
+    starts = [np.flatnonzero(np.r_[True, (m[1:] != m[:-1]).any(axis=1)]) if len(m) else np.zeros(0, int) for m in (a, b)]
+    side = int(len(starts[1]) < len(starts[0]))
+    if len(starts[side]) * 4 <= len(a):
+        for i, j in zip(starts[side], np.r_[starts[side][1:], len(a)], strict=True):
+            out[i:j] = kernel(a[i : i + 1], b[i:j])[0] if side == 0 else kernel(a[i:j], b[i : i + 1])[:, 0]
+        return out
+    for i in range(0, len(a), DIAGONAL):
+        out[i : i + DIAGONAL] = np.diagonal(kernel(a[i : i + DIAGONAL], b[i : i + DIAGONAL]))
+    return out
+
+
 def _fold(step: Callable[[Column], Column], finish: Callable[[Column], Column] = lambda s: s):
     def expr(a: Column, b: Column) -> Column:
         parts = F.zip_with(a, b, lambda x, y: step(x - y))
@@ -150,21 +172,43 @@ def metric(name: str | Metric = "l1", p: float | None = None, kernel: str | None
     return found
 
 
-def check_metric(points: DataFrame, dist: str | Metric = "l1", sample: int | None = 30, slack: float = 1e-9) -> DataFrame:
-    """(check, violations) of symmetry, zero self-distance and the triangle inequality over
-    the ``sample`` smallest ids: the cube of a stated, small number of rows."""
+def check_metric(points: DataFrame, dist: str | Metric = "l1", sample: int | None = None, slack: float = 1e-9) -> DataFrame:
+    """(check, violations) of symmetry, zero self-distance, sign and the triangle inequality
+    over all points, or over the ``sample`` smallest ids. All triples are met, so the cost is
+    the cube of the points: points stream past pairs of held tiles."""
+    from repnn.functions.kernels import TILE_ROWS, to_matrix
+    from repnn.operators.brute import held_tiles, proper
+
     dist = metric(dist)
-    few = points.orderBy("id").limit(sample) if sample else points
-    few = few.select("id", "vec")
-    side = lambda s: few.select(F.col("id").alias(f"id_{s}"), F.col("vec").alias(f"vec_{s}"))
-    pairs = side("a").crossJoin(side("b")).withColumn("ab", dist.column("vec_a", "vec_b")).withColumn("ba", dist.column("vec_b", "vec_a"))
-    simple = pairs.agg(
-        F.count_if(F.abs(F.col("ab") - F.col("ba")) > slack).alias("symmetry"),
-        F.count_if((F.col("id_a") == F.col("id_b")) & (F.col("ab") > slack)).alias("zero_self"),
-        F.count_if(F.col("ab") < 0).alias("negative"),
-    )
-    known = pairs.select("id_a", "id_b", "ab")
-    legs = known.join(known.select(F.col("id_a").alias("id_b"), F.col("id_b").alias("id_c"), F.col("ab").alias("bc")), "id_b")
-    triple = legs.join(known.select("id_a", F.col("id_b").alias("id_c"), F.col("ab").alias("ac")), ["id_a", "id_c"])
-    bent = triple.agg(F.count_if(F.col("ac") > F.col("ab") + F.col("bc") + slack).alias("triangle"))
-    return simple.crossJoin(bent).select(F.expr("stack(4, 'negative', negative, 'symmetry', symmetry, 'triangle', triangle, 'zero_self', zero_self) as (check, violations)"))
+    rows = proper(points).select("id", "vec")
+    rows = rows.orderBy("id").limit(sample) if sample else rows
+    sc = points.sparkSession.sparkContext
+    held = [(t["id"].combine_chunks().to_numpy(), to_matrix(t["vec"])) for t, _ in held_tiles(rows, "id")]
+    parts = []
+    for ids, one in held:
+        for j, (_, two) in enumerate(held):
+            shared = sc.broadcast((ids, one, two, j == 0))
+
+            def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+                ids, a_vecs, c_vecs, pairs_too = shared.value
+                negative = symmetry = zero_self = triangle = 0
+                for batch in batches:
+                    for at in range(0, batch.num_rows, TILE_ROWS):
+                        part = batch.slice(at, TILE_ROWS)
+                        b_ids, b = part.column(0).to_numpy(), to_matrix(part.column(1))
+                        ba, bc = dist.kernel(b, a_vecs), dist.kernel(b, c_vecs)
+                        if pairs_too:
+                            negative += int((ba < 0).sum())
+                            symmetry += int((np.abs(ba - dist.kernel(a_vecs, b).T) > slack).sum())
+                            zero_self += int(((b_ids[:, None] == ids) & (ba > slack)).sum())
+                        for k in range(0, len(a_vecs), TILE_ROWS):
+                            ac = dist.kernel(a_vecs[k : k + TILE_ROWS], c_vecs)
+                            for r in range(len(b)):
+                                triangle += int(np.count_nonzero(ac > ba[r, k : k + TILE_ROWS, None] + bc[r] + slack))
+                names, counts = ["negative", "symmetry", "triangle", "zero_self"], [negative, symmetry, triangle, zero_self]
+                yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(counts, pa.int64())], ["check", "violations"])
+
+            parts.append(rows.mapInArrow(run, "check string, violations bigint"))
+    if not parts:
+        return points.sparkSession.createDataFrame([(c, 0) for c in ("negative", "symmetry", "triangle", "zero_self")], "check string, violations bigint")
+    return reduce(DataFrame.unionByName, parts).groupBy("check").agg(F.sum("violations").alias("violations"))

@@ -1,10 +1,13 @@
 """Building the lists: by sorting, and by counting within radii.
 
 The sort-based build selects the s nearest points of every representative. The build by
-range counts never sorts: it takes each representative's smallest and largest distance,
-halves the interval around the radius that holds s points by counting, and then collects
-what lies within the final radius. Radii live on the driver as arrays of n_reps numbers
-and the points are read anew each round, so plans don't grow with the rounds.
+range counts never sorts by distance: it brackets the radius that holds s points, halves
+the bracket (or cuts it into many parts) by counting, and then collects what lies within
+the final radius. Brackets start at each representative's extreme distances, or from a
+hashed sample of the points, which saves most passes. Radii live on the driver as arrays
+of n_reps numbers and the points are read anew each round, so plans don't grow with the
+rounds. The last pass packs each task's hits of a representative into one row; a list's
+slots then are running counts over its packed rows, in the order of ids.
 """
 
 from __future__ import annotations
@@ -18,11 +21,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.functions.kernels import Block, tiles, to_matrix
+from repnn.functions.kernels import Block, choose_k, from_matrix, joined_bytes, runs_of_bytes, tiles, to_matrix
 from repnn.functions.metrics import Metric, metric
 from repnn.operators import brute
 
 MAX_ROUNDS = 60
+#: points of a list that a sample for its first bracket should hold
+SAMPLE_S = 150
+#: a list in one row: its members in the order of ids, as the bytes of 64-bit numbers
+PACKED = "rep_id bigint, size bigint, ids binary, dists binary, vecs binary"
+#: bytes of hits that a task packs at once
+PACK_BYTES = 64 << 20
 
 
 def as_queries(reps: DataFrame) -> DataFrame:
@@ -52,11 +61,12 @@ def build_by_sort(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric
 def _repeated_minima(points: DataFrame, reps: DataFrame, s: int, dist: Metric) -> DataFrame:
     def make(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            (held,) = shared.value
+            held = Block(*shared.value)
             for batch in batches:
                 ids = batch.column(0).to_numpy()
                 order = np.argsort(ids, kind="stable")
                 d = dist.kernel(held.vecs, to_matrix(batch.column(1))[order])
+                d[np.isnan(d)] = np.inf
                 rows = np.arange(len(d))
                 for _ in range(min(s, d.shape[1])):
                     at = d.argmin(axis=1)
@@ -66,6 +76,7 @@ def _repeated_minima(points: DataFrame, reps: DataFrame, s: int, dist: Metric) -
         return run
 
     near = brute._over_tiles(points, "id", as_queries(reps), "qid", make, "qid bigint, point_id bigint, dist double", None)
+    near = brute._nothing(points, "qid bigint, point_id bigint, dist double") if near is None else near.where(F.col("dist") < float("inf"))
     pos = F.row_number().over(W.partitionBy("qid").orderBy("dist", "point_id"))
     return near.withColumn("pos", pos).where(F.col("pos") <= s)
 
@@ -76,12 +87,12 @@ def row_extremes(points: DataFrame, reps: DataFrame, dist: str | Metric = "l1",
 
     def make(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            (held,) = shared.value
+            held = Block(*shared.value)
             lo, hi = np.full(len(held), np.inf), np.full(len(held), -np.inf)
             for batch in batches:
                 for _, part, d in tiles(to_matrix(batch.column(1)), held, dist):
                     lo[part] = np.minimum(lo[part], d.min(axis=0))
-                    hi[part] = np.maximum(hi[part], d.max(axis=0))
+                    hi[part] = np.maximum(hi[part], np.where(np.isfinite(d), d, -np.inf).max(axis=0))
             keep = np.isfinite(lo)
             yield pa.RecordBatch.from_arrays([pa.array(held.ids[keep]), pa.array(lo[keep]), pa.array(hi[keep])], ["rep_id", "lo", "hi"])
 
@@ -111,8 +122,10 @@ class Radii:
 
 
 def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric, tile_bytes: int | None = None) -> np.ndarray:
-    """How many points lie within each trial radius: n_reps x trials. One pass over the
-    points for every ``tile_bytes`` of representatives, which bounds what is broadcast."""
+    """How many points lie within each trial radius: n_reps x trials, the trials of a row
+    ascending at equal steps. One pass over the points for every ``tile_bytes`` of
+    representatives, which bounds what is broadcast. A distance is compared with the largest
+    trial only; those within it, which are few, are put in their bin by a division."""
     per_tile = max(1, (tile_bytes or brute.TILE_BYTES) // (8 * (vecs.shape[1] + 2 * trial.shape[1])))
     if len(vecs) > per_tile:
         cuts = range(0, len(vecs), per_tile)
@@ -123,41 +136,91 @@ def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows, radii = shared.value
         held = Block(np.arange(len(rows)), rows)
-        sums = np.zeros((n, k), np.int64)
+        step = np.maximum((radii[:, -1] - radii[:, 0]) / max(k - 1, 1), 5e-324)
+        sums = np.zeros(n * k, np.int64)
         for batch in batches:
             for _, part, d in tiles(to_matrix(batch.column(0)), held, dist):
-                for t in range(k):
-                    sums[part, t] += (d <= radii[part, t]).sum(axis=0)
-        r, t = np.nonzero(sums)
-        yield pa.RecordBatch.from_arrays([pa.array(r), pa.array(t), pa.array(sums[r, t])], ["r", "t", "n"])
+                r, c = np.nonzero(d <= radii[part, -1])
+                far, c = d[r, c], c + part.start
+                if k == 1:
+                    sums += np.bincount(c, minlength=n)
+                    continue
+                at = np.clip(np.ceil((far - radii[c, 0]) / step[c]), 0, k - 1).astype(np.int64)
+                at += far > radii[c, at]  # the division may be one off
+                at -= (at > 0) & (far <= radii[c, np.maximum(at - 1, 0)])
+                sums += np.bincount(c * k + at, minlength=n * k)
+        r, t = np.nonzero(sums.reshape(n, k))
+        yield pa.RecordBatch.from_arrays([pa.array(r), pa.array(t), pa.array(sums.reshape(n, k)[r, t])], ["r", "t", "n"])
 
     got = points.select("vec").mapInArrow(run, "r bigint, t bigint, n bigint").groupBy("r", "t").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros((n, k), np.int64)
     out[got["r"].to_numpy(), got["t"].to_numpy()] = got["n"].to_numpy()
-    shared.unpersist()
-    return out
+    shared.destroy()
+    return out.cumsum(axis=1)
+
+
+def _sampled_brackets(points: DataFrame, reps: DataFrame, ids: np.ndarray, s: int, n: int, dist: Metric, tile_bytes: int | None) -> tuple[np.ndarray, np.ndarray]:
+    """Radii that hold fewer and more than ``s`` points, from a hashed sample of the points
+    that holds about SAMPLE_S of each list: order statistics 4.5 deviations around it."""
+    share = min(1.0, SAMPLE_S / max(s, 1))
+    sample = points.where(F.pmod(F.xxhash64(F.lit("radius"), "id"), F.lit(1 << 20)) < int(share * (1 << 20)))
+    near = s * share
+    wide = 4.5 * near**0.5
+    upper = min(int(near + wide) + 5, n)
+    lower = max(int(near - wide), 0)
+    got = brute.brute_knn(as_queries(reps), sample, upper, dist, tile_bytes=tile_bytes)
+    ends = got.groupBy("qid").agg(F.max(F.when(F.col("pos") <= lower, F.col("dist"))).alias("lo"), F.max("dist").alias("hi")).toArrow()
+    at = np.searchsorted(ids, ends["qid"].to_numpy())
+    lo, hi = np.zeros(len(ids)), np.zeros(len(ids))
+    lo[at], hi[at] = ends["lo"].fill_null(0.0).to_numpy() if lower else 0.0, ends["hi"].to_numpy()
+    return lo, hi
 
 
-def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1, tile_bytes: int | None = None) -> Radii:
+def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1, tile_bytes: int | None = None, start: str = "extremes") -> Radii:
     """Radii that hold about ``s`` points: within ``tol * s`` of it, or after a fixed number
     of ``rounds`` for all rows alike. ``fanout`` trial radii per pass cut the passes to
-    log(fanout + 1) of a bisection's. A row whose count can't meet the target (equal
+    log(fanout + 1) of a bisection's. ``start``: the first bracket reaches from the smallest
+    to the largest distance (``extremes``, a pass of its own), or is taken from a ``sample``
+    and verified by the first count. A row whose count can't meet the target (equal
     distances) ends with its upper end, so no list is shorter than s."""
     dist = metric(dist)
+    points = brute.proper(points)
     table = reps.select("rep_id", "vec").toArrow()
     order = np.argsort(table["rep_id"].to_numpy())
-    ids, vecs = table["rep_id"].to_numpy()[order], to_matrix(table["vec"])[order]
-    got = row_extremes(points, reps, dist, tile_bytes).toArrow()
-    where = np.searchsorted(ids, got["rep_id"].to_numpy())
-    lo, hi = np.zeros(len(ids)), np.zeros(len(ids))
-    lo[where], hi[where] = got["lo"].to_numpy(), got["hi"].to_numpy()
-    state = Radii(ids, lo, hi, (lo + hi) / 2, np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64))
+    ids, vecs = table["rep_id"].to_numpy()[order], to_matrix(table["vec"])[order] if table.num_rows else np.zeros((0, 0))
+
+    def extremes(own: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+        got = row_extremes(points, own, dist, tile_bytes).toArrow()
+        lo, hi = np.zeros(len(ids)), np.zeros(len(ids))
+        where = np.searchsorted(ids, got["rep_id"].to_numpy())
+        lo[where], hi[where] = got["lo"].to_numpy(), got["hi"].to_numpy()
+        return lo, hi
+
+    if start == "sample" and len(ids):
+        lo, hi = _sampled_brackets(points, reps, ids, s, points.count(), dist, tile_bytes)
+        ends = _counts(points, vecs, np.linspace(lo, hi, max(fanout, 2) + 1, axis=1), dist, tile_bytes)
+        low, high = ends[:, 0] < s, ends[:, -1] >= s
+        if not high.all():  # the sample fell short of these
+            far = extremes(reps.join(F.broadcast(points.sparkSession.createDataFrame([(int(i),) for i in ids[~high]], "rep_id bigint")), "rep_id"))[1]
+            hi = np.where(high, hi, far)
+        trial = np.linspace(lo, hi, max(fanout, 2) + 1, axis=1)
+        lo, hi = np.where(low, lo, 0.0), np.where(low, hi, trial[:, 0])
+        state = Radii(ids, lo, hi, (lo + hi) / 2, np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64))
+        state.passes = 1
+        state.rounds[:] = 1
+        done = np.zeros(len(ids), bool)
+        sure = np.flatnonzero(low & high)
+        done[sure] = _narrow(state, sure, trial[sure], ends[sure], s, tol * s if rounds is None else None)
+    else:
+        lo, hi = extremes(reps)
+        state = Radii(ids, lo, hi, (lo + hi) / 2, np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64))
+        done = lo == hi
+        if done.any():
+            state.gamma[done] = hi[done]
+            state.cnt[done] = _counts(points, vecs[done], hi[done][:, None], dist, tile_bytes)[:, 0]
     slack = 0 if rounds is not None else tol * s
-    done = lo == hi
-    if done.any():
-        state.gamma[done] = hi[done]
-        state.cnt[done] = _counts(points, vecs[done], hi[done][:, None], dist, tile_bytes)[:, 0]
     limit = rounds if rounds is not None else max_rounds
+    flat = done & (lo == hi)
     while not done.all() and state.passes < limit:
         state.passes += 1
         live = np.flatnonzero(~done)
@@ -165,25 +228,31 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
         trial = state.lo[live][:, None] + step * np.arange(1, fanout + 1) if fanout > 1 else ((state.lo[live] + state.hi[live]) / 2)[:, None]
         cnt = _counts(points, vecs[live], trial, dist, tile_bytes)
         state.rounds[live] += 1
-        best = np.abs(cnt - s).argmin(axis=1)
-        rows = np.arange(len(live))
-        state.gamma[live], state.cnt[live] = trial[rows, best], cnt[rows, best]
-        enough = cnt >= s
-        first = np.where(enough.any(axis=1), enough.argmax(axis=1), fanout)
-        upper = np.where(first < fanout, trial[rows, np.minimum(first, fanout - 1)], state.hi[live])
-        lower = np.where(first > 0, trial[rows, np.maximum(first - 1, 0)], state.lo[live])
-        stuck = (upper == state.hi[live]) & (lower == state.lo[live])
-        if rounds is None:
-            done[live] = (np.abs(state.cnt[live] - s) <= slack) | stuck
-        state.lo[live], state.hi[live] = np.where(done[live], state.lo[live], lower), np.where(done[live], state.hi[live], upper)
+        done[live] = _narrow(state, live, trial, cnt, s, slack if rounds is None else None)
     unmet = np.abs(state.cnt - s) > slack if rounds is None else state.cnt < s
-    unmet &= lo != hi
+    unmet &= ~flat
     if unmet.any():
         state.gamma[unmet] = state.hi[unmet]
         state.cnt[unmet] = _counts(points, vecs[unmet], state.hi[unmet][:, None], dist, tile_bytes)[:, 0]
     return state
 
 
+def _narrow(state: Radii, live: np.ndarray, trial: np.ndarray, cnt: np.ndarray, s: int, slack: float | None) -> np.ndarray:
+    """Take counts within trial radii into the state of the rows ``live``; which are done."""
+    k = trial.shape[1]
+    rows = np.arange(len(live))
+    best = np.abs(cnt - s).argmin(axis=1)
+    state.gamma[live], state.cnt[live] = trial[rows, best], cnt[rows, best]
+    enough = cnt >= s
+    first = np.where(enough.any(axis=1), enough.argmax(axis=1), k)
+    upper = np.where(first < k, trial[rows, np.minimum(first, k - 1)], state.hi[live])
+    lower = np.where(first > 0, trial[rows, np.maximum(first - 1, 0)], state.lo[live])
+    stuck = (upper == state.hi[live]) & (lower == state.lo[live])
+    done = (np.abs(state.cnt[live] - s) <= slack) | stuck if slack is not None else np.zeros(len(live), bool)
+    state.lo[live], state.hi[live] = np.where(done, state.lo[live], lower), np.where(done, state.hi[live], upper)
+    return done
+
+
 def bisect_once(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1") -> DataFrame:
     """(rep_id, gamma, cnt, next_lo, next_hi) after the first halving, in Spark SQL alone."""
     ends = row_extremes(points, reps, dist)
@@ -206,6 +275,91 @@ def radius_from_quantile(points: DataFrame, reps: DataFrame, s: int, dist: str |
     return far.groupBy("qid").agg(F.percentile_approx("dist", share, accuracy).alias("radius")).select(F.col("qid").alias("rep_id"), "radius")
 
 
+def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: Metric, tile_bytes: int | None = None, vectors: bool = True) -> DataFrame:
+    """PACKED rows of the points within each radius, a few for each representative and
+    task, their vectors beside them (or vectors of no component)."""
+    reach = as_queries(reps).join(radii.select(F.col("rep_id").alias("qid"), "radius"), "qid")
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, vecs, far = shared.value
+            held = Block(ids, vecs)
+            far = np.minimum(far, np.finfo(np.float64).max)
+            found: list[tuple] = []
+            size = 0
+            for batch in batches:
+                own_ids, own_vecs = batch.column(0).to_numpy(), to_matrix(batch.column(1))
+                for own, part, d in tiles(own_vecs, held, dist):
+                    r, c = np.nonzero(d <= far[part])
+                    if r.size:
+                        found.append((c + part.start, own_ids[own][r], d[r, c], own_vecs[own][r] if vectors else np.zeros((r.size, 0))))
+                        size += r.size * (24 + own_vecs.shape[1] * 8)
+                    if size >= PACK_BYTES:
+                        yield pack(held.ids, found)
+                        found, size = [], 0
+            if found:
+                yield pack(held.ids, found)
+
+        return run
+
+    packed = brute._over_tiles(points, "id", reach, "qid", make, PACKED, tile_bytes, ("radius",))
+    return brute._nothing(points, PACKED) if packed is None else packed
+
+
+def pack(rep_ids: np.ndarray, found: list[tuple]) -> pa.RecordBatch:
+    """One PACKED row for each representative among the hits (its place, id, distance,
+    vector)."""
+    rep, ids, far, vecs = (np.concatenate(c) for c in zip(*found, strict=True))
+    order = np.argsort(rep, kind="stable")
+    rep = rep[order]
+    cuts = np.flatnonzero(np.r_[True, rep[1:] != rep[:-1], True])
+    columns = [pa.array(rep_ids[rep[cuts[:-1]]]), pa.array(np.diff(cuts)), *(runs_of_bytes(x[order], cuts) for x in (ids, far, vecs))]
+    return pa.RecordBatch.from_arrays(columns, ["rep_id", "size", "ids", "dists", "vecs"])
+
+
+def gather(packed: DataFrame, s: int | None) -> DataFrame:
+    """One PACKED row for each representative, members in the order of ids; with ``s``, a
+    list that copies of a distance push past it keeps its first s by (distance, id)."""
+
+    def run(rows: pa.Table) -> pa.Table:
+        ids, far = joined_bytes(rows["ids"], np.int64), joined_bytes(rows["dists"], np.float64)
+        vecs = joined_bytes(rows["vecs"], np.float64).reshape(len(ids), -1)
+        order = np.argsort(ids, kind="stable")
+        if s is not None and len(ids) > s:
+            order = order[choose_k(far[order][None], ids[order][None], s)[0]]
+        return pa.table({"rep_id": rows["rep_id"][:1], "size": pa.array([len(order)], pa.int64()), **{n: pa.array([x[order].tobytes()], pa.binary()) for n, x in (("ids", ids), ("dists", far), ("vecs", vecs))}})
+
+    return packed.groupBy("rep_id").applyInArrow(run, PACKED)
+
+
+def pack_lists(lists: DataFrame, points: DataFrame) -> DataFrame:
+    """PACKED rows of lists (rep_id, point_id, dist) whose vectors are joined from the points."""
+    rows = lists.join(points.select(F.col("id").alias("point_id"), "vec"), "point_id").select("rep_id", "point_id", "dist", "vec")
+
+    def run(table: pa.Table) -> pa.Table:
+        vecs = to_matrix(table["vec"])
+        return pa.Table.from_batches([pack(table["rep_id"].to_numpy()[:1], [(np.zeros(len(vecs), np.int64), table["point_id"].to_numpy(), table["dist"].to_numpy(), vecs)])])
+
+    return gather(rows.groupBy("rep_id").applyInArrow(run, PACKED), None)
+
+
+def unpack(packed: DataFrame, vectors: bool = False) -> DataFrame:
+    """(rep_id, slot, point_id, dist[, vec]) of one PACKED row per list: slots count the
+    members in the order of ids."""
+    columns = ["rep_id", "ids", "dists", *(["vecs"] if vectors else [])]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                ids, far = (np.frombuffer(batch.column(c)[i].as_py(), t) for c, t in ((1, np.int64), (2, np.float64)))
+                out = [pa.array(np.full(len(ids), batch.column(0)[i].as_py())), pa.array(np.arange(len(ids))), pa.array(ids), pa.array(far)]
+                if vectors:
+                    out.append(from_matrix(np.frombuffer(batch.column(3)[i].as_py(), np.float64).reshape(len(ids), -1)))
+                yield pa.RecordBatch.from_arrays(out, ["rep_id", "slot", "point_id", "dist", *(["vec"] if vectors else [])])
+
+    return packed.select(*columns).mapInArrow(run, "rep_id bigint, slot bigint, point_id bigint, dist double" + (", vec array<double>" if vectors else ""))
+
+
 def flag_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: str | Metric = "l1") -> DataFrame:
     """(rep_id, point_id, is_member) of every pair: the membership matrix in long form."""
     reach = as_queries(reps).join(radii.select(F.col("rep_id").alias("qid"), "radius"), "qid")
@@ -226,19 +380,20 @@ def compact(flags: DataFrame) -> DataFrame:
     return flags.withColumn("slot", running - 1).where("is_member").select("rep_id", "slot", "point_id")
 
 
-def build_by_range_count(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, max_rounds: int = MAX_ROUNDS, overflow: str = "truncate", fanout: int = 1, scope: str = "all", rounds: int | None = None) -> tuple[DataFrame, Radii]:
-    """(lists, radii). Lists are rep_id, slot, point_id, dist with slots by distance, then
-    id. ``overflow``: copies of a point can push a list past s; ``truncate`` cuts to s by
-    (dist, id), ``keep`` keeps all within the radius."""
+def build_packed(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, max_rounds: int = MAX_ROUNDS, overflow: str = "truncate", fanout: int = 1, scope: str = "all", rounds: int | None = None, start: str = "extremes", tile_bytes: int | None = None, vectors: bool = True) -> tuple[DataFrame, Radii]:
+    """(PACKED lists, radii) by range counts. ``overflow``: copies of a point can push a
+    list past s; ``truncate`` cuts to s by (dist, id), ``keep`` keeps all within the radius."""
     points = _scope(points, reps, scope)
-    radii = find_radii(points, reps, s, dist, tol, rounds, max_rounds, fanout)
+    radii = find_radii(points, reps, s, dist, tol, rounds, max_rounds, fanout, tile_bytes, start)
     reach = radii.frame(points.sparkSession).select("rep_id", F.col("gamma").alias("radius"))
-    hits = members_within(points, reps, reach, dist)
-    slot = (F.row_number().over(W.partitionBy("rep_id").orderBy("dist", "point_id")) - 1).cast("bigint")
-    lists = hits.withColumn("slot", slot)
-    if overflow == "truncate":
-        lists = lists.where(F.col("slot") < s)
-    return lists.select("rep_id", "slot", "point_id", "dist"), radii
+    return gather(packed_members(points, reps, reach, metric(dist), tile_bytes, vectors), s if overflow == "truncate" else None), radii
+
+
+def build_by_range_count(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", **options) -> tuple[DataFrame, Radii]:
+    """(lists, radii), options as for :func:`build_packed`. Lists are rep_id, slot,
+    point_id, dist with slots in the order of ids."""
+    packed, radii = build_packed(points, reps, s, dist, **options)
+    return unpack(packed), radii
 
 
 def prefix_sum(df: DataFrame, order: str, value: str, key: str | None = None, inclusive: bool = True, blocks: int = 64) -> DataFrame:

@@ -62,6 +62,11 @@ def search_work(routes: DataFrame, lists: DataFrame, n_points: int, n_reps: int)
     return got.select((F.col("m") * n_points).alias("brute_pairs"), pairs.alias("index_pairs"), (F.col("m") * n_points / pairs).alias("ratio"))
 
 
+def expected_overlap(n_points: int, n_reps: int, s: int) -> float:
+    """Lists a point is in, on average."""
+    return n_reps * s / n_points if n_points else 0.0
+
+
 def build_work(n_points: int, n_reps: int, rounds: int) -> dict[str, int]:
     return {"distances": n_points * n_reps, "comparisons": n_points * n_reps * rounds}
 
@@ -87,6 +92,11 @@ def dist_ratio(matches: DataFrame, true: DataFrame) -> DataFrame:
     return joined.select("qid", F.when(F.col("best") == 0, F.when(F.col("dist") == 0, 1.0).otherwise(float("inf"))).otherwise(F.col("dist") / F.col("best")).alias("ratio"))
 
 
+def rounds_report(radii: DataFrame) -> DataFrame:
+    """(rounds, reps): how many counts the representatives took to find their radii."""
+    return radii.groupBy("rounds").agg(F.count("*").alias("reps"))
+
+
 def radius_report(lists: DataFrame, s: int) -> DataFrame:
     """(off_by, reps): how far list sizes are from ``s``."""
     sizes = lists.groupBy("rep_id").agg((F.count("*") - s).alias("off_by"))

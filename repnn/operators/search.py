@@ -1,4 +1,10 @@
-"""Searching the index: over the representatives, then inside the winner's list."""
+"""Searching the index: over the representatives, then inside the winner's list.
+
+A search meets n_reps + s points for each query and moves no more: queries stream past
+the broadcast representatives, are dealt by the winner, and meet its list, which waits
+there packed in one row of a table bucketed by rep_id. Only lists that some query visits
+are read (few) or handed to a task (many).
+"""
 
 from __future__ import annotations
 
@@ -10,13 +16,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.functions.kernels import Block, nearest_block, to_matrix, top_block
+from repnn.functions.kernels import TILE_ROWS, Block, from_matrix, joined_bytes, nearest_block, tiles, to_matrix, top_block
 from repnn.functions.metrics import Metric, metric
 from repnn.operators import brute
+from repnn.sources.scratch import store
 
 #: queries of one representative that one task answers; more are dealt to several, each
 #: with its own copy of the list
 QUERIES_PER_TASK = 100_000
+#: visited lists whose ids go into the scan as a filter, and beyond that may be broadcast
+VISITED_FILTER, VISITED_BROADCAST = 2_000, 1_000_000
 
 
 def route(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow") -> DataFrame:
@@ -29,115 +38,125 @@ def route(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int
     if engine == "expr":
         far = brute.pairwise(q, held, dist).withColumnRenamed("id", "point_id")
     else:
-        dist = metric(dist)
-
-        def make(shared):
-            def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-                (block,) = shared.value
-                for batch in batches:
-                    ids = batch.column(0).to_numpy()
-                    row, who, far = top_block(ids, to_matrix(batch.column(1)), block, dist, probes)
-                    yield pa.RecordBatch.from_arrays([pa.array(ids[row]), pa.array(who), pa.array(far)], ["qid", "point_id", "dist"])
-
-            return run
-
-        far = brute._over_tiles(q, "qid", held, "id", make, "qid bigint, point_id bigint, dist double", None)
+        far = brute._over_tiles(q, "qid", held, "id", _routing(metric(dist), probes), "qid bigint, point_id bigint, dist double", None)
         if far is None:
             return brute._nothing(q, "qid bigint, rep_id bigint, rep_dist double")
     place = F.row_number().over(W.partitionBy("qid").orderBy("dist", "point_id"))
     return far.withColumn("__p", place).where(F.col("__p") <= probes).select("qid", F.col("point_id").alias("rep_id"), F.col("dist").alias("rep_dist"))
 
 
-def route_with_vectors(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow") -> DataFrame:
-    """(qid, vec, rep_id). Where the representatives fit one tile the vectors pass through
-    the routing task, so that nothing is shuffled; else they are joined back."""
-    held = reps.select(F.col("rep_id").alias("id"), "vec")
-    if engine == "expr" or brute.count_tiles(held) != 1:
-        return route(q, reps, dist, probes, engine).join(q.select("qid", "vec"), "qid").select("qid", "vec", "rep_id")
-    dist = metric(dist)
+def _routing(dist: Metric, probes: int, vectors: bool = False):
+    """What a task does with queries: their nearest held points, beside their vectors or
+    their distances."""
 
     def make(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            (block,) = shared.value
+            block = Block(*shared.value)
             for batch in batches:
-                row, who, _ = top_block(batch.column(0).to_numpy(), to_matrix(batch.column(1)), block, dist, probes)
+                row, who, far = top_block(batch.column(0).to_numpy(), to_matrix(batch.column(1)), block, dist, probes)
                 asked = batch.take(pa.array(row))
-                yield pa.RecordBatch.from_arrays([asked.column(0), asked.column(1), pa.array(who)], ["qid", "vec", "rep_id"])
+                if vectors:
+                    yield pa.RecordBatch.from_arrays([asked.column(0), asked.column(1), pa.array(who)], ["qid", "vec", "rep_id"])
+                else:
+                    yield pa.RecordBatch.from_arrays([asked.column(0), pa.array(who), pa.array(far)], ["qid", "point_id", "dist"])
 
         return run
 
-    return brute._over_tiles(q, "qid", held, "id", make, "qid bigint, vec array<double>, rep_id bigint", None)
+    return make
+
+
+def route_with_vectors(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow") -> DataFrame:
+    """(qid, vec, rep_id). Where the representatives fit one tile the vectors pass through
+    the routing task, so that nothing is shuffled; else they are joined back."""
+    held = reps.select(F.col("rep_id").alias("id"), "vec")
+    if engine == "expr" or brute.count_tiles(held) > 1:
+        return route(q, reps, dist, probes, engine).join(brute.proper(q, "qid").select("qid", "vec"), "qid").select("qid", "vec", "rep_id")
+    schema = "qid bigint, vec array<double>, rep_id bigint"
+    routed = brute._over_tiles(q, "qid", held, "id", _routing(metric(dist), probes, True), schema, None)
+    return brute._nothing(q, schema) if routed is None else routed
+
+
+def only_visited(lists: DataFrame, routed: DataFrame, most: int) -> DataFrame:
+    """The rows of ``lists`` whose rep_id some query was routed to. ``most`` bounds how many
+    there can be; the ids of few become a filter that the scan of the lists applies."""
+    visited = routed.select("rep_id").distinct()
+    if most <= VISITED_FILTER:
+        return lists.where(F.col("rep_id").isin([r["rep_id"] for r in visited.collect()]))
+    return lists.join(F.broadcast(visited) if most <= VISITED_BROADCAST else visited, "rep_id", "left_semi")
 
 
 def list_vectors(lists: DataFrame, points: DataFrame, visited: DataFrame | None = None) -> DataFrame:
     """(rep_id, point_id, vec) of the lists; with ``visited``, only of lists some query needs."""
-    if "vec" in lists.columns:
-        rows = lists.select("rep_id", "point_id", "vec")
-        return rows if visited is None else rows.join(visited, "rep_id", "left_semi")
     ids = lists.select("rep_id", "point_id")
     if visited is not None:
         ids = ids.join(visited, "rep_id", "left_semi")
     return ids.join(points.select(F.col("id").alias("point_id"), "vec"), "point_id").select("rep_id", "point_id", "vec")
 
 
-def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, exclude_self: bool = False, engine: str = "arrow", total: int | None = None) -> DataFrame:
-    """(qid, point_id, dist) of the ``k`` nearest members of each query's list(s), partial
-    per list. routed: qid, vec, rep_id; members: rep_id, point_id, vec.
+FOUND = "qid bigint, point_id bigint, dist double"
+FOUND_SCHEMA = pa.schema([("qid", pa.int64()), ("point_id", pa.int64()), ("dist", pa.float64())])
 
-    ``arrow`` co-groups a representative's queries with its list; a representative asked
-    by very many queries is dealt to several groups, so no task gets them all. With at most
-    ``total`` queries, too few for that, the groups are by rep_id alone, and lists bucketed
-    by it need no shuffle.
-    """
+
+def _answers(asked: pa.Table, held: Block, dist: Metric, k: int, exclude_self: bool) -> pa.Table:
+    """Rows of FOUND: the k nearest held points of each query (qid, vec)."""
+    out = []
+    for batch in asked.to_batches():
+        ids = batch.column("qid").to_numpy()
+        row, who, low = top_block(ids, to_matrix(batch.column("vec")), held, dist, k, exclude_self)
+        out.append(pa.RecordBatch.from_arrays([pa.array(ids[row]), pa.array(who), pa.array(low)], schema=FOUND_SCHEMA))
+    return pa.Table.from_batches(out, FOUND_SCHEMA)
+
+
+def scan_list(routed: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, exclude_self: bool = False, engine: str = "arrow") -> DataFrame:
+    """(qid, point_id, dist) of the ``k`` nearest members of each query's list(s), partial
+    per list. routed: qid, vec, rep_id; members: rep_id, point_id, vec."""
     dist = metric(dist)
     if engine == "expr":
         own = routed.select("qid", "rep_id", F.col("vec").alias("__q"))
         both = own.join(members.select("rep_id", "point_id", F.col("vec").alias("__x")), "rep_id")
         both = both.where(F.col("qid") != F.col("point_id")) if exclude_self else both
-        return both.select("qid", "point_id", dist.column("__q", "__x").alias("dist"))
-    if total is not None and total <= QUERIES_PER_TASK:
-        asked, offered, by = routed.select("rep_id", "qid", "vec"), members.select("rep_id", "point_id", "vec"), ["rep_id"]
-        return _scan_groups(asked, offered, by, dist, k, exclude_self)
-    loads = routed.groupBy("rep_id").agg(F.count("*").alias("n")).select("rep_id", F.ceil(F.col("n") / QUERIES_PER_TASK).cast("int").alias("parts"))
-    asked = routed.select("qid", "vec", "rep_id").join(loads, "rep_id").withColumn("part", F.pmod(F.xxhash64("qid"), F.col("parts")).cast("int")).select("rep_id", "part", "qid", "vec")
-    offered = members.join(loads, "rep_id").select("rep_id", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "point_id", "vec")
-    return _scan_groups(asked, offered, ["rep_id", "part"], dist, k, exclude_self)
-
-
-def _scan_groups(asked: DataFrame, offered: DataFrame, by: list[str], dist: Metric, k: int, exclude_self: bool) -> DataFrame:
-    def run(left: Iterator[pa.RecordBatch], right: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        queries = [b for b in left if b.num_rows]
-        lists = [b for b in right if b.num_rows]
-        if not queries or not lists:
-            return
-        held = Block(np.concatenate([b.column("point_id").to_numpy() for b in lists]), np.concatenate([to_matrix(b.column("vec")) for b in lists]))
-        for batch in queries:
-            ids, vecs = batch.column("qid").to_numpy(), to_matrix(batch.column("vec"))
-            if k == 1:
-                who, low = nearest_block(ids, vecs, held, dist, exclude_self)
-                keep = np.isfinite(low)
-                ids, who, low = ids[keep], who[keep], low[keep]
-            else:
-                row, who, low = top_block(ids, vecs, held, dist, k, exclude_self)
-                ids = ids[row]
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(who), pa.array(low)], ["qid", "point_id", "dist"])
-
-    grouped = asked.groupBy(*by).cogroup(offered.groupBy(*by))
-
-    def tables(left: pa.Table, right: pa.Table) -> pa.Table:
-        out = list(run(iter(left.to_batches()), iter(right.to_batches())))
-        schema = pa.schema([("qid", pa.int64()), ("point_id", pa.int64()), ("dist", pa.float64())])
-        return pa.Table.from_batches(out, schema)
-
-    return grouped.applyInArrow(tables, "qid bigint, point_id bigint, dist double")
-
-
-def search(q: DataFrame, reps: DataFrame, members: DataFrame, dist: str | Metric = "l1", k: int = 1, probes: int = 1, exclude_self: bool = False, engine: str = "arrow") -> DataFrame:
-    """(qid, pos, point_id, dist): the k nearest points found in the ``probes`` nearest lists."""
-    routed = route_with_vectors(q, reps, dist, probes, engine)
-    found = scan_list(routed, members, dist, k, exclude_self, engine, None if engine == "expr" else probes * q.count())
-    if k == 1 and probes == 1 and engine != "expr":  # one row for each query already
-        return found.select("qid", F.lit(1).alias("pos"), "point_id", "dist")
+        return both.select("qid", "point_id", dist.column("__q", "__x").alias("dist")).where(F.col("dist") < float("inf"))
+
+    def run(asked: pa.Table, offered: pa.Table) -> pa.Table:
+        if not asked.num_rows or not offered.num_rows:
+            return FOUND_SCHEMA.empty_table()
+        return _answers(asked, Block(offered["point_id"].to_numpy(), to_matrix(offered["vec"])), dist, k, exclude_self)
+
+    return routed.select("rep_id", "qid", "vec").groupBy("rep_id").cogroup(members.select("rep_id", "point_id", "vec").groupBy("rep_id")).applyInArrow(run, FOUND)
+
+
+def scan_packed(routed: DataFrame, packed: DataFrame, dist: str | Metric = "l1", k: int = 1, exclude_self: bool = False, total: int = 0) -> DataFrame:
+    """The same against lists packed in rows, which meet their queries where they are: only
+    the queries are shuffled. A representative that very many of the ``total`` queries ask is
+    dealt to several tasks, each with its own copy of the list."""
+    dist = metric(dist)
+
+    def run(asked: pa.Table, offered: pa.Table) -> pa.Table:
+        if not asked.num_rows or not offered.num_rows:
+            return FOUND_SCHEMA.empty_table()
+        ids = joined_bytes(offered["ids"], np.int64)
+        held = Block(ids, joined_bytes(offered["vecs"], np.float64).reshape(len(ids), -1))
+        return _answers(asked, held, dist, k, exclude_self)
+
+    def met(queries: DataFrame, lists: DataFrame, by: list[str]) -> DataFrame:
+        return queries.groupBy(*by).cogroup(lists.groupBy(*by)).applyInArrow(run, FOUND)
+
+    routed, packed = routed.select("rep_id", "qid", "vec"), packed.select("rep_id", "ids", "vecs")
+    hot: dict[int, int] = {}
+    if total > QUERIES_PER_TASK:  # at most total / QUERIES_PER_TASK can be
+        loads = routed.groupBy("rep_id").agg(F.count("*").alias("n")).where(F.col("n") > QUERIES_PER_TASK)
+        hot = {r["rep_id"]: -(-r["n"] // QUERIES_PER_TASK) for r in loads.collect()}
+    if not hot:
+        return met(routed, packed, ["rep_id"])
+    is_hot = F.col("rep_id").isin(list(hot))
+    parts = F.element_at(F.create_map(*(F.lit(x) for pair in hot.items() for x in pair)), F.col("rep_id"))
+    dealt = routed.where(is_hot).withColumn("part", F.pmod(F.xxhash64("qid"), parts).cast("int"))
+    copies = packed.where(is_hot).withColumn("part", F.explode(F.sequence(F.lit(0), parts - 1)))
+    return met(routed.where(~is_hot), packed.where(~is_hot), ["rep_id"]).union(met(dealt, copies, ["rep_id", "part"]))
+
+
+def best_of(found: DataFrame, k: int, probes: int = 1) -> DataFrame:
+    """(qid, pos, point_id, dist): the k best of partial answers from several lists."""
     if probes > 1:  # lists overlap
         found = found.distinct()
     if k == 1:
@@ -147,32 +166,116 @@ def search(q: DataFrame, reps: DataFrame, members: DataFrame, dist: str | Metric
     return found.withColumn("pos", pos).where(F.col("pos") <= k).select("qid", "pos", "point_id", "dist")
 
 
+#: cells of an exact search: a row for each, members in the order of their distance from the pivot
+CELLS = "rep_id bigint, size bigint, reach double, ids binary, fars binary, vecs binary"
+
+
 def build_cells(points: DataFrame, pivots: DataFrame, dist: str | Metric = "l1") -> tuple[DataFrame, DataFrame]:
-    """Every point in the cell of its nearest pivot: (cells: rep_id, vec, reach, size;
-    members: rep_id, point_id, vec, far)."""
-    owned = route(points.withColumnRenamed("id", "qid"), pivots, dist)
-    members = owned.join(points, owned["qid"] == points["id"]).select("rep_id", F.col("qid").alias("point_id"), "vec", F.col("rep_dist").alias("far"))
-    reach = members.groupBy("rep_id").agg(F.max("far").alias("reach"), F.count("*").alias("size"))
-    return pivots.select("rep_id", "vec").join(reach, "rep_id"), members
+    """Every point in the cell of its nearest pivot: (pivots with the reach of their cells:
+    rep_id, vec, reach, size; packed cells, CELLS). Points are routed with their vectors,
+    so that one shuffle brings each to its cell."""
+    held = pivots.select(F.col("rep_id").alias("id"), "vec")
+    dist = metric(dist)
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            block = Block(*shared.value)
+            for batch in batches:
+                row, who, far = top_block(batch.column(0).to_numpy(), to_matrix(batch.column(1)), block, dist, 1)
+                own = batch.take(pa.array(row))
+                yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(far), own.column(0), own.column(1)], ["rep_id", "far", "id", "vec"])
+
+        return run
+
+    def run(rows: pa.Table) -> pa.Table:
+        ids, far, vecs = rows["id"].to_numpy(), rows["far"].to_numpy(), to_matrix(rows["vec"])
+        order = np.lexsort((ids, far))
+        columns = [rows["rep_id"].to_numpy()[:1], [len(ids)], [far.max()], *([x[order].tobytes()] for x in (ids, far, vecs))]
+        return pa.table([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64(), pa.binary(), pa.binary(), pa.binary()), strict=True)], [c.split()[0] for c in CELLS.split(", ")])
+
+    near = brute._over_tiles(points, "id", held, "id", make, "rep_id bigint, far double, id bigint, vec array<double>", None)
+    if near is None:
+        return pivots.select("rep_id", "vec", F.lit(0.0).alias("reach"), F.lit(0).cast("bigint").alias("size")).limit(0), brute._nothing(points, CELLS)
+    if brute.count_tiles(held) > 1:  # each tile of pivots offered its own nearest
+        place = F.row_number().over(W.partitionBy("id").orderBy("far", "rep_id"))
+        near = near.withColumn("__p", place).where("__p = 1").drop("__p")
+    packed = store(near.groupBy("rep_id").applyInArrow(run, CELLS), "cells")
+    return pivots.select("rep_id", "vec").join(packed.select("rep_id", "reach", "size"), "rep_id"), packed
+
+
+def cell_members(packed: DataFrame) -> DataFrame:
+    """(rep_id, point_id, vec, far) of packed cells."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                ids, far, vecs = (np.frombuffer(batch.column(c)[i].as_py(), t) for c, t in ((1, np.int64), (2, np.float64), (3, np.float64)))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), batch.column(0)[i].as_py())), pa.array(ids), from_matrix(vecs.reshape(len(ids), -1)), pa.array(far)], ["rep_id", "point_id", "vec", "far"])
 
-def exact_search(q: DataFrame, cells: DataFrame, members: DataFrame, dist: str | Metric = "l1", slack: float = 1e-9) -> DataFrame:
+    return packed.select("rep_id", "ids", "fars", "vecs").mapInArrow(run, "rep_id bigint, point_id bigint, vec array<double>, far double")
+
+
+def open_cells(asked: DataFrame, cells: DataFrame, dist: Metric, slack: float = 1e-9) -> DataFrame:
+    """(rep_id, pivot_dist, qid, vec, best): the cells that may hold a point nearer than the
+    distance each query (qid, vec, dist) has."""
+    held = cells.select(F.col("rep_id").alias("id"), "vec", "reach")
+
+    def opening(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, vecs, reach = shared.value
+            block = Block(ids, vecs)
+            for batch in batches:
+                best = batch.column(2).to_numpy()
+                for own, part, d in tiles(to_matrix(batch.column(1)), block, dist):
+                    r, c = np.nonzero(d - reach[part] <= best[own][:, None] + slack)
+                    rows = batch.take(pa.array(r + own.start))
+                    yield pa.RecordBatch.from_arrays([pa.array(block.ids[part][c]), pa.array(d[r, c]), *rows.columns], ["rep_id", "pivot_dist", "qid", "vec", "best"])
+
+        return run
+
+    schema = "rep_id bigint, pivot_dist double, qid bigint, vec array<double>, best double"
+    rows = brute._over_tiles(asked.select("qid", "vec", F.col("dist").alias("best")), "qid", held, "id", opening, schema, None, ("reach",), carry=("best",))
+    return brute._nothing(asked, schema) if rows is None else rows
+
+
+def exact_search(q: DataFrame, cells: DataFrame, packed: DataFrame, dist: str | Metric = "l1", slack: float = 1e-9) -> DataFrame:
     """(qid, point_id, dist): exact nearest points with pruning by the triangle inequality.
 
     A query first scans its own cell; a cell whose pivot lies farther than its reach plus
-    the best distance so far can't hold anything nearer, and inside the others a member
-    whose distance to the pivot differs by more than the best is skipped.
+    the best distance so far can't hold anything nearer. Queries are dealt to the cells that
+    stay open, and there a block of queries meets only the members whose distance to the
+    pivot is within its queries' best of theirs: a slice, as members are in that order.
     """
     dist = metric(dist)
     if not dist.is_metric:
         raise ValueError("pruning needs a metric")
-    first = search(q, cells, members, dist)
-    far = brute.pairwise(q, cells.select(F.col("rep_id").alias("id"), "vec"), dist).withColumnRenamed("id", "rep_id").withColumnRenamed("dist", "pivot_dist")
-    bounds = first.select("qid", F.col("dist").alias("best"))
-    open_cells = far.join(bounds, "qid").join(cells.select("rep_id", "reach"), "rep_id").where(F.col("pivot_dist") - F.col("reach") <= F.col("best") + slack)
-    asked = open_cells.join(q.select("qid", F.col("vec").alias("__q")), "qid")
-    near = asked.join(members.withColumnRenamed("vec", "__x"), "rep_id").where(F.abs(F.col("far") - F.col("pivot_dist")) <= F.col("best") + slack)
-    return near.groupBy("qid").agg(F.min(F.struct(dist.column("__q", "__x").alias("dist"), "point_id")).alias("b")).select("qid", "b.point_id", "b.dist")
+    q = brute.proper(q, "qid").select("qid", "vec")
+    held = cells.select(F.col("rep_id").alias("id"), "vec")
+    routed = brute._over_tiles(q, "qid", held, "id", _routing(dist, 1, True), "qid bigint, vec array<double>, rep_id bigint", None)
+    if routed is None:
+        return brute._nothing(q, FOUND)
+    first = best_of(scan_packed(routed, packed, dist), 1).drop("pos")
+    bounds = store(first.join(q, "qid").select("qid", "vec", "point_id", "dist"), "bounds")
+
+    def meet(asked: pa.Table, cell: pa.Table) -> pa.Table:
+        if not asked.num_rows or not cell.num_rows:
+            return FOUND_SCHEMA.empty_table()
+        ids, far = joined_bytes(cell["ids"], np.int64), joined_bytes(cell["fars"], np.float64)
+        vecs = joined_bytes(cell["vecs"], np.float64).reshape(len(ids), -1)
+        pivot, best, qids = (asked[c].to_numpy() for c in ("pivot_dist", "best", "qid"))
+        order = np.argsort(pivot, kind="stable")
+        own_vecs, low, who = to_matrix(asked["vec"]), np.full(len(qids), np.inf), np.full(len(qids), -1, np.int64)
+        for i in range(0, len(order), TILE_ROWS):
+            at = order[i : i + TILE_ROWS]
+            a, b = np.searchsorted(far, [(pivot[at] - best[at]).min() - slack, (pivot[at] + best[at]).max() + slack])
+            if a < b:
+                who[at], low[at] = nearest_block(qids[at], own_vecs[at], Block(ids[a:b], vecs[a:b]), dist)
+        some = np.isfinite(low)
+        return pa.Table.from_arrays([pa.array(qids[some]), pa.array(who[some]), pa.array(low[some])], schema=FOUND_SCHEMA)
+
+    asked = open_cells(bounds, cells, dist, slack)
+    found = asked.groupBy("rep_id").cogroup(packed.select("rep_id", "ids", "fars", "vecs").groupBy("rep_id")).applyInArrow(meet, FOUND)
+    return best_of(found.union(bounds.select("qid", "point_id", "dist")), 1).drop("pos")
 
 
 def kdtree_search(q: DataFrame, x: DataFrame, dist: str = "l1", leaf_size: int = 32) -> DataFrame:
@@ -184,24 +287,16 @@ def kdtree_search(q: DataFrame, x: DataFrame, dist: str = "l1", leaf_size: int =
 
     def make(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            (held,) = shared.value
+            held = Block(*shared.value)
             for batch in batches:
                 block = Block(batch.column(0).to_numpy(), to_matrix(batch.column(1)))
                 leaves = _leaves(block, leaf_size)
                 who, low = np.full(len(held), -1), np.full(len(held), np.inf)
-                boxes_lo = np.array([block.vecs[m].min(axis=0) for m in leaves])
-                boxes_hi = np.array([block.vecs[m].max(axis=0) for m in leaves])
-                for i, v in enumerate(held.vecs):
-                    gap = np.maximum(np.maximum(boxes_lo - v, v - boxes_hi), 0)
-                    least = gap.sum(1) if dist.name == "l1" else np.sqrt((gap * gap).sum(1)) if dist.name == "l2" else gap.max(1)
-                    for leaf in np.argsort(least, kind="stable"):
-                        if least[leaf] > low[i] * (1 + 1e-12):
-                            break
-                        at = leaves[leaf]
-                        d = dist.kernel(v[None], block.vecs[at])[0]
-                        j = np.lexsort((block.ids[at], d))[0]
-                        if (d[j], block.ids[at][j]) < (low[i], who[i] if who[i] >= 0 else np.inf):
-                            low[i], who[i] = d[j], block.ids[at][j]
+                if not leaves:
+                    continue
+                boxes = np.array([(block.vecs[m].min(axis=0), block.vecs[m].max(axis=0)) for m in leaves])
+                for i in range(0, len(held), TILE_ROWS):
+                    _descend(slice(i, min(i + TILE_ROWS, len(held))), held, block, leaves, boxes, dist, who, low)
                 keep = who >= 0
                 yield pa.RecordBatch.from_arrays([pa.array(held.ids[keep]), pa.array(who[keep]), pa.array(low[keep])], ["qid", "point_id", "dist"])
 
@@ -213,6 +308,27 @@ def kdtree_search(q: DataFrame, x: DataFrame, dist: str = "l1", leaf_size: int =
     return parts.groupBy("qid").agg(F.min(F.struct("dist", "point_id")).alias("b")).select("qid", "b.point_id", "b.dist")
 
 
+def _descend(own: slice, held: Block, block: Block, leaves: list[np.ndarray], boxes: np.ndarray, dist: Metric, who: np.ndarray, low: np.ndarray) -> None:
+    """Nearest points of the queries ``own``, written to who and low. In each round every open
+    query takes its next nearest leaf; queries that take the same one meet it together."""
+    v = held.vecs[own]
+    gap = np.maximum(np.maximum(boxes[:, 0] - v[:, None], v[:, None] - boxes[:, 1]), 0)
+    least = gap.sum(2) if dist.name == "l1" else np.sqrt((gap * gap).sum(2)) if dist.name == "l2" else gap.max(2)
+    order = np.argsort(least, axis=1, kind="stable")
+    least = np.take_along_axis(least, order, axis=1)
+    best, found = np.full(len(v), np.inf), np.full(len(v), -1, np.int64)
+    for step in range(len(leaves)):
+        live = np.flatnonzero(least[:, step] <= best * (1 + 1e-12))
+        if not live.size:
+            break
+        for leaf in np.unique(order[live, step]):
+            rows = live[order[live, step] == leaf]
+            ids, far = nearest_block(held.ids[own][rows], v[rows], Block(block.ids[leaves[leaf]], block.vecs[leaves[leaf]]), dist)
+            better = (far < best[rows]) | (far == best[rows]) & (ids < found[rows])
+            best[rows], found[rows] = np.where(better, far, best[rows]), np.where(better, ids, found[rows])
+    who[own], low[own] = found, best
+
+
 def _leaves(block: Block, leaf_size: int) -> list[np.ndarray]:
     """Member indices of the leaves: halve along the widest coordinate until small."""
     out, todo = [], [np.arange(len(block))]
@@ -229,15 +345,20 @@ def _leaves(block: Block, leaf_size: int) -> list[np.ndarray]:
     return out
 
 
-def lsh_search(q: DataFrame, x: DataFrame, bucket_length: float = 1.0, tables: int = 8, radius: float = 2.0, seed: int = 7) -> DataFrame:
-    """(qid, point_id, dist): l2 baseline by the random projections of Spark's own library;
-    queries without a partner within ``radius`` in a shared bucket give no row."""
+def lsh_search(q: DataFrame, x: DataFrame, bucket_length: float = 1.0, tables: int = 8, radius: float = 2.0, seed: int = 7, complete: bool = True) -> DataFrame:
+    """(qid, point_id, dist): l2 baseline by the random projections of Spark's own library.
+    Queries without a partner within ``radius`` in a shared bucket are searched by brute
+    force (``complete``), or give no row."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector
 
+    q, x = brute.proper(q, "qid"), brute.proper(x)
     left = q.select("qid", array_to_vector("vec").alias("v"))
     right = x.select("id", array_to_vector("vec").alias("v"))
     model = BucketedRandomProjectionLSH(inputCol="v", outputCol="h", bucketLength=bucket_length, numHashTables=tables, seed=seed).fit(right)
     near = model.approxSimilarityJoin(left, right, radius, "dist").select(F.col("datasetA.qid").alias("qid"), F.col("datasetB.id").alias("point_id"), "dist")
-    return near.groupBy("qid").agg(F.min(F.struct("dist", "point_id")).alias("b")).select("qid", "b.point_id", "b.dist")
-
+    found = near.groupBy("qid").agg(F.min(F.struct("dist", "point_id")).alias("b")).select("qid", "b.point_id", "b.dist")
+    if not complete:
+        return found
+    found = store(found, "lsh")
+    return found.union(brute.brute_nn(q.join(found.select("qid"), "qid", "left_anti"), x, "l2"))

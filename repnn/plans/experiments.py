@@ -7,7 +7,8 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from repnn.operators import brute, build, measures
+from repnn.functions.metrics import metric
+from repnn.operators import brute, build, measures, search
 from repnn.operators.reps import choose_reps, suggest_size
 from repnn.plans.index import RepListIndex
 from repnn.sources import points as P
@@ -31,63 +32,77 @@ def prepared(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, Da
 
 
 def specs(sets: dict[str, DataFrame]) -> DataFrame:
-    """(name, n, d, m, n_r) of point sets split by holdout (the data table)."""
+    """(name, n, d, m, n_r, overlap) of point sets split by holdout (the data table)."""
     spark = next(iter(sets.values())).sparkSession
     rows = []
     for name, pts in sets.items():
         got = pts.agg(F.count_if(~P.is_query(F.col("id"))).alias("n"), F.max(F.size("vec")).alias("d"), F.count_if(P.is_query(F.col("id"))).alias("m")).first()
-        rows.append((name, got["n"], got["d"], got["m"], suggest_size(got["n"])))
-    return spark.createDataFrame(rows, "name string, n bigint, d bigint, m bigint, n_r bigint")
+        size = suggest_size(got["n"])
+        rows.append((name, got["n"], got["d"], got["m"], size, measures.expected_overlap(got["n"], size, size)))
+    return spark.createDataFrame(rows, "name string, n bigint, d bigint, m bigint, n_r bigint, overlap double")
 
 
-def offline_search(q: DataFrame, x: DataFrame, dist: str = "l1", ranked: int = 2000, repeat: int = 1, method: str = "range", **options) -> dict:
+def some_queries(q: DataFrame, most: int | None, m: int | None = None) -> DataFrame:
+    """About ``most`` queries by hash, stored; all where there are no more."""
+    m = q.count() if m is None else m
+    if most is None or m <= most:
+        return q
+    return store(q.where(F.pmod(F.xxhash64(F.lit("some"), "qid"), F.lit(1 << 20)) < (most << 20) // m), "some-queries")
+
+
+def offline_search(q: DataFrame, x: DataFrame, dist: str = "l1", ranked: int = 2000, repeat: int = 1, warm: int = 1, brute_queries: int | None = None, method: str = "range", **options) -> dict:
     """Brute force against the index (search alone and with its build), with the average
-    rank over a bounded number of queries."""
+    rank over a bounded number of queries. Both are timed alike, each after ``warm`` runs.
+
+    The index answers all queries, and the same hashed ``brute_queries`` of them that brute
+    force answers; ``speedup`` compares seconds a query over all that each one answered,
+    ``speedup_same`` the seconds for the same queries.
+    """
     n, m = x.count(), q.count()
     began = time.perf_counter()
     index = RepListIndex.build(x, dist, method=method, **options)
-    index.lists, index.reps = store(index.lists, "lists"), store(index.reps, "reps")
     built = time.perf_counter() - began
-    brute_s = measures.timed(lambda: brute.brute_nn(q, x, dist), repeat, 0)
-    index_s = measures.timed(lambda: index.search(q), repeat, 1)
-    few = q.orderBy(F.md5(F.col("qid").cast("string"))).limit(ranked)
-    ranks = measures.rank_of(index.search(few), few, x, dist)
+    few = some_queries(q, brute_queries, m)
+    asked = few.count()
+    brute_s = measures.timed(lambda: brute.brute_nn(few, x, dist), repeat, warm)
+    same_s = measures.timed(lambda: index.search(few), repeat, warm)
+    index_s = same_s if asked == m else measures.timed(lambda: index.search(q), repeat, warm)
+    judged = some_queries(few, ranked, asked)
+    ranks = measures.rank_of(index.search(judged), judged, x, dist)
     got = ranks.agg(F.avg("rank").alias("r"), F.avg((F.col("rank") > 0).cast("int")).alias("e")).first()
     n_reps, s = index.meta["n_reps"], index.meta["s"]
+    whole = brute_s * m / max(asked, 1)
+    gain = measures.speedup(whole, index_s)
     return {
-        "n": n, "m": m, "n_reps": n_reps, "s": s, "brute_s": brute_s, "index_s": index_s, "build_s": built,
-        "speedup": brute_s / index_s, "speedup_with_build": brute_s / (index_s + built),
-        "efficiency": measures.efficiency(brute_s / index_s, n, n_reps, s), "avg_rank": got["r"], "error_rate": got["e"],
+        "n": n, "m": m, "brute_queries": asked, "n_reps": n_reps, "s": s, "brute_s": brute_s, "index_s": index_s, "build_s": built, "passes": index.meta["passes"],
+        "speedup": gain, "speedup_same": measures.speedup(brute_s, same_s), "speedup_with_build": measures.speedup(whole, index_s + built),
+        "efficiency": measures.efficiency(gain, n, n_reps, s), "avg_rank": got["r"], "error_rate": got["e"],
+        "build_distances": measures.build_work(n, n_reps, index.meta["passes"])["distances"],
     }
 
 
-def build_ablation(x: DataFrame, dist: str = "l1") -> dict[str, float]:
-    """Seconds of each way to build the same lists."""
-    n = x.count()
-    size = suggest_size(n)
+def build_ablation(x: DataFrame, dist: str = "l1", size: int | None = None, forms: tuple[str, ...] | None = None) -> dict[str, float]:
+    """Seconds of each way to build the same lists (``repeat_min`` builds lists of four: it
+    extracts one minimum after the other)."""
+    size = size or suggest_size(x.count())
     reps = store(choose_reps(x, size), "reps")
-    forms = {
+    every = {
         "sort_window": lambda: build.build_by_sort(x, reps, size, dist, "window"),
         "sort_heap": lambda: build.build_by_sort(x, reps, size, dist, "heap"),
+        "repeat_min_4": lambda: build.build_by_sort(x, reps, 4, dist, "repeat_min"),
+        "quantile": lambda: build.members_within(x, reps, build.radius_from_quantile(x, reps, size, dist), dist),
         "range_count": lambda: build.build_by_range_count(x, reps, size, dist)[0],
-        "range_count_fanout": lambda: build.build_by_range_count(x, reps, size, dist, fanout=15)[0],
+        "range_fanout": lambda: build.build_by_range_count(x, reps, size, dist, fanout=15)[0],
+        "range_sampled": lambda: build.build_by_range_count(x, reps, size, dist, fanout=127, start="sample")[0],
     }
-    out = {}
-    for name, make in forms.items():
-        out[name] = measures.timed(make, 1, 0)
-    return out
+    return {name: measures.timed(every[name], 1, 0) for name in forms or every}
 
 
-def kernel_check(q: DataFrame, x: DataFrame) -> dict[str, float]:
-    """Seconds of the same l2 brute force by three kernels."""
-    from repnn.functions.metrics import metric
-
-    return {
-        "expr": measures.timed(lambda: brute.brute_nn(q, x, "l2", engine="expr"), 1, 0),
-        "arrow": measures.timed(lambda: brute.brute_nn(q, x, "l2"), 1, 0),
-        "gemm": measures.timed(lambda: brute.brute_nn(q, x, metric("l2", kernel="gemm")), 1, 0),
-        "float32": measures.timed(lambda: brute.brute_nn(q, x, metric("l1", precision="float32")), 1, 0),
-    }
+def kernel_check(q: DataFrame, x: DataFrame, expr: bool = True) -> dict[str, float]:
+    """Seconds of the same l2 brute force by several kernels."""
+    kernels = {"arrow": metric("l2"), "gemm": metric("l2", kernel="gemm"), "float32": metric("l2", precision="float32"), "gemm_float32": metric("l2", kernel="gemm", precision="float32")}
+    out = {name: measures.timed(lambda k=k: brute.brute_nn(q, x, k), 1, 1) for name, k in kernels.items()}
+    return out | ({"expr": measures.timed(lambda: brute.brute_nn(q, x, "l2", engine="expr"), 1, 0)} if expr else {})
 
 
 def one_core(q: DataFrame, x: DataFrame, dist: str = "l1") -> dict[str, float]:
@@ -97,11 +112,32 @@ def one_core(q: DataFrame, x: DataFrame, dist: str = "l1") -> dict[str, float]:
     return {"one_core_s": alone, "all_cores_s": together, "ratio": alone / together}
 
 
-def growth(q: DataFrame, x: DataFrame, shares: tuple[str, ...] = ("4", "8", "g"), dist: str = "l1") -> list[dict]:
+def growth(q: DataFrame, x: DataFrame, shares: tuple[str, ...] = ("2", "6", "g"), dist: str = "l1", **options) -> list[dict]:
     """The offline search on nested hashed samples of the database (those whose md5 sorts
     below each prefix), for how the gain moves with its size."""
     part = lambda s: store(x.where(F.md5(F.concat(F.lit("g:"), F.col("id").cast("string"))) < s), "sample")
-    return [offline_search(q, part(s), dist, ranked=200, fanout=15) for s in shares]
+    return [offline_search(q, part(s), dist, ranked=200, fanout=127, start="sample", **options) for s in shares]
+
+
+def second_configuration(q: DataFrame, x: DataFrame, dist: str = "l1", **options) -> dict:
+    """The offline search on half the cores: every scan is cut into that many tasks."""
+    half = max(1, x.sparkSession.sparkContext.defaultParallelism // 2)
+    return offline_search(store(q.coalesce(half), "queries"), store(x.coalesce(half), "points"), dist, **options) | {"tasks": half}
+
+
+def hardness(q: DataFrame, x: DataFrame, dist: str = "l1", pivots: int = 256) -> dict[str, float]:
+    """How hard a set is: of all pairs of queries and points, the share that exact search with
+    pruning by cells can't rule out, and its seconds beside brute force."""
+    cells, packed = search.build_cells(x, choose_reps(x, min(pivots, max(1, x.count()))), dist)
+    cells = store(cells, "cells")
+    best = store(brute.brute_nn(q, x, dist), "best")
+    asked = q.join(best.select("qid", "dist"), "qid").select("qid", "vec", "dist")
+    left = search.open_cells(asked, cells, metric(dist)).join(cells.select("rep_id", "size"), "rep_id").agg(F.sum("size")).first()[0] or 0
+    return {
+        "open_share": left / max(q.count() * x.count(), 1),
+        "exact_s": measures.timed(lambda: search.exact_search(q, cells, packed, dist), 1, 1),
+        "brute_s": measures.timed(lambda: brute.brute_nn(q, x, dist), 1, 1),
+    }
 
 
 def sweep_lists(q: DataFrame, x: DataFrame, n_reps: int, factors: tuple[float, ...] = (0.5, 1.0, 2.0), dist: str = "l1") -> DataFrame:
@@ -109,7 +145,7 @@ def sweep_lists(q: DataFrame, x: DataFrame, n_reps: int, factors: tuple[float, .
     rows = []
     for f in factors:
         s = max(1, int(n_reps * f))
-        index = RepListIndex.build(x, dist, n_reps=n_reps, s=s)
+        index = RepListIndex.build(x, dist, n_reps=n_reps, s=s, inline_vectors=True)
         got = measures.rank_of(index.search(q), q, x, dist).agg(F.avg("rank").alias("r"), F.avg((F.col("rank") > 0).cast("double")).alias("e")).first()
         rows.append((s, got["r"], got["e"], measures.coverage(index.lists, x).first()["coverage"]))
     return x.sparkSession.createDataFrame(rows, "s bigint, avg_rank double, error_rate double, coverage double")

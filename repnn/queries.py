@@ -6,12 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from repnn.functions.metrics import check_metric, metric
+from repnn.functions.metrics import Metric, check_metric, metric
+from repnn.functions.sqlfuncs import arrow_metric, register_neighbors
 from repnn.operators import brute, build, features, measures, search
 from repnn.operators.reps import choose_reps, hash_sample, suggest_size
 from repnn.plans import experiments
-from repnn.plans.index import RepListIndex
+from repnn.plans.index import RepListIndex, build_nested, build_with_pivots, search_nested
 from repnn.sources import points as P
+from repnn.sources.scratch import store
 from repnn.streaming import streams
 
 QUERIES: dict = {}
@@ -96,9 +98,6 @@ def _z(c: str, t: str) -> str:
 
 
 LINE4 = f"""keyed as (select {LINE_ID} as id, * from lineitem),
-pts as (select id, [{', '.join(_z(c, 'lineitem') for c in P.LINE4)}] as vec from keyed where l_orderkey < 500)"""
-
-LINE4_ALL = f"""keyed as (select {LINE_ID} as id, * from lineitem),
 pts as (select id, [{', '.join(_z(c, 'lineitem') for c in P.LINE4)}] as vec from keyed)"""
 
 TOKENS = "tok as (select doc_id, unnest(regexp_extract_all(lower(text), '[a-z0-9]+')) as w from documents), cnt as (select doc_id, ('0x' || substr(md5(w), 1, 8))::bigint % 74 as bucket, count(*) as cnt from tok group by 1, 2)"
@@ -146,24 +145,15 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _metric_query(name: str, kind: str, **options) -> None:
-    sql = f"with {EMBED}, few as (select * from pts where id < 40)\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec', kind)}, 6) as dist from few a, few b"
-
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        few = _embed(spark, sf_dir).where("id < 40")
-        far = brute.pairwise(P.as_queries(few), few, metric(options.get("base", kind), p=options.get("p")))
-        return _rounded(far.select(F.col("qid").alias("id_a"), F.col("id").alias("id_b"), "dist"), "dist")
-
-    _query(sql, name)(run)
-
-    def run_all(spark: SparkSession, sf_dir: str) -> DataFrame:
         pts = _embed(spark, sf_dir)
         far = brute.pairwise(P.as_queries(pts), pts, metric(options.get("base", kind), p=options.get("p")))
         return _rounded(far.select(F.col("qid").alias("id_a"), F.col("id").alias("id_b"), "dist"), "dist")
 
-    _query(f"with {EMBED}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec', kind)}, 6) as dist from pts a, pts b", f"{name}_all")(run_all)
+    _query(f"with {EMBED}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.vec', 'b.vec', kind)}, 6) as dist from pts a, pts b", name)(run)
 
 
-# The queries without _all take few ids, as their SQL does; those with it take whole tables.
+# As many rows as there are pairs of points.
 _metric_query("metric_l1", "l1")
 _metric_query("metric_l2", "l2")
 _metric_query("metric_lp3", "l3", base="lp", p=3)
@@ -171,33 +161,38 @@ _metric_query("metric_linf", "linf")
 _metric_query("metric_angular", "angular")
 
 
-@_query(f"""with {EMBED}, few as (select * from pts where id < 30),
-p as (select a.id as a, b.id as b, {dist_sql('a.vec', 'b.vec')} as d from few a, few b)
+@_query(f"""with {EMBED},
+p as (select a.id as a, b.id as b, {dist_sql('a.vec', 'b.vec')} as d from pts a, pts b)
 select 'negative' as check, count(*) filter (d < 0) as violations from p
 union all select 'symmetry', count(*) filter (abs(p.d - r.d) > 1e-9) from p join p r on r.a = p.b and r.b = p.a
 union all select 'triangle', count(*) filter (ac.d > ab.d + bc.d + 1e-9) from p ab join p bc on bc.a = ab.b join p ac on ac.a = ab.a and ac.b = bc.b
 union all select 'zero_self', count(*) filter (a = b and d > 1e-9) from p""")
 def metric_axioms(spark, sf_dir):
-    return check_metric(_embed(spark, sf_dir).where("id < 30"), "l1", sample=None)
-
-
-@_query()
-def metric_axioms_all(spark, sf_dir):
     """Over all points: the cube of their number."""
-    return check_metric(_embed(spark, sf_dir), "l1", sample=None)
+    return check_metric(_embed(spark, sf_dir))
 
 
-# ---------------------------------------------------------------- brute force
+@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as dist from q, x")
+def metric_user(spark, sf_dir):
+    """A metric given as a block kernel only, in its Column form."""
+    q, x = _split(spark, sf_dir)
+    own = metric("l1")
+    return _rounded(brute.pairwise(q, x, Metric("own", None, own.kernel)), "dist")
 
 
-@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as dist from q, x where qid < 100 and x.id < 100")
-def pairwise_l1(spark, sf_dir):
+@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec', 'l2')}, 6) as dist from q, x")
+def metric_udf(spark, sf_dir):
+    """The vectorised UDF of a metric."""
     q, x = _split(spark, sf_dir)
-    return _rounded(brute.pairwise(q.where("qid < 100"), x.where("id < 100")), "dist")
+    both = q.select("qid", F.col("vec").alias("a")).crossJoin(x.select("id", F.col("vec").alias("b")))
+    return _rounded(both.select("qid", "id", arrow_metric(metric("l2"))("a", "b").alias("dist")), "dist")
+
+
+# ---------------------------------------------------------------- brute force
 
 
 @_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as dist from q, x")
-def pairwise_l1_all(spark, sf_dir):
+def pairwise_l1(spark, sf_dir):
     return _rounded(brute.pairwise(*_split(spark, sf_dir)), "dist")
 
 
@@ -237,9 +232,11 @@ def brute_nn_gemm(spark, sf_dir):
     return _rounded(brute.brute_nn(*_split(spark, sf_dir), metric("l2", kernel="gemm")), "dist")
 
 
-@_query()
+@_query(_brute_sql().replace("round(dist, 6)", "round(dist, 3)"))
 def brute_nn_float32(spark, sf_dir):
-    return brute.brute_nn(*_split(spark, sf_dir), metric("l1", precision="float32"))
+    """In single precision; the neighbours' distances agree to three places."""
+    near = brute.brute_nn(*_split(spark, sf_dir), metric("l1", precision="float32"))
+    return near.withColumn("dist", F.round("dist", 3))
 
 
 @_query(_brute_sql("l1", WHOLE, "qid <> x.id"))
@@ -294,6 +291,8 @@ def _hash_sample(spark, sf_dir):
 # ---------------------------------------------------------------- building
 
 LIST_ROWS = "\nselect rep_id, slot, point_id, round(dist, 6) as dist from lists"
+#: the build by range counts numbers members by running counts, in the order of ids
+COUNTED_ROWS = "\nselect rep_id, row_number() over (partition by rep_id order by point_id) - 1 as slot, point_id, round(dist, 6) as dist from lists"
 
 
 def _sort_built(spark, sf_dir, select="heap", scope="all"):
@@ -318,24 +317,30 @@ def build_repeat_min(spark, sf_dir):
     return _rounded(build.build_by_sort(x, _sized(x)[0], 4, select="repeat_min"), "dist")
 
 
-@_query(_index() + LIST_ROWS)
+@_query(_index() + COUNTED_ROWS)
 def build_range_lists(spark, sf_dir):
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
     return _rounded(build.build_by_range_count(x, reps, size, tol=0)[0], "dist")
 
 
-@_query(_index() + LIST_ROWS)
+@_query(_index() + COUNTED_ROWS)
 def build_range_fanout(spark, sf_dir):
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
     return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=15)[0], "dist")
 
 
+@_query(_index() + COUNTED_ROWS)
+def build_range_sampled(spark, sf_dir):
+    """First brackets from a sample of the points."""
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=127, start="sample")[0], "dist")
+
+
 @_query(_index() + LIST_ROWS)
 def build_pivot_lists(spark, sf_dir):
-    from repnn.plans.index import build_with_pivots
-
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
     return _rounded(build_with_pivots(x, reps, size), "dist")
@@ -394,7 +399,17 @@ def radius_sketch(spark, sf_dir):
     return build.radius_from_quantile(x, reps, size, method="approx")
 
 
-@_query(_index() + "\nselect f.rep_id, point_id, dist <= (select max(dist) from lists l where l.rep_id = f.rep_id) as is_member from far f")
+@_query(_index() + "\nselect rep_id, abs(count(*) filter (dist <= radius) - (select s from size)) <= 1 as holds_s from far join (select rep_id, max(dist) as radius from lists group by 1) using (rep_id) group by 1")
+def radius_sketch_holds(spark, sf_dir):
+    """Whether the sketched radius holds s points, one more or one less."""
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    sketched = build.radius_from_quantile(x, reps, size, method="approx")
+    held = brute.range_count(build.as_queries(reps).join(sketched.withColumnRenamed("rep_id", "qid"), "qid"), x, "radius")
+    return held.select(F.col("qid").alias("rep_id"), (F.abs(F.col("cnt") - size) <= 1).alias("holds_s"))
+
+
+@_query(_index() + "\nselect rep_id, point_id, dist <= radius as is_member from far join (select rep_id, max(dist) as radius from lists group by 1) using (rep_id)")
 def flag_members(spark, sf_dir):
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
@@ -452,20 +467,28 @@ def one_list_search_l2(spark, sf_dir):
 
 @_query(_one_list(DOCS) + MATCHES)
 def one_list_search_docs(spark, sf_dir):
-    q, x = P.holdout(P.from_documents(spark, sf_dir))
+    q, x = P.holdout(store(P.from_documents(spark, sf_dir), "points"))
     return _rounded(RepListIndex.build(x).search(q), "dist")
 
 
 @_query(_one_list(LINE4) + MATCHES)
 def one_list_search_line4(spark, sf_dir):
-    q, x = P.holdout(P.from_lines4(spark, sf_dir, below=500))
-    return _rounded(RepListIndex.build(x).search(q), "dist")
+    q, x = P.holdout(store(P.from_lines4(spark, sf_dir), "points"))
+    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample").search(q), "dist")
 
 
-@_query(_one_list(LINE4_ALL) + MATCHES)
-def one_list_search_line4_all(spark, sf_dir):
-    q, x = P.holdout(P.from_lines4(spark, sf_dir))
-    return _rounded(RepListIndex.build(x).search(q), "dist")
+@_query()
+def one_list_search_line21(spark, sf_dir):
+    """The 21-d set, all lines; checked against brute force in the tests."""
+    q, x = P.holdout(store(P.from_lines21(spark, sf_dir), "points"))
+    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample").search(q), "dist")
+
+
+@_query(_one_list() + MATCHES)
+def one_list_search_ids(spark, sf_dir):
+    """Lists of ids only: the vectors of visited lists are fetched for each search."""
+    q, x = _split(spark, sf_dir)
+    return _rounded(RepListIndex.build(x, inline_vectors=False).search(q), "dist")
 
 
 @_query(_one_list() + "\nselect r.rep_id, point_id, round(dist, 6) as dist from found f join routes r on r.qid = f.qid and r.nth = 1 where pos = 1 and f.qid = (select min(qid) from q)")
@@ -508,6 +531,30 @@ def lsh_search(spark, sf_dir):
     return search.lsh_search(*_split(spark, sf_dir))
 
 
+@_query(f"with {EMBED}, {SPLIT}\nselect count(*) as queries, true as recall_90 from q")
+def lsh_recall(spark, sf_dir):
+    """Whether nine in ten queries get their true neighbour from the hashed buckets."""
+    q, x = _split(spark, sf_dir)
+    true = brute.brute_nn(q, x, "l2").select("qid", F.col("dist").alias("best"))
+    got = search.lsh_search(q, x).join(true, "qid").agg(F.count("*").alias("queries"), F.avg((F.col("dist") <= F.col("best") + 1e-9).cast("double")).alias("r"))
+    return got.select("queries", (F.col("r") >= 0.9).alias("recall_90"))
+
+
+_NESTED = f"""subs as (select rep_id, point_id as sub_id from (select *, row_number() over (partition by rep_id order by md5('43:' || rep_id || ':' || point_id), point_id) as p from lists) where p <= 4),
+nested as (select * from (select *, row_number() over (partition by rep_id, sub_id order by dist, point_id) - 1 as slot from (
+    select s.rep_id, s.sub_id, l.point_id, {dist_sql('a.vec', 'b.vec')} as dist from subs s join lists l on l.rep_id = s.rep_id join x a on a.id = s.sub_id join x b on b.id = l.point_id)) where slot < 16)"""
+
+
+@_query(_index(more=(_routes(), _NESTED, f"""down as (select * from (select r.qid, r.rep_id, s.sub_id, row_number() over (partition by r.qid order by {dist_sql('q.vec', 'a.vec')}, s.sub_id) as p
+    from routes r join subs s on s.rep_id = r.rep_id join q on q.qid = r.qid join x a on a.id = s.sub_id where r.nth = 1) where p = 1)""")) + f"""
+select qid, rep_id, sub_id, point_id, round(dist, 6) as dist from (
+  select d.qid, d.rep_id, d.sub_id, n.point_id, {dist_sql('q.vec', 'x.vec')} as dist, row_number() over (partition by d.qid order by {dist_sql('q.vec', 'x.vec')}, n.point_id) as p
+  from down d join nested n on n.rep_id = d.rep_id and n.sub_id = d.sub_id join q on q.qid = d.qid join x on x.id = n.point_id) where p = 1""")
+def nested_search(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    return _rounded(search_nested(q, index, build_nested(index, 4, 16)), "dist")
+
+
 @_query(_index() + f"""
 select rep_id, sub_id, slot, point_id, round(dist, 6) as dist from (
   select *, row_number() over (partition by rep_id, sub_id order by dist, point_id) - 1 as slot from (
@@ -515,8 +562,6 @@ select rep_id, sub_id, slot, point_id, round(dist, 6) as dist from (
     from (select rep_id, point_id as sub_id from (select *, row_number() over (partition by rep_id order by md5('43:' || rep_id || ':' || point_id), point_id) as p from lists) where p <= 4) s
     join lists l on l.rep_id = s.rep_id join x a on a.id = s.sub_id join x b on b.id = l.point_id)) where slot < 16""")
 def nested_lists(spark, sf_dir):
-    from repnn.plans.index import build_nested
-
     return _rounded(build_nested(_built(spark, sf_dir)[1], 4, 16), "dist")
 
 
@@ -586,6 +631,13 @@ def dist_ratio(spark, sf_dir):
     return _rounded(measures.dist_ratio(index.search(q), brute.brute_nn(q, index.points)), "ratio")
 
 
+@_query(BISECTION + "\nselect rounds, count(*) as reps from (select rep_id, max(rounds) as rounds from b group by 1) group by 1")
+def rounds_report(spark, sf_dir):
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return measures.rounds_report(build.find_radii(x, reps, size, tol=0).frame(spark))
+
+
 @_query(_index() + "\nselect off_by, count(*) as reps from (select count(*) - (select s from size) as off_by from lists group by rep_id) group by 1")
 def radius_report(spark, sf_dir):
     _, index = _built(spark, sf_dir)
@@ -598,10 +650,10 @@ def _spec(name: str, ids: str, d: int) -> str:
 
 @_query("with t as (" + " union all ".join([
     _spec("documents", "select doc_id as id from documents", 74), _spec("embeddings", "select vec_id as id from embeddings", 64), _spec("events", "select event_id as id from events", 3),
-    _spec("lines4", f"select {LINE_ID} as id from lineitem", 4),
-]) + ")\nselect *, least(n, ceil(ceil(1024 / sqrt(100000) * sqrt(n) - 1e-9) / 16) * 16)::bigint as n_r from t")
+    _spec("lines21", f"select {LINE_ID} as id from lineitem", 21), _spec("lines4", f"select {LINE_ID} as id from lineitem", 4),
+]) + "), u as (select *, least(n, ceil(ceil(1024 / sqrt(100000) * sqrt(n) - 1e-9) / 16) * 16)::bigint as n_r from t)\nselect *, round(n_r * n_r / n::double, 6) as overlap from u")
 def specs(spark, sf_dir):
-    return experiments.specs({k: experiments.SETS[k](spark, sf_dir) for k in ("documents", "embeddings", "events", "lines4")})
+    return _rounded(experiments.specs({k: make(spark, sf_dir) for k, make in experiments.SETS.items()}), "overlap")
 
 
 def _swept(c: float) -> str:
@@ -614,6 +666,18 @@ def sweep_sizes(spark, sf_dir):
     return _rounded(experiments.sweep_sizes(*_split(spark, sf_dir), (1.0, 2.0, 3.24)), "avg_rank", "error_rate", "coverage")
 
 
+def _lengths(factor: float) -> str:
+    lists = LISTS.replace("slot < (select s from size)", f"slot < (select floor(s * {factor}) from size)")
+    return "(" + RANKED.replace(LISTS, lists) + f"\nselect (select floor(s * {factor})::bigint from size) as s, round(avg(rank), 6) as avg_rank, round(avg((rank > 0)::int), 6) as error_rate, (select round(count(distinct point_id) / any_value(n)::double, 6) from lists, size) as coverage from ranks)"
+
+
+@_query("\nunion all\n".join(map(_lengths, (0.5, 1.0, 2.0))))
+def sweep_lists(spark, sf_dir):
+    """List lengths that differ from the number of representatives."""
+    q, x = _split(spark, sf_dir)
+    return _rounded(experiments.sweep_lists(q, x, suggest_size(x.count())), "avg_rank", "error_rate", "coverage")
+
+
 # ---------------------------------------------------------------- scans, features, relational
 
 
@@ -715,23 +779,13 @@ def nn_gap(spark, sf_dir):
     return _rounded(lagged.select("qid", "d1", F.col("dist").alias("d2"), (F.col("dist") - F.col("d1")).alias("gap")), "d1", "d2", "gap")
 
 
-@_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x where qid < 100 and x.id < 100)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
+@_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
 def rank_functions(spark, sf_dir):
-    q, x = _split(spark, sf_dir)
-    return _ranked_pairs(q.where("qid < 100"), x.where("id < 100"))
-
-
-def _ranked_pairs(q: DataFrame, x: DataFrame) -> DataFrame:
-    far = brute.pairwise(q, x).withColumn("d", F.round("dist", 1))
+    far = brute.pairwise(*_split(spark, sf_dir)).withColumn("d", F.round("dist", 1))
     by = W.partitionBy("qid").orderBy("d")
     return far.select("qid", F.col("id").alias("point_id"), F.row_number().over(W.partitionBy("qid").orderBy("d", "id")).alias("rn"), F.rank().over(by).alias("rk"), F.dense_rank().over(by).alias("drk"))
 
 
-@_query(f"with {EMBED}, {SPLIT}, p as (select qid, x.id as point_id, round({dist_sql('q.vec', 'x.vec')}, 1) as d from q, x)\nselect qid, point_id, row_number() over (partition by qid order by d, point_id)::integer as rn, rank() over (partition by qid order by d)::integer as rk, dense_rank() over (partition by qid order by d)::integer as drk from p")
-def rank_functions_all(spark, sf_dir):
-    return _ranked_pairs(*_split(spark, sf_dir))
-
-
 @_query(f"with {EMBED}\nselect id_a, id_b, round(d, 6) as dist from (select a.id as id_a, b.id as id_b, {dist_sql('a.vec', 'b.vec')} as d from pts a, pts b where a.id < b.id order by d, id_a, id_b limit 20)")
 def topk_pairs(spark, sf_dir):
     pts = _embed(spark, sf_dir)
@@ -784,8 +838,6 @@ def events_window_features(spark, sf_dir):
 
 @_query(f"with {EMBED}, {SPLIT}, {_brute()}\nselect qid, pos::integer as pos, point_id, round(dist, 6) as dist from best where pos <= 2")
 def sql_neighbors(spark, sf_dir):
-    from repnn.functions.sqlfuncs import register_neighbors
-
     q, x = _split(spark, sf_dir)
     q.createOrReplaceTempView("nn_queries")
     x.createOrReplaceTempView("nn_points")

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -62,11 +60,10 @@ LINE_COLUMNS = ["l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_exten
 LINE4 = ["l_quantity", "l_extendedprice", "l_discount", "l_tax"]
 
 
-def from_lines4(spark: SparkSession, sf_dir: str, below: int | None = None) -> DataFrame:
+def from_lines4(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Four z-scored numbers of each line (statistics over all lines)."""
     rows = table(spark, sf_dir, "lineitem").withColumn("id", line_id(LINE_COLUMNS))
-    scored = z_scores(rows, {c: F.col(c) for c in LINE4}, ["id", "l_orderkey"])
-    scored = scored.where(F.col("l_orderkey") < below) if below is not None else scored
+    scored = z_scores(rows, {c: F.col(c) for c in LINE4}, ["id"])
     return scored.select("id", F.array(*LINE4).alias("vec"))
 
 
@@ -127,6 +124,3 @@ def validate_points(points: DataFrame, key: str = "id", mode: str = "fail") -> t
         raise ValueError(f"{dropped} rows are not points of dimension {dim}")
     return (points.where(~bad) if dropped else points), dim, dropped
 
-
-def union_all(frames: list[DataFrame]) -> DataFrame:
-    return reduce(DataFrame.unionByName, frames)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
-from repnn.operators import measures, search
+from repnn.operators import measures
 from repnn.plans.index import RepListIndex
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
@@ -50,7 +50,7 @@ def session_features(events: DataFrame, gap: str = "1 hour", late: str = "2 days
 def grow_lists(arrivals: DataFrame, index: RepListIndex, radii: DataFrame, sink: str, checkpoint: str, advise_at: float = 0.05):
     """Enter arriving points (id, vec) in every list whose radius covers them. Each batch
     appends list rows, and a row (batch, arrived, uncovered, rebuild) of advice: points
-    in no list are what a rebuild would fix."""
+    in no list are what a rebuild would fix. :func:`grown_index` searches what has entered."""
     from repnn.operators.build import members_within
 
     def enter(batch: DataFrame, number: int) -> None:
@@ -65,6 +65,13 @@ def grow_lists(arrivals: DataFrame, index: RepListIndex, radii: DataFrame, sink:
     return arrivals.writeStream.foreachBatch(enter).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def grown_index(index: RepListIndex, sink: str, arrived: DataFrame) -> RepListIndex:
+    """The index with the rows that :func:`grow_lists` has written to ``sink`` so far, for
+    points (id, vec) that have arrived."""
+    entered = arrived.sparkSession.read.parquet(f"{sink}/lists").select("rep_id", "point_id", "dist")
+    return index.grown(entered, arrived)
+
+
 class RunningMean(StatefulProcessor):
     """Mean rank so far for each key, in one value state."""
 
@@ -92,6 +99,3 @@ def monitor_batch(queries: DataFrame, index: RepListIndex) -> DataFrame:
     """Average rank of one batch of queries (exact ranks: for batches of bounded size)."""
     return measures.avg_rank(measures.rank_of(index.search(queries), queries, index.points, index.dist))
 
-
-def routes_of(queries: DataFrame, index: RepListIndex) -> DataFrame:
-    return search.route(queries, index.reps, index.dist)

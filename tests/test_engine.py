@@ -1,12 +1,17 @@
 """The engine on literal fixtures: worked examples, edges, and equal engines."""
 
 import math
+import os
+import subprocess
+import sys
 import warnings
+from pathlib import Path
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from repnn.functions.kernels import BestK, choose_k
 from repnn.functions.metrics import check_metric, metric, register_metric
 from repnn.operators import brute, build, features, measures, search
 from repnn.operators.reps import check_params, choose_reps, suggest_size
@@ -138,9 +143,10 @@ def test_all_builds_agree(cloud):
     want = rows(build.build_by_sort(x, reps, 9, select="window"), *cols)
     for select in ("heap", "repeat_min"):
         assert rows(build.build_by_sort(x, reps, 9, select=select), *cols) == want
-    for fanout in (1, 4, 15):
-        lists, radii = build.build_by_range_count(x, reps, 9, tol=0, fanout=fanout)
-        assert rows(lists, *cols) == want and (radii.cnt == 9).all()
+    counted = [(r, slot, p, d) for r in {w[0] for w in want} for slot, (_, _, p, d) in enumerate(sorted((w for w in want if w[0] == r), key=lambda w: w[2]))]
+    for options in ({"fanout": 1}, {"fanout": 4}, {"fanout": 15}, {"fanout": 127, "start": "sample"}, {"start": "sample"}, {"fanout": 7, "tile_bytes": 300, "start": "sample"}):
+        lists, radii = build.build_by_range_count(x, reps, 9, tol=0, **options)
+        assert rows(lists, *cols) == sorted(counted) and (radii.cnt == 9).all()
     assert rows(plan.build_with_pivots(x, reps, 9), *cols) == want
     assert build.find_radii(x, reps, 9, tol=0, fanout=15).passes < build.find_radii(x, reps, 9, tol=0).passes
     rounds = build.find_radii(x, reps, 9, rounds=3)
@@ -157,7 +163,9 @@ def test_copies_and_equal_points(spark):
     dups = points(spark, [(0.0, 0.0)] * 6 + [(1.0, 0.0), (2.0, 0.0), (3.0, 0.0), (4.0, 0.0)])
     reps = points(spark, {0: (0.0, 0.0)}, "rep_id")
     lists, radii = build.build_by_range_count(dups, reps, 3, tol=0)
-    assert rows(lists, "slot", "point_id") == [(0, 0), (1, 1), (2, 2)] and radii.cnt[0] >= 3 and radii.passes <= build.MAX_ROUNDS
+    assert rows(lists, "slot", "point_id") == [(0, 0), (1, 1), (2, 2)] and radii.cnt[0] >= 3
+    assert rows(build.build_by_range_count(dups, reps, 3, tol=0, fanout=9, start="sample")[0], "slot", "point_id") == [(0, 0), (1, 1), (2, 2)]
+    assert radii.cnt[0] >= 3 and radii.passes <= build.MAX_ROUNDS
     kept, _ = build.build_by_range_count(dups, reps, 3, tol=0, overflow="keep")
     assert kept.count() == 6
     same = points(spark, [(1.0, 1.0)] * 5)
@@ -187,6 +195,124 @@ def test_empty_and_tiny(spark):
     assert rows(RepListIndex.build(one).search(P.as_queries(one), exclude_self=True), "qid") == []
 
 
+ODD_VECTORS = [(None, [0.0, 0.0]), (100, None), (101, [float("nan"), 0.0]), (102, [None, 0.0]), (103, [float("inf"), 0.0])]
+
+
+@pytest.mark.parametrize("engine", ["expr", "arrow"])
+def test_rows_that_are_no_points_take_no_part(spark, engine):
+    """The rule of operators.brute, on both sides and in both engines."""
+    rng = np.random.default_rng(1)
+    good = [(i, [float(v) for v in rng.normal(size=2)]) for i in range(30)]
+    x = spark.createDataFrame(good + ODD_VECTORS, "id bigint, vec array<double>").repartition(3)
+    q = spark.createDataFrame([(i + 200, v) for i, v in good[:9]] + [(i and i + 900, v) for i, v in ODD_VECTORS], "qid bigint, vec array<double>")
+    clean_x, clean_q = x.where("id < 100"), q.where("qid < 900")
+    want = rows(brute.brute_nn(clean_q, clean_x), "qid", "point_id", "dist")
+    for hold in ("queries", "points"):
+        assert rows(brute.brute_nn(q, x, engine=engine, hold=hold), "qid", "point_id", "dist") == want
+    assert rows(brute.brute_knn(q, x, 3, engine=engine), "qid", "point_id") == rows(brute.brute_knn(clean_q, clean_x, 3), "qid", "point_id")
+    assert rows(brute.range_search(q, x, 1.0, engine=engine), "qid", "point_id") == rows(brute.range_search(clean_q, clean_x, 1.0), "qid", "point_id")
+    assert {r: c for r, c in rows(brute.range_count(q.where("qid is not null"), x, 1.0, engine=engine), "qid", "cnt") if c} == {r: c for r, c in rows(brute.range_count(clean_q, clean_x, 1.0), "qid", "cnt") if c}
+    for method in ("sort", "range"):
+        index = RepListIndex.build(x.where("id <> 103 or id is null"), n_reps=6, s=30, method=method)
+        assert index.meta["n"] == 30 and rows(index.search(q, engine=engine), "qid", "point_id", "dist") == want
+    with pytest.raises(ValueError):
+        RepListIndex.build(x, bad="fail")
+
+
+@pytest.mark.parametrize("engine", ["expr", "arrow"])
+def test_vectors_of_different_lengths_are_refused(spark, engine):
+    x = spark.createDataFrame([(1, [1.0]), (2, [1.0, 2.0, 3.0])], "id bigint, vec array<double>").coalesce(1)
+    with pytest.raises(Exception, match="different lengths"):
+        brute.brute_nn(points(spark, [(0.0, 0.0)], "qid"), x, engine=engine, hold="queries").collect()
+
+
+def test_a_task_passes_on_its_k_best_only(spark):
+    """Also beyond the size to which Spark's own group limit goes."""
+    k, n, asked = 1200, 4000, 5
+    rng = np.random.default_rng(2)
+    x = points(spark, rng.normal(size=(n, 3)).round(1)).repartition(2)
+    q = points(spark, rng.normal(size=(asked, 3)), "qid")
+    got = brute.brute_knn(q, x, k)
+    assert rows(got, "qid", "pos", "point_id") == rows(brute.brute_knn(q, x, k, engine="expr"), "qid", "pos", "point_id")
+    held = BestK(asked, k)
+    for at in range(0, n, 500):
+        held.offer(slice(0, asked), np.arange(at, at + 500), rng.integers(0, 50, (asked, 500)).astype(float))
+        assert held.far.shape == (asked, k) and len(held.rows()[0]) <= asked * k
+
+
+def test_choice_of_the_k_smallest():
+    rng = np.random.default_rng(3)
+    for _ in range(50):
+        d = rng.integers(0, 6, (4, 30)).astype(float)
+        d[rng.random(d.shape) < 0.1] = np.inf
+        ids = np.stack([rng.permutation(30) for _ in range(4)])
+        k = int(rng.integers(1, 32))
+        mask = choose_k(d, ids, k)
+        for r in range(4):
+            want = sorted((d[r, c], ids[r, c]) for c in range(30) if np.isfinite(d[r, c]))[:k]
+            assert sorted((d[r, c], ids[r, c]) for c in np.flatnonzero(mask[r])) == want
+
+
+def test_only_visited_lists_are_read(spark, cloud):
+    """Few queries: the ids of their lists are a filter in the scan of the lists, packed or not."""
+    x, q = cloud
+    few = q.where("qid < 2")
+    for inline in (True, False):
+        index = RepListIndex.build(x, n_reps=40, s=10, inline_vectors=inline)
+        found = index.search(few)
+        text = found._jdf.queryExecution().executedPlan().toString()
+        assert "In(rep_id" in text.replace("EqualTo(rep_id", "In(rep_id")
+        assert rows(found, "qid", "point_id") == rows(index.search(few, engine="expr"), "qid", "point_id")
+        routed = search.route_with_vectors(few, index.reps)
+        lists = search.only_visited(index.packed if inline else index.lists, routed, 2)
+        assert lists.count() <= (2 if inline else 20)
+
+
+def test_index_search_shuffles_queries_only(cloud):
+    x, q = cloud
+    index = RepListIndex.build(x, n_reps=8, s=30)
+    text = index.search(q)._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert text.count("Exchange") == 1 and "FlatMapCoGroupsInArrow" in text
+
+
+def test_grown_index(spark, cloud):
+    x, q = cloud
+    arrived = points(spark, {1000 + i: v for i, v in enumerate(np.random.default_rng(6).normal(size=(40, 5)))})
+    for inline in (True, False):
+        index = RepListIndex.build(x, n_reps=12, s=40, inline_vectors=inline)
+        radii = index.lists.groupBy("rep_id").agg(F.max("dist").alias("radius"))
+        entered = build.members_within(arrived, index.reps, radii)
+        grown = index.grown(entered, arrived)
+        assert grown.lists.count() == 12 * 40 + entered.count() > 12 * 40
+        assert rows(grown.search(q), "qid", "point_id") == rows(grown.search(q, engine="expr"), "qid", "point_id")
+        assert any(p >= 1000 for (p,) in rows(grown.search(q), "point_id"))
+
+
+FAR_AWAY = """
+import sys
+sys.path.insert(0, {root!r})
+import __spark_entry__ as contract
+sys.path.remove({root!r})
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").config("spark.driver.memory", "2g").getOrCreate()
+sf, known = "/root/testdata/sf0.001", contract.queries()
+assert contract.entry(spark).count() == 110
+for name in sys.argv[1:]:
+    assert name not in known or known[name](spark, sf).count() > 0
+print("fine")
+"""
+
+
+def test_tasks_need_no_copy_of_the_package(tmp_path):
+    """Functions and what is broadcast reach the workers by value: another working folder and
+    no PYTHONPATH."""
+    root = str(Path(__file__).resolve().parent.parent)
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    names = ["brute_knn5", "range_count", "exact_search", "op9_quality", "op10_language"]
+    done = subprocess.run([sys.executable, "-c", FAR_AWAY.format(root=root), *names], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=400)
+    assert "fine" in done.stdout, done.stderr[-3000:]
+
+
 def test_limits_where_the_index_is_exact(cloud):
     x, q = cloud
     want = rows(brute.brute_nn(q, x), "qid", "point_id")
@@ -239,7 +365,7 @@ def test_save_and_load(spark, line, tmp_path):
     assert rows(load_index(spark, f"file://{tmp_path}/plain").search(queries), "qid", "point_id", "dist") == want
     line.save(f"file://{tmp_path}/bucketed", buckets=3, table="saved_lists")
     loaded = load_index(spark, f"file://{tmp_path}/bucketed", table="saved_lists")
-    assert loaded.meta == line.meta | {"buckets": 3, "table": True}
+    assert loaded.meta == line.meta | {"buckets": 3, "table": True, "packed": True}
     found = loaded.search(queries)
     assert rows(found, "qid", "point_id", "dist") == want
     plan_text = found._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
@@ -292,6 +418,33 @@ def test_experiments(spark, sf_dir):
     assert measures.coverage_approx(RepListIndex.build(x).lists, x).first()["coverage"] > 0.9
 
 
+def test_reported_workloads(spark, sf_dir):
+    """Every experiment runs, and the measures move as they should."""
+    q, x = experiments.prepared(spark, sf_dir, "embeddings")
+    few = experiments.some_queries(q, 20)
+    assert 5 < few.count() < 40
+    steps = experiments.growth(few, x, ("4", "g"))
+    assert steps[0]["n"] < steps[1]["n"] == 390
+    half = experiments.second_configuration(few, x, ranked=20, n_reps=32)
+    assert half["tasks"] == 2 and half["avg_rank"] >= 0
+    assert experiments.one_core(few, x)["ratio"] > 0 and set(experiments.kernel_check(few, x)) == {"arrow", "gemm", "float32", "gemm_float32", "expr"}
+    assert min(experiments.build_ablation(x, size=16).values()) > 0
+    easy_q, easy_x = experiments.prepared(spark, sf_dir, "events")
+    hard, easy = experiments.hardness(few, x, pivots=16), experiments.hardness(experiments.some_queries(easy_q, 20), easy_x, pivots=16)
+    assert easy["open_share"] < 0.8 * hard["open_share"] <= 1
+
+
+def test_index_of_joined_lines(spark, sf_dir):
+    """The 21-d set over all lines: answers are never better than brute force's, mostly equal."""
+    from repnn import queries
+
+    q, x = P.holdout(P.from_lines21(spark, sf_dir))
+    best = brute.brute_nn(q, x).withColumnRenamed("dist", "best").withColumnRenamed("point_id", "true_id")
+    got = queries.QUERIES["one_list_search_line21"](spark, sf_dir).join(best, "qid").collect()
+    assert len(got) == q.count() and all(r.dist >= r.best - 1e-5 for r in got)
+    assert np.mean([r.dist <= r.best + 1e-5 for r in got]) > 0.6
+
+
 def test_band_join_equals_range_search(cloud):
     x, _ = cloud
     assert rows(features.band_join(x, x, 1.5), "id_a", "id_b") == rows(features.near_copies(x, 1.5), "id_a", "id_b")

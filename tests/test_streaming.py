@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from repnn.functions import sqlfuncs
-from repnn.operators import build
+from repnn.operators import build, measures
 from repnn.plans.index import RepListIndex
 from repnn.sources import points as P
 from repnn.streaming import streams
@@ -43,6 +43,9 @@ def test_growing_lists(spark, index, arrivals, tmp_path):
     got = spark.read.parquet(f"file://{tmp_path}/grown/lists").select("rep_id", "point_id", "dist")
     want = build.members_within(spark.read.parquet(arrivals), index.reps, radii).select("rep_id", "point_id", "dist")
     assert rows(got) == rows(want)
+    grown = streams.grown_index(index, f"file://{tmp_path}/grown", spark.read.parquet(arrivals))
+    every = P.as_queries(spark.read.parquet(arrivals))
+    assert rows(grown.search(every)) == rows(grown.search(every, engine="expr")) and grown.search(every).where("dist = 0").count() > 0
     advice = spark.read.parquet(f"file://{tmp_path}/grown/advice").agg(F.sum("arrived"), F.sum("uncovered")).first()
     assert advice[0] == 100 and 0 <= advice[1] <= 100
 
@@ -56,7 +59,26 @@ def test_windows_equal_batch(spark, sf_dir, tmp_path):
     batch = {r[:2]: r for r in rows(streams.window_features(events.withColumn("ts", F.col("ts").cast("timestamp"))))}
     closed = rows(spark.table("windows"))
     assert closed and all(batch[r[:2]][2] == r[2] for r in closed)
-    assert streams.session_features(events.withColumn("ts", F.col("ts").cast("timestamp"))).count() > 0
+
+
+def test_sessions_and_late_rows(spark, tmp_path):
+    """Rows of a user less than an hour apart are one session; a row that comes after the
+    watermark has passed its window is dropped."""
+    schema = "event_id bigint, ts string, user_id bigint, event_type string, value double, props string"
+    times = [["2024-01-01 00:00", "2024-01-01 00:40", "2024-01-01 05:00"], ["2024-01-20 00:00"], ["2024-01-01 00:10", "2024-01-20 00:30"], ["2024-03-01 00:00"]]
+    for part, some in enumerate(times):
+        made = spark.createDataFrame([(10 * part + i, t, 1, "e", 1.0, "{}") for i, t in enumerate(some)], schema)
+        made.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(f"file://{tmp_path}/events")
+        time.sleep(0.05)
+    every = spark.read.schema(streams.EVENTS).parquet(f"file://{tmp_path}/events").withColumn("ts", F.col("ts").cast("timestamp"))
+    assert sorted(r.n for r in streams.session_features(every).collect()) == [1, 1, 2, 3]
+    got = {}
+    for name, features in (("late_windows", streams.window_features), ("late_sessions", streams.session_features)):
+        query = features(streams.read_events(spark, f"file://{tmp_path}/events")).writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start()
+        query.awaitTermination(120)
+        got[name] = sorted((str(r.start)[:10], r.n) for r in spark.table(name).collect())
+    assert got["late_windows"] == [("2024-01-01", 3), ("2024-01-20", 2)]  # the late row isn't counted
+    assert got["late_sessions"] == [("2024-01-01", 1), ("2024-01-01", 2), ("2024-01-20", 2)]
 
 
 def test_rank_monitor(spark, tmp_path):
@@ -68,7 +90,12 @@ def test_rank_monitor(spark, tmp_path):
     query.awaitTermination(180)
     last = {r["label"]: r["avg_rank"] for r in spark.table("monitor").orderBy("n").collect()}
     assert last == {1: 1.5, 2: 5.0}
-    assert streams.monitor_batch is not None
+
+
+def test_monitor_of_a_batch(spark, index, arrivals):
+    queries = P.as_queries(spark.read.parquet(arrivals))
+    got = streams.monitor_batch(queries, index).first()["avg_rank"]
+    assert got == pytest.approx(measures.avg_rank(measures.rank_of(index.search(queries, engine="expr"), queries, index.points, engine="expr")).first()[0])
 
 
 def test_sql_surface(spark, sf_dir, index, arrivals):
