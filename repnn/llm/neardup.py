@@ -67,7 +67,7 @@ GROUP = 1000
 #: rows that may name one value before it is dealt to several tasks; of such values the MANY
 #: most frequent are dealt (any other is named by less than one in MANY of all rows)
 HOT = 256
-MANY = 10_000
+MANY = 2_000
 #: blocks that a crowd is cut into for the sake of more tasks alone
 TASK_BLOCKS, TASK_ROWS = 16, 250
 KNOWN_WORDS = 500_000
