@@ -65,18 +65,18 @@ def test_sessions_and_late_rows(spark, tmp_path):
     """Rows of a user less than an hour apart are one session; a row that comes after the
     watermark has passed its window is dropped."""
     schema = "event_id bigint, ts string, user_id bigint, event_type string, value double, props string"
-    times = [["2024-01-01 00:00", "2024-01-01 00:40", "2024-01-01 05:00"], ["2024-01-20 00:00"], ["2024-01-01 00:10", "2024-01-20 00:30"], ["2024-03-01 00:00"]]
-    for part, some in enumerate(times):
-        made = spark.createDataFrame([(10 * part + i, t, 1, "e", 1.0, "{}") for i, t in enumerate(some)], schema)
+    times = [["2024-01-01 00:00", "2024-01-01 00:40", "2024-01-01 05:00"], ["2024-01-20 00:00"], ["2024-01-20 00:10"], ["2024-01-01 00:10", "2024-01-20 00:30"], ["2024-03-01 00:00"]]
+    for part, some in enumerate(times):  # the third file, of another user, lets the watermark take effect
+        made = spark.createDataFrame([(10 * part + i, t, 2 if part == 2 else 1, "e", 1.0, "{}") for i, t in enumerate(some)], schema)
         made.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(f"file://{tmp_path}/events")
         time.sleep(0.05)
     every = spark.read.schema(streams.EVENTS).parquet(f"file://{tmp_path}/events").withColumn("ts", F.col("ts").cast("timestamp"))
-    assert sorted(r.n for r in streams.session_features(every).collect()) == [1, 1, 2, 3]
+    assert sorted(r.n for r in streams.session_features(every).where("user_id = 1").collect()) == [1, 1, 2, 3]
     got = {}
     for name, features in (("late_windows", streams.window_features), ("late_sessions", streams.session_features)):
         query = features(streams.read_events(spark, f"file://{tmp_path}/events")).writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start()
         query.awaitTermination(120)
-        got[name] = sorted((str(r.start)[:10], r.n) for r in spark.table(name).collect())
+        got[name] = sorted((str(r.start)[:10], r.n) for r in spark.table(name).where("user_id = 1").collect())
     assert got["late_windows"] == [("2024-01-01", 3), ("2024-01-20", 2)]  # the late row isn't counted
     assert got["late_sessions"] == [("2024-01-01", 1), ("2024-01-01", 2), ("2024-01-20", 2)]
 
