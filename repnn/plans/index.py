@@ -18,7 +18,7 @@ from repnn.sources.scratch import store, store_bucketed
 #: lists carry their vectors while their bytes stay under this
 INLINE_BYTES = 8 << 30
 #: bytes of lists in a bucket, about
-BUCKET_BYTES = 64 << 20
+BUCKET_BYTES = 16 << 20
 
 
 @dataclass

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from repnn.sources.scratch import store
+
 DOC_BUCKETS = 74
 
 
@@ -38,11 +40,13 @@ def from_documents(spark: SparkSession, sf_dir: str, buckets: int = DOC_BUCKETS)
     return got.select(F.col("doc_id").alias("id"), vec.alias("vec"))
 
 
-def z_scores(df: DataFrame, columns: dict[str, Column], keep: list[str], places: int = 6) -> DataFrame:
+def z_scores(df: DataFrame, columns: dict[str, Column], keep: list[str], places: int = 6, once: bool = False) -> DataFrame:
     """``keep`` and each column less its mean over its population deviation, rounded (the
     last bits of a distributed sum depend on its order). The one row of statistics is the
-    only thing broadcast. A constant column gives zeros."""
+    only thing broadcast. A constant column gives zeros. The rows are read twice; ``once``
+    writes them first, where a join is under them."""
     flat = df.select(*keep, *(c.cast("double").alias(n) for n, c in columns.items()))
+    flat = store(flat, "features") if once else flat
     stats = flat.agg(*(f(n).alias(f"__{s}_{n}") for n in columns for s, f in (("m", F.avg), ("s", F.stddev_pop))))
     scored = [F.round(F.coalesce((F.col(n) - F.col(f"__m_{n}")) / F.nullif(F.col(f"__s_{n}"), F.lit(0.0)), F.lit(0.0)), places).alias(n) for n in columns]
     return flat.crossJoin(F.broadcast(stats)).select(*keep, *scored)
@@ -85,7 +89,7 @@ def from_lines21(spark: SparkSession, sf_dir: str) -> DataFrame:
     days = lambda c: F.datediff(F.col(c), F.lit("1970-01-01"))
     numbers = {c: F.col(c) for c in [*LINE4, "l_linenumber", "o_totalprice", "p_size", "p_retailprice", "c_acctbal", "s_acctbal"]}
     numbers |= {"ship_day": days("l_shipdate"), "order_day": days("o_orderdate"), "lag_days": days("l_shipdate") - days("o_orderdate")}
-    scored = z_scores(star, numbers, ["id", "l_returnflag", "l_linestatus", "o_orderstatus"])
+    scored = z_scores(star, numbers, ["id", "l_returnflag", "l_linestatus", "o_orderstatus"], once=True)
     marks = one_hot("l_returnflag", ["A", "N", "R"]) + one_hot("l_linestatus", ["F", "O"]) + one_hot("o_orderstatus", ["F", "O", "P"])
     return scored.select("id", F.array(*numbers, *marks).alias("vec"))
 
