@@ -265,14 +265,17 @@ def bisect_once(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
 
 
 def radius_from_quantile(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", method: str = "exact", accuracy: int = 10_000) -> DataFrame:
-    """(rep_id, radius): the s-th smallest distance, exactly or by a quantile sketch."""
+    """(rep_id, radius): the s-th smallest distance, exactly, by the ``approx`` percentile
+    sketch of Spark or by a ``kll`` sketch. Sketches hold about s points, within their rank
+    error; accuracy is that of ``approx`` (the error is n / accuracy ranks)."""
     if method == "exact":
         near = brute.brute_knn(as_queries(reps), points, s, dist)
         return near.groupBy("qid").agg(F.max("dist").alias("radius")).select(F.col("qid").alias("rep_id"), "radius")
     n = points.count()
     far = brute.pairwise(as_queries(reps), points, dist)
     share = min(1.0, s / max(n, 1))
-    return far.groupBy("qid").agg(F.percentile_approx("dist", share, accuracy).alias("radius")).select(F.col("qid").alias("rep_id"), "radius")
+    sketch = F.percentile_approx("dist", share, accuracy) if method == "approx" else F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("dist", 4096), F.lit(share))
+    return far.groupBy("qid").agg(sketch.alias("radius")).select(F.col("qid").alias("rep_id"), "radius")
 
 
 def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: Metric, tile_bytes: int | None = None, vectors: bool = True) -> DataFrame:

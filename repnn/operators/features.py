@@ -36,9 +36,10 @@ def uncovered_points(x: DataFrame, lists: DataFrame) -> DataFrame:
     return x.select("id").join(lists.select(F.col("point_id").alias("id")), "id", "left_anti")
 
 
-def near_copies(points: DataFrame, radius: float, dist: str = "l1") -> DataFrame:
-    """(id_a, id_b, dist), id_a < id_b, within a small radius."""
-    found = brute.range_search(P.as_queries(points), points, radius, dist)
+def near_copies(points: DataFrame, radius: float, dist: str = "l1", engine: str = "arrow") -> DataFrame:
+    """(id_a, id_b, dist), id_a < id_b, within a small radius; with ``engine="expr"`` a theta
+    join of Spark SQL."""
+    found = brute.range_search(P.as_queries(points), points, radius, dist, engine=engine)
     return found.where(F.col("qid") < F.col("point_id")).select(F.col("qid").alias("id_a"), F.col("point_id").alias("id_b"), "dist")
 
 

@@ -2,18 +2,21 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from repnn.functions.metrics import Metric, check_metric, metric
-from repnn.functions.sqlfuncs import arrow_metric, register_neighbors
+from repnn.functions.sqlfuncs import arrow_metric, group_argmin, register_neighbors, register_search_table, register_sql, routed_with_lists
 from repnn.operators import brute, build, features, measures, search
 from repnn.operators.reps import choose_reps, hash_sample, suggest_size
 from repnn.plans import experiments
-from repnn.plans.index import RepListIndex, build_nested, build_with_pivots, search_nested
+from repnn.plans.index import RepListIndex, build_nested, build_with_pivots, load_index, search_nested
+from repnn.sources import files
 from repnn.sources import points as P
-from repnn.sources.scratch import store
+from repnn.sources.scratch import new_path, store
 from repnn.streaming import streams
 
 QUERIES: dict = {}
@@ -399,14 +402,43 @@ def radius_sketch(spark, sf_dir):
     return build.radius_from_quantile(x, reps, size, method="approx")
 
 
-@_query(_index() + "\nselect rep_id, abs(count(*) filter (dist <= radius) - (select s from size)) <= 1 as holds_s from far join (select rep_id, max(dist) as radius from lists group by 1) using (rep_id) group by 1")
-def radius_sketch_holds(spark, sf_dir):
-    """Whether the sketched radius holds s points, one more or one less."""
+def _sketched(method: str, slack: float):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        _, x = _split(spark, sf_dir)
+        reps, size = _sized(x)
+        sketch = build.radius_from_quantile(x, reps, size, method=method)
+        held = brute.range_count(build.as_queries(reps).join(sketch.withColumnRenamed("rep_id", "qid"), "qid"), x, "radius")
+        return held.select(F.col("qid").alias("rep_id"), (F.abs(F.col("cnt") - size) <= 1 + slack * x.count()).alias("holds_s"))
+
+    return run
+
+
+# Whether the sketched radius of each representative holds s points, within the rank error.
+for _method, _slack in (("approx", 0.0001), ("kll", 0.005)):
+    _query(_index() + "\nselect rep_id, true as holds_s from reps", f"radius_{_method}_holds")(_sketched(_method, _slack))
+
+
+@_query(_index() + "\nselect rep_id, true as within from reps")
+def radius_tolerance(spark, sf_dir):
+    """Whether each bisection with a tolerance ends within it."""
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    got = build.find_radii(x, reps, size, tol=0.1).frame(spark)
+    return got.select("rep_id", (F.abs(F.col("cnt") - size) <= 0.1 * size).alias("within"))
+
+
+@_query(",\n".join(["with recursive " + EMBED, SPLIT, SIZE, REPS, _far(), EXTREMES, """sorted as (select rep_id, list(dist order by dist) as ds from far group by 1),
+b(rep_id, lo, hi, mid, c, rounds) as (
+  select rep_id, lo, hi, null::double, -1::bigint, 0 from ends
+  union all
+  select rep_id, case when k >= s then lo else m end, case when k >= s then m else hi end, m, k, rounds + 1 from (
+    select b.rep_id, lo, hi, rounds, (lo + hi) / 2 as m, len(list_filter(ds, lambda d: d <= (lo + hi) / 2))::bigint as k, s from b join sorted using (rep_id), size where rounds < 4))"""]) + """
+select rep_id, round(case when c >= s then mid else hi end, 6) as gamma, case when c >= s then c else len(list_filter(ds, lambda d: d <= hi)) end::bigint as cnt, rounds from b join sorted using (rep_id), size where rounds = 4""")
+def radius_fixed_rounds(spark, sf_dir):
+    """Four rounds for all representatives alike."""
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
-    sketched = build.radius_from_quantile(x, reps, size, method="approx")
-    held = brute.range_count(build.as_queries(reps).join(sketched.withColumnRenamed("rep_id", "qid"), "qid"), x, "radius")
-    return held.select(F.col("qid").alias("rep_id"), (F.abs(F.col("cnt") - size) <= 1).alias("holds_s"))
+    return _rounded(build.find_radii(x, reps, size, rounds=4).frame(spark).select("rep_id", "gamma", "cnt", "rounds"), "gamma")
 
 
 @_query(_index() + "\nselect rep_id, point_id, dist <= radius as is_member from far join (select rep_id, max(dist) as radius from lists group by 1) using (rep_id)")
@@ -742,8 +774,9 @@ _NEAR = f"with {EMBED}\nselect a.id as id_a, b.id as id_b, round({dist_sql('a.ve
 
 @_query(_NEAR)
 def range_join(spark, sf_dir):
+    """A theta join: the condition holds no equality."""
     pts = _embed(spark, sf_dir)
-    return _rounded(features.near_copies(pts, 7.0), "dist")
+    return _rounded(features.near_copies(pts, 7.0, engine="expr"), "dist")
 
 
 @_query(_NEAR)
@@ -843,3 +876,89 @@ def sql_neighbors(spark, sf_dir):
     x.createOrReplaceTempView("nn_points")
     register_neighbors(spark)
     return _rounded(spark.sql("SELECT * FROM brute_neighbors(2)"), "dist")
+
+
+@_query(f"with {EMBED}, {SPLIT}\nselect qid, x.id, round({dist_sql('q.vec', 'x.vec')}, 6) as l1, round({dist_sql('q.vec', 'x.vec', 'l2')}, 6) as l2, round({dist_sql('q.vec', 'x.vec', 'l3')}, 6) as l3 from q, x where q.label = x.label")
+def sql_functions(spark, sf_dir):
+    q, x = _split(spark, sf_dir, True)
+    register_sql(spark)
+    q.createOrReplaceTempView("fn_queries")
+    x.createOrReplaceTempView("fn_points")
+    got = spark.sql("SELECT qid, x.id, nn_l1(q.vec, x.vec) l1, nn_l2(q.vec, x.vec) l2, nn_lp(q.vec, x.vec, 3D) l3 FROM fn_queries q JOIN fn_points x USING (label)")
+    return _rounded(got, "l1", "l2", "l3")
+
+
+@_query("select c_nationkey, c_acctbal, c_custkey from (select *, row_number() over (partition by c_nationkey order by c_acctbal, c_custkey) as p from customer) where p = 1")
+def group_argmin_rows(spark, sf_dir):
+    return group_argmin(P.table(spark, sf_dir, "customer"), "c_nationkey", "c_acctbal", "c_custkey")
+
+
+@_query(_one_list() + MATCHES)
+def search_udtf(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    register_search_table(spark, index, "search_lists")
+    routed_with_lists(index, q).createOrReplaceTempView("routed_with_lists")
+    return _rounded(spark.sql("SELECT * FROM search_lists(TABLE(routed_with_lists) PARTITION BY rep_id)"), "dist")
+
+
+@_query(_one_list() + MATCHES)
+def index_round_trip(spark, sf_dir):
+    """Saved, read again, searched."""
+    q, index = _built(spark, sf_dir)
+    path = new_path(spark, "saved")
+    index.save(path, buckets=4)
+    return _rounded(load_index(spark, path).search(q), "dist")
+
+
+@_query("with k as (select unnest(['csv', 'json', 'orc', 'parquet']) as kind)\nselect kind, vec_id as id, round(list_sum(list_transform(embedding, lambda x: x::double)), 6) as total, len(embedding)::integer as d from embeddings, k")
+def files_round_trip(spark, sf_dir):
+    pts = _embed(spark, sf_dir)
+    got = []
+    for kind in ("csv", "json", "orc", "parquet"):
+        path = new_path(spark, kind)
+        files.write_points(pts, path, kind)
+        got.append(files.read_points(spark, path, kind).select(F.lit(kind).alias("kind"), "id", F.aggregate("vec", F.lit(0.0), lambda s, x: s + x).alias("total"), F.size("vec").alias("d")))
+    return _rounded(reduce(DataFrame.unionByName, got), "total")
+
+
+# ---------------------------------------------------------------- streams, run to their end
+
+
+def _arrivals(rows: DataFrame, parts: int = 3) -> DataFrame:
+    """Rows as a stream of files."""
+    path = new_path(rows.sparkSession, "arrivals")
+    rows.repartition(parts).write.parquet(path)
+    return rows.sparkSession.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+@_query(_one_list() + MATCHES)
+def stream_search(spark, sf_dir):
+    q, index = _built(spark, sf_dir)
+    sink = new_path(spark, "answers")
+    streams.search_stream(_arrivals(q), index, sink, new_path(spark, "check")).awaitTermination()
+    return _rounded(spark.read.parquet(sink).select("qid", "point_id", "dist"), "dist")
+
+
+@_query(_index() + """
+select l.rep_id, p.id as point_id, round(d, 6) as dist from (select reps.rep_id, q.qid as id, """ + dist_sql("reps.vec", "q.vec") + """ as d from reps, q) p
+join (select rep_id, max(dist) as radius from lists group by 1) l on l.rep_id = p.rep_id and d <= radius""")
+def stream_grow(spark, sf_dir):
+    """Held-out points arrive and enter the lists whose radius covers them."""
+    q, index = _built(spark, sf_dir)
+    radii = index.lists.groupBy("rep_id").agg(F.max("dist").alias("radius"))
+    sink = new_path(spark, "grown")
+    streams.grow_lists(_arrivals(q.withColumnRenamed("qid", "id")), index, store(radii, "radii"), sink, new_path(spark, "check")).awaitTermination()
+    return _rounded(spark.read.parquet(f"{sink}/lists").select("rep_id", "point_id", "dist"), "dist")
+
+
+_DAYS = "days as (select user_id, date_trunc('day', ts) as day, count(*) as n, round(avg(value), 6) as avg_value from events group by 1, 2)"
+
+
+@_query(f"with {_DAYS}\nselect user_id, epoch_us(day) as day, n, avg_value from days where day + interval 1 day <= (select max(ts) from events) - interval 2 day")
+def stream_windows(spark, sf_dir):
+    """Day windows that the watermark has closed when the stream ends."""
+    path, sink = new_path(spark, "events"), new_path(spark, "windows")
+    P.table(spark, sf_dir, "events").select(*(c.split()[0] for c in streams.EVENTS.split(", "))).coalesce(1).write.parquet(path)
+    closed = streams.window_features(streams.read_events(spark, path)).select("user_id", F.unix_micros("start").alias("day"), "n", "avg_value")
+    closed.writeStream.format("parquet").option("path", sink).option("checkpointLocation", new_path(spark, "check")).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return _rounded(spark.read.schema(closed.schema).parquet(sink), "avg_value")
