@@ -41,7 +41,7 @@ def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
 def captures_and_list(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """Captures with made-up fetch times, and a dated list made from the hosts by md5:
     hosts are denied, some are removed later, some get an allowed path; whole domains of
-    the last two labels are denied later."""
+    the last two labels and of the last are denied later, some URLs' whole paths early."""
     pages = read_table(spark, sf_dir, "pages")
     captures = pages.select("page_id", "url", (F.lit(FETCH_START) + (F.col("page_id") * FETCH_STEP) % FETCH_SPAN).alias("fetched_at"))
     hosts = pages.select(urlfilter.url_host(F.col("url")).alias("host")).where("host <> ''").distinct().withColumn("h", F.md5("host"))
@@ -51,8 +51,13 @@ def captures_and_list(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, Data
     entries = row(domain, "deny", day(1), F.substring("h", 2, 1) < "a")
     entries = entries.unionByName(row(domain, "remove", day(1) + 5 * 86_400, F.substring("h", 3, 1) < "8"))
     entries = entries.unionByName(row(F.concat(F.lit("p:"), F.col("host"), F.lit("/en")), "allow", day(4), F.substring("h", 5, 1) < "8"))
-    entries = entries.unionByName(row(F.concat(F.lit("d:"), F.substring_index("host", ".", -2)), "deny", F.lit(FETCH_START + 15 * 86_400), F.substring("h", 6, 1) < "4"))
-    return captures, entries
+    last = lambda n, days, keep: row(F.concat(F.lit("d:"), F.substring_index("host", ".", -n)), "deny", F.lit(FETCH_START + days * 86_400), keep)
+    entries = entries.unionByName(last(2, 15, F.substring("h", 6, 1) < "4")).unionByName(last(1, 18, F.substring("h", 7, 2) < "04"))
+    steps = F.array_join(F.filter(F.split(urlfilter.url_path(F.col("url")), "/"), lambda s: s != ""), "/")
+    paths = pages.select(urlfilter.url_host(F.col("url")).alias("host"), steps.alias("steps")).where("host <> '' and steps <> ''").distinct()
+    key = F.concat(F.lit("p:"), "host", F.lit("/"), "steps")
+    paths = paths.select(key.alias("list_key"), F.lit("deny").alias("action"), F.lit(FETCH_START + 2 * 86_400).alias("at")).where(F.md5("list_key") < "1")
+    return captures, entries.unionByName(paths)
 
 
 def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -109,13 +114,17 @@ def _secrets_sql() -> str:
     weak = " union all ".join(f"select rid, kind, start, stop from ({_spans_sql('t', p, k)})" for k, p in secrets.WEAK.items())
     mates = " or ".join(f"(w.kind = {number(k)} and b.kind in ({', '.join(str(number(p)) for p in v)}))" for k, v in secrets.PARTNERS.items())
     listing = lambda t: f"coalesce((select string_agg({names}[kind + 1] || ':' || start || ':' || stop, ',' order by start, kind, stop) from {t} x where x.rid = d.rid), '')"
+    near = lambda w, start, stop: f"({start} <= {w}.stop + {secrets.GAP} and {stop} >= {w}.start - {secrets.GAP} and ({start} >= {w}.stop or {stop} <= {w}.start))"
     count = lambda k: f"(select count(*) from b where b.rid = d.rid and b.kind = {number(k)}) as n_{k}"
     return f"""
     with d as (select row_number() over () as rid, doc_id, coalesce(text, '') as body from documents),
-    t as (select rid, body from d where regexp_matches(body, {_sql_text('|'.join(secrets.BASE.values()))})),
+    t as (select rid, body from d where regexp_matches(body, {_sql_text('|'.join(secrets.BASE.values()))}) or (regexp_matches(body, {_sql_text(secrets.WEAK["id"])}) and regexp_matches(body, {_sql_text(secrets.WEAK["key"])}))),
     b as ({base}),
     w as (select * from ({weak}) w where not exists (select 1 from b where b.rid = w.rid and b.start < w.stop and w.start < b.stop)),
-    linked as (select * from w where exists (select 1 from b where b.rid = w.rid and ({mates}) and b.start <= w.stop + {secrets.GAP} and b.stop >= w.start - {secrets.GAP})),
+    pair as (select i.rid, i.start as i_start, i.stop as i_stop, k.start as k_start, k.stop as k_stop from w i join w k on i.rid = k.rid and i.kind = {number("id")} and k.kind = {number("key")} and {near("i", "k.start", "k.stop")}),
+    linked as (select * from w where exists (select 1 from b where b.rid = w.rid and ({mates}) and b.start <= w.stop + {secrets.GAP} and b.stop >= w.start - {secrets.GAP})
+               union select rid, {number("id")}, i_start, i_stop from pair union select rid, {number("key")}, k_start, k_stop from pair
+               union select * from w where kind = {number("endpoint")} and exists (select 1 from pair p where p.rid = w.rid and {near("w", "p.i_start", "p.i_stop")} and {near("w", "p.k_start", "p.k_stop")})),
     a as (select * from b union all select * from linked)
     select doc_id, {', '.join(map(count, secrets.BASE))}, sha256({listing('b')}) as base_sha256, {listing('a')} as spans from d"""
 
@@ -207,17 +216,19 @@ def _url_sql() -> str:
     day = lambda i: f"{FETCH_START} + (ascii(substr(h, {i}, 1)) % 10) * {_DAY}"
     return f"""
     with cap as (select page_id, url, {FETCH_START} + (page_id * {FETCH_STEP}) % {FETCH_SPAN} as fetched_at, {host} as host,
-                        list_filter(string_split({path}, '/'), lambda s: s <> '')[1:{urlfilter.SEGMENTS}] as steps from pages),
+                        array_to_string(list_filter(string_split({path}, '/'), lambda s: s <> ''), '/') as steps from pages),
     hosts as (select host, md5(host) as h from (select distinct host from cap where host <> '')),
     e as (select 'd:' || host as k, 3 as s, {day(1)} as since from hosts where substr(h, 2, 1) < 'a'
           union select 'd:' || host, 1, {day(1)} + 5 * {_DAY} from hosts where substr(h, 3, 1) < '8'
           union select 'p:' || host || '/en', 2, {day(4)} from hosts where substr(h, 5, 1) < '8'
-          union select 'd:' || array_to_string(string_split(host, '.')[-2:], '.'), 3, {FETCH_START} + 15 * {_DAY} from hosts where substr(h, 6, 1) < '4'),
+          union select 'd:' || array_to_string(string_split(host, '.')[-2:], '.'), 3, {FETCH_START} + 15 * {_DAY} from hosts where substr(h, 6, 1) < '4'
+          union select 'd:' || string_split(host, '.')[-1], 3, {FETCH_START} + 18 * {_DAY} from hosts where substr(h, 7, 2) < '04'
+          union select 'p:' || host || '/' || steps, 3, {FETCH_START} + 2 * {_DAY} from cap where host <> '' and steps <> '' and md5('p:' || host || '/' || steps) < '1'),
     o as (select k, since, max(s) as s from e group by 1, 2),
     v as (select k, s, since as lo, lead(since) over (partition by k order by since) as hi from o),
     m as (select cap.page_id, cap.url, fetched_at, v.k, v.s from cap join v on v.s > 1 and lo <= fetched_at and (hi is null or fetched_at < hi)
           and ((v.k[1:2] = 'd:' and (host = v.k[3:] or ends_with(host, '.' || v.k[3:]))) or
-               (v.k[1:2] = 'p:' and (v.k = 'p:' || host || '/' || steps[1] or v.k = 'p:' || host || '/' || steps[1] || '/' || steps[2])))),
+               (v.k[1:2] = 'p:' and starts_with('p:' || host || '/' || steps || '/', v.k || '/')))),
     r as (select *, row_number() over (partition by page_id order by length(k) desc, s desc, k desc) as n from m)
     select cap.page_id, cap.url, cap.fetched_at, case r.s when 3 then 'deny' when 2 then 'allow' else 'keep' end as verdict, r.k as rule
     from cap left join r on r.page_id = cap.page_id and r.n = 1"""

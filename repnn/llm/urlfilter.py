@@ -22,8 +22,6 @@ from pyspark.sql import functions as F
 
 BROADCAST_INTERVALS = 500_000
 SALTS = 32
-#: path segments that the SQL of op7 compares; its own list has paths of one segment only
-SEGMENTS = 2
 
 
 def url_host(url: Column) -> Column:
