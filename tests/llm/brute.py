@@ -226,3 +226,48 @@ def descend(pos, unl, prior, rounds=60):
         if not moved:
             step /= 2
     return w, low
+
+
+# ------------------------------------------------- near duplicates, by prefixes
+
+
+def exact_components(docs, n, percent=80):
+    """{doc_id: (set size, component)} of (doc_id, text) rows, ids distinct: an exact join by
+    prefix filtering. Of two linked sets, the rarest shingles of each, as many as they can
+    miss and one more, have one in common."""
+    sets = {i: frozenset(shingles(text, n)) for i, text in docs}
+    classes = {}
+    for i, own in sets.items():
+        if own:
+            classes.setdefault(own, []).append(i)
+    often = {}
+    for own in classes:
+        for s in own:
+            often[s] = often.get(s, 0) + 1
+    parent = {i: i for i in sets}
+
+    def find(x):
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    for same in classes.values():
+        for i in same[1:]:
+            parent[find(i)] = find(same[0])
+    lists, done = {}, []
+    for own, same in sorted(classes.items(), key=lambda kv: len(kv[0])):
+        prefix = sorted(own, key=lambda s: (often[s], s))[: len(own) - -(-len(own) * percent // 100) + 1]
+        for at in {a for s in prefix for a in lists.get(s, ())}:
+            other, rep = done[at]
+            if 100 * len(other) >= percent * len(own) and find(rep) != find(same[0]):
+                common = len(own & other)
+                if 100 * common >= percent * (len(own) + len(other) - common):
+                    parent[find(rep)] = find(same[0])
+        for s in prefix:
+            lists.setdefault(s, []).append(len(done))
+        done.append((own, same[0]))
+    low = {}
+    for i in sets:
+        low[find(i)] = min(i, low.get(find(i), i))
+    return {i: (len(own), low[find(i)]) for i, own in sets.items()}

@@ -202,6 +202,25 @@ def test_near_duplicates_in_one_large_noisy_group(spark):
             assert max(Counter(c for _, c in want.values()).values()) > neardup.LARGE
 
 
+@pytest.mark.parametrize("n", [2, 5])
+def test_near_duplicates_of_all_documents(spark, n):
+    """All 10,000 documents of the largest tables: no link lost, none made up."""
+    docs = read_table(spark, "/root/testdata/sf0.1", "documents").select("doc_id", "text")
+    want = brute.exact_components([tuple(r) for r in docs.collect()], n)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.components(docs, words=n).collect()}
+    assert got == want
+
+
+def test_large_groups_under_one_key(spark, monkeypatch):
+    """Blocks of a key's rows and hot values, forced on few rows."""
+    for name, value in {"GROUP": 20, "HOT": 10, "LARGE": 8, "BLOCK_BYTES": 4000, "TASK_ROWS": 10}.items():
+        monkeypatch.setattr(neardup, name, value)
+    rows = _noisy_copies(150) + [(1000 + i, t) for i, t in _noisy_copies(80, seed=9)] + [(2000, None), (2001, "")]
+    want = brute.components(rows, 2)
+    got = neardup.components(spark.createDataFrame(rows, "doc_id bigint, text string"), words=2).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == want
+
+
 def test_components_of_chains(spark):
     links = [(i, i + 1) for i in range(60)] + [(100, 200), (200, 300)]
     got = neardup.contract(spark.createDataFrame(links, "a bigint, b bigint")).collect()
