@@ -145,7 +145,8 @@ def _counts(points: DataFrame, vecs: np.ndarray, trial: np.ndarray, dist: Metric
                 if k == 1:
                     sums += np.bincount(c, minlength=n)
                     continue
-                at = np.clip(np.ceil((far - radii[c, 0]) / step[c]), 0, k - 1).astype(np.int64)
+                with np.errstate(over="ignore"):  # a step next to nothing
+                    at = np.clip(np.ceil((far - radii[c, 0]) / step[c]), 0, k - 1).astype(np.int64)
                 at += far > radii[c, at]  # the division may be one off
                 at -= (at > 0) & (far <= radii[c, np.maximum(at - 1, 0)])
                 sums += np.bincount(c * k + at, minlength=n * k)

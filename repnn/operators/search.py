@@ -345,6 +345,44 @@ def _leaves(block: Block, leaf_size: int) -> list[np.ndarray]:
     return out
 
 
+def overlap_tree_search(q: DataFrame, x: DataFrame, dist: str = "l1", leaf_size: int = 64, overlap: float = 0.2) -> DataFrame:
+    """(qid, point_id, dist): approximate, by one k-d tree with overlapping cells per block
+    of points. A node halves its points along their widest coordinate, and the share
+    ``overlap`` of them around the cut goes to both sides, so that a query follows one path
+    down and meets one leaf."""
+    dist = metric(dist)
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = Block(*shared.value)
+            who, low = np.full(len(held), -1, np.int64), np.full(len(held), np.inf)
+            for batch in batches:
+                block = Block(batch.column(0).to_numpy(), to_matrix(batch.column(1)))
+                todo = [(np.arange(len(block)), np.arange(len(held)))] if len(block) else []
+                while todo:
+                    at, asked = todo.pop()
+                    if not asked.size:
+                        continue
+                    wide = int(np.argmax(np.ptp(block.vecs[at], axis=0)))
+                    order = at[np.argsort(block.vecs[at, wide], kind="stable")]
+                    half, both = len(at) // 2, int(len(at) * overlap / 2)
+                    if len(at) <= leaf_size or half + both >= len(at):
+                        at = np.sort(at)
+                        got, far = nearest_block(held.ids[asked], held.vecs[asked], Block(block.ids[at], block.vecs[at]), dist)
+                        better = (far < low[asked]) | (far == low[asked]) & (got < who[asked])
+                        who[asked], low[asked] = np.where(better, got, who[asked]), np.where(better, far, low[asked])
+                        continue
+                    left = held.vecs[asked, wide] < block.vecs[order[half], wide]
+                    todo += [(order[: half + both], asked[left]), (order[half - both :], asked[~left])]
+            keep = np.isfinite(low)
+            yield pa.RecordBatch.from_arrays([pa.array(held.ids[keep]), pa.array(who[keep]), pa.array(low[keep])], ["qid", "point_id", "dist"])
+
+        return run
+
+    parts = brute._over_tiles(x, "id", q, "qid", make, FOUND, None)
+    return brute._nothing(q, FOUND) if parts is None else best_of(parts, 1).drop("pos")
+
+
 def lsh_search(q: DataFrame, x: DataFrame, bucket_length: float = 1.0, tables: int = 8, radius: float = 2.0, seed: int = 7, complete: bool = True) -> DataFrame:
     """(qid, point_id, dist): l2 baseline by the random projections of Spark's own library.
     Queries without a partner within ``radius`` in a shared bucket are searched by brute

@@ -273,11 +273,11 @@ def range_count(spark, sf_dir):
 # ---------------------------------------------------------------- sizes and representatives
 
 
-@_query(f"""with {EMBED}, {SPLIT}, ns as (select unnest([100000, 200000, 1000000])::bigint as n union all select count(*) from x)
+@_query(f"""with {EMBED}, {SPLIT}, ns as (select unnest([0, 1, 5, 100000, 200000, 1000000])::bigint as n union all select count(*) from x)
 select n, least(n, ceil(ceil(1024 / sqrt(100000) * sqrt(n) - 1e-9) / 16) * 16)::bigint as by_sqrt, least(n, ceil(ceil(sqrt(n) * ln(n) - 1e-9) / 16) * 16)::bigint as by_sqrt_log from ns""")
 def size_rules(spark, sf_dir):
     _, x = _split(spark, sf_dir)
-    ns = [100_000, 200_000, 1_000_000, x.count()]
+    ns = [0, 1, 5, 100_000, 200_000, 1_000_000, x.count()]
     return spark.createDataFrame([(n, suggest_size(n), suggest_size(n, "sqrt_log", c=1.0)) for n in ns], "n bigint, by_sqrt bigint, by_sqrt_log bigint")
 
 
@@ -342,6 +342,23 @@ def build_range_sampled(spark, sf_dir):
     return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=127, start="sample")[0], "dist")
 
 
+@_query(_index() + COUNTED_ROWS)
+def build_in_portions(spark, sf_dir):
+    """A few representatives to a pass."""
+    _, x = _split(spark, sf_dir)
+    reps, size = _sized(x)
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=127, start="sample", tile_bytes=20_000)[0], "dist")
+
+
+@_query(_index(DOCS) + """
+select rep_id, row_number() over (partition by rep_id order by point_id) - 1 as slot, point_id, round(dist, 6) as dist from far join (select rep_id, max(dist) as radius from lists group by 1) using (rep_id) where dist <= radius""")
+def build_overflow_kept(spark, sf_dir):
+    """Lists that copies of a document push past s, kept whole."""
+    _, x = P.holdout(store(P.from_documents(spark, sf_dir), "points"))
+    reps, size = _sized(x)
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=15, overflow="keep")[0], "dist")
+
+
 @_query(_index() + LIST_ROWS)
 def build_pivot_lists(spark, sf_dir):
     _, x = _split(spark, sf_dir)
@@ -572,6 +589,11 @@ def lsh_recall(spark, sf_dir):
     return got.select("queries", (F.col("r") >= 0.9).alias("recall_90"))
 
 
+@_query()
+def overlap_tree_search(spark, sf_dir):
+    return search.overlap_tree_search(*_split(spark, sf_dir))
+
+
 _NESTED = f"""subs as (select rep_id, point_id as sub_id from (select *, row_number() over (partition by rep_id order by md5('43:' || rep_id || ':' || point_id), point_id) as p from lists) where p <= 4),
 nested as (select * from (select *, row_number() over (partition by rep_id, sub_id order by dist, point_id) - 1 as slot from (
     select s.rep_id, s.sub_id, l.point_id, {dist_sql('a.vec', 'b.vec')} as dist from subs s join lists l on l.rep_id = s.rep_id join x a on a.id = s.sub_id join x b on b.id = l.point_id)) where slot < 16)"""
@@ -626,6 +648,15 @@ def rank_hist(spark, sf_dir):
     return measures.rank_profile(_ranks(spark, sf_dir)[0])
 
 
+@_query(_index(more=("r as (select 1 as passes)",)) + "\nselect n, s as n_reps, n * s as distances, n * s * passes as comparisons from size, r")
+def work_build(spark, sf_dir):
+    """Distances and comparisons of a build whose radii are found in one count."""
+    _, x = _split(spark, sf_dir)
+    index = RepListIndex.build(x, method="range", fanout=127, start="sample", tol=0.2)
+    work = measures.build_work(index.meta["n"], index.meta["n_reps"], 1)
+    return spark.createDataFrame([(index.meta["n"], index.meta["n_reps"], work["distances"], work["comparisons"])], "n bigint, n_reps bigint, distances bigint, comparisons bigint")
+
+
 @_query(_index() + "\nselect count(distinct point_id) as covered, (select n from size) as n, round(count(distinct point_id) / (select n from size)::double, 6) as coverage from lists")
 def coverage(spark, sf_dir):
     _, index = _built(spark, sf_dir)

@@ -75,17 +75,22 @@ def one_hot(column: str, values: list[str]) -> list[Column]:
     return [(F.col(column) == v).cast("double").alias(f"{column}_{v}") for v in values]
 
 
-def from_lines21(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """13 z-scored numbers and 8 indicators of each line with its order, part, customer and
-    supplier. Equi joins on keys; Spark broadcasts the dimensions its statistics allow."""
+def star_of_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines with their order, part, customer and supplier. Equi joins on keys; Spark
+    broadcasts the dimensions its statistics allow."""
     t = lambda n: table(spark, sf_dir, n)
     lines = t("lineitem").withColumn("id", line_id(LINE_COLUMNS))
-    star = (
+    return (
         lines.join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey"))
         .join(t("part").select("p_partkey", "p_size", "p_retailprice"), F.col("l_partkey") == F.col("p_partkey"))
         .join(t("customer").select("c_custkey", "c_acctbal"), F.col("o_custkey") == F.col("c_custkey"))
         .join(t("supplier").select("s_suppkey", "s_acctbal"), F.col("l_suppkey") == F.col("s_suppkey"))
     )
+
+
+def from_lines21(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """13 z-scored numbers and 8 indicators of each line and what it joins."""
+    star = star_of_lines(spark, sf_dir)
     days = lambda c: F.datediff(F.col(c), F.lit("1970-01-01"))
     numbers = {c: F.col(c) for c in [*LINE4, "l_linenumber", "o_totalprice", "p_size", "p_retailprice", "c_acctbal", "s_acctbal"]}
     numbers |= {"ship_day": days("l_shipdate"), "order_day": days("o_orderdate"), "lag_days": days("l_shipdate") - days("o_orderdate")}

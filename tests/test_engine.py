@@ -327,6 +327,25 @@ def test_limits_where_the_index_is_exact(cloud):
         assert rows(search.kdtree_search(q, x, name, leaf_size=8), "qid", "point_id", "dist") == rows(brute.brute_nn(q, x, name), "qid", "point_id", "dist")
 
 
+def test_baselines_that_approximate(cloud):
+    """Recall against brute force, of neighbours and of their distances."""
+    x, q = cloud
+    best = {i: d for i, d in rows(brute.brute_nn(q, x, "l2"), "qid", "dist")}
+    found = rows(search.lsh_search(q, x, bucket_length=2.0), "qid", "dist")
+    assert len(found) == len(best) and np.mean([d <= best[i] + 1e-9 for i, d in found]) >= 0.9
+    assert all(d >= best[i] - 1e-9 for i, d in found)
+    lone = rows(search.lsh_search(q, x, radius=1e-6), "qid", "dist")  # no partner in reach: exact
+    assert np.allclose([d for _, d in lone], [best[i] for i, _ in lone]) and len(lone) == len(best)
+    assert rows(search.lsh_search(q, x, radius=1e-6, complete=False), "qid") == []
+    true = {i: d for i, d in rows(brute.brute_nn(q, x), "qid", "dist")}
+    shares = []
+    for overlap in (0.0, 0.4, 1.0):
+        got = rows(search.overlap_tree_search(q, x.coalesce(1), leaf_size=20, overlap=overlap), "qid", "dist")
+        assert len(got) == len(true) and all(d >= true[i] for i, d in got)
+        shares.append(np.mean([d == true[i] for i, d in got]))
+    assert shares[0] <= shares[1] <= shares[2] == 1
+
+
 def test_hot_representatives_are_dealt_out(cloud, monkeypatch):
     x, q = cloud
     index = RepListIndex.build(x, n_reps=8, s=30)
@@ -457,6 +476,8 @@ def test_plans(spark, cloud, sf_dir):
     text = lambda df: df._jdf.queryExecution().toString()
     scan = text(P.from_embeddings(spark, sf_dir))
     assert "ReadSchema: struct<vec_id:bigint,embedding:array<float>>" in scan
+    assert "BroadcastHashJoin" in text(P.star_of_lines(spark, sf_dir)) and "CartesianProduct" not in text(P.star_of_lines(spark, sf_dir))
+    assert "BroadcastNestedLoopJoin" in text(features.near_copies(x, 1.0, engine="expr")) or "CartesianProduct" in text(features.near_copies(x, 1.0, engine="expr"))
     near = text(brute.brute_nn(q, x))
     assert "NestedLoop" not in near and "Cartesian" not in near and "MapInArrow" in near
     assert "WindowGroupLimit" in text(brute.brute_knn(q, x, 3))
