@@ -68,6 +68,8 @@ GROUP = 1000
 #: most frequent are dealt (any other is named by less than one in MANY of all rows)
 HOT = 256
 MANY = 2_000
+#: tasks that a value's rows are dealt to at most (each gets a copy of the value's own row)
+MOST_PARTS = 4096
 #: blocks that a crowd is cut into for the sake of more tasks alone
 TASK_BLOCKS, TASK_ROWS = 16, 250
 KNOWN_WORDS = 500_000
@@ -207,7 +209,7 @@ def _by_parts(counts: DataFrame, most: int) -> dict[int, list]:
     many = counts.where((F.col("n") > most) & F.col("hot").isNotNull()).orderBy(F.desc("n"), "hot").limit(MANY).collect()
     out: dict[int, list] = {}
     for r in many:
-        out.setdefault(1 << (-(-r["n"] // most) - 1).bit_length(), []).append(r["hot"])
+        out.setdefault(min(1 << (-(-r["n"] // most) - 1).bit_length(), MOST_PARTS), []).append(r["hot"])
     return out
 
 

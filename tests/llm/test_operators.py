@@ -395,6 +395,19 @@ def test_url_filter_of_any_host_and_path_length(spark, monkeypatch):
     assert shape(urlfilter.filter_captures(captures, entries)) == want
 
 
+def test_clashing_columns_of_url_filter_and_quality(spark, sf_dir):
+    clash = lambda df, *names: df.withColumns({c: F.lit("x") for c in names})
+    captures = clash(spark.createDataFrame([(1, "http://a.org/x", 5), (None, None, None)], "page_id bigint, url string, fetched_at bigint"), "list_key", "action", "best", "__url", "__at", "verdict", "valid_from", "n")
+    entries = clash(spark.createDataFrame([("d:a.org", "deny", 1)], "list_key string, action string, at bigint"), "page_id", "url", "valid_to", "s")
+    got = urlfilter.filter_captures(captures, entries).collect()
+    assert sorted((r.page_id or 0, r.verdict) for r in got) == [(0, "keep"), (1, "deny")]
+    docs, labels = read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels")
+    want = {r.doc_id: r.score for r in puquality.score_quality(docs, puquality.fit_quality(docs, labels)).collect()}
+    wide = clash(docs, "score", "predicted", "kind", "x", "quality", "__kind")
+    model = puquality.fit_quality(wide, clash(labels, "text", "__kind", "lang"))
+    assert {r.doc_id: r.score for r in puquality.score_quality(wide, model).collect()} == want
+
+
 @pytest.fixture(scope="module")
 def library():
     tokenizers = pytest.importorskip("tokenizers")
