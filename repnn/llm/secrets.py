@@ -14,8 +14,9 @@ The parts are linked by an interval join. Base parts are entered under the cells
 join is an equi-join on (document, cell) with a residual test of the intervals; a cell
 holds at most ``gap`` characters' worth of parts, so no document makes it quadratic.
 
-Null text counts as empty. Positions are code points, ends exclusive. Rows that repeat
-(same id and text) each get their full result.
+Null text counts as empty. Positions are code points, ends exclusive. Rows are known by a
+number that they get when first written, so that repeated rows and null ids are linked one
+by one and none gathers in a task; only rows with weak candidates are joined at all.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from repnn.llm.common import fresh, quoted, store
+from repnn.llm.common import quoted, store
 
 # Keywords, separators and alphabets of the base patterns.
 WORDS = ("password", "passwd", "secret", "token")
@@ -102,29 +103,28 @@ def weak_spans(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def _link(scanned: DataFrame, gap: int) -> DataFrame:
-    """(doc_id, text_hash) with the weak spans to report, by the interval join."""
-    keys = ["doc_id", "text_hash"]
-    part = lambda name: scanned.where(F.size("__weak") > 0).select(*keys, F.explode(name).alias("p")).select(*keys, "p.start", "p.kind", "p.end")
+    """(row, __linked): the weak spans to report, by the interval join."""
+    keys = ["row"]
+    part = lambda name: scanned.where(F.size("__weak") > 0).select("row", F.explode(name).alias("p")).select("row", "p.start", "p.kind", "p.end")
     cells = lambda low, high: F.explode(F.sequence(F.floor(low / gap), F.floor(high / gap)))
-    strong = part("__base").distinct()
+    strong = part("__base")
     weak = part("__weak").distinct()
     # what a base span covers is that span, not a weak part of its own
     wide = strong.select(*keys, F.col("start").alias("b_start"), F.col("kind").alias("b_kind"), F.col("end").alias("b_end"), cells(F.col("start"), F.col("end")).alias("cell"))
     own = weak.withColumn("cell", cells(F.col("start"), F.col("end"))).alias("w").join(
-        wide.alias("b"), (F.col("w.doc_id").eqNullSafe(F.col("b.doc_id"))) & (F.col("w.text_hash") == F.col("b.text_hash")) & (F.col("w.cell") == F.col("b.cell")) & (F.col("w.start") < F.col("b_end")) & (F.col("b_start") < F.col("w.end")), "left_semi"
+        wide.alias("b"), (F.col("w.row") == F.col("b.row")) & (F.col("w.cell") == F.col("b.cell")) & (F.col("w.start") < F.col("b_end")) & (F.col("b_start") < F.col("w.end")), "left_semi"
     ).select(*keys, "start", "kind", "end").distinct()
-    same = [F.col(f"w.{k}").eqNullSafe(F.col(f"o.{k}")) for k in (*keys, "start", "kind", "end")]
-    weak = weak.alias("w").join(own.alias("o"), same, "left_anti")
+    weak = weak.join(own, ["row", "start", "kind", "end"], "left_anti")
     mates = F.create_map(*(x for k, v in PARTNERS.items() for x in (F.lit(KINDS.index(k)), F.array(*(F.lit(KINDS.index(p)) for p in v)))))
     scoped = weak.withColumn("cell", cells(F.col("start") - gap, F.col("end") + gap)).withColumn("mates", mates[F.col("kind")])
     hit = scoped.alias("w").join(
         wide.alias("b"),
-        (F.col("w.doc_id").eqNullSafe(F.col("b.doc_id"))) & (F.col("w.text_hash") == F.col("b.text_hash")) & (F.col("w.cell") == F.col("b.cell"))
+        (F.col("w.row") == F.col("b.row")) & (F.col("w.cell") == F.col("b.cell"))
         & F.array_contains(F.col("w.mates"), F.col("b_kind")) & (F.col("b_start") <= F.col("w.end") + gap) & (F.col("b_end") >= F.col("w.start") - gap),
         "left_semi",
     )
     # an id and a key in one scope, then endpoints whose scope holds such a pair
-    same_cell = (F.col("w.doc_id").eqNullSafe(F.col("o.doc_id"))) & (F.col("w.text_hash") == F.col("o.text_hash")) & (F.col("w.cell") == F.col("o.cell"))
+    same_cell = (F.col("w.row") == F.col("o.row")) & (F.col("w.cell") == F.col("o.cell"))
     near = lambda o: (F.col(f"{o}start") <= F.col("w.end") + gap) & (F.col(f"{o}end") >= F.col("w.start") - gap) & ((F.col(f"{o}start") >= F.col("w.end")) | (F.col(f"{o}end") <= F.col("w.start")))
     of = lambda kind: F.col("kind") == KINDS.index(kind)
     secret = weak.where(of("key")).withColumn("cell", cells(F.col("start"), F.col("end")))
@@ -133,20 +133,27 @@ def _link(scanned: DataFrame, gap: int) -> DataFrame:
     placed = pairs.withColumn("cell", cells(F.col("id_start"), F.col("id_end")))
     urls = scoped.where(of("endpoint")).alias("w").join(placed.alias("o"), same_cell & near("o.id_") & near("o.key_"), "left_semi")
     columns = [*keys, "start", "kind", "end"]
-    paired = [pairs.select(*keys, *(F.col(f"{n}_{c}").alias(c) for c in columns[2:])) for n in ("id", "key")]
+    paired = [pairs.select(*keys, *(F.col(f"{n}_{c}").alias(c) for c in ("start", "kind", "end"))) for n in ("id", "key")]
     hit = hit.select(*columns).unionByName(urls.select(*columns)).unionByName(paired[0]).unionByName(paired[1])
     return hit.groupBy(*keys).agg(F.collect_set(F.struct("start", "kind", "end")).alias("__linked"))
 
 
+def _reported(scanned: DataFrame, gap: int, *columns: str) -> DataFrame:
+    """``columns`` of the written parts (row, __base, __weak, ...), base and spans: base spans
+    and linked weak ones, in order."""
+    none = F.array().cast("array<struct<start:int,kind:int,end:int>>")
+    plain = scanned.where(F.size("__weak") == 0).select(*columns, F.col("__base").alias("base"), F.col("__base").alias("spans"))
+    linked = scanned.where(F.size("__weak") > 0).join(_link(scanned, gap), "row", "left")
+    spans = F.array_sort(F.concat("__base", F.coalesce("__linked", none)))
+    return plain.unionByName(linked.select(*columns, F.col("__base").alias("base"), spans.alias("spans")))
+
+
 def scan_secrets(docs: DataFrame, text: str = "text", gap: int = GAP) -> DataFrame:
-    """doc_id, text_hash, base (array of spans), spans (base and linked weak ones) for
-    every row. The scan's small result is stored, so texts are read once."""
+    """doc_id, base (array of spans), spans (base and linked weak ones) for every row. The
+    scan's small result is written, so texts are read once."""
     ready = weak_spans(base_spans(docs.select("doc_id", text), text), text)
-    scanned = store(ready.select("doc_id", F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"), "__base", "__weak"), "secret-parts")
-    linked = _link(scanned, gap)
-    joined = scanned.alias("s").join(linked.alias("l"), F.col("s.doc_id").eqNullSafe(F.col("l.doc_id")) & (F.col("s.text_hash") == F.col("l.text_hash")), "left")
-    spans = F.array_sort(F.concat("__base", F.coalesce("__linked", F.array().cast("array<struct<start:int,kind:int,end:int>>"))))
-    return joined.select("s.doc_id", "s.text_hash", F.col("__base").alias("base"), spans.alias("spans"))
+    scanned = store(ready.select("doc_id", F.monotonically_increasing_id().alias("row"), "__base", "__weak"), "secret-parts")
+    return _reported(scanned, gap, "doc_id")
 
 
 def digest(scan: DataFrame) -> DataFrame:
@@ -164,21 +171,20 @@ def redact(docs: DataFrame, text: str = "text", gap: int = GAP, mark: str = "[se
     """``docs`` with every reported span replaced by ``mark``; n_chars, where present,
     follows. Overlapping spans become one mark. Columns and all other rows stay."""
     columns = docs.columns
-    spans = scan_secrets(docs, text, gap).where(F.size("spans") > 0).select("doc_id", "text_hash", "spans").dropDuplicates(["doc_id", "text_hash"])
-    mark_id, mark_hash, mark_spans = (fresh(n, docs) for n in ("__id", "__hash", "__spans"))
-    spans = spans.select(F.col("doc_id").alias(mark_id), F.col("text_hash").alias(mark_hash), F.col("spans").alias(mark_spans))
-    same = docs["doc_id"].eqNullSafe(spans[mark_id]) & (F.xxhash64(F.coalesce(docs[text], F.lit(""))) == spans[mark_hash])
-    joined = docs.join(spans, same, "left")
-    own = F.col(mark_spans)
+    carried = [quoted(c) for c in columns if c != text]
+    rows = docs.select(F.struct(*carried).alias("__row"), F.col(text).alias("body"), F.monotonically_increasing_id().alias("row"))
+    scanned = store(weak_spans(base_spans(rows, "body"), "body"), "secret-parts")  # beside the texts: few rows move
+    joined = _reported(scanned, gap, "__row", "body")
+    own = F.when(F.size("spans") > 0, F.col("spans"))
     reach = F.transform(own, lambda _, i: F.array_max(F.transform(F.slice(own, 1, i), lambda p: p["end"])))
     # text between the spans seen so far and the next; empty where they overlap
     parts = F.zip_with(own, reach, lambda p, end: F.when(
         end.isNull() | (p["start"] >= end),
-        F.concat(F.substring(F.col(text), F.coalesce(end, F.lit(0)) + 1, p["start"] - F.coalesce(end, F.lit(0))), F.lit(mark)),
+        F.concat(F.substring(F.col("body"), F.coalesce(end, F.lit(0)) + 1, p["start"] - F.coalesce(end, F.lit(0))), F.lit(mark)),
     ).otherwise(F.lit("")))
-    tail = F.substring(F.col(text), F.array_max(F.transform(own, lambda p: p["end"])) + 1, F.lit(2**31 - 1))
-    cleaned = F.when(own.isNull(), F.col(text)).otherwise(F.concat(F.array_join(parts, ""), tail))
-    chosen = {text: cleaned}
+    tail = F.substring(F.col("body"), F.array_max(F.transform(own, lambda p: p["end"])) + 1, F.lit(2**31 - 1))
+    cleaned = F.when(own.isNull(), F.col("body")).otherwise(F.concat(F.array_join(parts, ""), tail))
+    chosen = {c: F.col("__row")[c] for c in columns if c != text} | {text: cleaned}
     if "n_chars" in columns:
-        chosen["n_chars"] = F.when(own.isNull(), F.col("n_chars")).otherwise(F.char_length(cleaned)).cast(docs.schema["n_chars"].dataType)
-    return joined.select(*(chosen[c].alias(c) if c in chosen else quoted(c) for c in columns))
+        chosen["n_chars"] = F.when(own.isNull(), F.col("__row")["n_chars"]).otherwise(F.char_length(cleaned)).cast(docs.schema["n_chars"].dataType)
+    return joined.select(*(chosen[c].alias(c) for c in columns))
