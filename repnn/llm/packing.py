@@ -10,8 +10,9 @@ that holds most rows is still spread over all tasks.
 
 Null and empty texts have length 0 and fall in the narrowest bucket. A document wider
 than the budget makes a batch of its own. Equal optima take the smaller boundary. Rows
-that repeat are packed one by one; those without an id are dealt by their place in the
-table, so that any share of rows may lack one.
+that repeat are packed one by one. Those without an id are dealt by their place in the
+table, and so are those of an id that very many rows have, so that any share of rows may
+lack one or share one.
 """
 
 from __future__ import annotations
@@ -92,8 +93,7 @@ def pack(docs: DataFrame, length: Column | None = None, buckets: int = BUCKETS,
     """(key, n_tokens, bucket_id, bucket_cap, batch_id, slot) for every row."""
     length = n_words(F.col("text")) if length is None else length
     # written, as three passes need the lengths and only one should read the texts
-    unnamed = F.when(F.col(key).isNull(), F.monotonically_increasing_id())
-    sized = store(docs.select(key, length.alias("n_tokens"), unnamed.alias("__place")), "lengths")
+    sized = store(docs.select(key, length.alias("n_tokens"), F.monotonically_increasing_id().alias("__place")), "lengths")
     table = [(r["n_tokens"], r["n"]) for r in sized.groupBy("n_tokens").agg(F.count("*").alias("n")).collect()]
     bounds = best_boundaries(table, buckets)
     if not bounds:
@@ -103,9 +103,15 @@ def pack(docs: DataFrame, length: Column | None = None, buckets: int = BUCKETS,
     bucket = F.size(F.filter(caps, lambda c: c < F.col("n_tokens"))) + 1
     order = F.md5(F.coalesce(F.col(key).cast("string"), F.col("__place").cast("string")))
     dealt = sized.withColumn("bucket_id", bucket).withColumn("__order", order).withColumn("__block", F.substring("__order", 1, digits))
+    # ids of more rows than a block: fewer than one for each BLOCK_ROWS rows
+    often = store(sized.where(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > BLOCK_ROWS).select(F.col(key).alias("__often"), F.ceil(F.col("n") / BLOCK_ROWS).cast("int").alias("__parts")), "frequent-ids")
+    if not often.isEmpty():
+        dealt = dealt.join(F.broadcast(often), F.col(key) == F.col("__often"), "left")
+        own = F.concat_ws(":", "__order", F.pmod("__place", F.col("__parts")).cast("string"))
+        dealt = dealt.withColumn("__block", F.when(F.col("__often").isNotNull(), own).otherwise(F.col("__block"))).drop("__often", "__parts")
     counts = dealt.groupBy("bucket_id", "__block").agg(F.count("*").alias("n"))
     offsets = counts.select("bucket_id", "__block", (F.sum("n").over(W.partitionBy("bucket_id").orderBy("__block").rowsBetween(W.unboundedPreceding, 0)) - F.col("n")).alias("__before"))
-    inside = F.row_number().over(W.partitionBy("bucket_id", "__block").orderBy("__order", F.col(key)))
+    inside = F.row_number().over(W.partitionBy("bucket_id", "__block").orderBy("__order", F.col(key), "__place"))
     numbered = dealt.withColumn("__n", inside).join(offsets, ["bucket_id", "__block"])
     place = F.col("__before") + F.col("__n") - 1
     cap = F.element_at(caps, F.col("bucket_id"))
