@@ -102,6 +102,19 @@ def tokenised(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataF
     return store(own.withColumn("n_words", F.size("w").cast("long")), "tokens")
 
 
+def _once(tokens: DataFrame) -> DataFrame:
+    """``tokens`` with one row of each (row_key, text_hash), so that a document that repeats
+    very often is matched once. Only rows that do repeat are shuffled with their words."""
+    on = ["row_key", "text_hash"]
+    repeated = store(tokens.groupBy(*on).agg(F.count("*").alias("n")).where("n > 1").select(*on), "repeated")
+    many = repeated.count()
+    if not many:
+        return tokens
+    alone = tokens.join(F.broadcast(repeated) if many <= BROADCAST_FOUND else repeated, on, "left_anti")
+    copies = _match(tokens, repeated, on, many <= BROADCAST_FOUND, "left_semi").dropDuplicates(on)
+    return alone.unionByName(copies)
+
+
 def term_counts(tokens: DataFrame, terms: DataFrame) -> DataFrame:
     """(term, cnt) over all words for the given terms, summed before the shuffle."""
     each = tokens.select(F.explode("w").alias("word")).select(F.xxhash64("word").alias("term"))
@@ -121,18 +134,19 @@ class CorpusIndex:
 
     def __init__(self, docs: DataFrame, tests: BenchWindows, lists: int = LISTS, near: int = 0, text: str = "text", key: str = "doc_id"):
         self.tests, self.tokens = tests, tokenised(docs, text, key)
+        self.once = _once(self.tokens)
         counts = store(term_counts(self.tokens, store(tests.terms(), "test-terms")), "term-counts")
         self.rare = store(tests.rarest(counts, lists), "rarest-terms")
         wanted = self.rare.select("term")
         if near:
             self.sets = store(tests.rarest_sets(counts, near), "term-sets")
             wanted = wanted.union(self.sets.select(F.explode("pair").alias("word")).select(F.xxhash64("word")))
-        self.postings = store(postings(self.tokens, store(wanted.distinct(), "listed-terms")), "postings")
+        self.postings = store(postings(self.once, store(wanted.distinct(), "listed-terms")), "postings")
 
     def in_words(self, found: DataFrame, columns: list[str]) -> DataFrame:
         """``found`` with the text_hash and words of its documents. Few are broadcast, so
         that the words stay where they are."""
-        own = self.tokens.select("row_key", "text_hash", "w")
+        own = self.once.select("row_key", "text_hash", "w")
         joined = own.join(F.broadcast(found), "row_key") if _fits(found, BROADCAST_FOUND) else found.hint("merge").join(own, "row_key")
         return joined.select("row_key", "text_hash", *columns, "w")
 
