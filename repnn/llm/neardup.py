@@ -487,10 +487,9 @@ def components(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "d
     labels = contract(first)
     members = store(crowds(labels, stars), "crowds")
     pairs, asked = across(groups, labels, members, reps, percent)
-    rest = confirm(pairs, docs, words, percent, key, text)
+    rest = store(confirm(pairs, docs, words, percent, key, text), "links")
     if not asked.isEmpty():
-        rest = rest.union(confirm_in_blocks(asked, members, reps, docs, words, percent, key, text))
-    rest = store(rest, "links")
+        rest = rest.union(store(confirm_in_blocks(asked, members, reps, docs, words, percent, key, text), "links"))
     if not rest.isEmpty():
         labels = contract(store(first.union(rest).distinct(), "links"))
     smallest = labels.groupBy("root").agg(F.min("id").alias("component_id"))
