@@ -129,6 +129,35 @@ def test_packing(odd, none, docs):
     assert table.where(f"n > greatest({packing.TOKEN_BUDGET} div greatest(cap, 1), 1)").count() == 0
 
 
+def test_packing_of_one_frequent_id(spark, monkeypatch):
+    monkeypatch.setattr(packing, "BLOCK_ROWS", 10)
+    rows = [(7, f"w {'x ' * (i % 3)}") for i in range(80)] + [(None, "a b")] * 60 + [(i, "one two three") for i in range(100, 160)]
+    got = packing.pack(spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3), buckets=2, budget=12).collect()
+    slots = {(r.bucket_id, r.batch_id, r.slot) for r in got}
+    assert len(got) == len(slots) == len(rows)
+    for bucket in {r.bucket_id for r in got}:  # numbers without gaps
+        own = sorted(r.batch_id * (12 // r.bucket_cap) + r.slot for r in got if r.bucket_id == bucket)
+        assert own == list(range(len(own)))
+
+
+def test_contamination_of_one_repeated_document(spark):
+    passage = " ".join(f"term{i}" for i in range(30))
+    rows = [(None, f"lead {passage} tail")] * 40 + [(5, passage)] * 30 + [(5, "other words"), (6, "none of it")]
+    bench = spark.createDataFrame([("q", passage)], "item_id string, text string")
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(4)
+    got = Counter((r.doc_id, r.n_words, r.n_hit, r.n_near) for r in decontam.contamination(docs, bench).collect())
+    assert got == {(None, 32, 30, 1): 40, (5, 30, 30, 1): 30, (5, 2, 0, 0): 1, (6, 3, 0, 0): 1}
+    assert sorted(r.text for r in decontam.decontaminate(docs, bench).collect()) == ["none of it", "other words"]
+
+
+def test_secrets_of_repeated_rows(spark):
+    text = "ASIA1234567890ABCDEF wJalrXUtnFEMIK7MDENGbPxRfiCYEXAMPLEKEY and more"
+    rows = [(None, text)] * 20 + [(3, text), (3, None), (3, "plain")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    assert Counter((r.doc_id, r.spans) for r in secrets.digest(secrets.scan_secrets(docs)).collect()) == {(None, "id:0:20,key:21:59"): 20, (3, "id:0:20,key:21:59"): 1, (3, ""): 2}
+    assert Counter((r.doc_id, r.text) for r in secrets.redact(docs).collect()) == {(None, "[secret] [secret] and more"): 20, (3, "[secret] [secret] and more"): 1, (3, None): 1, (3, "plain"): 1}
+
+
 def test_top_k(spark):
     nan, inf = float("nan"), float("inf")
     rows = [(i, [((i * 37 + j * 11) % 19) / 7.0 - 1 for j in range(4)], 0) for i in range(60)]

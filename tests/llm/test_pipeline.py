@@ -91,13 +91,14 @@ ODD = [
 @pytest.mark.parametrize("table", ODD)
 def test_stages_take_odd_tables(spark, table):
     docs = spark.createDataFrame(table, "doc_id bigint, text string, lang string, source string, n_chars bigint").withColumn("__row", F.lit(1)).withColumn("body", F.lit("b"))
-    for name, stage in corpus_pipeline.STAGES[:-1]:
+    if len(table) > 3:  # of copies the smallest id; null ids and an id's other texts stay
+        kept = corpus_pipeline.drop_near_duplicates(spark, docs, SF).collect()
+        assert sorted(r.doc_id or 0 for r in kept) == [0, 0, 1, 3, 5, 5, 6]
+    for _, stage in corpus_pipeline.STAGES[:-1]:
         before = docs.collect()
         docs = stage(spark, docs, SF)
         after = docs.collect()
         assert len(docs.columns) == 7 and len(after) <= len(before)
-        if name == "near_duplicates" and len(table) > 3:
-            assert sorted(r.doc_id or 0 for r in after) == [0, 0, 1, 3, 5, 5, 6]
         docs = spark.createDataFrame(after, docs.schema)
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
     assert packed.count() == docs.count() == packed.select("bucket_id", "batch_id", "slot").distinct().count()
