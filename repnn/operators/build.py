@@ -177,12 +177,13 @@ def _sampled_brackets(points: DataFrame, reps: DataFrame, ids: np.ndarray, s: in
     return lo, hi
 
 
-def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1, tile_bytes: int | None = None, start: str = "extremes") -> Radii:
+def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, rounds: int | None = None, max_rounds: int = MAX_ROUNDS, fanout: int = 1, tile_bytes: int | None = None, start: str = "extremes", over: float = 0.0) -> Radii:
     """Radii that hold about ``s`` points: within ``tol * s`` of it, or after a fixed number
     of ``rounds`` for all rows alike. ``fanout`` trial radii per pass cut the passes to
     log(fanout + 1) of a bisection's. ``start``: the first bracket reaches from the smallest
     to the largest distance (``extremes``, a pass of its own), or is taken from a ``sample``
-    and verified by the first count. A row whose count can't meet the target (equal
+    and verified by the first count. With ``over``, a radius that holds s to (1 + over) * s
+    points will do too: lists are cut to their s nearest later. A row whose count can't meet the target (equal
     distances) ends with its upper end, so no list is shorter than s."""
     dist = metric(dist)
     points = brute.proper(points)
@@ -211,7 +212,7 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
         state.rounds[:] = 1
         done = np.zeros(len(ids), bool)
         sure = np.flatnonzero(low & high)
-        done[sure] = _narrow(state, sure, trial[sure], ends[sure], s, tol * s if rounds is None else None)
+        done[sure] = _narrow(state, sure, trial[sure], ends[sure], s, tol * s if rounds is None else None, over)
     else:
         lo, hi = extremes(reps)
         state = Radii(ids, lo, hi, (lo + hi) / 2, np.zeros(len(ids), np.int64), np.zeros(len(ids), np.int64))
@@ -229,27 +230,31 @@ def find_radii(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric =
         trial = state.lo[live][:, None] + step * np.arange(1, fanout + 1) if fanout > 1 else ((state.lo[live] + state.hi[live]) / 2)[:, None]
         cnt = _counts(points, vecs[live], trial, dist, tile_bytes)
         state.rounds[live] += 1
-        done[live] = _narrow(state, live, trial, cnt, s, slack if rounds is None else None)
+        done[live] = _narrow(state, live, trial, cnt, s, slack if rounds is None else None, over)
     unmet = np.abs(state.cnt - s) > slack if rounds is None else state.cnt < s
-    unmet &= ~flat
+    unmet &= ~flat & ~((state.cnt >= s) & (state.cnt <= (1 + over) * s))
     if unmet.any():
         state.gamma[unmet] = state.hi[unmet]
         state.cnt[unmet] = _counts(points, vecs[unmet], state.hi[unmet][:, None], dist, tile_bytes)[:, 0]
     return state
 
 
-def _narrow(state: Radii, live: np.ndarray, trial: np.ndarray, cnt: np.ndarray, s: int, slack: float | None) -> np.ndarray:
+def _narrow(state: Radii, live: np.ndarray, trial: np.ndarray, cnt: np.ndarray, s: int, slack: float | None, over: float = 0.0) -> np.ndarray:
     """Take counts within trial radii into the state of the rows ``live``; which are done."""
     k = trial.shape[1]
     rows = np.arange(len(live))
     best = np.abs(cnt - s).argmin(axis=1)
+    if over:  # the smallest radius that holds s points, if it holds few more
+        least = np.where(cnt >= s, cnt, np.iinfo(np.int64).max).argmin(axis=1)
+        best = np.where((cnt[rows, least] >= s) & (cnt[rows, least] <= (1 + over) * s), least, best)
     state.gamma[live], state.cnt[live] = trial[rows, best], cnt[rows, best]
     enough = cnt >= s
     first = np.where(enough.any(axis=1), enough.argmax(axis=1), k)
     upper = np.where(first < k, trial[rows, np.minimum(first, k - 1)], state.hi[live])
     lower = np.where(first > 0, trial[rows, np.maximum(first - 1, 0)], state.lo[live])
     stuck = (upper == state.hi[live]) & (lower == state.lo[live])
-    done = (np.abs(state.cnt[live] - s) <= slack) | stuck if slack is not None else np.zeros(len(live), bool)
+    enough_now = (state.cnt[live] >= s) & (state.cnt[live] <= (1 + over) * s)
+    done = (np.abs(state.cnt[live] - s) <= slack) | enough_now | stuck if slack is not None else np.zeros(len(live), bool)
     state.lo[live], state.hi[live] = np.where(done, state.lo[live], lower), np.where(done, state.hi[live], upper)
     return done
 
@@ -384,11 +389,11 @@ def compact(flags: DataFrame) -> DataFrame:
     return flags.withColumn("slot", running - 1).where("is_member").select("rep_id", "slot", "point_id")
 
 
-def build_packed(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, max_rounds: int = MAX_ROUNDS, overflow: str = "truncate", fanout: int = 1, scope: str = "all", rounds: int | None = None, start: str = "extremes", tile_bytes: int | None = None, vectors: bool = True) -> tuple[DataFrame, Radii]:
+def build_packed(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", tol: float = 0.01, max_rounds: int = MAX_ROUNDS, overflow: str = "truncate", fanout: int = 1, scope: str = "all", rounds: int | None = None, start: str = "extremes", tile_bytes: int | None = None, vectors: bool = True, over: float = 0.0) -> tuple[DataFrame, Radii]:
     """(PACKED lists, radii) by range counts. ``overflow``: copies of a point can push a
     list past s; ``truncate`` cuts to s by (dist, id), ``keep`` keeps all within the radius."""
     points = _scope(points, reps, scope)
-    radii = find_radii(points, reps, s, dist, tol, rounds, max_rounds, fanout, tile_bytes, start)
+    radii = find_radii(points, reps, s, dist, tol, rounds, max_rounds, fanout, tile_bytes, start, over)
     reach = radii.frame(points.sparkSession).select("rep_id", F.col("gamma").alias("radius"))
     return gather(packed_members(points, reps, reach, metric(dist), tile_bytes, vectors), s if overflow == "truncate" else None), radii
 

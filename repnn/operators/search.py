@@ -45,6 +45,9 @@ def route(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int
     return far.withColumn("__p", place).where(F.col("__p") <= probes).select("qid", F.col("point_id").alias("rep_id"), F.col("dist").alias("rep_dist"))
 
 
+ROUTED = "qid bigint, vec array<double>, rep_id bigint"
+
+
 def _routing(dist: Metric, probes: int, vectors: bool = False):
     """What a task does with queries: their nearest held points, beside their vectors or
     their distances."""
@@ -65,15 +68,17 @@ def _routing(dist: Metric, probes: int, vectors: bool = False):
     return make
 
 
-def route_with_vectors(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow") -> DataFrame:
+def route_with_vectors(q: DataFrame, reps: DataFrame, dist: str | Metric = "l1", probes: int = 1, engine: str = "arrow", shared=None) -> DataFrame:
     """(qid, vec, rep_id). Where the representatives fit one tile the vectors pass through
-    the routing task, so that nothing is shuffled; else they are joined back."""
+    the routing task, so that nothing is shuffled; else they are joined back. ``shared`` is
+    that tile where it has been broadcast before."""
+    if shared is not None and engine != "expr":
+        return brute.proper(q, "qid").select("qid", "vec").mapInArrow(_routing(metric(dist), probes, True)(shared), ROUTED)
     held = reps.select(F.col("rep_id").alias("id"), "vec")
     if engine == "expr" or brute.count_tiles(held) > 1:
         return route(q, reps, dist, probes, engine).join(brute.proper(q, "qid").select("qid", "vec"), "qid").select("qid", "vec", "rep_id")
-    schema = "qid bigint, vec array<double>, rep_id bigint"
-    routed = brute._over_tiles(q, "qid", held, "id", _routing(metric(dist), probes, True), schema, None)
-    return brute._nothing(q, schema) if routed is None else routed
+    routed = brute._over_tiles(q, "qid", held, "id", _routing(metric(dist), probes, True), ROUTED, None)
+    return brute._nothing(q, ROUTED) if routed is None else routed
 
 
 def only_visited(lists: DataFrame, routed: DataFrame, most: int) -> DataFrame:
@@ -251,7 +256,7 @@ def exact_search(q: DataFrame, cells: DataFrame, packed: DataFrame, dist: str |
         raise ValueError("pruning needs a metric")
     q = brute.proper(q, "qid").select("qid", "vec")
     held = cells.select(F.col("rep_id").alias("id"), "vec")
-    routed = brute._over_tiles(q, "qid", held, "id", _routing(dist, 1, True), "qid bigint, vec array<double>, rep_id bigint", None)
+    routed = brute._over_tiles(q, "qid", held, "id", _routing(dist, 1, True), ROUTED, None)
     if routed is None:
         return brute._nothing(q, FOUND)
     first = best_of(scan_packed(routed, packed, dist), 1).drop("pos")

@@ -93,7 +93,7 @@ def build_ablation(x: DataFrame, dist: str = "l1", size: int | None = None, form
         "quantile": lambda: build.members_within(x, reps, build.radius_from_quantile(x, reps, size, dist), dist),
         "range_count": lambda: build.build_by_range_count(x, reps, size, dist)[0],
         "range_fanout": lambda: build.build_by_range_count(x, reps, size, dist, fanout=15)[0],
-        "range_sampled": lambda: build.build_by_range_count(x, reps, size, dist, fanout=127, start="sample")[0],
+        "range_sampled": lambda: build.build_by_range_count(x, reps, size, dist, fanout=127, start="sample", over=0.2)[0],
     }
     return {name: measures.timed(every[name], 1, 0) for name in forms or every}
 
@@ -112,11 +112,15 @@ def one_core(q: DataFrame, x: DataFrame, dist: str = "l1") -> dict[str, float]:
     return {"one_core_s": alone, "all_cores_s": together, "ratio": alone / together}
 
 
+def share_of(x: DataFrame, below: str) -> DataFrame:
+    """A nested hashed sample of the points, stored: "2" gives an eighth, "g" all."""
+    return store(x.where(F.md5(F.concat(F.lit("g:"), F.col("id").cast("string"))) < below), "sample")
+
+
 def growth(q: DataFrame, x: DataFrame, shares: tuple[str, ...] = ("2", "6", "g"), dist: str = "l1", **options) -> list[dict]:
     """The offline search on nested hashed samples of the database (those whose md5 sorts
     below each prefix), for how the gain moves with its size."""
-    part = lambda s: store(x.where(F.md5(F.concat(F.lit("g:"), F.col("id").cast("string"))) < s), "sample")
-    return [offline_search(q, part(s), dist, ranked=200, fanout=127, start="sample", **options) for s in shares]
+    return [offline_search(q, share_of(x, s), dist, ranked=200, fanout=127, start="sample", over=0.2, **options) for s in shares]
 
 
 def second_configuration(q: DataFrame, x: DataFrame, dist: str = "l1", **options) -> dict:

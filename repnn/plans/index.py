@@ -33,6 +33,7 @@ class RepListIndex:
     dist: Metric
     meta: dict = field(default_factory=dict)
     packed: DataFrame | None = None
+    _shared: object = field(default=None, repr=False, compare=False)
 
     @classmethod
     def build(cls, points: DataFrame, dist: str | Metric = "l1", n_reps: int | None = None, s: int | None = None, seed: int = 42, method: str = "sort", rule: str = "sqrt", c: float | None = None, scope: str = "all", inline_vectors: bool | str = "auto", bad: str = "drop", **options) -> RepListIndex:
@@ -69,6 +70,15 @@ class RepListIndex:
         packed = store_bucketed(build.pack_lists(self.lists, self.points), "lists", "rep_id", buckets)
         return replace(self, packed=packed)
 
+    def router(self):
+        """The representatives as one broadcast tile, kept for all searches, or None where they
+        take more than a tile."""
+        if self._shared is None and 0 < self.meta["n_reps"] * (self.meta["d"] * 8 + 16) <= brute.TILE_BYTES:
+            tile = self.reps.select(F.col("rep_id").alias("id"), "vec").toArrow()
+            if tile.num_rows:
+                self._shared = self.reps.sparkSession.sparkContext.broadcast(brute.sorted_block(tile, "id"))
+        return self._shared
+
     def members(self, visited: DataFrame | None = None) -> DataFrame:
         """(rep_id, point_id, vec) of all lists or of those visited."""
         if self.packed is None:
@@ -85,11 +95,11 @@ class RepListIndex:
         lists. Where there may be fewer queries than lists, their routes are written, and
         only lists on them are read."""
         q = brute.proper(q, "qid").select("qid", "vec")
-        routed = search.route_with_vectors(q, self.reps, self.dist, probes, engine)
+        routed = search.route_with_vectors(q, self.reps, self.dist, probes, engine, self.router())
         if engine == "expr":
             return search.best_of(search.scan_list(routed, self.members(), self.dist, k, exclude_self, "expr"), k, probes)
         total, lists = probes * q.count(), self.packed if self.packed is not None else self.lists
-        if total < max(self.meta.get("n_reps", 0), search.VISITED_FILTER):
+        if total < self.meta["n_reps"]:
             routed = store(routed, "routes")
             lists = search.only_visited(lists, routed, total)
         if self.packed is not None:

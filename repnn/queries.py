@@ -339,7 +339,7 @@ def build_range_sampled(spark, sf_dir):
     """First brackets from a sample of the points."""
     _, x = _split(spark, sf_dir)
     reps, size = _sized(x)
-    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=127, start="sample")[0], "dist")
+    return _rounded(build.build_by_range_count(x, reps, size, tol=0, fanout=127, start="sample", over=0.2)[0], "dist")
 
 
 @_query(_index() + COUNTED_ROWS)
@@ -523,14 +523,14 @@ def one_list_search_docs(spark, sf_dir):
 @_query(_one_list(LINE4) + MATCHES)
 def one_list_search_line4(spark, sf_dir):
     q, x = P.holdout(store(P.from_lines4(spark, sf_dir), "points"))
-    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample").search(q), "dist")
+    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample", over=0.2).search(q), "dist")
 
 
 @_query()
 def one_list_search_line21(spark, sf_dir):
     """The 21-d set, all lines; checked against brute force in the tests."""
     q, x = P.holdout(store(P.from_lines21(spark, sf_dir), "points"))
-    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample").search(q), "dist")
+    return _rounded(RepListIndex.build(x, method="range", tol=0, fanout=127, start="sample", over=0.2).search(q), "dist")
 
 
 @_query(_one_list() + MATCHES)

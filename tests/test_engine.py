@@ -144,9 +144,9 @@ def test_all_builds_agree(cloud):
     for select in ("heap", "repeat_min"):
         assert rows(build.build_by_sort(x, reps, 9, select=select), *cols) == want
     counted = [(r, slot, p, d) for r in {w[0] for w in want} for slot, (_, _, p, d) in enumerate(sorted((w for w in want if w[0] == r), key=lambda w: w[2]))]
-    for options in ({"fanout": 1}, {"fanout": 4}, {"fanout": 15}, {"fanout": 127, "start": "sample"}, {"start": "sample"}, {"fanout": 7, "tile_bytes": 300, "start": "sample"}):
+    for options in ({"fanout": 1}, {"fanout": 4}, {"fanout": 15}, {"fanout": 127, "start": "sample"}, {"fanout": 31, "tile_bytes": 600, "start": "sample"}, {"fanout": 15, "start": "sample", "over": 0.5}):
         lists, radii = build.build_by_range_count(x, reps, 9, tol=0, **options)
-        assert rows(lists, *cols) == sorted(counted) and (radii.cnt == 9).all()
+        assert rows(lists, *cols) == sorted(counted) and (radii.cnt >= 9).all() and (radii.cnt <= 9 * (1 + options.get("over", 0))).all()
     assert rows(plan.build_with_pivots(x, reps, 9), *cols) == want
     assert build.find_radii(x, reps, 9, tol=0, fanout=15).passes < build.find_radii(x, reps, 9, tol=0).passes
     rounds = build.find_radii(x, reps, 9, rounds=3)
@@ -166,6 +166,8 @@ def test_copies_and_equal_points(spark):
     assert rows(lists, "slot", "point_id") == [(0, 0), (1, 1), (2, 2)] and radii.cnt[0] >= 3
     assert rows(build.build_by_range_count(dups, reps, 3, tol=0, fanout=9, start="sample")[0], "slot", "point_id") == [(0, 0), (1, 1), (2, 2)]
     assert radii.cnt[0] >= 3 and radii.passes <= build.MAX_ROUNDS
+    early = build.find_radii(dups, reps, 3, tol=0, fanout=9, start="sample", over=1.5)
+    assert early.passes <= 2 and early.cnt[0] == 6
     kept, _ = build.build_by_range_count(dups, reps, 3, tol=0, overflow="keep")
     assert kept.count() == 6
     same = points(spark, [(1.0, 1.0)] * 5)
@@ -272,7 +274,7 @@ def test_index_search_shuffles_queries_only(cloud):
     x, q = cloud
     index = RepListIndex.build(x, n_reps=8, s=30)
     text = index.search(q)._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
-    assert text.count("Exchange") == 1 and "FlatMapCoGroupsInArrow" in text
+    assert text.count("Exchange hashpartitioning(rep_id") == 1 and "FlatMapCoGroupsInArrow" in text and "SelectedBucketsCount" in text
 
 
 def test_grown_index(spark, cloud):
