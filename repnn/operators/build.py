@@ -32,6 +32,8 @@ SAMPLE_S = 150
 PACKED = "rep_id bigint, size bigint, ids binary, dists binary, vecs binary"
 #: bytes of hits that a task packs at once
 PACK_BYTES = 64 << 20
+#: tasks that first meet the packed rows of a list that copies push far past its length
+HEAVY_PARTS = 16
 
 
 def as_queries(reps: DataFrame) -> DataFrame:
@@ -284,9 +286,11 @@ def radius_from_quantile(points: DataFrame, reps: DataFrame, s: int, dist: str |
     return far.groupBy("qid").agg(sketch.alias("radius")).select(F.col("qid").alias("rep_id"), "radius")
 
 
-def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: Metric, tile_bytes: int | None = None, vectors: bool = True) -> DataFrame:
+def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: Metric, tile_bytes: int | None = None, vectors: bool = True, s: int | None = None) -> DataFrame:
     """PACKED rows of the points within each radius, a few for each representative and
-    task, their vectors beside them (or vectors of no component)."""
+    task, their vectors beside them (or vectors of no component). With ``s``, a task passes
+    on what can be among a list's s nearest: where copies of a point, which may be a third of
+    all, lie at the radius itself, only those of small ids."""
     reach = as_queries(reps).join(radii.select(F.col("rep_id").alias("qid"), "radius"), "qid")
 
     def make(shared):
@@ -294,20 +298,29 @@ def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: M
             ids, vecs, far = shared.value
             held = Block(ids, vecs)
             far = np.minimum(far, np.finfo(np.float64).max)
+            last = np.full(len(held), np.iinfo(np.int64).max)  # ids at the radius that still count
             found: list[tuple] = []
             size = 0
             for batch in batches:
                 own_ids, own_vecs = batch.column(0).to_numpy(), to_matrix(batch.column(1))
                 for own, part, d in tiles(own_vecs, held, dist):
                     r, c = np.nonzero(d <= far[part])
+                    if s is not None and r.size:
+                        low, c_all = d[r, c], c + part.start
+                        keep = (low < far[c_all]) | (own_ids[own][r] <= last[c_all])
+                        r, c = r[keep], c[keep]
                     if r.size:
                         found.append((c + part.start, own_ids[own][r], d[r, c], own_vecs[own][r] if vectors else np.zeros((r.size, 0))))
                         size += r.size * (24 + own_vecs.shape[1] * 8)
                     if size >= PACK_BYTES:
-                        yield pack(held.ids, found)
-                        found, size = [], 0
+                        kept = _cut(found, s, far, last)
+                        if len(kept[0]) * 2 > sum(len(f[0]) for f in found):
+                            yield pack(held.ids, [kept])
+                            found, size = [], 0
+                        else:  # mostly copies: go on with what is left
+                            found, size = [kept], len(kept[0]) * (24 + own_vecs.shape[1] * 8)
             if found:
-                yield pack(held.ids, found)
+                yield pack(held.ids, [_cut(found, s, far, last)])
 
         return run
 
@@ -315,6 +328,25 @@ def packed_members(points: DataFrame, reps: DataFrame, radii: DataFrame, dist: M
     return brute._nothing(points, PACKED) if packed is None else packed
 
 
+def _cut(found: list[tuple], s: int | None, far: np.ndarray, last: np.ndarray) -> tuple:
+    """Hits (place of the representative, id, distance, vector), at most s of each
+    representative; notes the largest id at the radius of those that were cut."""
+    rep, ids, low, vecs = (np.concatenate(c) for c in zip(*found, strict=True))
+    if s is None:
+        return rep, ids, low, vecs
+    many = np.flatnonzero(np.bincount(rep, minlength=len(far)) > s)
+    if not many.size:
+        return rep, ids, low, vecs
+    keep = np.ones(len(rep), bool)
+    for r in many:
+        at = np.flatnonzero(rep == r)
+        mask = choose_k(low[at][None], ids[at][None], s)[0]
+        keep[at[~mask]] = False
+        tied = at[mask & (low[at] == far[r])]
+        last[r] = min(last[r], ids[tied].max()) if tied.size else -1 << 63
+    return rep[keep], ids[keep], low[keep], vecs[keep]
+
+
 def pack(rep_ids: np.ndarray, found: list[tuple]) -> pa.RecordBatch:
     """One PACKED row for each representative among the hits (its place, id, distance,
     vector)."""
@@ -326,9 +358,10 @@ def pack(rep_ids: np.ndarray, found: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(columns, ["rep_id", "size", "ids", "dists", "vecs"])
 
 
-def gather(packed: DataFrame, s: int | None) -> DataFrame:
+def gather(packed: DataFrame, s: int | None, heavy: np.ndarray | None = None) -> DataFrame:
     """One PACKED row for each representative, members in the order of ids; with ``s``, a
-    list that copies of a distance push past it keeps its first s by (distance, id)."""
+    list that copies of a distance push past it keeps its first s by (distance, id). The rows
+    of ``heavy`` representatives, which many tasks may have filled, meet in two steps."""
 
     def run(rows: pa.Table) -> pa.Table:
         ids, far = joined_bytes(rows["ids"], np.int64), joined_bytes(rows["dists"], np.float64)
@@ -338,6 +371,10 @@ def gather(packed: DataFrame, s: int | None) -> DataFrame:
             order = order[choose_k(far[order][None], ids[order][None], s)[0]]
         return pa.table({"rep_id": rows["rep_id"][:1], "size": pa.array([len(order)], pa.int64()), **{n: pa.array([x[order].tobytes()], pa.binary()) for n, x in (("ids", ids), ("dists", far), ("vecs", vecs))}})
 
+    if s is not None and heavy is not None and heavy.size:
+        few = F.broadcast(packed.sparkSession.createDataFrame(pa.table({"rep_id": heavy})))
+        dealt = packed.join(few, "rep_id", "left_semi").withColumn("part", F.pmod(F.xxhash64("ids"), F.lit(HEAVY_PARTS)))
+        packed = packed.join(few, "rep_id", "left_anti").unionByName(dealt.groupBy("rep_id", "part").applyInArrow(run, PACKED))
     return packed.groupBy("rep_id").applyInArrow(run, PACKED)
 
 
@@ -395,7 +432,8 @@ def build_packed(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric
     points = _scope(points, reps, scope)
     radii = find_radii(points, reps, s, dist, tol, rounds, max_rounds, fanout, tile_bytes, start, over)
     reach = radii.frame(points.sparkSession).select("rep_id", F.col("gamma").alias("radius"))
-    return gather(packed_members(points, reps, reach, metric(dist), tile_bytes, vectors), s if overflow == "truncate" else None), radii
+    cut = s if overflow == "truncate" else None
+    return gather(packed_members(points, reps, reach, metric(dist), tile_bytes, vectors, cut), cut, radii.rep_id[radii.cnt > 2 * s]), radii
 
 
 def build_by_range_count(points: DataFrame, reps: DataFrame, s: int, dist: str | Metric = "l1", **options) -> tuple[DataFrame, Radii]:

@@ -54,7 +54,7 @@ def _routing(dist: Metric, probes: int, vectors: bool = False):
 
     def make(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            block = Block(*shared.value)
+            block = Block(*shared.value[:2])
             for batch in batches:
                 row, who, far = top_block(batch.column(0).to_numpy(), to_matrix(batch.column(1)), block, dist, probes)
                 asked = batch.take(pa.array(row))
@@ -179,6 +179,7 @@ def build_cells(points: DataFrame, pivots: DataFrame, dist: str | Metric = "l1")
     """Every point in the cell of its nearest pivot: (pivots with the reach of their cells:
     rep_id, vec, reach, size; packed cells, CELLS). Points are routed with their vectors,
     so that one shuffle brings each to its cell."""
+    pivots = store(pivots.select("rep_id", "vec"), "pivots")
     held = pivots.select(F.col("rep_id").alias("id"), "vec")
     dist = metric(dist)
 
@@ -198,10 +199,13 @@ def build_cells(points: DataFrame, pivots: DataFrame, dist: str | Metric = "l1")
         columns = [rows["rep_id"].to_numpy()[:1], [len(ids)], [far.max()], *([x[order].tobytes()] for x in (ids, far, vecs))]
         return pa.table([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64(), pa.binary(), pa.binary(), pa.binary()), strict=True)], [c.split()[0] for c in CELLS.split(", ")])
 
-    near = brute._over_tiles(points, "id", held, "id", make, "rep_id bigint, far double, id bigint, vec array<double>", None)
-    if near is None:
-        return pivots.select("rep_id", "vec", F.lit(0.0).alias("reach"), F.lit(0).cast("bigint").alias("size")).limit(0), brute._nothing(points, CELLS)
-    if brute.count_tiles(held) > 1:  # each tile of pivots offered its own nearest
+    schema, shared = "rep_id bigint, far double, id bigint, vec array<double>", brute.one_tile(held, "id")
+    if shared is not None:
+        near = brute.proper(points).select("id", "vec").mapInArrow(make(shared), schema)
+    else:  # each tile of pivots offers its own nearest
+        near = brute._over_tiles(points, "id", held, "id", make, schema, None)
+        if near is None:
+            return pivots.select("rep_id", "vec", F.lit(0.0).alias("reach"), F.lit(0).cast("bigint").alias("size")).limit(0), brute._nothing(points, CELLS)
         place = F.row_number().over(W.partitionBy("id").orderBy("far", "rep_id"))
         near = near.withColumn("__p", place).where("__p = 1").drop("__p")
     packed = store(near.groupBy("rep_id").applyInArrow(run, CELLS), "cells")
@@ -220,7 +224,7 @@ def cell_members(packed: DataFrame) -> DataFrame:
     return packed.select("rep_id", "ids", "fars", "vecs").mapInArrow(run, "rep_id bigint, point_id bigint, vec array<double>, far double")
 
 
-def open_cells(asked: DataFrame, cells: DataFrame, dist: Metric, slack: float = 1e-9) -> DataFrame:
+def open_cells(asked: DataFrame, cells: DataFrame, dist: Metric, slack: float = 1e-9, shared=None) -> DataFrame:
     """(rep_id, pivot_dist, qid, vec, best): the cells that may hold a point nearer than the
     distance each query (qid, vec, dist) has."""
     held = cells.select(F.col("rep_id").alias("id"), "vec", "reach")
@@ -239,7 +243,10 @@ def open_cells(asked: DataFrame, cells: DataFrame, dist: Metric, slack: float =
         return run
 
     schema = "rep_id bigint, pivot_dist double, qid bigint, vec array<double>, best double"
-    rows = brute._over_tiles(asked.select("qid", "vec", F.col("dist").alias("best")), "qid", held, "id", opening, schema, None, ("reach",), carry=("best",))
+    near = asked.select("qid", "vec", F.col("dist").alias("best"))
+    if shared is not None:
+        return near.mapInArrow(opening(shared), schema)
+    rows = brute._over_tiles(near, "qid", held, "id", opening, schema, None, ("reach",), carry=("best",))
     return brute._nothing(asked, schema) if rows is None else rows
 
 
@@ -255,10 +262,9 @@ def exact_search(q: DataFrame, cells: DataFrame, packed: DataFrame, dist: str |
     if not dist.is_metric:
         raise ValueError("pruning needs a metric")
     q = brute.proper(q, "qid").select("qid", "vec")
-    held = cells.select(F.col("rep_id").alias("id"), "vec")
-    routed = brute._over_tiles(q, "qid", held, "id", _routing(dist, 1, True), ROUTED, None)
-    if routed is None:
-        return brute._nothing(q, FOUND)
+    held = cells.select(F.col("rep_id").alias("id"), "vec", "reach")
+    shared = brute.one_tile(held, "id", ("reach",))
+    routed = route_with_vectors(q, cells, dist, shared=shared)
     first = best_of(scan_packed(routed, packed, dist), 1).drop("pos")
     bounds = store(first.join(q, "qid").select("qid", "vec", "point_id", "dist"), "bounds")
 
@@ -278,7 +284,7 @@ def exact_search(q: DataFrame, cells: DataFrame, packed: DataFrame, dist: str |
         some = np.isfinite(low)
         return pa.Table.from_arrays([pa.array(qids[some]), pa.array(who[some]), pa.array(low[some])], schema=FOUND_SCHEMA)
 
-    asked = open_cells(bounds, cells, dist, slack)
+    asked = open_cells(bounds, cells, dist, slack, shared)
     found = asked.groupBy("rep_id").cogroup(packed.select("rep_id", "ids", "fars", "vecs").groupBy("rep_id")).applyInArrow(meet, FOUND)
     return best_of(found.union(bounds.select("qid", "point_id", "dist")), 1).drop("pos")
 

@@ -124,7 +124,7 @@ def _rounded(df: DataFrame, *columns: str) -> DataFrame:
 
 def _sized(x: DataFrame) -> tuple[DataFrame, int]:
     size = suggest_size(x.count())
-    return choose_reps(x, size), size
+    return store(choose_reps(x, size), "reps"), size
 
 
 def _built(spark: SparkSession, sf_dir: str, dist: str = "l1") -> tuple[DataFrame, RepListIndex]:

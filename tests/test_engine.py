@@ -175,6 +175,24 @@ def test_copies_and_equal_points(spark):
     assert lists.groupBy("rep_id").count().where("count <> 3").count() == 0 and radii.passes == 0
 
 
+@pytest.mark.parametrize("pack_bytes", [64 << 20, 2000])
+def test_a_third_of_all_points_are_copies(spark, monkeypatch, pack_bytes):
+    """A task passes on a bounded number of the copies at a list's radius, and the lists are
+    those of the sort-based build."""
+    monkeypatch.setattr(build, "PACK_BYTES", pack_bytes)
+    rng = np.random.default_rng(9)
+    vecs = [[0.5, 0.5]] * 300 + rng.normal(size=(600, 2)).tolist()
+    x = points(spark, dict(enumerate(vecs[i] for i in rng.permutation(900)))).repartition(4)
+    reps, s = choose_reps(x, 10), 40
+    radii = build.find_radii(x, reps, s, tol=0, fanout=15, start="sample")
+    assert radii.cnt.max() >= 300
+    packed = build.packed_members(x, reps, radii.frame(spark).select("rep_id", F.col("gamma").alias("radius")), metric("l1"), s=s)
+    per_task = s if pack_bytes > 10_000 else 4 * s
+    assert packed.groupBy("rep_id").agg(F.sum("size").alias("n")).agg(F.max("n")).first()[0] <= 4 * per_task
+    lists, _ = build.build_by_range_count(x, reps, s, tol=0, fanout=15, start="sample")
+    assert rows(lists, "rep_id", "point_id", "dist") == rows(build.build_by_sort(x, reps, s), "rep_id", "point_id", "dist")
+
+
 def test_validation(spark):
     bad = spark.createDataFrame([(None, [1.0, 2.0]), (1, None), (2, [1.0, float("nan")]), (3, [1.0]), (4, [1.0, None]), (5, [1.0, 2.0]), (6, [3.0, 4.0])], "id bigint, vec array<double>")
     with pytest.raises(ValueError):
