@@ -2,22 +2,58 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from repnn.functions.kernels import Block, nearest_block, to_matrix
 from repnn.functions.metrics import metric
 from repnn.operators import brute
 from repnn.sources import points as P
+from repnn.sources.scratch import store
 
 
 def filtered_nn(q: DataFrame, x: DataFrame, column: str, dist: str = "l1") -> DataFrame:
     """(qid, point_id, dist): nearest among points with the query's value of ``column``.
-    The equality is an equi-join key, so other pairs are never formed."""
-    left = q.select("qid", F.col("vec").alias("__q"), column)
-    both = left.join(x.select("id", F.col("vec").alias("__x"), column), column)
-    near = both.groupBy("qid").agg(F.min(F.struct(metric(dist).column("__q", "__x").alias("dist"), "id")).alias("b"))
-    return near.select("qid", F.col("b.id").alias("point_id"), F.col("b.dist").alias("dist"))
+    Queries are held by their value and points stream past those of theirs, so other pairs
+    are never formed and a task passes on one row a query."""
+    dist = metric(dist)
+    schema = "qid bigint, point_id bigint, dist double"
+
+    def valued(rows: DataFrame, key: str) -> DataFrame:
+        value = F.when(F.col(column) == 0, F.abs(column)).otherwise(F.col(column)) if rows.schema[column].dataType.typeName() in ("float", "double") else F.col(column)
+        return rows.select(key, "vec", value.cast("string").alias("value")).where("value is not null")
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, vecs, values = shared.value
+            kinds, kind = np.unique(values.astype(str), return_inverse=True)
+            order = np.argsort(kind, kind="stable")
+            own = dict(zip(kinds, np.split(order, np.cumsum(np.bincount(kind))[:-1]), strict=True))
+            low, who = np.full(len(ids), np.inf), np.full(len(ids), np.iinfo(np.int64).max)
+            for batch in batches:
+                points, offered = batch.column(0).to_numpy(), to_matrix(batch.column(1))
+                found, which = np.unique(batch.column(2).to_numpy(zero_copy_only=False).astype(str), return_inverse=True)
+                for i, name in enumerate(found):
+                    if name in own:
+                        at, some = own[name], which == i
+                        got, far = nearest_block(ids[at], vecs[at], Block(points[some], offered[some]), dist)
+                        better = (far < low[at]) | (far == low[at]) & (got < who[at])
+                        low[at], who[at] = np.where(better, far, low[at]), np.where(better, got, who[at])
+            keep = np.isfinite(low)
+            yield pa.RecordBatch.from_arrays([pa.array(ids[keep]), pa.array(who[keep]), pa.array(low[keep])], ["qid", "point_id", "dist"])
+
+        return run
+
+    parts = brute._over_tiles(brute.dealt(valued(x, "id"), "id"), "id", valued(q, "qid"), "qid", make, schema, None, ("value",), carry=("value",))
+    if parts is None:
+        return brute._nothing(q, schema)
+    near = parts.groupBy("qid").agg(F.min(F.struct("dist", "point_id")).alias("b"))
+    return near.select("qid", "b.point_id", "b.dist")
 
 
 def band_join(a: DataFrame, b: DataFrame, radius: float, dist: str = "l1") -> DataFrame:
@@ -44,12 +80,13 @@ def near_copies(points: DataFrame, radius: float, dist: str = "l1", engine: str
 
 
 def argmin_forms(q: DataFrame, x: DataFrame, dist: str = "l1") -> DataFrame:
-    """The same answer by three aggregates: min of a struct, min_by, and a ranked window."""
-    far = brute.pairwise(q, x, dist)
-    by_struct = far.groupBy("qid").agg(F.min(F.struct("dist", "id"))["id"].alias("by_struct"))
-    by_min = far.groupBy("qid").agg(F.min_by("id", F.struct("dist", "id")).alias("by_min_by"))
-    place = F.row_number().over(W.partitionBy("qid").orderBy("dist", "id"))
-    by_window = far.withColumn("p", place).where("p = 1").select("qid", F.col("id").alias("by_window"))
+    """The same answer by three aggregates: min of a struct, min_by, and a ranked window, over
+    what each part of the points offers to every query."""
+    far = store(brute.nearest_parts(q, x, dist), "offers")
+    by_struct = far.groupBy("qid").agg(F.min(F.struct("dist", "point_id"))["point_id"].alias("by_struct"))
+    by_min = far.groupBy("qid").agg(F.min_by("point_id", F.struct("dist", "point_id")).alias("by_min_by"))
+    place = F.row_number().over(W.partitionBy("qid").orderBy("dist", "point_id"))
+    by_window = far.withColumn("p", place).where("p = 1").select("qid", F.col("point_id").alias("by_window"))
     return by_struct.join(by_min, "qid").join(by_window, "qid")
 
 
