@@ -27,3 +27,27 @@ def test_filtered_search_joins_nothing(spark):
     got = features.filtered_nn(q, x, "kind")
     assert {tuple(r) for r in got.collect()} == {(1, 5, 1.0), (2, 8, 4.0)}
     assert not re.search("Join", plan_of(got))
+
+
+def test_argmin_forms_compare_offers(spark, sf_dir):
+    q, x = P.holdout(P.from_embeddings(spark, sf_dir))
+    got = features.argmin_forms(q, x)
+    assert no_pairs_in_joins(got)
+    near = {r.qid: r.point_id for r in brute.brute_nn(q, x).collect()}
+    assert {r.qid: {r.by_struct, r.by_min_by, r.by_window} for r in got.collect()} == {k: {v} for k, v in near.items()}
+
+
+@pytest.mark.parametrize("name", ["metric_l1", "metric_l2", "metric_lp3", "metric_linf", "metric_angular", "metric_user", "pairwise_l1"])
+def test_all_pairs_come_from_blocks(name, spark, sf_dir):
+    assert no_pairs_in_joins(queries.QUERIES[name](spark, sf_dir))
+
+
+def test_rounding_is_that_of_spark(spark):
+    from repnn.functions.kernels import rounded
+
+    halves = np.arange(1, 4000) / 2e6 + np.random.default_rng(1).choice([0.0, 1e-16, -1e-16, 3.0], 3999)
+    d = np.concatenate([halves, np.random.default_rng(2).normal(size=2000) * 50, [0.0, 1e15 + 0.3, 0.15, 0.25, 1.05]])
+    frame = spark.createDataFrame([(float(v),) for v in d], "v double")
+    for places in (1, 6):
+        want = [r[0] for r in frame.select(F.round("v", places)).collect()]
+        assert rounded(d, places).tolist() == want
