@@ -4,11 +4,14 @@ from __future__ import annotations
 
 import statistics
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from repnn.functions.kernels import Block, mask_own, tiles, to_matrix
 from repnn.functions.metrics import Metric, metric
 from repnn.operators import brute
 
@@ -72,11 +75,28 @@ def build_work(n_points: int, n_reps: int, rounds: int) -> dict[str, int]:
 
 
 def spread(points: DataFrame, dist: str | Metric = "l1") -> DataFrame:
-    """(max_dist, min_dist, ratio) over all pairs; min over positive distances. Quadratic:
-    for a database of stated, small size or a sample."""
-    other = points.select(F.col("id").alias("qid"), "vec")
-    far = brute.pairwise(other, points, metric(dist), exclude_self=True)
-    got = far.agg(F.max("dist").alias("max_dist"), F.min(F.when(F.col("dist") > 0, F.col("dist"))).alias("min_dist"))
+    """(max_dist, min_dist, ratio) over all pairs; min over positive distances. Quadratic in
+    block kernels; a task passes on one row."""
+    dist = metric(dist)
+    schema = "max_dist double, min_dist double"
+
+    def make(shared):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = Block(*shared.value)
+            high, low = -np.inf, np.inf
+            for batch in batches:
+                ids = batch.column(0).to_numpy()
+                for own, part, d in tiles(to_matrix(batch.column(1)), held, dist):
+                    mask_own(d, ids[own], held.ids[part])
+                    d = d[np.isfinite(d)]
+                    high, low = max(high, d.max(initial=-np.inf)), min(low, d[d > 0].min(initial=np.inf))
+            ends = [[v if np.isfinite(v) else None] for v in (high, low)]
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.float64()) for v in ends], ["max_dist", "min_dist"])
+
+        return run
+
+    far = brute._over_tiles(brute.dealt(points.select("id", "vec"), "id"), "id", points, "id", make, schema, None)
+    got = (brute._nothing(points, schema) if far is None else far).agg(F.max("max_dist").alias("max_dist"), F.min("min_dist").alias("min_dist"))
     return got.withColumn("ratio", F.col("max_dist") / F.col("min_dist"))
 
 
