@@ -51,3 +51,100 @@ def test_rounding_is_that_of_spark(spark):
     for places in (1, 6):
         want = [r[0] for r in frame.select(F.round("v", places)).collect()]
         assert rounded(d, places).tolist() == want
+
+
+def test_hashed_search_shuffles_no_pairs(spark, sf_dir):
+    from repnn.operators import search
+
+    q, x = P.holdout(P.from_embeddings(spark, sf_dir))
+    got = search.lsh_search(q, x, complete=False)
+    assert "Generate" not in plan_of(got) and "Join" not in plan_of(got)
+    true = {r.qid: r.dist for r in brute.brute_nn(q, x, "l2").collect()}
+    found = {r.qid: r.dist for r in got.collect()}
+    assert sum(d <= true[k] + 1e-9 for k, d in found.items()) >= 0.9 * len(true)
+
+
+def test_tree_takes_leaves_together(spark, monkeypatch):
+    from repnn.operators import search
+
+    calls = []
+    near = search.nearest_block
+    monkeypatch.setattr(search, "nearest_block", lambda *a: calls.append(1) or near(*a))
+    vecs = np.random.default_rng(5).normal(size=(2100, 24))
+    held, block = search.Block(np.arange(100), vecs[:100]), search.Block(np.arange(2000), vecs[100:])
+    leaves = search._leaves(block, 32)
+    boxes = np.array([(block.vecs[m].min(axis=0), block.vecs[m].max(axis=0)) for m in leaves])
+    who, low = np.full(100, 2**62), np.full(100, np.inf)
+    dist = search.metric("l1")
+    for own in search._leaves(held, 64):
+        search._descend(own, held, block, leaves, boxes, dist, who, low)
+    far = dist.kernel(held.vecs, block.vecs)
+    assert (who == far.argmin(axis=1)).all() and (low == far.min(axis=1)).all()
+    assert len(calls) <= 2 * (5 + len(leaves) // 16)
+
+
+@pytest.mark.parametrize("name", ["spread", "range_join", "band_join", "rank_functions", "kdtree_search"])
+def test_no_join_forms_pairs(name, spark, sf_dir):
+    plan = plan_of(queries.QUERIES[name](spark, sf_dir))
+    assert not re.search("CartesianProduct|NestedLoopJoin|SortMergeJoin|Window|Generate", plan)
+
+
+def test_bands_lose_no_pair(spark):
+    vecs = np.random.default_rng(9).dirichlet(np.ones(12), 400)
+    vecs[100:140] = vecs[:40]
+    vecs[150:190] = vecs[:40] + 0.001
+    pts = spark.createDataFrame([(i * 7, [float(v) for v in row]) for i, row in enumerate(vecs)], "id bigint, vec array<double>")
+    for dist, radius in (("l1", 0.05), ("l2", 0.1), ("linf", 0.0)):
+        far = features.metric(dist).kernel(vecs, vecs)
+        want = {(i * 7, j * 7) for i, j in zip(*np.nonzero(far <= radius), strict=True) if i < j}
+        for got in (features.near_copies(pts, radius, dist), features.band_join(pts, pts, radius, dist) if radius else None):
+            assert got is None or {(r.id_a, r.id_b) for r in got.collect()} == want
+
+
+def test_specs_count_rows_without_partners(spark, sf_dir, tmp_path):
+    import os
+
+    import duckdb
+
+    for f in os.listdir(sf_dir):
+        if f not in ("orders.parquet", "documents.parquet"):
+            os.symlink(f"{sf_dir}/{f}", tmp_path / f)
+    spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_orderkey % 3 > 0").write.parquet(str(tmp_path / "orders.parquet"))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs.withColumn("text", F.when(F.col("doc_id") % 5 == 0, "...").otherwise(F.col("text"))).coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
+    con = duckdb.connect()
+    for t in ("embeddings", "events", "lineitem"):
+        con.execute(f"create view {t} as select * from '{tmp_path}/{t}.parquet'")
+    con.execute(f"create view documents as select * from '{tmp_path}/documents.parquet/*.parquet'")
+    frame = queries.QUERIES["specs"](spark, str(tmp_path))
+    want = con.execute(f"select {', '.join(frame.columns)} from ({queries.ORACLES['specs']})").fetchall()
+    assert sorted(map(tuple, frame.collect())) == sorted(want)
+
+
+def test_triangles_are_counted_where_they_break():
+    from repnn.functions import metrics
+
+    rng = np.random.default_rng(11)
+    squared = lambda a, b: ((a[:, None] - b) ** 2).sum(2)  # noqa: E731  not a metric
+    a, b, c = rng.normal(size=(150, 3)), rng.normal(size=(20, 3)), rng.normal(size=(1100, 3))
+    ba, bc, ac = squared(b, a), squared(b, c), squared(a, c)
+    want = sum(int((ac > ba[r, :, None] + bc[r] + 1e-9).sum()) for r in range(20))
+    assert metrics.broken_triangles(squared, a, c, ba, bc, 1e-9) == want > 0
+    l1 = metrics.metric("l1").kernel
+    assert metrics.broken_triangles(l1, a, c, l1(b, a), l1(b, c), 1e-9) == 0
+
+
+def test_sql_neighbors_form_no_pairs_in_joins(spark, sf_dir):
+    assert no_pairs_in_joins(queries.QUERIES["sql_neighbors"](spark, sf_dir))
+
+
+def test_sql_neighbors_beyond_what_is_offered(spark, sf_dir):
+    from repnn.functions.sqlfuncs import register_neighbors
+
+    q, x = P.holdout(P.from_embeddings(spark, sf_dir))
+    q.createOrReplaceTempView("few_queries")
+    x.createOrReplaceTempView("few_points")
+    register_neighbors(spark, "few_queries", "few_points", most=3)
+    for k in (3, 5):
+        got = {(r.qid, r.pos, r.point_id) for r in spark.sql(f"SELECT * FROM brute_neighbors({k})").collect()}
+        assert got == {(r.qid, r.pos, r.point_id) for r in brute.brute_knn(q, x, k).collect()}
