@@ -45,7 +45,7 @@ def filtered_nn(q: DataFrame, x: DataFrame, column: str, dist: str = "l1") -> Da
                 for i, name in enumerate(found):
                     if name in own:
                         at, some = own[name], which == i
-                        got, far = nearest_block(ids[at], vecs[at], Block(points[some], offered[some]), dist)
+                        got, far = nearest_block(ids[at], vecs[at], Block(points[some], offered[some]), dist, bound=low[at])
                         better = (far < low[at]) | (far == low[at]) & (got < who[at])
                         low[at], who[at] = np.where(better, far, low[at]), np.where(better, got, who[at])
             keep = np.isfinite(low)
@@ -192,7 +192,7 @@ def rank_pairs(q: DataFrame, x: DataFrame, places: int, dist: str | Metric = "l1
 def argmin_forms(q: DataFrame, x: DataFrame, dist: str = "l1") -> DataFrame:
     """The same answer by three aggregates: min of a struct, min_by, and a ranked window, over
     what each part of the points offers to every query."""
-    far = store(brute.nearest_parts(q, x, dist), "offers")
+    far = store(brute.nearest_parts(q, brute.dealt(x.select("id", "vec"), "id"), dist), "offers")
     by_struct = far.groupBy("qid").agg(F.min(F.struct("dist", "point_id"))["point_id"].alias("by_struct"))
     by_min = far.groupBy("qid").agg(F.min_by("point_id", F.struct("dist", "point_id")).alias("by_min_by"))
     place = F.row_number().over(W.partitionBy("qid").orderBy("dist", "point_id"))

@@ -148,3 +148,29 @@ def test_sql_neighbors_beyond_what_is_offered(spark, sf_dir):
     for k in (3, 5):
         got = {(r.qid, r.pos, r.point_id) for r in spark.sql(f"SELECT * FROM brute_neighbors({k})").collect()}
         assert got == {(r.qid, r.pos, r.point_id) for r in brute.brute_knn(q, x, k).collect()}
+
+
+def test_nearest_by_narrow_sums():
+    from dataclasses import replace
+
+    from repnn.functions import kernels
+    from repnn.functions.metrics import metric
+
+    rng = np.random.default_rng(21)
+    plain, met = metric("l1"), []
+    counted = replace(plain, kernel=lambda a, b: met.append(len(a) * len(b)) or plain.kernel(a, b))
+    for d, outlier in ((64, 0.0), (17, 0.0), (9, 1e6), (8, float("inf"))):
+        points = rng.normal(size=(3000, d)) / 8
+        points[1500:] = points[:1500]  # copies: the smaller id wins
+        points[7, 0] += outlier
+        held = kernels.Block(rng.permutation(3000), points)
+        vecs = np.vstack([points[:100], rng.normal(size=(150, d)) / 8])
+        ids = np.r_[held.ids[:100], np.arange(9000, 9150)]
+        for own in (False, True):
+            got = kernels.nearest_block(ids, vecs, held, plain, own)
+            want = kernels.nearest_block(ids, vecs, held, replace(plain, narrow=False), own)
+            assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
+            near = kernels.nearest_block(ids, vecs, held, plain, own, want[1])
+            assert (near[0] == want[0]).all() and (near[1] == want[1]).all()
+    kernels.nearest_block(np.arange(500), rng.normal(size=(500, 64)), kernels.Block(np.arange(3000), rng.normal(size=(3000, 64))), counted)
+    assert sum(met) < 0.2 * 500 * 3000
