@@ -174,3 +174,19 @@ def test_nearest_by_narrow_sums():
             assert (near[0] == want[0]).all() and (near[1] == want[1]).all()
     kernels.nearest_block(np.arange(500), rng.normal(size=(500, 64)), kernels.Block(np.arange(3000), rng.normal(size=(3000, 64))), counted)
     assert sum(met) < 0.2 * 500 * 3000
+
+
+def test_udf_gets_no_vector_twice_a_pair(spark, monkeypatch):
+    from repnn.functions import sqlfuncs
+    from repnn.functions.metrics import metric
+
+    seen = re.findall(r"CartesianProduct|BroadcastNestedLoopJoin", plan_of(queries.QUERIES["metric_udf"](spark, "/root/testdata/sf0.001")))
+    assert len(seen) == 1  # queries with the numbers of blocks
+    rng = np.random.default_rng(4)
+    a, b = rng.normal(size=(70, 5)), rng.normal(size=(600, 5))
+    b[9, 0] = float("inf")
+    q = spark.createDataFrame([(i, [float(v) for v in row]) for i, row in enumerate(a)] + [(900, None)], "qid bigint, vec array<double>")
+    x = spark.createDataFrame([(3 * i, [float(v) for v in row]) for i, row in enumerate(b)] + [(-1, [NAN] * 5)], "id bigint, vec array<double>")
+    got = {(r.qid, r.id): r.dist for r in sqlfuncs.udf_pairwise(q, x, metric("l1")).collect()}
+    want = metric("l1").kernel(a, b)
+    assert got == {(i, 3 * j): want[i, j] for i in range(70) for j in range(600) if j != 9}
