@@ -190,3 +190,31 @@ def test_udf_gets_no_vector_twice_a_pair(spark, monkeypatch):
     got = {(r.qid, r.id): r.dist for r in sqlfuncs.udf_pairwise(q, x, metric("l1")).collect()}
     want = metric("l1").kernel(a, b)
     assert got == {(i, 3 * j): want[i, j] for i in range(70) for j in range(600) if j != 9}
+
+
+def test_leaves_of_few_dimensions_lose_nothing(monkeypatch):
+    from dataclasses import replace
+
+    from repnn.functions import kernels
+    from repnn.functions.metrics import metric
+
+    plain = metric("l1")
+    dense = replace(plain, narrow=False)
+    rng = np.random.default_rng(31)
+    for d, n in ((4, 5000), (1, 700), (7, 65)):
+        points = np.round(rng.normal(size=(n, d)), 1)  # many copies and ties
+        held, vecs = kernels.Block(rng.permutation(n), points), np.round(rng.normal(size=(300, d)), 1)
+        ids = np.r_[held.ids[:60], np.arange(10_000, 10_240)]
+        vecs[:60] = held.vecs[:60]
+        for own in (False, True):
+            got, want = (kernels.nearest_block(ids, vecs, held, m, own) for m in (plain, dense))
+            assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
+        few = kernels.Block(np.arange(300), vecs)
+        reach = np.r_[np.full(150, 0.3), np.full(149, 1.0), np.inf]
+        met = []
+        far = kernels.Leaves.far
+        monkeypatch.setattr(kernels.Leaves, "far", lambda self, leaf, v: met.append(leaf.size * 64) or far(self, leaf, v))
+        got, want = ({(int(r), int(c), float(x)) for rs, cs, xs in kernels.within(points, few, reach, m) for r, c, x in zip(rs, cs, xs, strict=True)} for m in (plain, dense))
+        assert got == want
+        assert d != 4 or 0 < sum(met) < 0.4 * 300 * n
+        monkeypatch.setattr(kernels.Leaves, "far", far)
