@@ -218,3 +218,17 @@ def test_leaves_of_few_dimensions_lose_nothing(monkeypatch):
         assert got == want
         assert d != 4 or 0 < sum(met) < 0.4 * 300 * n
         monkeypatch.setattr(kernels.Leaves, "far", far)
+
+
+@pytest.mark.parametrize("own", [False, True])
+def test_sql_search_sorts_few_pairs(spark, own):
+    rng = np.random.default_rng(41)
+    points = np.round(rng.normal(size=(400, 6)), 1)
+    points[200:260] = points[:60]
+    points[399, 2] = float("inf")
+    x = spark.createDataFrame([(i, [float(v) for v in row]) for i, row in enumerate(points)] + [(500, [NAN] * 6), (501, None)], "id bigint, vec array<double>")
+    q = P.as_queries(x.where("id < 90 or id >= 399"))
+    got = {(r.qid, r.point_id, r.dist) for r in brute.brute_nn(q, x, exclude_self=own, engine="expr").collect()}
+    assert got == {(r.qid, r.point_id, r.dist) for r in brute.brute_nn(q, x, exclude_self=own).collect()} and len(got) == 90
+    kept = brute._nearest_pairs(q, x, brute.metric("l1"), own)
+    assert kept.count() < 0.5 * 90 * 400 and "zip_with" not in plan_of(kept)
