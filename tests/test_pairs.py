@@ -232,3 +232,18 @@ def test_sql_search_sorts_few_pairs(spark, own):
     assert got == {(r.qid, r.point_id, r.dist) for r in brute.brute_nn(q, x, exclude_self=own).collect()} and len(got) == 90
     kept = brute._nearest_pairs(q, x, brute.metric("l1"), own)
     assert kept.count() < 0.5 * 90 * 400 and "zip_with" not in plan_of(kept)
+
+
+def test_sql_functions_written_out(spark):
+    from repnn.functions.sqlfuncs import register_sql
+
+    rng = np.random.default_rng(51)
+    rows = [(i, [float(v) for v in rng.normal(size=d)], [float(v) for v in rng.normal(size=d)]) for i, d in enumerate([5] * 20 + [3, 8])]
+    spark.createDataFrame([*rows, (90, None, [0.0] * 5), (91, [None, *[1.0] * 4], [0.0] * 5)], "i int, a array<double>, b array<double>").createOrReplaceTempView("written_out")
+    ask = "SELECT i, nn_l1(a, b), nn_l2(a, b), round(nn_lp(a, b, 3D), 9), nn_lp(a, b, 2.5D) FROM written_out"
+    register_sql(spark)
+    want = {tuple(r) for r in spark.sql(ask).collect()}
+    register_sql(spark, 5)
+    frame = spark.sql(ask)
+    assert {tuple(r) for r in frame.collect()} == want and "CASE WHEN" in plan_of(frame)
+    register_sql(spark)
